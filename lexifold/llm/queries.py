@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, suffix_dedup, window_dedup
+from . import decontaminate, jaccard_join, mixing, suffix_dedup, window_dedup
 from .shared import read
 
 
@@ -14,6 +14,10 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup(read(spark, sf_dir, "documents"))
 
 
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.report(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")).drop("longest")
+
+
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -22,10 +26,14 @@ def op7_window_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return window_dedup.dedup(read(spark, sf_dir, "documents"))
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join(read(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op3_suffix_dedup, op6_mix_sources, op7_window_dedup]
+    own = [op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op10_jaccard_join]
     return {f.__name__: f for f in own}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle()}
+    return {"op5_decontaminate": decontaminate.oracle(), "op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle()}

@@ -36,7 +36,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .kernels import byte_window_hashes, mix, slices
+from .kernels import byte_window_hashes, mix, slices, span_hashes
 from .repeats import FLUSH, SENT_DDL, Counter, counted, gathered, keyed, marked, marks_batches, planes, row_keys, runs, unplanes
 from .shared import bucket_count, groups
 
@@ -87,7 +87,7 @@ class _Segments:
         ids, homes, refs, starts, lengths, text = (np.concatenate(x) for x in (self.ids, self.homes, self.refs, self.starts, self.lengths, self.text))
         self.clear()
         at = np.concatenate(([0], np.cumsum(lengths)))
-        total = _segment_hash(text, at)
+        total = span_hashes(text, at[:-1], at[1:])
         order = np.lexsort((ids[refs, 0], total))
         t, doc = total[order], ids[refs, 0][order]
         head = np.concatenate(([True], t[1:] != t[:-1]))
@@ -117,12 +117,6 @@ class _Segments:
         return pa.RecordBatch.from_arrays([pa.array(where), pa.array([x.tobytes() for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=_SEGMENTS)
 
 
-def _segment_hash(text: np.ndarray, at: np.ndarray) -> np.ndarray:
-    from .kernels import span_hashes
-
-    return span_hashes(text, at[:-1], at[1:])
-
-
 def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     held = _Segments(buckets)
     for batch, raw, offs in slices(batches, "text"):
