@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, jaccard_join, mixing, suffix_dedup, window_dedup
+from . import decontaminate, jaccard_join, mixing, quality_knn, suffix_dedup, toxicity, window_dedup
 from .shared import read
 
 
@@ -26,12 +26,20 @@ def op7_window_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return window_dedup.dedup(read(spark, sf_dir, "documents"))
 
 
+def op8_quality_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_knn.classify(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.classify(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join(read(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op10_jaccard_join]
+    own = [op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op8_quality_knn, op9_toxicity, op10_jaccard_join]
     return {f.__name__: f for f in own}
 
 
