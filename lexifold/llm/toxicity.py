@@ -1,14 +1,14 @@
 """Toxicity by a logistic classifier that is regularised with counterfactuals.
 
-Features are the presence of a word (lower-cased A-Z, without outer punctuation) and of its
-first bytes, chosen from the labelled sample by how far their share differs between the
-classes.  Besides the labelled texts, the fit sees their *counterfactuals*: sentences that
+Features are the rates of words (lower-cased A-Z, without outer punctuation) and of words'
+first bytes, damped by a logarithm, chosen from the labelled sample by how far their means
+differ between the classes.  Besides the labelled texts, the fit sees their *counterfactuals*: sentences that
 name a group are copied with the group's term swapped for another of the same kind, and the
 loss adds ``STRENGTH`` times the squared change of the score.  A group's name thus gains no
 weight of its own, and neutral mentions are not reported.
 
-A text's score is that of its most toxic stretch: texts are scored by all their features at
-once, where at most one feature of each kind counts per word, so length alone adds nothing.
+As rates count, length alone adds nothing to a score.  Both classes weigh the same in the
+fit; the intercept is then moved to the classes' true shares, counted over all labels.
 
 The sample is bounded by ``labelled.PER_CLASS`` per class.
 
@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import labelled
 from .kernels import ALNUM, LOWER, slices, span_hashes, spans
-from .shared import text_or_empty
+from .shared import lists_of, text_or_empty
 
 FOLDS, HELD_OUT = 4, 2
 CUTOFF = 0.3
@@ -36,6 +36,8 @@ FEATURES = 4096
 PREFIXES = (4, 6, 8)
 STRENGTH = 4.0
 RIDGE = 2.0
+#: A feature's value is log(1 + RATE * count / (words + DAMP)).
+RATE, DAMP = 80.0, 20.0
 
 #: Fixed value: group terms by kind; a swap stays within its kind.
 IDENTITY_TERMS = {
@@ -75,32 +77,42 @@ def features(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     return np.concatenate(docs), np.concatenate(out)
 
 
-def _distinct(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def rates(raw: np.ndarray, offs: np.ndarray, table: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, feature, value) of every distinct feature; with a table, of its features only, by place in it."""
     doc, h = features(raw, offs)
+    n = np.bincount(doc, minlength=len(offs) - 1) / (1 + len(PREFIXES)) if len(doc) else np.zeros(len(offs) - 1)
+    if table is not None:
+        at = np.minimum(np.searchsorted(table, h), len(table) - 1)
+        hit = table[at] == h
+        doc, h = doc[hit], at[hit]
     order = np.lexsort((h, doc))
     doc, h = doc[order], h[order]
-    keep = np.concatenate(([True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])))[: len(h)]
-    return doc[keep], h[keep]
+    head = np.flatnonzero(np.concatenate(([True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])))[: len(h)])
+    count = np.diff(np.append(head, len(h)))
+    doc, h = doc[head], h[head]
+    return doc, h, np.log1p(RATE * count / (n[doc] + DAMP)).astype(np.float32)
 
 
 class Model:
     """Chosen features, their weights, and the base rate."""
 
-    def __init__(self, sets: list[np.ndarray], y: np.ndarray, twins: list[tuple[int, np.ndarray]], strength: float = STRENGTH, width: int = FEATURES, ridge: float = RIDGE, rounds: int = 400):
+    def __init__(self, sets: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, twins: list[tuple[int, tuple[np.ndarray, np.ndarray]]], prior: float | None = None, strength: float = STRENGTH, width: int = FEATURES, ridge: float = RIDGE, rounds: int = 400):
+        """``sets``: feature hashes and values of each text; ``twins``: (index of the text, those of its counterfactual)."""
         self.table, self.weights, self.bias = np.zeros(0, np.uint64), np.zeros(0, np.float32), -20.0
         y = y.astype(np.float64)
         if not len(y):
             return
-        flat = np.concatenate([*sets, np.zeros(0, np.uint64)])
-        owner = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        flat = np.concatenate([*(h for h, _ in sets), np.zeros(0, np.uint64)])
+        value = np.concatenate([*(v for _, v in sets), np.zeros(0, np.float32)])
+        owner = np.repeat(np.arange(len(sets)), [len(h) for h, _ in sets])
         names, column = np.unique(flat, return_inverse=True)
-        pos = np.bincount(column, y[owner], len(names))
-        neg = np.bincount(column, 1 - y[owner], len(names))
         p, n = max(y.sum(), 1), max((1 - y).sum(), 1)
-        # difference of shares over its standard error
-        rate = (pos + neg) / (p + n)
-        z = np.abs(pos / p - neg / n) / np.sqrt(np.maximum(rate * (1 - rate), 1e-9) * (1 / p + 1 / n))
-        z[(pos + neg) < 4] = 0
+        pos, neg = np.bincount(column, value * y[owner], len(names)) / p, np.bincount(column, value * (1 - y[owner]), len(names)) / n
+        square = np.bincount(column, value.astype(np.float64) ** 2, len(names)) / (p + n)
+        spread = np.maximum(square - ((pos * p + neg * n) / (p + n)) ** 2, 1e-9)
+        # difference of means over its standard error
+        z = np.abs(pos - neg) / np.sqrt(spread * (1 / p + 1 / n))
+        z[np.bincount(column, minlength=len(names)) < 4] = 0
         chosen = np.sort(np.argsort(-z, kind="stable")[:width])
         chosen = chosen[z[chosen] > 3.0]
         self.table = names[chosen]
@@ -125,25 +137,24 @@ class Model:
             gb += db * db
             w -= 0.3 * dw / np.sqrt(gw)
             b -= 0.3 * db / np.sqrt(gb)
+        if prior is not None and 0 < prior < 1:
+            b += np.log(prior / (1 - prior))
         self.weights, self.bias = w.astype(np.float32), float(b)
 
-    def _matrix(self, sets: list[np.ndarray]) -> np.ndarray:
+    def _matrix(self, sets: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
         out = np.zeros((len(sets), len(self.table)), np.float32)
-        for i, s in enumerate(sets):
-            if len(self.table) and len(s):
-                at = np.minimum(np.searchsorted(self.table, s), len(self.table) - 1)
-                out[i, at[self.table[at] == s]] = 1
+        for i, (h, v) in enumerate(sets):
+            if len(self.table) and len(h):
+                at = np.minimum(np.searchsorted(self.table, h), len(self.table) - 1)
+                hit = self.table[at] == h
+                out[i, at[hit]] = v[hit]
         return out
 
     def score(self, raw: np.ndarray, offs: np.ndarray) -> np.ndarray:
-        n = len(offs) - 1
-        logit = np.full(n, self.bias)
+        logit = np.full(len(offs) - 1, self.bias)
         if len(self.table):
-            doc, h = features(raw, offs)
-            at = np.minimum(np.searchsorted(self.table, h), len(self.table) - 1)
-            hit = self.table[at] == h
-            once = np.unique(doc[hit] * len(self.table) + at[hit])
-            logit += np.bincount(once // len(self.table), self.weights[once % len(self.table)], n)
+            doc, at, value = rates(raw, offs, self.table)
+            logit += np.bincount(doc, self.weights[at] * value, len(logit))
         return 1 / (1 + np.exp(-np.clip(logit, -30, 30)))
 
 
@@ -152,24 +163,36 @@ def _bytes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(parts), np.uint8), np.concatenate(([0], np.cumsum([len(p) for p in parts]))).astype(np.int64)
 
 
+FEATURE = np.dtype([("name", np.uint64), ("value", np.float32)])
+
+
+def _packed(raw: np.ndarray, offs: np.ndarray) -> list[bytes]:
+    doc, h, value = rates(raw, offs)
+    out = np.zeros(len(h), FEATURE)
+    out["name"], out["value"] = h, value
+    return lists_of(out, np.searchsorted(doc, np.arange(len(offs))))
+
+
 def _collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Feature sets of labelled texts; and of their counterfactuals, where they name a group."""
+    """Features of labelled texts; and of their counterfactuals, where they name a group."""
     for batch, raw, offs in slices(batches, "text"):
-        doc, h = _distinct(raw, offs)
-        cuts = np.searchsorted(doc, np.arange(len(batch) + 1))
-        own = [h[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-        twin: list[list[bytes]] = []
-        for t in batch.column("text").to_pylist():
-            named = bool(_TERM.search(t))
-            twin.append([_distinct(*_bytes([swap(t, k)]))[1].tobytes() for k in (1, 2)] if named else [])
-        yield pa.RecordBatch.from_arrays([pa.array(own, pa.binary()), pa.array(twin, pa.list_(pa.binary())), batch.column("y")], names=["x", "twins", "y"])
+        twin = [[_packed(*_bytes([swap(t, k)]))[0] for k in (1, 2)] if _TERM.search(t) else [] for t in batch.column("text").to_pylist()]
+        yield pa.RecordBatch.from_arrays([pa.array(_packed(raw, offs), pa.binary()), pa.array(twin, pa.list_(pa.binary())), batch.column("y")], names=["x", "twins", "y"])
+
+
+def _unpacked(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    x = np.frombuffer(raw, FEATURE)
+    return x["name"], x["value"]
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = labelled.PER_CLASS, strength: float = STRENGTH) -> Model:
-    rows = labelled.sample(docs, labels, "toxic", FOLDS, HELD_OUT, per_class).mapInArrow(_collect, "x binary, twins array<binary>, y int").toArrow().to_pylist()
-    rows.sort(key=lambda r: (r["y"], r["x"]))
-    twins = [(i, np.frombuffer(t, np.uint64)) for i, r in enumerate(rows) for t in r["twins"]]
-    return Model([np.frombuffer(r["x"], np.uint64) for r in rows], np.array([r["y"] for r in rows]), twins, strength)
+    rows = labelled.sample(docs, labels, "toxic", FOLDS, HELD_OUT, per_class).mapInArrow(_collect, "x binary, twins array<binary>, y int").toArrow()
+    x, t, y = (rows.column(c).to_pylist() for c in ("x", "twins", "y"))
+    order = sorted(range(len(y)), key=lambda i: (y[i], x[i]))
+    sets = [_unpacked(x[i]) for i in order]
+    twins = [(k, _unpacked(z)) for k, i in enumerate(order) for z in t[i]]
+    prior = labels.where((labelled.fold(FOLDS) != HELD_OUT) & F.col("toxic").isNotNull()).agg(F.avg(F.when(F.col("toxic") > 0, 1.0).otherwise(0.0))).first()[0]
+    return Model(sets, np.array([y[i] for i in order]), twins, prior, strength)
 
 
 def _score(batches: Iterator[pa.RecordBatch], model) -> Iterator[pa.RecordBatch]:
