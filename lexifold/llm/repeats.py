@@ -13,6 +13,9 @@ place.  A key thus costs at most one record for each million that a task has see
 
 Places travel as ``(document id, text hash, positions)``.  Rows that repeat both id
 and text share one verdict, which is right as they hold the same windows.
+
+Whole copies of a text are known by a checksum before any window is looked at: only
+the copy of the smallest id takes part, and the others follow from it.
 """
 
 from __future__ import annotations
@@ -21,11 +24,12 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .kernels import mix, sliding_min
-from .shared import groups, id_key, lists_of, text_or_empty
+from .shared import NO_ID, groups, id_key, lists_of, materialise, text_or_empty
 
 FLUSH = 1 << 20
 _LOW = np.uint64(0xFFFFFFFF)
@@ -36,10 +40,39 @@ MARKS = pa.schema([("_id", pa.int64()), ("_th", pa.int64()), ("marks", pa.binary
 MARKS_DDL = "_id long, _th long, marks binary"
 
 
-def keyed(docs: DataFrame, *more: str) -> DataFrame:
-    """The documents with their row key (_id, _th)."""
+def keyed(docs: DataFrame, rest: bool = False) -> DataFrame:
+    """_id, _th, text of every row, and _first: the least id with the same text, null for a text of its own.
+
+    With ``rest`` the other columns follow as a struct _rest.  Every stage that follows reads these columns and no others, so that Spark exchanges
+    the texts by row key once and uses that exchange again.
+    """
     text = text_or_empty()
-    return docs.select(id_key().alias("_id"), F.xxhash64(text).alias("_th"), "doc_id", text.alias("text"), *more)
+    base = docs.select(id_key().alias("_id"), F.hash(text).cast("long").alias("_th"), text.alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("_rest")] if rest else []))
+    sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
+    twice = sums.groupBy("sum").agg(F.min("_id").alias("_first"), F.count("*").alias("n")).where("n > 1")
+    copies = sums.join(twice, "sum").groupBy("_id", "_th").agg(F.min("_first").alias("_first"))
+    return base.join(copies, ["_id", "_th"], "left").select("_id", "_th", "text", "_first", *(["_rest"] if rest else []))
+
+
+def doc_id(batch: pa.RecordBatch) -> pa.Array:
+    """The ids as they came: the stand-in becomes null again."""
+    ids = batch.column("_id")
+    return pc.if_else(pc.equal(ids, NO_ID), pa.scalar(None, pa.int64()), ids)
+
+
+def originals(batch: pa.RecordBatch) -> pa.RecordBatch:
+    """Without copies of a text that a smaller id has."""
+    first = batch.column("_first")
+    return batch.filter(pc.fill_null(pc.equal(first, batch.column("_id")), True))
+
+
+def pack_ids(ids: np.ndarray) -> bytes:
+    return planes(ids[:, 0].copy()) + planes(ids[:, 1].astype(np.int32))
+
+
+def unpack_ids(raw: bytes) -> np.ndarray:
+    n = len(raw) // 12
+    return np.stack([unplanes(raw[: 8 * n], np.int64), unplanes(raw[8 * n :], np.int32).astype(np.int64)], axis=1)
 
 
 def runs(grams: np.ndarray, count: int, valid: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -60,7 +93,7 @@ def runs(grams: np.ndarray, count: int, valid: np.ndarray) -> tuple[np.ndarray,
 
 def planes(x: np.ndarray) -> bytes:
     """Bytes of an integer array, plane by plane, so that a block codec squeezes small numbers."""
-    return np.ascontiguousarray(x).view(np.uint8).reshape(len(x), -1).T.tobytes()
+    return np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.dtype.itemsize).T.tobytes()
 
 
 def unplanes(raw: bytes, kind: type) -> np.ndarray:
@@ -105,22 +138,22 @@ class Counter:
     def _local(self, ids: np.ndarray, marks: list[bytes]) -> pa.RecordBatch:
         where = (mix(ids[:, 0].astype(np.uint64)) % np.uint64(self.buckets)).astype(np.int32)
         none = pa.nulls(len(ids), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(where), pa.array([x.tobytes() for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=SENT)
+        return pa.RecordBatch.from_arrays([pa.array(where), pa.array([pack_ids(x[None]) for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=SENT)
 
     def _send(self, ids: np.ndarray, keys: np.ndarray, refs: np.ndarray, places: np.ndarray, seen: np.ndarray) -> pa.RecordBatch:
         home = (keys >> np.uint64(33)) % np.uint64(self.buckets)
         order = np.argsort(home, kind="stable")
-        cuts = np.searchsorted(home[order], np.arange(self.buckets + 1))
         home2 = (seen >> np.uint64(33)) % np.uint64(self.buckets)
         order2 = np.argsort(home2, kind="stable")
-        cuts2 = np.searchsorted(home2[order2], np.arange(self.buckets + 1))
+        used_buckets = np.union1d(home, home2)
+        cuts = np.append(np.searchsorted(home[order], used_buckets), len(order))
+        cuts2 = np.append(np.searchsorted(home2[order2], used_buckets), len(order2))
         rows: list[list] = [[], [], [], [], [], []]
-        for b in range(self.buckets):
-            own, wit = order[cuts[b] : cuts[b + 1]], order2[cuts2[b] : cuts2[b + 1]]
-            if len(own) or len(wit):
-                used, ref = np.unique(refs[own], return_inverse=True)
-                for col, x in zip(rows, (b, ids[used].tobytes(), planes(ref.astype(np.uint32)), planes(places[own]), keys[own].tobytes(), seen[wit].tobytes()), strict=True):
-                    col.append(x)
+        for i, b in enumerate(used_buckets.tolist()):
+            own, wit = order[cuts[i] : cuts[i + 1]], order2[cuts2[i] : cuts2[i + 1]]
+            used, ref = np.unique(refs[own], return_inverse=True)
+            for col, x in zip(rows, (b, pack_ids(ids[used]), planes(ref.astype(np.uint32)), planes(places[own]), keys[own].tobytes(), seen[wit].tobytes()), strict=True):
+                col.append(x)
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(rows, SENT, strict=True)], schema=SENT)
 
 
@@ -137,7 +170,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for _, table in groups(batches, "bucket"):
         ids, refs, places, keys, seen, n = [], [], [], [], [], 0
         for i, r, p, k, s in zip(*(table.column(c).to_pylist() for c in ("ids", "refs", "places", "keys", "seen")), strict=True):
-            own = np.frombuffer(i, np.int64).reshape(-1, 2)
+            own = unpack_ids(i)
             if k is None:
                 yield pa.RecordBatch.from_arrays([pa.array([own[0, 0]]), pa.array([own[0, 1]]), pa.array([p], pa.binary())], schema=MARKS)
                 continue

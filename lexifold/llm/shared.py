@@ -54,7 +54,7 @@ def input_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
-def bucket_count(df: DataFrame, per_bucket: int = 4 << 20, least: int = 256, most: int = 1 << 20) -> int:
+def bucket_count(df: DataFrame, per_bucket: int = 4 << 20, least: int = 128, most: int = 1 << 20) -> int:
     """Exchange buckets so that each holds a bounded share of the table."""
     return int(min(most, max(least, input_bytes(df) // per_bucket)))
 

@@ -37,11 +37,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .kernels import byte_window_hashes, mix, slices, span_hashes
-from .repeats import FLUSH, SENT_DDL, Counter, counted, gathered, keyed, marked, marks_batches, planes, row_keys, runs, unplanes
+from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
 from .shared import bucket_count, groups
 
 WIDTH = 50
 GRAM = 20
+#: Input bytes per shard: about 150 times as much is held while a shard's tree is scanned, for the share that repeats.
+SHARD_BYTES = 256 << 10
 SPAN = np.dtype([("start", np.uint32), ("length", np.uint32)])
 
 _SEGMENTS = pa.schema([("bucket", pa.int32()), ("ids", pa.binary()), ("refs", pa.binary()), ("starts", pa.binary()), ("lengths", pa.binary()), ("text", pa.binary())])
@@ -55,7 +57,7 @@ def _valid(offs: np.ndarray, width: int) -> np.ndarray:
 
 def _anchors(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(batches, "text"):
+    for batch, raw, offs in slices(map(originals, batches), "text"):
         grams = byte_window_hashes(raw, gram)
         at, _, _ = runs(grams, width - gram + 1, _valid(offs, width))
         ref = np.searchsorted(offs, at, "right") - 1
@@ -100,26 +102,27 @@ class _Segments:
             yield from marks_batches(ids, refs[later], span, self._local)
         own = np.flatnonzero(~later)
         own = own[np.argsort(homes[own], kind="stable")]
-        cuts = np.searchsorted(homes[own], np.arange(self.buckets + 1))
+        used_buckets, cuts = np.unique(homes[own], return_index=True)
+        cuts = np.append(cuts, len(own))
         rows: list[list] = [[], [], [], [], [], []]
         raw = text.tobytes()
-        for b in np.flatnonzero(np.diff(cuts)).tolist():
-            k = own[cuts[b] : cuts[b + 1]]
+        for i, b in enumerate(used_buckets.tolist()):
+            k = own[cuts[i] : cuts[i + 1]]
             used, ref = np.unique(refs[k], return_inverse=True)
             body = b"".join([raw[s:e] for s, e in zip(at[k].tolist(), at[k + 1].tolist(), strict=True)])
-            for col, x in zip(rows, (b, ids[used].tobytes(), planes(ref.astype(np.uint32)), planes(starts[k].astype(np.uint32)), planes(lengths[k].astype(np.uint32)), body), strict=True):
+            for col, x in zip(rows, (b, pack_ids(ids[used]), planes(ref.astype(np.uint32)), planes(starts[k].astype(np.uint32)), planes(lengths[k].astype(np.uint32)), body), strict=True):
                 col.append(x)
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(rows, _SEGMENTS, strict=True)], schema=_SEGMENTS)
 
     def _local(self, ids: np.ndarray, marks: list[bytes]) -> pa.RecordBatch:
         where = (mix(ids[:, 0].astype(np.uint64)) % np.uint64(self.buckets)).astype(np.int32)
         none = pa.nulls(len(ids), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(where), pa.array([x.tobytes() for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=_SEGMENTS)
+        return pa.RecordBatch.from_arrays([pa.array(where), pa.array([pack_ids(x[None]) for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=_SEGMENTS)
 
 
 def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     held = _Segments(buckets)
-    for batch, raw, offs in slices(batches, "text"):
+    for batch, raw, offs in slices(map(originals, batches), "text"):
         row, place = marked(batch)
         if not len(row):
             continue
@@ -146,9 +149,11 @@ def suffix_array(text: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tupl
     if not len(starts):
         return starts, length
     wide = -(-int(length.max()) // 8) * 8
-    grid = starts[:, None] + np.arange(wide)
-    table = np.where(np.arange(wide) < length[:, None], text[np.minimum(grid, len(text) - 1)] + np.uint8(1), np.uint8(0))
-    words = np.ascontiguousarray(table).view(">u8").astype(np.uint64)
+    table = np.empty((len(starts), wide), np.uint8)
+    for at in range(0, len(starts), 4096):  # bounds what the index grid takes
+        grid = starts[at : at + 4096, None] + np.arange(wide)
+        table[at : at + 4096] = np.where(np.arange(wide) < length[at : at + 4096, None], text[np.minimum(grid, len(text) - 1)] + np.uint8(1), np.uint8(0))
+    words = np.asfortranarray(table.view(">u8"), dtype=np.uint64)
     order = np.lexsort(words.T[::-1])
     table, length = table[order], length[order]
     differ = table[1:] != table[:-1]
@@ -253,7 +258,7 @@ def _shard(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordB
     for _, table in groups(batches, "bucket"):
         ids, refs, starts, lengths, texts, n = [], [], [], [], [], 0
         for i, r, s, k, t in zip(*(table.column(c).to_pylist() for c in ("ids", "refs", "starts", "lengths", "text")), strict=True):
-            own = np.frombuffer(i, np.int64).reshape(-1, 2)
+            own = unpack_ids(i)
             if t is None:
                 yield from marks_batches(own, np.zeros(len(s) // SPAN.itemsize, np.int64), np.frombuffer(s, SPAN))
                 continue
@@ -274,13 +279,18 @@ def _shard(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordB
             yield from marks_batches(ids, refs[which], span)
 
 
-def _verdict(batches: Iterator[pa.RecordBatch], texts: bool) -> Iterator[pa.RecordBatch]:
+def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iterator[pa.RecordBatch]:
     for batch, raw, offs in slices(batches, "text"):
         row, span = marked(batch, SPAN)
         edge = np.zeros(len(raw) + 1, np.int32)
         at = offs[row] + span["start"].astype(np.int64)
         np.add.at(edge, at, 1)
         np.add.at(edge, at + span["length"].astype(np.int64), -1)
+        # a copy of a smaller id's text goes as a whole
+        first = batch.column("_first").fill_null(np.iinfo(np.int64).max).to_numpy()
+        copy = np.flatnonzero((first < batch.column("_id").to_numpy()) & (np.diff(offs) >= width))
+        np.add.at(edge, offs[copy], 1)
+        np.add.at(edge, offs[copy + 1], -1)
         gone = np.cumsum(edge[:-1]) > 0
         lost = np.concatenate(([0], np.cumsum(gone)))
         begin = gone.copy()
@@ -295,24 +305,24 @@ def _verdict(batches: Iterator[pa.RecordBatch], texts: bool) -> Iterator[pa.Reco
             sha.append(hashlib.sha256(body).hexdigest())
             if texts:
                 kept.append(body.decode("utf-8", "ignore"))
-        out = [batch.column(batch.schema.get_field_index("doc_id")).cast(pa.int64()), pa.array(np.diff(offs)), pa.array(lost[offs[1:]] - lost[offs[:-1]]), pa.array(turn[offs[1:]] - turn[offs[:-1]]), pa.array(sha)]
+        out = [doc_id(batch), pa.array(np.diff(offs)), pa.array(lost[offs[1:]] - lost[offs[:-1]]), pa.array(turn[offs[1:]] - turn[offs[:-1]]), pa.array(sha)]
         names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
         if texts:
-            out.append(pa.array(kept, pa.string()))
-            names.append("kept_text")
+            out, names = [*out, pa.array(kept, pa.string())], [*names, "kept_text"]
         yield pa.RecordBatch.from_arrays(out, names=names)
 
 
 def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text) for every row of ``docs``."""
     base = keyed(docs)
-    n = bucket_count(docs, least=512)
-    anchors = counted(base.select("_id", "_th", "text").mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
-    some = base.join(anchors, ["_id", "_th"], "left").select("_id", "_th", "text", "marks")
-    shards = some.mapInArrow(lambda b: _segments(b, width, gram, n), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
+    n = bucket_count(docs)
+    anchors = counted(base.mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
+    some = base.join(anchors, ["_id", "_th"], "left")
+    many = bucket_count(docs, per_bucket=SHARD_BYTES, most=1 << 22)
+    shards = some.mapInArrow(lambda b: _segments(b, width, gram, many), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
     spans = gathered(shards.mapInArrow(lambda b: _shard(b, width), "_id long, _th long, marks binary"))
     ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if texts else "")
-    return base.join(spans, ["_id", "_th"], "left").select("doc_id", "text", "marks").mapInArrow(lambda b: _verdict(b, texts), ddl)
+    return base.join(spans, ["_id", "_th"], "left").mapInArrow(lambda b: _verdict(b, width, texts), ddl)
 
 
 def brute_force(docs: list[tuple[int | None, str | None]], width: int = WIDTH) -> dict[int | None, tuple[int, int, int, str]]:

@@ -22,9 +22,11 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .kernels import WORD, slices, span_hashes, spans, window_hashes
-from .repeats import SENT_DDL, Counter, counted, keyed, marked, row_keys, runs
+from .repeats import SENT_DDL, Counter, counted, doc_id, keyed, marked, originals, row_keys, runs
 from .shared import bucket_count
 
 WIDTH = 35
@@ -42,7 +44,7 @@ def _windows(raw: np.ndarray, offs: np.ndarray, width: int):
 
 def _anchors(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(batches, "text"):
+    for batch, raw, offs in slices(map(originals, batches), "text"):
         _, _, first, words, valid = _windows(raw, offs, width)
         grams = window_hashes(words, gram)
         at, _, _ = runs(grams, width - gram + 1, valid)
@@ -53,7 +55,7 @@ def _anchors(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets:
 
 def _candidates(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(batches, "text"):
+    for batch, raw, offs in slices(map(originals, batches), "text"):
         row, place = marked(batch)
         if not len(row):
             continue
@@ -78,6 +80,10 @@ def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iter
         at = first[row] + place
         np.add.at(edge, at, 1)
         np.add.at(edge, at + width, -1)
+        # all windows of a text that occurs again do too
+        whole = np.flatnonzero(batch.column("_first").is_valid().to_numpy(zero_copy_only=False) & (np.diff(first) >= width))
+        np.add.at(edge, first[whole], 1)
+        np.add.at(edge, first[whole + 1], -1)
         gone = np.cumsum(edge[:-1]) > 0
         lost = np.concatenate(([0], np.cumsum(gone)))
         turn = np.concatenate(([0], np.cumsum(gone & ~np.concatenate(([False], gone[:-1])))))
@@ -92,27 +98,37 @@ def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iter
             if texts:
                 text.append(kept.decode("utf-8", "replace") if lost[b] > lost[a] else doc.decode("utf-8", "replace"))
         n = np.diff(first)
-        out = [batch.column(batch.schema.get_field_index("doc_id")), pa.array(n), pa.array(lost[first[1:]] - lost[first[:-1]]), pa.array(spans_out, pa.int64()), pa.array(sha)]
+        out = [doc_id(batch), pa.array(n), pa.array(lost[first[1:]] - lost[first[:-1]]), pa.array(spans_out, pa.int64()), pa.array(sha)]
         names = ["doc_id", "n_words", "n_removed", "n_spans", "kept_sha256"]
         if texts:
-            out.append(pa.array(text, pa.string()))
-            names.append("kept_text")
-        yield pa.RecordBatch.from_arrays([x.cast(pa.int64()) if i == 0 else x for i, x in enumerate(out)], names=names)
+            out, names = [*out, pa.array(text, pa.string()), batch.column("_rest")], [*names, "kept_text", "_rest"]
+        yield pa.RecordBatch.from_arrays(out, names=names)
 
 
 def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed, n_spans (maximal removed intervals), kept_sha256 for every row.
 
-    With ``texts`` a column kept_text follows: the text itself where nothing is
-    removed, else the kept words joined by one blank.
+    With ``texts`` two columns follow: kept_text, the text itself where nothing is removed,
+    else the kept words joined by one blank; and _rest, the other columns as they came.
     """
-    base = keyed(docs)
+    base = keyed(docs, texts)
     n = bucket_count(docs)
-    anchors = counted(base.select("_id", "_th", "text").mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
-    some = base.join(anchors, ["_id", "_th"], "left").select("_id", "_th", "text", "marks")
+    anchors = counted(base.mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
+    some = base.join(anchors, ["_id", "_th"], "left")
     windows = counted(some.mapInArrow(lambda b: _candidates(b, width, gram, n), SENT_DDL))
-    ddl = "doc_id long, n_words long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if texts else "")
-    return base.join(windows, ["_id", "_th"], "left").select("doc_id", "text", "marks").mapInArrow(lambda b: _verdict(b, width, texts), ddl)
+    out = T.StructType([T.StructField("doc_id", T.LongType()), *(T.StructField(c, T.LongType()) for c in ("n_words", "n_removed", "n_spans")), T.StructField("kept_sha256", T.StringType())])
+    if texts:
+        out.add("kept_text", T.StringType()).add(base.schema["_rest"])
+    return base.join(windows, ["_id", "_th"], "left").mapInArrow(lambda b: _verdict(b, width, texts), out)
+
+
+def clean(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
+    """The documents with repeated windows removed from ``text``; n_chars, if there, follows the text."""
+    out = dedup(docs, width, gram, texts=True)
+    columns = {c: F.col(f"_rest.`{c}`") for c in docs.columns} | {"text": F.col("kept_text")}
+    if "n_chars" in docs.columns:
+        columns["n_chars"] = F.length("kept_text").cast(docs.schema["n_chars"].dataType)
+    return out.select(*[columns[c].alias(c) for c in docs.columns])
 
 
 def oracle(width: int = WIDTH) -> str:
