@@ -9,8 +9,8 @@ links, named by the smallest doc_id in it.
    number is summed before it is shuffled.
 3. *Bands*: four values make one of 32 band keys.  Documents at the threshold share a
    band with probability ``1 - (1 - 0.8**4)**32``, that is but for 5 in 100 million.
-4. *Cells*: each representative's home is its fullest band bucket; a home is cut into
-   cells of about ``CELL`` members by hash.  Two cells meet if some bucket holds members
+4. *Cells*: each representative's home is the largest near its band buckets; a home is
+   cut into cells of about ``CELL`` members by hash.  Two cells meet if some bucket holds members
    of both.  Near-copy groups of any size become a few cells, never a list of pairs.
 5. *Prune*: two meeting cells compare all their signatures 16 values at a time.  After
    each step a pair is dropped if, given its matches so far, the posterior probability
@@ -47,7 +47,7 @@ HASHES = 128
 BANDS = 32
 STEP = 16
 TOLERANCE = 1e-9
-CELL = 256
+CELL = 1024
 #: Surviving pairs of two cells beyond which they are verified by matrix products.
 MANY = 2000
 _MULTIPLIERS = mix(np.arange(1, HASHES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -261,6 +261,21 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {limit} steps")
 
 
+def _cells(inside: DataFrame) -> DataFrame:
+    """(rep, cell): each representative's home, cut into cells.
+
+    A home is first the fullest bucket.  Members of a group of near copies differ in which of
+    their buckets that is, so each then moves, once, to the largest home met in its buckets.
+    """
+    first = inside.groupBy("rep").agg(F.max(F.struct("size", "key")).getField("key").alias("home"))
+    total = first.groupBy("home").agg(F.count("*").alias("members"))
+    known = first.join(total, "home").select("rep", F.struct("members", "home").alias("h"))
+    best = inside.join(known, "rep").groupBy("key").agg(F.max("h").alias("best"))
+    moved = inside.join(best, "key").groupBy("rep").agg(F.max("best").getField("home").alias("home"))
+    size = moved.groupBy("home").agg(F.count("*").alias("members"))
+    return moved.join(size, "home").select("rep", F.xxhash64("home", F.pmod(F.xxhash64("rep"), F.ceil(F.col("members") / F.lit(CELL)))).alias("cell"))
+
+
 def join(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
     """doc_id, class_id, n_links for every row of ``docs``; n_links counts linked rows, copies included."""
     base = docs.select("doc_id", id_key().alias("_id"), text_or_empty().alias("text"))
@@ -272,8 +287,7 @@ def join(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, tole
     bands = keyed.select(F.col("key_of").alias("rep"), "sig").mapInArrow(_bands, "rep long, key long")
     buckets = bands.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
     inside = materialise(bands.join(buckets, "key"))
-    home = inside.groupBy("rep").agg(F.max(F.struct("size", "key")).alias("h"))
-    cells = materialise(home.select("rep", F.xxhash64("h.key", F.pmod(F.xxhash64("rep"), F.ceil(F.col("h.size") / F.lit(CELL)))).alias("cell")))
+    cells = materialise(_cells(inside))
     # cells that share a bucket meet; a bucket lists its cells once each
     at = inside.join(cells, "rep").select("key", "cell").distinct()
     met = at.alias("x").join(at.alias("y"), "key").where("x.cell <= y.cell").select(F.col("x.cell").alias("a"), F.col("y.cell").alias("b")).distinct()
@@ -295,6 +309,16 @@ def join(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, tole
     return out.select(null(F.col("_id")).alias("doc_id"), null(F.when(some, F.col("class_id")).otherwise(F.col("_id"))).alias("class_id"), F.when(some, F.col("n_links")).otherwise(F.lit(0)).cast("long").alias("n_links"))
 
 
+def keep(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD) -> DataFrame:
+    """One document of each class, that of the smallest id, with the columns it came with.
+
+    Rows that repeat an id stay or go together; rows without an id stay.
+    """
+    ids = join(docs.select("doc_id", "text"), words, threshold).where("doc_id = class_id").select("doc_id").distinct()
+    named = docs.where(F.col("doc_id").isNotNull()).join(ids, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return named.unionByName(docs.where(F.col("doc_id").isNull()))
+
+
 def _own_set(batches: Iterator[pa.RecordBatch], words: int) -> Iterator[pa.RecordBatch]:
     """Shingle sets of representatives; a row of the same id but another text is passed over."""
     for batch, raw, offs in slices(batches, "text"):
