@@ -1,7 +1,8 @@
 """Quality by nearest-neighbour voting in a latent semantic space.
 
 A text's terms are its byte trigrams and the trigrams of its character classes, hashed to
-``TERMS`` columns, so that layout, symbols and vocabulary all count.  Term weights are
+``TERMS`` columns, so that layout, symbols and
+vocabulary all count; one more term tells length and repetition.  Term weights are
 ``log(1 + count)`` times an inverse document frequency, and a truncated singular value
 decomposition of the labelled sample gives the latent space.  The labelled vectors are
 broadcast: their number is bounded by ``labelled.PER_CLASS`` per class.  Every document is
@@ -33,6 +34,9 @@ RANK = 64
 NEIGHBOURS = 25
 FOLDS, HELD_OUT = 3, 1
 
+#: The first columns tell length and repetition.
+LAYOUT = 64
+
 #: Character classes: lower case, upper case, digit, blank, line end, non-ASCII; other signs stand for themselves.
 _CLASS = np.arange(256, dtype=np.uint32)
 _CLASS[0x61:0x7B] = 1
@@ -63,7 +67,18 @@ def terms(raw: np.ndarray, offs: np.ndarray) -> np.ndarray:
     counts = np.zeros(n * TERMS, np.int64)
     for codes, seed, shift in ((raw.astype(np.uint32), 1, 0), (_CLASS[raw], 2, TERMS // 2)):
         counts += np.bincount((base + _hashed(codes, seed) + shift)[inside], minlength=n * TERMS)
-    return np.log1p(counts.reshape(n, TERMS)).astype(np.float32)
+    counts = counts.reshape(n, TERMS)
+    own = counts[:, : TERMS // 2]
+    own[:, :LAYOUT] = 0
+    total, distinct = own.sum(axis=1), np.count_nonzero(own, axis=1)
+    out = np.log1p(counts).astype(np.float32)
+    # one term says how often the trigrams of a text of some length come again
+    some = np.flatnonzero(total >= 256)
+    long = np.clip(np.log2(total[some]).astype(int) - 3, 0, 7)
+    again = np.clip(np.log2(total[some] / distinct[some]).astype(int), 0, 7)
+    out[:, :LAYOUT] = 0
+    out[some, long * 8 + again] = 4.0
+    return out
 
 
 class Space:
