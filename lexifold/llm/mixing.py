@@ -59,16 +59,12 @@ def targets(sizes: DataFrame, weights: Sequence[int], share: float, most: float)
     return level.select("source", "source_size", target.cast("double").alias("target"))
 
 
-def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
-    """doc_id, size, source, source_size, target, copies, taken for every row of ``docs``."""
-    rows = materialise(
-        docs.select(
-            "doc_id",
-            F.col("source").cast("string").alias("source"),
-            words_in(F.col("text").cast("string")).alias("size"),
-            F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")).alias("digits"),
-        )
-    )
+def _digits() -> Column:
+    return F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
+
+
+def _plan(rows: DataFrame, weights: Sequence[int], share: float, most: float) -> DataFrame:
+    """One row per source: its target, how often each document is taken, and the threshold of one time more."""
     sizes = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
     wanted = targets(sizes, weights, share, most)
     whole = F.least(F.floor(F.col("target") / F.col("source_size")), F.lit(int(most)))
@@ -76,16 +72,35 @@ def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5,
     plan = plan.withColumns({"at": F.lit(""), "taken_below": F.lit(0).cast("long")})
     for digits in LEVELS:
         plan = _refine(rows, plan, digits)
-    plan = small(materialise(plan))
-    # a threshold is a digit string: all rows with smaller leading digits are below it
-    lead = F.substring("digits", 1, LEVELS[-1])
+    return small(plan.select(F.col("source").alias("_source"), "source_size", "target", "whole", "at", "whole_group"))
+
+
+def _copies(digits: Column) -> Column:
+    """A threshold is a digit string: all rows with smaller leading digits are below it."""
+    lead = F.substring(digits, 1, LEVELS[-1])
     below = (lead < F.col("at")) | ((lead == F.col("at")) & F.col("whole_group"))
-    copies = (F.col("whole") + F.when(F.col("at").isNotNull() & below, 1).otherwise(0)).cast("long")
-    return (
-        rows.join(plan, rows["source"].eqNullSafe(plan["source"]))
-        .select("doc_id", "size", rows["source"], "source_size", "target", copies.alias("copies"))
-        .withColumn("taken", F.col("size") * F.col("copies"))
-    )
+    return (F.col("whole") + F.when(F.col("at").isNotNull() & below, 1).otherwise(0)).cast("long")
+
+
+def _rows(docs: DataFrame) -> DataFrame:
+    return materialise(docs.select("doc_id", F.col("source").cast("string").alias("source"), words_in(F.col("text").cast("string")).alias("size"), _digits().alias("digits")))
+
+
+def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
+    """doc_id, size, source, source_size, target, copies, taken for every row of ``docs``."""
+    rows = _rows(docs)
+    plan = _plan(rows, weights, share, most)
+    out = rows.join(plan, F.col("source").eqNullSafe(F.col("_source")))
+    out = out.select("doc_id", "size", "source", "source_size", "target", _copies(F.col("digits")).alias("copies"))
+    return out.withColumn("taken", F.col("size") * F.col("copies"))
+
+
+def corpus(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
+    """The documents that the mix takes, with all their columns and ``copies``: how often each is taken."""
+    plan = _plan(_rows(docs), weights, share, most)
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "copies"]).alias("_row"), F.col("source").cast("string").alias("_of"), _digits().alias("_digits"))
+    out = keyed.join(plan, F.col("_of").eqNullSafe(F.col("_source"))).select("_row", _copies(F.col("_digits")).alias("copies"))
+    return out.where("copies > 0").select("_row.*", "copies")
 
 
 def _refine(rows: DataFrame, plan: DataFrame, digits: int) -> DataFrame:
