@@ -6,10 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, jaccard_join, mixing, quality_knn, suffix_dedup, toxicity, window_dedup
+from . import decontaminate, jaccard_join, license_scan, mixing, quality_knn, quality_rules, suffix_dedup, toxicity, window_dedup
 from .shared import read
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan(read(spark, sf_dir, "documents"))
+
+
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.judge(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup(read(spark, sf_dir, "documents"))
 
@@ -39,9 +47,9 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op8_quality_knn, op9_toxicity, op10_jaccard_join]
+    own = [op1_license_scan, op2_quality_rules, op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op8_quality_knn, op9_toxicity, op10_jaccard_join]
     return {f.__name__: f for f in own}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontaminate": decontaminate.oracle(), "op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle()}
+    return {"op1_license_scan": license_scan.oracle(), "op5_decontaminate": decontaminate.oracle(), "op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle()}
