@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, jaccard_join, license_scan, mixing, quality_knn, quality_rules, suffix_dedup, toxicity, window_dedup
+from . import decontaminate, html_extract, jaccard_join, license_scan, mixing, quality_knn, quality_rules, suffix_dedup, toxicity, window_dedup
 from .shared import read
 
 
@@ -22,6 +22,10 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup(read(spark, sf_dir, "documents"))
 
 
+def op4_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.pages(read(spark, sf_dir, "pages"))
+
+
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")).drop("longest")
 
@@ -47,7 +51,7 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_license_scan, op2_quality_rules, op3_suffix_dedup, op5_decontaminate, op6_mix_sources, op7_window_dedup, op8_quality_knn, op9_toxicity, op10_jaccard_join]
+    own = [op1_license_scan, op2_quality_rules, op3_suffix_dedup, op4_html_extract, op5_decontaminate, op6_mix_sources, op7_window_dedup, op8_quality_knn, op9_toxicity, op10_jaccard_join]
     return {f.__name__: f for f in own}
 
 
