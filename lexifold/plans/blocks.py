@@ -133,6 +133,8 @@ def route(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
     except OverflowError:
         return route_by_range(d, queries, kind)
 
+    direct = d.codec not in ("sampled", "capped")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids = [r[0] for r in router.value]
         valid = [i for i, r in enumerate(router.value) if r[2]]
@@ -143,7 +145,7 @@ def route(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
                 if p is None or not keys:
                     continue
                 raw = p.encode()
-                for i in _places(raw, keys, valid, len(ids), kind):
+                for i in _places(raw, keys, valid, len(ids), kind, direct):
                     qid.append(q)
                     pattern.append(p)
                     block.append(ids[i])
@@ -152,7 +154,7 @@ def route(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
     return queries.select(F.col("qid").cast("long").alias("qid"), "pattern").mapInArrow(run, "qid long, pattern string, block_id long")
 
 
-def _places(p: bytes, keys: list[bytes], valid: list[int], n: int, kind: str) -> list[int]:
+def _places(p: bytes, keys: list[bytes], valid: list[int], n: int, kind: str, direct: bool) -> list[int]:
     from bisect import bisect_left, bisect_right
 
     def window(at: int) -> range:
@@ -160,7 +162,6 @@ def _places(p: bytes, keys: list[bytes], valid: list[int], n: int, kind: str) ->
         b = valid[at + 1] if at + 1 < len(valid) else n - 1
         return range(a, b + 1)
 
-    direct = len(valid) == n and kind != "window"
     low = bisect_right(keys, p) - 1
     out = {max(low, 0)} if direct else set(window(low))
     if direct:
