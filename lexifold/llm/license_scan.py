@@ -80,7 +80,7 @@ RULES = [
     ("All-Rights-Reserved", ("all-rights",)),
 ]
 #: Every known sentence holds one of these; a sentence with one of the second set that is not known is reported.
-TRIGGER = "licens|copyright|permission|redistribution|free software|unencumbered|rights reserved"
+TRIGGER = "licens|copyright|warranty|permission|redistribution|free software|unencumbered|rights reserved"
 SPEAKS = "licens|copyright"
 #: A sentence ends at a line's end, or at a stop that a blank or a line's end follows.
 ENDS = r"\n|[!?:;] |[.!?:;]\n|[.] "

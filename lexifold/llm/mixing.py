@@ -72,14 +72,15 @@ def _plan(rows: DataFrame, weights: Sequence[int], share: float, most: float) ->
     plan = plan.withColumns({"at": F.lit(""), "taken_below": F.lit(0).cast("long")})
     for digits in LEVELS:
         plan = _refine(rows, plan, digits)
-    return small(plan.select(F.col("source").alias("_source"), "source_size", "target", "whole", "at", "whole_group"))
+    return small(plan.select(F.col("source").alias("_source"), "source_size", "target", "whole", "left", "at", "whole_group"))
 
 
 def _copies(digits: Column) -> Column:
     """A threshold is a digit string: all rows with smaller leading digits are below it."""
     lead = F.substring(digits, 1, LEVELS[-1])
     below = (lead < F.col("at")) | ((lead == F.col("at")) & F.col("whole_group"))
-    return (F.col("whole") + F.when(F.col("at").isNotNull() & below, 1).otherwise(0)).cast("long")
+    # where nothing is left to take, documents without words below the threshold stay as they are
+    return (F.col("whole") + F.when(F.col("at").isNotNull() & (F.col("left") > 0) & below, 1).otherwise(0)).cast("long")
 
 
 def _rows(docs: DataFrame) -> DataFrame:
