@@ -9,7 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .functions import bounds, sqlapi
-from .operators import baselines, coding, query, trie
+from .operators import baselines, coding, layouts, query, trie
 from .plans import blocks, cost
 from .sources import tables
 from .sources.tables import dictionary, patterns, read
@@ -144,7 +144,7 @@ def _measures() -> None:
     put(
         "trie_edges",
         _url(lambda ss: trie.edges(ss).select("lo", "child_depth", "parent_depth", F.ascii("symbol").cast("long").alias("symbol"), F.length("label").cast("long").alias("rest"))),
-        f"WITH {lagged()}, x AS (SELECT DISTINCT left(s, lcp) AS v FROM l WHERE rank > 1 UNION SELECT ''), ch AS (SELECT v, length(v) AS d, min(rank) AS lo FROM x JOIN r ON starts_with(s, v) WHERE v <> '' GROUP BY v UNION ALL SELECT s || chr(1), length(s) + 1, rank FROM r), par AS (SELECT ch.lo, ch.d, max(length(x.v)) AS pd FROM ch JOIN x ON starts_with(ch.v, x.v) AND length(x.v) < ch.d GROUP BY ch.lo, ch.d) SELECT lo, d AS child_depth, pd AS parent_depth, CASE WHEN pd = length(s) THEN 0 ELSE ascii(s[pd + 1]) END AS symbol, d - pd - 1 AS rest FROM par JOIN r ON lo = rank",
+        f"WITH {lagged()}, x AS (SELECT DISTINCT left(s, lcp) AS v FROM l WHERE rank > 1 UNION SELECT ''), ch AS (SELECT v, length(v) AS d, min(rank) AS lo FROM x JOIN r ON starts_with(s, v) WHERE v <> '' GROUP BY v UNION ALL SELECT s || chr(1), length(s) + 1, rank FROM r), par AS (SELECT ch.lo, ch.d, max(length(x.v)) AS pd FROM ch JOIN x ON starts_with(ch.v, x.v) AND length(x.v) < ch.d GROUP BY ch.lo, ch.d) SELECT lo, d AS child_depth, pd AS parent_depth, CAST(CASE WHEN pd = length(s) THEN 0 ELSE ascii(s[pd + 1]) END AS BIGINT) AS symbol, d - pd - 1 AS rest FROM par JOIN r ON lo = rank",
     )
     put("lb_trie", _counts({"trie": _lt}), metric_sql({"trie": LT_SQL}))
     parts = bounds.lt_parts(E, T, "k_internal", S)
@@ -192,7 +192,7 @@ def _encodings() -> None:
 
 
 def _dictionaries() -> None:
-    for codec in ("flat", "centroid", "weighted", "sampled", "capped"):
+    for codec in ("flat", "centroid", "weighted", "rear", "blind", "sampled", "capped"):
         for kind, f in (("member", blocks.member), ("rank", blocks.rank), ("prefix_range", blocks.prefix_range), ("prefix_count", blocks.prefix_count)):
             put(f"{codec}_{kind}", lambda s, d, c=codec, f=f: f(index(s, d, c), patterns(dictionary(s, d, "url"))), asked() + ANSWERS[kind])
         put(f"{codec}_select", lambda s, d, c=codec: blocks.select(index(s, d, c), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
@@ -479,6 +479,10 @@ def _generic() -> None:
     put("stream_tumbling_weights", streams.tumbling, "SELECT time_bucket(INTERVAL 1 day, ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
     put("stream_sliding", streams.sliding, "SELECT s AS start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 1 day, ts), time_bucket(INTERVAL 1 day, ts) - INTERVAL 1 day]) AS s FROM events) GROUP BY 1")
     put("stream_session", streams.session, "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 1 hour THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), i AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM i GROUP BY user_id, k")
+    put("stream_static_join", streams.static_join, "SELECT event_id, c_custkey FROM events JOIN customer ON c_name = 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0')")
+    put("stream_stream_join", streams.stream_join, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1")
+    put("stream_dedup_watermark", streams.dedup_watermark)
+    put("stream_decayed_weights", streams.decayed)
     put("stream_dedup", streams.dedup, "SELECT DISTINCT user_id, event_type FROM events")
     put("udtf_prefix_range", lambda s, d: sqlapi.prefix_by_udtf(s, index(s, d, "centroid"), "https://"), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://')")
     put("udaf_lt_bits", lambda s, d: sqlapi.lt_by_source(s, read(s, d, "documents")))
@@ -506,7 +510,48 @@ def _array_lcp(s: SparkSession, d: str) -> DataFrame:
     return read(s, d, "part").select("p_partkey", lcp.cast("long").alias("lcp"))
 
 
-for _fill in (_measures, _encodings, _dictionaries, _queries, _baselines, _costs, _workloads, _generic):
+# ---- bit structures --------------------------------------------------------------------
+
+
+def _one_task(ss, make: Callable, ddl: str) -> DataFrame:
+    """Rows that a function makes of the whole sorted set in one task; for sets that one block may hold."""
+    import pyarrow as pa
+
+    if ss.size > trie.MAX_SINGLE_BLOCK:
+        raise ValueError("over 2 million strings: bit structures are built by block")
+
+    def run(batches):
+        rows = [(s, n) for b in batches for s, n in zip(b.column("s").to_pylist(), b.column("lcp").to_pylist(), strict=True)]
+        names = [x.split()[0] for x in ddl.split(", ")]
+        yield pa.RecordBatch.from_pylist([dict(zip(names, r, strict=True)) for r in make(rows)])
+
+    return ss.df.select("rank", "s", "lcp").coalesce(1).sortWithinPartitions("rank").mapInArrow(run, ddl)
+
+
+#: A root path with twelve hanging subtrees: two left ones and a right one above a node that holds three and one.
+FIG2 = ["a", "b", "z", "ma", "mb", "mc", "mz", "mma", "mmb", "mmc", "mmd", "mme", "mmf"]
+
+
+def _bits() -> None:
+    put("bits_rank_select", lambda s, d: _one_task(dictionary(s, d, "url"), layouts.rank_select, "i long, bit long, ones long, place long"), f"WITH {lagged()}, x AS (SELECT rank AS i, CAST(CASE WHEN lcp > 20 THEN 1 ELSE 0 END AS BIGINT) AS bit FROM l) SELECT i, bit, CAST(sum(bit) OVER (ORDER BY i) AS BIGINT) AS ones, CAST(coalesce(max(CASE WHEN bit = 1 THEN i END) OVER (ORDER BY i), 0) AS BIGINT) AS place FROM x")
+    put("bits_sparse", lambda s, d: _one_task(dictionary(s, d, "url"), layouts.sparse, "i long, value long"), f"WITH {ranked()} SELECT rank AS i, CAST(sum(length(s)) OVER (ORDER BY rank) AS BIGINT) AS value FROM r")
+    put("bits_symbols", lambda s, d: _one_task(dictionary(s, d, "url"), layouts.symbols, "i long, value long"), f"WITH {ranked()} SELECT rank AS i, CAST(ascii(right(s, 1)) AS BIGINT) AS value FROM r")
+    fig1 = lambda s: tables.literal(s, list(tables.FIG1))
+    put("dfuds_tree", lambda s, d: _one_task(fig1(s), lambda rows: [(layouts.degree_tree(rows).text(),)], "tree string"), "SELECT '((()((())))(()((()))))' AS tree")
+    put("dfs_vs_dfuds", lambda s, d: _one_task(fig1(s), lambda rows: [(v, t.pos_of(v), t.dfs_of(t.pos_of(v))) for t in [layouts.degree_tree(rows)] for v in range(len(t.degree))], "node long, place long, back long"))
+    put("cardinal_tree", lambda s, d: _one_task(dictionary(s, d, "s_name"), layouts.children, "lo long, depth long, symbol long, child long"), _CHILDREN_SQL)
+    put("centroid_branch", lambda s, d: _one_task(dictionary(s, d, "s_name"), layouts.branches, "level long, symbol long, ordinal long"))
+    want = [(1, "a", 0), (1, "b", 1), (1, "z", 11), (2, "a", 2), (2, "b", 3), (2, "c", 4), (2, "z", 10), *((3, c, 5 + i) for i, c in enumerate("bcdef"))]
+    put("w_fig2", lambda s, d: _one_task(tables.literal(s, FIG2), layouts.branches, "level long, symbol long, ordinal long"), "SELECT CAST(l AS BIGINT) AS level, CAST(ascii(c) AS BIGINT) AS symbol, CAST(o AS BIGINT) AS ordinal FROM (VALUES " + ", ".join(f"({a}, '{c}', {o})" for a, c, o in want) + ") AS t(l, c, o)")
+    put("symbol_group", lambda s, d: _one_task(dictionary(s, d, "s_name"), layouts.groups, "grp long, symbol long, ordinal long"))
+
+
+_CHILDREN_SQL = f"""WITH {lagged("s_name")}, x AS (SELECT DISTINCT left(s, lcp) AS v FROM l WHERE rank > 1 UNION SELECT ''),
+y AS (SELECT v, s, rank, CASE WHEN length(s) = length(v) THEN 0 ELSE ascii(s[length(v) + 1]) END AS c FROM x JOIN r ON starts_with(s, v))
+SELECT min(lo) AS lo, depth, symbol, child FROM (SELECT v, min(rank) OVER (PARTITION BY v) AS lo, length(v) AS depth, CAST(c AS BIGINT) AS symbol, min(rank) OVER (PARTITION BY v, c) AS child FROM y) GROUP BY v, depth, symbol, child"""
+
+
+for _fill in (_bits, _measures, _encodings, _dictionaries, _queries, _baselines, _costs, _workloads, _generic):
     _fill()
 
 

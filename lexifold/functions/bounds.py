@@ -27,9 +27,8 @@ def _series(n: Column) -> Column:
 
 
 def _exact(n: Column) -> Column:
-    """log2 n! for n under 32, from a table that a rule makes."""
-    table = F.array(*[F.lit(math.lgamma(i + 1) / math.log(2)) for i in range(32)])
-    return F.element_at(table, F.least(n, F.lit(31.0)).cast("int") + 1)
+    """log2 n! as a sum, for n under 32."""
+    return F.aggregate(F.sequence(F.lit(1), F.greatest(F.least(n, F.lit(32.0)), F.lit(1.0)).cast("int")), F.lit(0.0), lambda a, i: a + F.log2(i.cast("double")))
 
 
 def log2_factorial(n: Column | str | float) -> Column:
@@ -43,10 +42,14 @@ def log2_binom(m: Column | str | float, n: Column | str | float) -> Column:
     """log2 of m choose n.
 
     Where all three factorials are large the leading terms are subtracted by hand, so that no
-    digits are lost at 10**13 and beyond.
+    digits are lost at 10**13 and beyond.  The arguments are bound once, as the fields of a
+    lambda's variable: they are long expressions themselves, and each occurs a dozen times.
     """
-    m, n = _col(m).cast("double"), _col(n).cast("double")
-    r = m - n
+    pair = F.struct(_col(m).cast("double").alias("m"), (_col(m) - _col(n)).cast("double").alias("r"), _col(n).cast("double").alias("n"))
+    return F.element_at(F.transform(F.array(pair), lambda x: _binom(x["m"], x["n"], x["r"])), 1)
+
+
+def _binom(m: Column, n: Column, r: Column) -> Column:
     direct = log2_factorial(m) - log2_factorial(n) - log2_factorial(r)
     bm, bn, br = (F.greatest(x, F.lit(1.0)) for x in (m, n, r))
     lead = bn * F.log(bm / bn) + br * F.log(bm / br)

@@ -102,6 +102,7 @@ class StringSet:
     df: DataFrame
     size: int
     heads: list[tuple[int, int, str, str]]
+    counted: DataFrame | None = None
 
     @property
     def spark(self) -> SparkSession:

@@ -41,13 +41,17 @@ def formulas(eps: float = 1.0) -> dict[str, Column]:
 
 def space_report(sets: dict[str, StringSet]) -> DataFrame:
     """dataset, codec, bits, ratio to the lower bound, bits_per_string: formulas only."""
-    out = None
-    for name, ss in sets.items():
-        one = trie.counts(ss)
-        rows = metric_rows(one, formulas()).crossJoin(F.broadcast(one.select("k_strings", bounds.lt("e_chars", "t_nodes", "sigma").alias("least"))))  # one row
-        rows = rows.select(F.lit(name).alias("dataset"), F.col("metric").alias("codec"), F.col("value").alias("bits"), F.round(F.col("value") / F.col("least"), 3).alias("ratio"), F.round(F.col("value") / F.col("k_strings"), 3).alias("bits_per_string"))
-        out = rows if out is None else out.unionAll(rows)
-    return out
+    rows, schema = [], None
+    for name, ss in sets.items():  # one row per set
+        one = trie.counts(ss).select(F.lit(name).alias("dataset"), "*")
+        rows += one.collect()
+        schema = one.schema
+    if not rows:
+        raise ValueError("no sets to report on")
+    every = next(iter(sets.values())).spark.createDataFrame(rows, schema).coalesce(1)
+    pairs = F.array(*[F.struct(F.lit(c).alias("codec"), F.round(v.cast("double"), 3).alias("bits")) for c, v in formulas().items()])
+    out = every.select("dataset", "k_strings", bounds.lt("e_chars", "t_nodes", "sigma").alias("least"), F.explode(pairs).alias("p"))
+    return out.select("dataset", "p.codec", "p.bits", F.round(F.col("p.bits") / F.col("least"), 3).alias("ratio"), F.round(F.col("p.bits") / F.col("k_strings"), 3).alias("bits_per_string"))
 
 
 def breakdown(d: blocks.Dictionary) -> DataFrame:

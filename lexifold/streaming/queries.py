@@ -91,3 +91,49 @@ def session(spark: SparkSession, sf_dir: str) -> DataFrame:
 def dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _stream(spark, sf_dir, lambda e: e.dropDuplicates(["user_id", "event_type"]).select("user_id", "event_type"), "append")
 
+
+
+def static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_id, c_custkey: a stream joined with a static table."""
+    names = read(spark, sf_dir, "customer").select("c_custkey", "c_name")
+    return _stream(spark, sf_dir, lambda e: e.select("event_id", customer().alias("c_name")).join(names, "c_name").select("event_id", "c_custkey"), "append")
+
+
+def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """first_id, next_id: events of one user that follow each other within ten minutes, two streams joined on an interval."""
+
+    def plan(e: DataFrame) -> DataFrame:
+        a = e.where("event_id % 2 = 0").select(F.col("event_id").alias("first_id"), F.col("user_id").alias("u"), F.col("ts").alias("t")).withWatermark("t", "1 hour")
+        b = e.where("event_id % 2 = 1").select(F.col("event_id").alias("next_id"), "user_id", "ts").withWatermark("ts", "1 hour")
+        return a.join(b, F.expr("u = user_id and ts > t and ts <= t + interval 10 minutes")).select("first_id", "next_id")
+
+    return _stream(spark, sf_dir, plan, "append")
+
+
+def dedup_watermark(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_id: the first of each user's events of a type within the watermark."""
+    return _stream(spark, sf_dir, lambda e: e.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("event_id"), "append")
+
+
+HALF_LIFE_S = 86_400.0
+
+
+def decayed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """s, weight, n: counts per name that halve every day; state is two numbers per name."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def step(key, frames, state):
+        weight, at, n = state.get if state.exists else (0.0, 0.0, 0)
+        times = sorted(t for f in frames for t in f["t"])
+        for t in times:
+            weight = weight * 0.5 ** (max(t - at, 0.0) / HALF_LIFE_S) + 1.0 if n else 1.0
+            at, n = max(t, at), n + 1
+        state.update((weight, at, n))
+        yield pd.DataFrame({"s": [key[0]], "weight": [round(weight, 6)], "n": [n]})
+
+    def plan(e: DataFrame) -> DataFrame:
+        rows = e.select(customer().alias("s"), F.col("ts").cast("double").alias("t"))
+        return rows.groupBy("s").applyInPandasWithState(step, "s string, weight double, n long", "weight double, at double, n long", "update", GroupStateTimeout.NoTimeout)
+
+    return _stream(spark, sf_dir, plan, "update")
