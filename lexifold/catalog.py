@@ -117,14 +117,28 @@ def _url(f: Callable) -> Query:
     return lambda spark, d: f(dictionary(spark, d, "url"))
 
 
-def _counts(metrics: dict, name: str = "url") -> Query:
-    return lambda spark, d: cost.metric_rows(trie.counts(dictionary(spark, d, name)), metrics)
+def _counts(metrics: Callable[[], dict], name: str = "url") -> Query:
+    """``metrics`` makes its Columns when the query runs: this module is imported without a session too."""
+    return lambda spark, d: cost.metric_rows(trie.counts(dictionary(spark, d, name)), metrics())
 
 
 # ---- measures --------------------------------------------------------------------------
 
 E, K, N, T, S = "e_chars", "k_strings", "n_chars", "t_nodes", "sigma"
-_front_up, _rear_up, _lt = bounds.front_upper(E, K, N, S), bounds.rear_upper(E, K, S), bounds.lt(E, T, S)
+
+
+def _front_up():
+    return bounds.front_upper(E, K, N, S)
+
+
+def _rear_up():
+    return bounds.rear_upper(E, K, S)
+
+
+def _lt():
+    return bounds.lt(E, T, S)
+
+
 LT_SQL = f"e * log2(sg) + {b('e', 't - 1')}"
 FRONT_SQL = f"e * log2(sg) + {b('e', 'k - 1')} + {b('n', 'k - 1')}"
 REAR_SQL = f"e * log2(sg) + 2 * {b('e', 'k - 1')}"
@@ -146,19 +160,18 @@ def _measures() -> None:
         _url(lambda ss: trie.edges(ss).select("lo", "child_depth", "parent_depth", F.ascii("symbol").cast("long").alias("symbol"), F.length("label").cast("long").alias("rest"))),
         f"WITH {lagged()}, x AS (SELECT DISTINCT left(s, lcp) AS v FROM l WHERE rank > 1 UNION SELECT ''), ch AS (SELECT v, length(v) AS d, min(rank) AS lo FROM x JOIN r ON starts_with(s, v) WHERE v <> '' GROUP BY v UNION ALL SELECT s || chr(1), length(s) + 1, rank FROM r), par AS (SELECT ch.lo, ch.d, max(length(x.v)) AS pd FROM ch JOIN x ON starts_with(ch.v, x.v) AND length(x.v) < ch.d GROUP BY ch.lo, ch.d) SELECT lo, d AS child_depth, pd AS parent_depth, CAST(CASE WHEN pd = length(s) THEN 0 ELSE ascii(s[pd + 1]) END AS BIGINT) AS symbol, d - pd - 1 AS rest FROM par JOIN r ON lo = rank",
     )
-    put("lb_trie", _counts({"trie": _lt}), metric_sql({"trie": LT_SQL}))
-    parts = bounds.lt_parts(E, T, "k_internal", S)
-    put("lb_trie_parts", _counts(parts), metric_sql({"rest_characters": f"(e - t + 1) * log2(sg) + {b('e', 't - 1')}", "tree_and_branching": f"t + ki * {b('sg', '2')}", "branching_characters": "(t - 1) * log2(sg)"}))
-    put("lb_cardinal", _counts({f: bounds.cardinal(E, S, f) for f in ("exact", "floor", "limit")}), metric_sql({"exact": f"{b('e * sg + 1', 'e')} - log2(e * sg + 1)", "floor": "e * log2(sg) + e - log2(e * sg)", "limit": f"e * log2(sg) + e * {LOG_E}"}))
-    put("naive_count", _counts({"naive": bounds.naive(N, K, S)}), metric_sql({"naive": f"n * log2(sg) + {b('n + k - 1', 'k - 1')}"}))
-    put("bits_tree_plus_labels", _counts({"tree_plus_labels": bounds.tree_plus_labels(E, T, S)}), metric_sql({"tree_plus_labels": f"{LT_SQL} + {b('2 * t', 't')}"}))
-    put("binary_array_bits", _counts({"separators": bounds.log2_binom(E, F.col(K) - 1), "lengths": bounds.log2_binom(N, F.col(K) - 1)}), metric_sql({"separators": b("e", "k - 1"), "lengths": b("n", "k - 1")}))
-    put("front_bits_lower", _counts({"front_lower": bounds.front_lower(E, K, S, "log_lcp")}), metric_sql({"front_lower": f"e * log2(sg) + {b('e', 'k - 1')} + ll"}))
-    put("front_bits_upper", _counts({"front_upper": _front_up}), metric_sql({"front_upper": FRONT_SQL}))
-    put("rear_bits_upper", _counts({"rear_upper": _rear_up}), metric_sql({"rear_upper": REAR_SQL}))
-    put("rear_vs_lt", _counts({"ratio": _rear_up / _lt, "constant": bounds.rear_constant(S)}), metric_sql({"ratio": f"({REAR_SQL}) / ({LT_SQL})", "constant": f"1 + 4 * (1 + {LOG_E}) / (2 * log2(sg) + 1)"}))
-    put("front_vs_lt", _counts({"ratio": _front_up / _lt, "gap": bounds.front_gap(K, N)}), metric_sql({"ratio": f"({FRONT_SQL}) / ({LT_SQL})", "gap": "k * log2(n / k)"}))
-    put("separator_cost", _counts({"separators": bounds.separator_cost(E, K)}), metric_sql({"separators": b("e", "k - 1")}))
+    put("lb_trie", _counts(lambda: {"trie": _lt()}), metric_sql({"trie": LT_SQL}))
+    put("lb_trie_parts", _counts(lambda: bounds.lt_parts(E, T, "k_internal", S)), metric_sql({"rest_characters": f"(e - t + 1) * log2(sg) + {b('e', 't - 1')}", "tree_and_branching": f"t + ki * {b('sg', '2')}", "branching_characters": "(t - 1) * log2(sg)"}))
+    put("lb_cardinal", _counts(lambda: {f: bounds.cardinal(E, S, f) for f in ("exact", "floor", "limit")}), metric_sql({"exact": f"{b('e * sg + 1', 'e')} - log2(e * sg + 1)", "floor": "e * log2(sg) + e - log2(e * sg)", "limit": f"e * log2(sg) + e * {LOG_E}"}))
+    put("naive_count", _counts(lambda: {"naive": bounds.naive(N, K, S)}), metric_sql({"naive": f"n * log2(sg) + {b('n + k - 1', 'k - 1')}"}))
+    put("bits_tree_plus_labels", _counts(lambda: {"tree_plus_labels": bounds.tree_plus_labels(E, T, S)}), metric_sql({"tree_plus_labels": f"{LT_SQL} + {b('2 * t', 't')}"}))
+    put("binary_array_bits", _counts(lambda: {"separators": bounds.log2_binom(E, F.col(K) - 1), "lengths": bounds.log2_binom(N, F.col(K) - 1)}), metric_sql({"separators": b("e", "k - 1"), "lengths": b("n", "k - 1")}))
+    put("front_bits_lower", _counts(lambda: {"front_lower": bounds.front_lower(E, K, S, "log_lcp")}), metric_sql({"front_lower": f"e * log2(sg) + {b('e', 'k - 1')} + ll"}))
+    put("front_bits_upper", _counts(lambda: {"front_upper": _front_up()}), metric_sql({"front_upper": FRONT_SQL}))
+    put("rear_bits_upper", _counts(lambda: {"rear_upper": _rear_up()}), metric_sql({"rear_upper": REAR_SQL}))
+    put("rear_vs_lt", _counts(lambda: {"ratio": _rear_up() / _lt(), "constant": bounds.rear_constant(S)}), metric_sql({"ratio": f"({REAR_SQL}) / ({LT_SQL})", "constant": f"1 + 4 * (1 + {LOG_E}) / (2 * log2(sg) + 1)"}))
+    put("front_vs_lt", _counts(lambda: {"ratio": _front_up() / _lt(), "gap": bounds.front_gap(K, N)}), metric_sql({"ratio": f"({FRONT_SQL}) / ({LT_SQL})", "gap": "k * log2(n / k)"}))
+    put("separator_cost", _counts(lambda: {"separators": bounds.separator_cost(E, K)}), metric_sql({"separators": b("e", "k - 1")}))
 
 
 # ---- encodings -------------------------------------------------------------------------
@@ -214,7 +227,7 @@ def _dictionaries() -> None:
 
 def _router_space(s: SparkSession, d: str) -> DataFrame:
     one = index(s, d, "sampled").blocks.where("valid").agg(F.count("*").alias("k"), F.sum(F.octet_length("rep") + 1).alias("c")).crossJoin(F.broadcast(trie.counts(dictionary(s, d, "url"))))  # one row each
-    return cost.metric_rows(one, {"router": F.col("k") * F.log2("k") + F.col("c") * F.log2("sigma"), "trie": _lt})
+    return cost.metric_rows(one, {"router": F.col("k") * F.log2("k") + F.col("c") * F.log2("sigma"), "trie": _lt()})
 
 
 def _route_check(s: SparkSession, d: str) -> DataFrame:
@@ -299,10 +312,10 @@ def _baselines() -> None:
     put("base_oblivious_dynamic", lambda s, d: baselines.RestartDict(u(s, d), 1.0).rank(p(s, d)), asked() + ANSWERS["rank"])
     put("base_front_nodes", lambda s, d: cost.btree_nodes(u(s, d), 4096, "front"))
     put("base_sorted_array", lambda s, d: baselines.sorted_array_prefix(u(s, d), p(s, d)), asked() + ANSWERS["prefix_range"])
-    form = {"base_oblivious_static": ("pointers", bounds.pointers(N, K, S), "n * log2(sg) + k * log2(n)"), "base_btrie": ("uncompressed", F.col(N) * F.log2(S) + F.col(K) * F.log2(N), "n * log2(sg) + k * log2(n)"), "base_text_index": ("jumps_per_query", (F.col(N) / F.col(K)), "n / k")}
+    form = {"base_oblivious_static": ("pointers", lambda: bounds.pointers(N, K, S), "n * log2(sg) + k * log2(n)"), "base_btrie": ("uncompressed", lambda: F.col(N) * F.log2(S) + F.col(K) * F.log2(N), "n * log2(sg) + k * log2(n)"), "base_text_index": ("jumps_per_query", lambda: F.col(N) / F.col(K), "n / k")}
     for name, (metric, column, sql) in form.items():
-        put(name, _counts({metric: column}), metric_sql({metric: sql}))
-    put("base_oblivious_dynamic_bits", _counts({"bits": bounds.oblivious_dynamic(_front_up, K, N, 1.0)}), metric_sql({"bits": f"2 * ({FRONT_SQL}) + k * log2(n)"}))
+        put(name, _counts(lambda m=metric, c=column: {m: c()}), metric_sql({metric: sql}))
+    put("base_oblivious_dynamic_bits", _counts(lambda: {"bits": bounds.oblivious_dynamic(_front_up(), K, N, 1.0)}), metric_sql({"bits": f"2 * ({FRONT_SQL}) + k * log2(n)"}))
 
 
 # ---- cost ------------------------------------------------------------------------------
@@ -345,7 +358,7 @@ def _hard_rows(s: SparkSession, d: str) -> DataFrame:
         ss = tables.string_set(tables.hard_case(s, k), "s", 1)
         # prefix-free as it is: the terminator's characters and symbol are taken off again
         one = trie.counts(ss).select(F.col(K), (F.col(N) - F.col(K)).alias(N), (F.col(E) - F.col(K)).alias(E), F.col("k_internal"), F.col(T), (F.col(S) - 1).alias(S), "log_lcp")
-        rows = cost.metric_rows(one, {"trie": _lt / F.col(K), "front_lower": bounds.front_lower(E, K, S, "log_lcp") / F.col(K), "front_upper": _front_up / F.col(K), "rear": _rear_up / F.col(K), "rear_ratio": _rear_up / _lt, "front_ratio": bounds.front_lower(E, K, S, "log_lcp") / _lt}).select(F.lit(k).cast("long").alias("k"), "metric", "value")
+        rows = cost.metric_rows(one, {"trie": _lt() / F.col(K), "front_lower": bounds.front_lower(E, K, S, "log_lcp") / F.col(K), "front_upper": _front_up() / F.col(K), "rear": _rear_up() / F.col(K), "rear_ratio": _rear_up() / _lt(), "front_ratio": bounds.front_lower(E, K, S, "log_lcp") / _lt()}).select(F.lit(k).cast("long").alias("k"), "metric", "value")
         out = rows if out is None else out.unionAll(rows)
     return out
 
@@ -391,7 +404,7 @@ def _sigma(s: SparkSession, d: str) -> DataFrame:
     out = None
     for lang in ("en", "de", "fr", "es"):
         ss = tables.string_set(read(s, d, "documents").where(F.col("lang") == lang), "text", 1)
-        row = trie.counts(ss).select(F.lit(lang).alias("lang"), F.lit("byte").alias("alphabet"), F.col(S).alias("sigma"), F.round(_rear_up / _lt, 3).alias("ratio"))
+        row = trie.counts(ss).select(F.lit(lang).alias("lang"), F.lit("byte").alias("alphabet"), F.col(S).alias("sigma"), F.round(_rear_up() / _lt(), 3).alias("ratio"))
         out = row if out is None else out.unionAll(row)
     return out
 
