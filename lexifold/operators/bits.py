@@ -106,6 +106,48 @@ class MonotoneSeq:
         return self.n * self.low_width + self.high.n
 
 
+def pack_monotone(values: np.ndarray) -> bytes:
+    """A non-decreasing sequence with its header; see :func:`unpack_monotone`."""
+    m = MonotoneSeq(values)
+    low, high = m.encode()
+    return np.array([m.n, m.low_width, m.high.n], "<u4").tobytes() + low + high
+
+
+def unpack_monotone(raw: bytes) -> np.ndarray:
+    n, width, bits = np.frombuffer(raw, "<u4", 3).tolist()
+    size = -(-n * width // 8)
+    low = SymbolArray.decode(raw[12 : 12 + size], n, width) if width else np.zeros(n, np.int64)
+    high = np.flatnonzero(np.unpackbits(np.frombuffer(raw, np.uint8, offset=12 + size), count=bits)) - np.arange(n)
+    return (high << width) | low
+
+
+def pack_numbers(values: np.ndarray) -> bytes:
+    """Numbers at the width of the largest."""
+    s = SymbolArray(values)
+    return np.array([len(s.values), s.width], "<u4").tobytes() + s.encode()
+
+
+def unpack_numbers(raw: bytes) -> np.ndarray:
+    n, width = np.frombuffer(raw, "<u4", 2).tolist()
+    return SymbolArray.decode(raw[8:], n, width)
+
+
+def pack_text(text: bytes) -> bytes:
+    """Bytes at the width of their own alphabet, which goes in front."""
+    x = np.frombuffer(text, np.uint8)
+    alphabet, codes = np.unique(x, return_inverse=True)
+    s = SymbolArray(codes, max(len(alphabet), 1))
+    return np.array([len(x), len(alphabet)], "<u4").tobytes() + alphabet.tobytes() + s.encode()
+
+
+def unpack_text(raw: bytes) -> bytes:
+    n, size = np.frombuffer(raw, "<u4", 2).tolist()
+    if not n:
+        return b""
+    alphabet = np.frombuffer(raw, np.uint8, size, 8)
+    return alphabet[SymbolArray.decode(raw[8 + size :], n, width_of(size - 1))].tobytes()
+
+
 class DegreeTree:
     """An ordinal tree as preorder unary degrees: ``(`` for each child and one ``)`` per node, after a leading ``(``.
 

@@ -13,7 +13,7 @@ from bisect import bisect_left
 
 import numpy as np
 
-from .bits import DegreeTree, MonotoneSeq, SymbolArray
+from .bits import DegreeTree, pack_monotone, pack_numbers, pack_text, unpack_monotone, unpack_numbers, unpack_text
 
 END = b"\0"
 
@@ -145,16 +145,16 @@ class Flat(Block):
             else:
                 stream.append(b"")
             ends.append(ends[-1] + len(stream[-1]))
-        low, high = MonotoneSeq(np.array(ends)).encode()
-        return _join([np.packbits(tree.bits).tobytes(), struct.pack("<II", len(tree.bits), len(strings)), bytes(symbols), b"".join(stream), np.array(ends, "<u4").tobytes(), low + high])
+        return _join([np.packbits(tree.bits).tobytes(), struct.pack("<II", len(tree.bits), len(strings)), pack_text(bytes(symbols)), pack_text(b"".join(stream)), pack_monotone(np.array(ends))])
 
     def __init__(self, payload: bytes):
         super().__init__()
-        bits, size, symbols, self.text, ends, _ = _split(payload)
+        bits, size, symbols, text, ends = _split(payload)
         m, self.n = struct.unpack("<II", size)
+        symbols, self.text = unpack_text(symbols), unpack_text(text)
         self.tree = DegreeTree(np.unpackbits(np.frombuffer(bits, np.uint8), count=m))
         self.symbol = np.concatenate(([0], np.frombuffer(symbols, np.uint8).astype(np.int64)))
-        self.ends = np.frombuffer(ends, "<u4").astype(np.int64)
+        self.ends = unpack_monotone(ends)
         leaf = self.tree.degree == 0
         self.left = np.concatenate(([0], np.cumsum(leaf)))
         self.leaves = np.flatnonzero(leaf)
@@ -266,31 +266,30 @@ class Centroid(Block):
         starts = np.concatenate(([0], np.cumsum([len(p["text"]) for p in paths]))).astype(np.int64)
         # a path of unary root has levels without hanging subtrees: they need no separator
         seps = np.array([starts[u] + x for u, p in enumerate(paths) for y, x in enumerate(p["seps"]) if any(h[0] == y for h in p["hang"])], np.int64)
-        ends, cut = MonotoneSeq(starts), MonotoneSeq(seps, len(text) + 1)
-        sizes = struct.pack("<IIIIII", len(strings), len(tree.bits), len(last), len(seps), ends.size_bits(), cut.size_bits())
-        return _join([sizes, np.packbits(tree.bits).tobytes(), np.packbits(np.array(last, np.uint8)).tobytes(), np.packbits(np.array(side, np.uint8)).tobytes(), bytes(head), text, starts.astype("<u4").tobytes(), seps.astype("<u4").tobytes()])
+        sizes = struct.pack("<III", len(strings), len(tree.bits), len(last))
+        return _join([sizes, np.packbits(tree.bits).tobytes(), np.packbits(np.array(last, np.uint8)).tobytes(), np.packbits(np.array(side, np.uint8)).tobytes(), pack_text(bytes(head)), pack_text(text), pack_monotone(starts), pack_monotone(seps)])
 
     def __init__(self, payload: bytes):
         super().__init__()
-        sizes, bits, last, side, head, self.text, starts, seps = _split(payload)
-        self.n, m, k, _, self.end_bits, self.sep_bits = struct.unpack("<IIIIII", sizes)
+        sizes, bits, last, side, head, text, starts, seps = _split(payload)
+        self.n, m, k = struct.unpack("<III", sizes)
+        self.sizes = {"struct": m, "last": k, "side": k, "head": 8 * len(head), "tail": 8 * len(text), "separators": 8 * (len(starts) + len(seps))}
         if not self.n:
             return
+        head, self.text = unpack_text(head), unpack_text(text)
         self.tree = DegreeTree(np.unpackbits(np.frombuffer(bits, np.uint8), count=m))
         self.last = np.unpackbits(np.frombuffer(last, np.uint8), count=k)
         self.side = np.unpackbits(np.frombuffer(side, np.uint8), count=k)
         self.head = np.frombuffer(head, np.uint8).astype(np.int64)
-        self.starts = np.frombuffer(starts, "<u4").astype(np.int64)
-        self.seps = np.frombuffer(seps, "<u4").astype(np.int64)
+        self.starts, self.seps = unpack_monotone(starts), unpack_monotone(seps)
         self.first = np.concatenate((self.tree.first, [k])).astype(np.int64)
         self.level_of = np.concatenate(([0], np.cumsum(self.last))).astype(np.int64)
         self.right = np.concatenate(([0], np.cumsum(self.side))).astype(np.int64)
         self.level_start = np.concatenate(([0], np.flatnonzero(self.last) + 1)).astype(np.int64)
 
     def parts(self) -> dict[str, int]:
-        """Bits of each part, separators as packed monotone sequences."""
-        k = len(self.last)
-        return {"struct": len(self.tree.bits), "last": k, "side": k, "head": 8 * k, "tail": 8 * len(self.text) - 8 * k, "separators": self.end_bits + self.sep_bits}
+        """Bits of each part of the payload, their headers with them."""
+        return self.sizes
 
     def _levels(self, u: int) -> tuple[int, int]:
         """Global numbers of the first level of a path and of the one after its last."""
@@ -452,14 +451,13 @@ class Rear(Block):
             lengths.append(len(s) - x)
             text.append(s[x:])
             last = s
-        d, n = (SymbolArray(np.array(v, np.int64)) for v in (drops, lengths))
-        return _join([struct.pack("<III", len(strings), d.width, n.width), d.encode(), n.encode(), b"".join(text)])
+        return _join([pack_numbers(np.array(drops, np.int64)), pack_numbers(np.array(lengths, np.int64)), pack_text(b"".join(text))])
 
     def __init__(self, payload: bytes):
         super().__init__()
-        sizes, drops, lengths, self.text = _split(payload)
-        self.n, dw, nw = struct.unpack("<III", sizes)
-        self.drops, self.lengths = SymbolArray.decode(drops, self.n, dw), SymbolArray.decode(lengths, self.n, nw)
+        drops, lengths, text = _split(payload)
+        self.drops, self.lengths, self.text = unpack_numbers(drops), unpack_numbers(lengths), unpack_text(text)
+        self.n = len(self.drops)
 
     def _scan(self):
         last, at = b"", 0
@@ -523,17 +521,17 @@ class Blind(Block):
         pos.append(at)
         tree = DegreeTree.of_degrees([len(c) for c in t.children]) if strings else DegreeTree(np.zeros(0))
         symbols = bytes(t.symbol(v) for v in range(1, len(t.depth)))
-        return _join([struct.pack("<II", len(strings), len(tree.bits)), np.packbits(tree.bits).tobytes(), symbols, np.array(t.depth, "<u4").tobytes(), np.array(entries, "<u4").tobytes(), bytes(copied), np.array(pos, "<u4").tobytes(), b"".join(out)])
+        return _join([struct.pack("<II", len(strings), len(tree.bits)), np.packbits(tree.bits).tobytes(), pack_text(symbols), pack_numbers(np.array(t.depth, np.int64)), pack_numbers(np.array(entries, np.int64)), np.packbits(np.array(copied, np.uint8)).tobytes(), pack_monotone(np.array(pos)), pack_text(b"".join(out))])
 
     def __init__(self, payload: bytes):
         super().__init__()
-        sizes, bits, symbols, skips, lcps, copied, pos, self.text = _split(payload)
+        sizes, bits, symbols, skips, lcps, copied, pos, text = _split(payload)
         self.n, m = struct.unpack("<II", sizes)
+        symbols, self.text = unpack_text(symbols), unpack_text(text)
         self.tree = DegreeTree(np.unpackbits(np.frombuffer(bits, np.uint8), count=m))
         self.symbol = np.concatenate(([0], np.frombuffer(symbols, np.uint8).astype(np.int64)))
-        self.depth = np.frombuffer(skips, "<u4").astype(np.int64)
-        self.lcps, self.pos = np.frombuffer(lcps, "<u4").astype(np.int64), np.frombuffer(pos, "<u4").astype(np.int64)
-        self.copied = np.frombuffer(copied, np.uint8)
+        self.depth, self.lcps, self.pos = unpack_numbers(skips), unpack_numbers(lcps), unpack_monotone(pos)
+        self.copied = np.unpackbits(np.frombuffer(copied, np.uint8), count=self.n)
         leaf = self.tree.degree == 0
         self.left = np.concatenate(([0], np.cumsum(leaf)))
 
