@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .kernels import mix, sliding_min
-from .shared import NO_ID, groups, id_key, lists_of, materialise, text_or_empty
+from .shared import NO_ID, groups, id_key, lists_of, materialise, squeeze, text_or_empty, unsqueeze
 
 FLUSH = 1 << 20
 _LOW = np.uint64(0xFFFFFFFF)
@@ -152,7 +152,7 @@ class Counter:
         for i, b in enumerate(used_buckets.tolist()):
             own, wit = order[cuts[i] : cuts[i + 1]], order2[cuts2[i] : cuts2[i + 1]]
             used, ref = np.unique(refs[own], return_inverse=True)
-            for col, x in zip(rows, (b, pack_ids(ids[used]), planes(ref.astype(np.uint32)), planes(places[own]), keys[own].tobytes(), seen[wit].tobytes()), strict=True):
+            for col, x in zip(rows, (b, squeeze(pack_ids(ids[used])), squeeze(planes(ref.astype(np.uint32))), squeeze(planes(places[own])), keys[own].tobytes(), seen[wit].tobytes()), strict=True):
                 col.append(x)
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(rows, SENT, strict=True)], schema=SENT)
 
@@ -170,13 +170,14 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for _, table in groups(batches, "bucket"):
         ids, refs, places, keys, seen, n = [], [], [], [], [], 0
         for i, r, p, k, s in zip(*(table.column(c).to_pylist() for c in ("ids", "refs", "places", "keys", "seen")), strict=True):
-            own = unpack_ids(i)
             if k is None:
+                own = unpack_ids(i)
                 yield pa.RecordBatch.from_arrays([pa.array([own[0, 0]]), pa.array([own[0, 1]]), pa.array([p], pa.binary())], schema=MARKS)
                 continue
+            own = unpack_ids(unsqueeze(i))
             ids.append(own)
-            refs.append(unplanes(r, np.uint32) + np.uint32(n))
-            places.append(unplanes(p, np.uint32))
+            refs.append(unplanes(unsqueeze(r), np.uint32) + np.uint32(n))
+            places.append(unplanes(unsqueeze(p), np.uint32))
             keys.append(np.frombuffer(k, np.uint64))
             seen.append(np.frombuffer(s, np.uint64))
             n += len(own)

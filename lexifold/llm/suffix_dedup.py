@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 
 from .kernels import byte_window_hashes, mix, slices, span_hashes
 from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
-from .shared import bucket_count, groups
+from .shared import bucket_count, groups, squeeze, unsqueeze
 
 WIDTH = 50
 GRAM = 20
@@ -110,7 +110,7 @@ class _Segments:
             k = own[cuts[i] : cuts[i + 1]]
             used, ref = np.unique(refs[k], return_inverse=True)
             body = b"".join([raw[s:e] for s, e in zip(at[k].tolist(), at[k + 1].tolist(), strict=True)])
-            for col, x in zip(rows, (b, pack_ids(ids[used]), planes(ref.astype(np.uint32)), planes(starts[k].astype(np.uint32)), planes(lengths[k].astype(np.uint32)), body), strict=True):
+            for col, x in zip(rows, (b, pack_ids(ids[used]), planes(ref.astype(np.uint32)), planes(starts[k].astype(np.uint32)), planes(lengths[k].astype(np.uint32)), squeeze(body)), strict=True):
                 col.append(x)
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(rows, _SEGMENTS, strict=True)], schema=_SEGMENTS)
 
@@ -266,7 +266,7 @@ def _shard(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordB
             refs.append(unplanes(r, np.uint32) + np.uint32(n))
             starts.append(unplanes(s, np.uint32).astype(np.int64))
             lengths.append(unplanes(k, np.uint32).astype(np.int64))
-            texts.append(np.frombuffer(t, np.uint8))
+            texts.append(np.frombuffer(unsqueeze(t), np.uint8))
             n += len(own)
         if not ids:
             continue
