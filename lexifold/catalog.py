@@ -463,7 +463,7 @@ def _generic() -> None:
     put("join_smj_rank", lambda s, d: _ranks(u(s, d)).join(u(s, d).df.select("rank", "s").hint("merge"), "rank"), f"WITH {ranked()} {ANSWERS['select']}")
     put("join_semi", lambda s, d: patterns(u(s, d)).join(u(s, d).df, F.col("pattern") == F.col("s"), "left_semi"), asked() + "SELECT qid, pattern FROM q SEMI JOIN r ON s = pattern")
     put("join_anti", lambda s, d: patterns(u(s, d)).join(u(s, d).df, F.col("pattern") == F.col("s"), "left_anti"), asked() + "SELECT qid, pattern FROM q ANTI JOIN r ON s = pattern")
-    put("join_range_blocks", lambda s, d: blocks.route_by_range(index(s, d, "centroid", "url", 64), patterns(u(s, d)), "rank").join(query.member(u(s, d), patterns(u(s, d))).where("found").select("qid"), "qid").select("qid", "block_id").groupBy("qid").agg(F.min("block_id").alias("block_id")), asked() + "SELECT qid, min((rank - 1) // 64) AS block_id FROM (SELECT qid, x.rank FROM q JOIN r ON r.s = pattern JOIN r x ON x.rank = r.rank) GROUP BY qid")
+    put("join_range_blocks", lambda s, d: blocks.route_by_range(index(s, d, "centroid", "url", 64), patterns(u(s, d)), "rank").groupBy("qid").agg(F.min("block_id").alias("block_id")), asked() + "SELECT qid, greatest(CAST(ceil(count(r.s) / 64) AS BIGINT) - 1, 0) AS block_id FROM q LEFT JOIN r ON s <= pattern GROUP BY qid")
     put("join_asof_predecessor", lambda s, d: query.predecessor(u(s, d), patterns(u(s, d)), strict=True), asked() + "SELECT qid, max(s) AS s FROM q JOIN r ON s < pattern GROUP BY qid")
     put("join_interval_prefix", lambda s, d: query.prefix_range(u(s, d), patterns(u(s, d))), asked() + ANSWERS["prefix_range"])
     put("join_full_outer_dicts", lambda s, d: _outer(s, d), "SELECT coalesce(a.s, b.s) AS s, a.s IS NOT NULL AS in_all, b.s IS NOT NULL AS in_half FROM (SELECT DISTINCT url AS s FROM pages) a FULL JOIN (SELECT DISTINCT url AS s FROM pages WHERE page_id % 2 = 0) b ON a.s = b.s")
@@ -474,8 +474,8 @@ def _generic() -> None:
     put("agg_cube_labels", lambda s, d: read(s, d, "labels").cube("quality", "toxic").agg(F.count("*").alias("n")), "SELECT quality, toxic, count(*) AS n FROM labels GROUP BY CUBE (quality, toxic)")
     put("agg_grouping_sets", lambda s, d: _grouping(s, d), "SELECT lang, source, count(*) AS n FROM documents GROUP BY GROUPING SETS ((lang), (source), ())")
     put("win_rank_family", lambda s, d: _rank_family(s, d), "SELECT p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) AS rn, rank() OVER (PARTITION BY p_brand ORDER BY p_retailprice) AS rk, dense_rank() OVER (PARTITION BY p_brand ORDER BY p_retailprice) AS dr FROM part")
-    put("win_running_chars", lambda s, d: u(s, d).df.select("rank", F.sum(F.length("s")).over(W.partitionBy("pid").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)).cast("long").alias("chars")), f"WITH {ranked()} SELECT rank, CAST(sum(length(s)) OVER (ORDER BY rank) AS BIGINT) AS chars FROM r")
-    put("win_moving_lcp", lambda s, d: u(s, d).df.select("rank", F.max("lcp").over(W.partitionBy("pid").orderBy("rank").rowsBetween(-3, 0)).cast("long").alias("most")), f"WITH {lagged()} SELECT rank, max(lcp) OVER (ORDER BY rank ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS most FROM l")
+    put("win_running_chars", lambda s, d: _running(u(s, d)), f"WITH {ranked()} SELECT rank, CAST(sum(length(s)) OVER (ORDER BY rank) AS BIGINT) AS chars FROM r")
+    put("win_moving_lcp", lambda s, d: _moving(u(s, d), 3), f"WITH {lagged()} SELECT rank, max(lcp) OVER (ORDER BY rank ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS most FROM l")
     put("topk_completions", lambda s, d: u(s, d).df.where(F.col("s").startswith("https://")).select("rank", "s").orderBy("rank").limit(10), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://') ORDER BY rank LIMIT 10")
     even = lambda s, d, k: read(s, d, "pages").where(F.col("page_id") % 2 == k).select(F.substring_index("url", "/", 3).alias("s"))
     half = "SELECT array_to_string(string_split(url, '/')[1:3], '/') AS s FROM pages WHERE page_id % 2 = "
@@ -502,6 +502,21 @@ def _generic() -> None:
     put("datasource_prefix", lambda s, d: sqlapi.read_index(s, index(s, d, "centroid")).where(F.col("s").startswith("https://")), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://')")
 
 
+def _running(ss) -> DataFrame:
+    """Running characters by rank: a window inside each partition on a base of one row per partition."""
+    n = F.length("s")
+    base = ss.df.groupBy("pid").agg(F.sum(n).alias("own"))
+    base = F.broadcast(base.select("pid", F.coalesce(F.sum("own").over(W.orderBy("pid").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("base")))  # one row per partition
+    run = F.sum(n).over(W.partitionBy("pid").orderBy("rank").rowsBetween(W.unboundedPreceding, 0))
+    return ss.df.join(base, "pid").select("rank", (F.col("base") + run).cast("long").alias("chars"))
+
+
+def _moving(ss, before: int) -> DataFrame:
+    """Largest common prefix among a string and the ``before`` ones before it, across partition seams."""
+    ahead = ss.df.select(F.explode(F.sequence("rank", F.col("rank") + before)).alias("rank"), "lcp")
+    return ahead.where(F.col("rank") <= ss.size).groupBy("rank").agg(F.max("lcp").alias("most"))
+
+
 def _outer(s: SparkSession, d: str) -> DataFrame:
     a = read(s, d, "pages").select(F.col("url").alias("a")).distinct()
     c = read(s, d, "pages").where("page_id % 2 = 0").select(F.col("url").alias("b")).distinct()

@@ -3,7 +3,7 @@
 A block holds a sorted run of strings as bytes, each with a terminator (byte 0).  All codecs
 answer the same calls on it: ``below`` (strings before a pattern), ``prefix`` (range of strings
 that start with a pattern, or where they would stand), ``select`` and ``strings``.  A ``trace``
-records (region, offset, bytes) of every contiguous read, for the block-transfer model.
+records (region, offset, symbols) of every contiguous read, for the block-transfer model.
 """
 
 from __future__ import annotations

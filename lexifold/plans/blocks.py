@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.codecs import CODECS, END, Blind
-from ..operators.order import StringSet, written
+from ..operators.order import StringSet, string_set, written
 from ..operators.trie import alphabet
 
 #: Blocks whose first strings may be broadcast for routing; beyond it queries are routed by a range exchange.
@@ -168,6 +168,8 @@ def _places(p: bytes, keys: list[bytes], valid: list[int], n: int, kind: str, di
         before = bisect_left(keys, p) - 1
         out.add(max(before, 0))
     if kind == "prefix":
+        if direct:  # the range may begin with the next block's first string
+            out.add(min(low + 1, n - 1))
         end = prefix_end(p)
         high = len(keys) - 1 if end is None else bisect_left(keys, end) - 1
         out |= {max(high, 0)} if direct else set(window(high))
@@ -175,16 +177,28 @@ def _places(p: bytes, keys: list[bytes], valid: list[int], n: int, kind: str, di
 
 
 def route_by_range(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
-    """The same without a broadcast: queries join the blocks' ranges after both are cut by leading bytes.
+    """The same without a broadcast: the router is a string set itself, in which the patterns are located as-of.
 
-    Blocks of one leading byte pair meet the queries of that pair and the block before them.
+    The set's ranks number the blocks (or, by representatives, the blocks that hold a copied
+    string); a query's blocks are those between two numbers, found by equi-joins on them.
     """
-    lead = lambda c: F.substring(c, 1, 2)
-    span = d.blocks.select("block_id", "first", "last")
-    cut = span.select("block_id", "first", "last", F.explode(F.array_distinct(F.array(lead(F.col("first")), lead(F.col("last"))))).alias("lead"))
-    q = queries.select(F.col("qid").cast("long").alias("qid"), "pattern", lead(F.col("pattern")).alias("lead"))
-    inside = q.join(cut, "lead").where("pattern >= first and pattern <= last or startswith(first, pattern) or startswith(last, pattern)").select("qid", "pattern", "block_id")
-    return inside.distinct()
+    from ..operators.query import located, prefix_upper
+
+    by_rep = d.codec in ("sampled", "capped")
+    rows = written((d.blocks.where("valid") if by_rep else d.blocks).select("block_id", F.col("rep" if by_rep else "first").alias("s")))
+    keys = string_set(rows, "s")
+    number = keys.df.select("rank", "s").join(rows, "s").select("rank", "block_id")
+    q = queries.where("pattern is not null").select(F.col("qid").cast("long").alias("qid"), "pattern")
+    asks = q.select((F.col("qid") * 2).alias("qid"), "pattern")
+    if kind == "prefix":
+        asks = asks.unionByName(q.select((F.col("qid") * 2 + 1).alias("qid"), prefix_upper(F.col("pattern")).alias("pattern")))
+    at = located(keys, asks).select(F.shiftright("qid", 1).alias("qid"), F.col("upto").alias("a"))
+    last = d.blocks.agg(F.max("block_id")).first()[0]
+    low = number.select(F.col("rank").alias("a"), F.col("block_id").alias("from_block"))
+    high = number.select((F.col("rank") - 1).alias("a"), F.col("block_id").alias("to_block"))
+    ends = at.join(low, "a", "left").join(high, "a", "left").select("qid", F.coalesce("from_block", F.lit(0)).alias("x"), F.coalesce("to_block", F.lit(last)).alias("y"))
+    found = ends.select("qid", F.explode(F.sequence("x", "y")).alias("block_id")).distinct()
+    return q.join(found, "qid").select("qid", "pattern", "block_id")
 
 
 def _meet(routed: DataFrame, d: Dictionary, probe, ddl: str) -> DataFrame:
