@@ -32,6 +32,7 @@ from .kernels import mix, sliding_min
 from .shared import NO_ID, groups, id_key, lists_of, materialise, squeeze, text_or_empty, unsqueeze
 
 FLUSH = 1 << 20
+SALTS = 32
 _LOW = np.uint64(0xFFFFFFFF)
 
 SENT = pa.schema([("bucket", pa.int32()), ("ids", pa.binary()), ("refs", pa.binary()), ("places", pa.binary()), ("keys", pa.binary()), ("seen", pa.binary())])
@@ -49,8 +50,11 @@ def keyed(docs: DataFrame, rest: bool = False) -> DataFrame:
     text = text_or_empty()
     base = docs.select(id_key().alias("_id"), F.hash(text).cast("long").alias("_th"), text.alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("_rest")] if rest else []))
     sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
+    # one text may have a large share of all rows: its rows meet its least id in SALTS places
     twice = sums.groupBy("sum").agg(F.min("_id").alias("_first"), F.count("*").alias("n")).where("n > 1")
-    copies = sums.join(twice, "sum").groupBy("_id", "_th").agg(F.min("_first").alias("_first"))
+    spread = twice.select("sum", "_first", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    salted = sums.withColumn("salt", F.pmod(F.xxhash64("_id"), F.lit(SALTS)).cast("int"))
+    copies = salted.join(spread, ["sum", "salt"]).groupBy("_id", "_th").agg(F.min("_first").alias("_first"))
     return base.join(copies, ["_id", "_th"], "left").select("_id", "_th", "text", "_first", *(["_rest"] if rest else []))
 
 
