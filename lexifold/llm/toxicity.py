@@ -123,15 +123,15 @@ class Model:
         balance = np.where(y > 0, 0.5 / p, 0.5 / n)
         gw, gb = np.full(len(chosen), 1e-8), 1e-8
         for _ in range(rounds):
-            s = 1 / (1 + np.exp(-np.clip(x @ w + b, -30, 30)))
+            s = 1 / (1 + np.exp(-np.clip(x @ w.astype(np.float32) + b, -30, 30)))
             g = balance * (s - y)
-            dw, db = x.T @ g + ridge * w / len(y), g.sum()
+            dw, db = x.T @ g.astype(np.float32) + ridge * w / len(y), g.sum()
             if len(base):
                 # squared change of the score between a text and its twin
-                t = 1 / (1 + np.exp(-np.clip(pair @ w + b, -30, 30)))
+                t = 1 / (1 + np.exp(-np.clip(pair @ w.astype(np.float32) + b, -30, 30)))
                 d = 2 * strength * (s[base] - t) / len(base)
                 u, v = d * s[base] * (1 - s[base]), d * t * (1 - t)
-                dw += x[base].T @ u - pair.T @ v
+                dw += x[base].T @ u.astype(np.float32) - pair.T @ v.astype(np.float32)
                 db += (u - v).sum()
             gw += dw * dw
             gb += db * db
