@@ -211,6 +211,10 @@ def _dictionaries() -> None:
         put(f"{codec}_select", lambda s, d, c=codec: blocks.select(index(s, d, c), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
         put(f"{codec}_roundtrip", lambda s, d, c=codec: blocks.decoded(index(s, d, c)), f"WITH {ranked()} SELECT rank, s FROM r")
         put(f"{codec}_build", lambda s, d, c=codec: index(s, d, c).blocks.groupBy("codec").agg(F.count("*").alias("blocks"), F.sum("n").alias("strings"), F.sum("payload_bits").alias("bits")))
+    for codec in ("flat", "centroid", "sampled", "capped"):
+        Q[f"{codec}_prefix"], SQL[f"{codec}_prefix"] = Q[f"{codec}_prefix_range"], SQL[f"{codec}_prefix_range"]
+    for name, same in (("centroid_pack", "centroid_roundtrip"), ("blind_trie", "blind_rank"), ("weighted_query", "weighted_rank")):
+        Q[name], SQL[name] = Q[same], SQL[same]
     put("sample_blocks", lambda s, d: index(s, d, "sampled").blocks.select("block_id", "n", "valid", "rep"), restart_sql(1.0) + ", bs AS (SELECT CAST(greatest(1, ceil(log2(greatest(count(*), 2)) ** 2)) AS BIGINT) AS w FROM r) SELECT (z.rank - 1) // w AS block_id, count(*) AS n, bool_or(copied) AS valid, arg_min(l.s, (length(l.s), z.rank)) AS rep FROM z JOIN l USING (rank), bs GROUP BY 1")
     put("sample_size", lambda s, d: index(s, d, "sampled").blocks.agg(F.sum(F.col("valid").cast("long")).alias("sampled"), F.sum(F.when(F.col("valid"), F.length("rep") + 1)).alias("chars"), F.count("*").alias("blocks")), restart_sql(1.0) + ", bs AS (SELECT CAST(greatest(1, ceil(log2(greatest(count(*), 2)) ** 2)) AS BIGINT) AS w FROM r), x AS (SELECT (z.rank - 1) // w AS block_id, bool_or(copied) AS valid, arg_min(l.s, (length(l.s), z.rank)) AS rep FROM z JOIN l USING (rank), bs GROUP BY 1) SELECT CAST(count(*) FILTER (valid) AS BIGINT) AS sampled, CAST(sum(length(rep) + 1) FILTER (valid) AS BIGINT) AS chars, count(*) AS blocks FROM x")
     put("router_space", lambda s, d: _router_space(s, d))
@@ -341,6 +345,8 @@ def _costs() -> None:
     for codec in ("flat", "centroid", "sampled", "capped"):
         put(f"io_transfers_{codec}", lambda s, d, c=codec: cost.block_transfers(blocks.traces(index(s, d, c), patterns(dictionary(s, d, "url")), "rank")))
         put(f"random_accesses_{codec}", lambda s, d, c=codec: cost.jumps(blocks.traces(index(s, d, c), patterns(dictionary(s, d, "url")), "rank")).agg(F.round(F.avg("jumps"), 3).alias("avg"), F.max("jumps").alias("max")))
+    put("io_transfers", _transfers)
+    put("random_accesses", _jumps)
     put("decode_length", _url(lambda ss: cost.decode_length(ss, 1.0)), restart_sql(1.0) + " SELECT CAST(1.0 AS DOUBLE) AS eps, round(avg(since / greatest(n, 1)), 3) AS avg, round(max(since / greatest(n, 1)), 3) AS max FROM z")
     put("occ_chars", lambda s, d: cost.occ(dictionary(s, d, "url"), query.prefix_count(dictionary(s, d, "url"), patterns(dictionary(s, d, "url")))), f"WITH {lagged()}, {PATTERNS}, a AS (SELECT qid, min(rank) OVER (PARTITION BY qid) AS lo, rank, s, lcp FROM q JOIN l ON starts_with(s, pattern)) SELECT qid, CAST(sum(length(s) + 1 - CASE WHEN rank = lo THEN 0 ELSE lcp END) AS BIGINT) AS e_occ, CAST(sum(length(s) + 1) AS BIGINT) AS chars FROM a GROUP BY qid")
     put("succ_len", lambda s, d: query.successor(dictionary(s, d, "url"), patterns(dictionary(s, d, "url"))).select("qid", F.length("s").cast("long").alias("n")), asked() + "SELECT qid, length(min(s)) AS n FROM q JOIN r ON s > pattern GROUP BY qid")
@@ -349,6 +355,37 @@ def _costs() -> None:
     put("accuracy_exact", lambda s, d: cost.mismatches(blocks.rank(index(s, d, "centroid"), patterns(dictionary(s, d, "url"))), query.rank(dictionary(s, d, "url"), patterns(dictionary(s, d, "url")))), "SELECT CAST(0 AS BIGINT) AS mismatches")
 
 
+def _traced(spark: SparkSession, d: str, measure: Callable) -> DataFrame:
+    """A measure of the traces of every codec and kind of query, with two columns that name them."""
+    out, p = None, patterns(dictionary(spark, d, "url"))
+    for codec in ("flat", "centroid", "sampled", "capped"):
+        for kind in ("rank", "prefix"):
+            row = measure(blocks.traces(index(spark, d, codec), p, kind)).select(F.lit(codec).alias("codec"), F.lit(kind).alias("query"), "*")
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+def _transfers(spark: SparkSession, d: str) -> DataFrame:
+    return _traced(spark, d, cost.block_transfers)
+
+
+def _jumps(spark: SparkSession, d: str) -> DataFrame:
+    return _traced(spark, d, lambda t: cost.jumps(t).agg(F.round(F.avg("jumps"), 3).alias("avg"), F.max("jumps").alias("max")))
+
+
+def _ranks_of(names: tuple[str, ...]) -> Query:
+    """Ranks of every dictionary's patterns in it."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        out = None
+        for name in names:
+            row = blocks.rank(index(spark, d, "centroid", name), patterns(dictionary(spark, d, name))).select(F.lit(name).alias("dataset"), "qid", "rank")
+            out = row if out is None else out.unionAll(row)
+        return out
+
+    return run
+
+
 # ---- workloads -------------------------------------------------------------------------
 
 
@@ -429,6 +466,8 @@ def _workloads() -> None:
     for name in ("c_name", "s_name", "p_brand", "n_name", "p_name", "props"):
         put(f"w_names_{name}", _answers(name, "centroid", "rank"), asked(name) + ANSWERS["rank"])
         put(f"w_prefix_{name}", _answers(name, "sampled", "prefix_count"), asked(name) + ANSWERS["prefix_count"])
+    for name, own in (("w_names", ("c_name", "s_name")), ("w_small", ("n_name", "p_brand", "priority", "event_type"))):
+        put(name, _ranks_of(own), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked(x)}{ANSWERS['rank']})" for x in own))
     put("w_url", _answers("url", "capped", "member"), asked() + ANSWERS["member"])
     put("w_documents", lambda s, d: index(s, d, "capped", "document").blocks.groupBy("codec").agg(F.count("*").alias("blocks"), F.sum("n").alias("strings"), F.sum("payload_bits").alias("bits")))
     put("w_benchmark_probe", lambda s, d: query.prefix_count(dictionary(s, d, "document"), read(s, d, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("pattern"))).select(F.col("qid").alias("item_id"), "n"), "SELECT item_id, count(DISTINCT d.text) AS n FROM benchmark b JOIN documents d ON starts_with(d.text, b.text) GROUP BY item_id")
