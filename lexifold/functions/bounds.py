@@ -21,23 +21,6 @@ def log2(x: Column | str | float) -> Column:
     return F.log2(_col(x).cast("double"))
 
 
-def _series(n: Column) -> Column:
-    """The part of ln n! beyond n ln n - n + ln(2 pi n) / 2."""
-    return 1 / (12 * n) - 1 / (360 * n * n * n) + 1 / (1260 * n * n * n * n * n)
-
-
-def _exact(n: Column) -> Column:
-    """log2 n! as a sum, for n under 32."""
-    return F.aggregate(F.sequence(F.lit(1), F.greatest(F.least(n, F.lit(32.0)), F.lit(1.0)).cast("int")), F.lit(0.0), lambda a, i: a + F.log2(i.cast("double")))
-
-
-def log2_factorial(n: Column | str | float) -> Column:
-    n = _col(n).cast("double")
-    big = F.greatest(n, F.lit(1.0))
-    stirling = (big * F.log(big) - big + 0.5 * F.log(2 * math.pi * big) + _series(big)) / math.log(2)
-    return F.when(n < 32, _exact(n)).otherwise(stirling)
-
-
 def log2_binom(m: Column | str | float, n: Column | str | float) -> Column:
     """log2 of m choose n.
 
@@ -46,15 +29,27 @@ def log2_binom(m: Column | str | float, n: Column | str | float) -> Column:
     lambda's variable: they are long expressions themselves, and each occurs a dozen times.
     """
     pair = F.struct(_col(m).cast("double").alias("m"), (_col(m) - _col(n)).cast("double").alias("r"), _col(n).cast("double").alias("n"))
-    return F.element_at(F.transform(F.array(pair), lambda x: _binom(x["m"], x["n"], x["r"])), 1)
+    return F.element_at(F.call_function("transform", F.array(pair), F.expr(f"x -> {_BINOM}")), 1)
+
+
+def _series_sql(n: str) -> str:
+    return f"(1 / (12 * {n}) - 1 / (360 * {n} * {n} * {n}) + 1 / (1260 * {n} * {n} * {n} * {n} * {n}))"
+
+
+def _factorial_sql(n: str) -> str:
+    small = f"aggregate(sequence(1, cast(greatest(least({n}, 32D), 1D) as int)), 0D, (a, i) -> a + log2(i))"
+    big = f"greatest({n}, 1D)"
+    return f"(case when {n} < 32 then {small} else ({big} * ln({big}) - {big} + 0.5D * ln({2 * math.pi}D * {big}) + {_series_sql(big)}) / {math.log(2)}D end)"
+
+
+def _binom_sql() -> str:
+    """The body as text: parsed at once, where thousands of calls would build it node by node."""
+    m, n, r = (f"greatest(x.{c}, 1D)" for c in "mnr")
+    fine = f"({n} * ln({m} / {n}) + {r} * ln({m} / {r}) + 0.5D * ln({m} / ({2 * math.pi}D * {n} * {r})) + {_series_sql(m)} - {_series_sql(n)} - {_series_sql(r)}) / {math.log(2)}D"
+    return f"case when x.n >= 32 and x.r >= 32 then {fine} else {_factorial_sql('x.m')} - {_factorial_sql('x.n')} - {_factorial_sql('x.r')} end"
 
 
-def _binom(m: Column, n: Column, r: Column) -> Column:
-    direct = log2_factorial(m) - log2_factorial(n) - log2_factorial(r)
-    bm, bn, br = (F.greatest(x, F.lit(1.0)) for x in (m, n, r))
-    lead = bn * F.log(bm / bn) + br * F.log(bm / br)
-    fine = (lead + 0.5 * F.log(bm / (2 * math.pi * bn * br)) + _series(bm) - _series(bn) - _series(br)) / math.log(2)
-    return F.when((n >= 32) & (r >= 32), fine).otherwise(direct)
+_BINOM = _binom_sql()
 
 
 def lt(e: Column | str, t: Column | str, sigma: Column | str) -> Column:
