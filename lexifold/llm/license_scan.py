@@ -1,10 +1,13 @@
 """License scans by sentences.
 
-A text is cut into sentences, each of which is normalised and looked up among known licence
-sentences.  The identifiers found, in order, are then matched against licence rules: runs of
-identifiers, the most specific first.  A rule takes the identifiers it matches, so that the
-sentences of a long licence do not count again for a shorter one.  Sentences that speak of a
-licence but are not known are counted apart.
+A text is normalised to words with marks between them, where a sentence, a clause or a line
+ends.  A known licence sentence is found wherever its words stand from one mark to another,
+whatever ends of lines and clauses lie between them, so that hard-wrapped notices and those with
+signs inside a sentence are found whole.  The identifiers found, in order, are then matched
+against licence rules: runs of identifiers, the most specific first.  A rule takes the
+identifiers it matches, so that the sentences of a long licence do not count again for a shorter
+one.  Other sentences that speak of a licence are counted apart; the end of a line does not cut
+them.
 
 Everything is one pass of built-in functions over each text; nothing is shuffled.  Texts
 without any word that known sentences need are not cut at all.
@@ -82,22 +85,63 @@ RULES = [
 #: Every known sentence holds one of these; a sentence with one of the second set that is not known is reported.
 TRIGGER = "licens|copyright|warranty|permission|redistribution|free software|unencumbered|rights reserved"
 SPEAKS = "licens|copyright"
-#: A sentence ends at a line's end, or at a stop that a blank or a line's end follows.
+#: The SQL cuts a sentence at a line's end, or at a stop that a blank or a line's end follows.
 ENDS = r"\n|[!?:;] |[.!?:;]\n|[.] "
+#: Sentences that published notices add to the known ones; they say nothing of their own.
+SILENT = (
+    "http www.apache.org licenses license 2.0",
+    "https www.apache.org licenses license 2.0",
+    "if not see http www.gnu.org licenses",
+    "if not see https www.gnu.org licenses",
+    "in no event shall the authors or copyright holders be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software",
+    "this software is provided by the copyright holders and contributors as is and any express or implied warranties including but not limited to the implied warranties of merchantability and fitness for a particular purpose are disclaimed",
+    "in no event shall the copyright holder or contributors be liable for any direct indirect incidental special exemplary or consequential damages including but not limited to procurement of substitute goods or services loss of use data or profits or business interruption however caused and on any theory of liability whether in contract strict liability or tort including negligence or otherwise arising in any way out of the use of this software even if advised of the possibility of such damage",
+)
+#: Marks after normalising: | ends a sentence (a stop, or a line without a word), ~ a clause, _ a line.
+MARKS = (
+    (r"\n[^a-z0-9]*\n|[.!?](?=[ \n]|$)", "|"),
+    (r"[:;](?=[ \n]|$)", "~"),
+    (r"\n", "_"),
+    (r"[^a-z0-9.|~_]+|[.]{2,}", " "),
+    (r"(?<![ .~_])[ .~_]++(?=\|)|(?<=\|)[ .|~_]++", ""),
+    (r"(?<![ ._])[ ._]++(?=~)|(?<=~)[ ._~]++", ""),
+    (r"(?<![ .])[ .]++(?=_)|(?<=_)[ ._]++", ""),
+    (r"[.](?![a-z0-9])|(?<![a-z0-9])[.]", ""),
+)
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
-def _trimmed(s: Column) -> Column:
-    return F.regexp_replace(F.regexp_replace(s, "[^a-z0-9.]+", " "), "^[ .]+|[ .]+$", "")
+def _key(sentence: str) -> str:
+    """A known sentence without stops at words' ends, as it is looked up."""
+    return " ".join(w.strip(".") for w in sentence.split())
+
+
+def _known() -> str:
+    """A regular expression for all known sentences between marks; the longest that fits is taken."""
+
+    def one(sentence: str) -> str:
+        words = sentence.split()
+        return "".join(w.strip(".").replace(".", "[.]") + ("" if k + 1 == len(words) else "[ ~_|]" if w.endswith(".") else "[ ~_]") for k, w in enumerate(words))
+
+    return "(?<=[|~_])(?:" + "|".join(one(s) for s in sorted([*SENTENCES, *SILENT], key=len, reverse=True)) + ")(?=[|~_])"
+
+
+def _marked(low: Column) -> Column:
+    """Words and marks, and known sentences in braces."""
+    for pattern, mark in MARKS:
+        low = F.regexp_replace(low, pattern, mark)
+    return F.regexp_replace(F.concat(F.lit("|"), low, F.lit("|")), _known(), "{$0}")
 
 
 def scan(docs: DataFrame) -> DataFrame:
     """doc_id, n_known, n_unknown, sentence_ids, licenses for every row of ``docs``."""
-    low = F.translate(F.coalesce(F.col("text").cast("string"), F.lit("")), _UPPER, _LOWER)
-    table = F.create_map(*[F.lit(x) for pair in SENTENCES.items() for x in pair])
-    some = docs.select("doc_id", F.when(low.rlike(TRIGGER), F.filter(F.transform(F.split(low, ENDS), _trimmed), lambda s: s.rlike(TRIGGER))).alias("s"))
-    named = some.select("doc_id", F.transform("s", lambda s: F.coalesce(F.try_element_at(table, s), F.when(s.rlike(SPEAKS), F.lit("?")), F.lit(""))).alias("ids"))
+    low = F.translate(F.coalesce(F.col("text").cast("string"), F.lit("")), _UPPER + "|~_\r\t", _LOWER + " " * 5)
+    keys = {_key(s): i for s, i in [*SENTENCES.items(), *((s, "") for s in SILENT)]}
+    table = F.create_map(*[F.lit(x) for pair in keys.items() for x in pair])
+    parts = F.regexp_extract_all(_marked(low), F.lit(r"[{][^}]*+[}]|[^|~{}]++"), F.lit(0))
+    some = docs.select("doc_id", F.when(low.rlike(TRIGGER.replace(" ", "[^a-z0-9]+")), F.filter(parts, lambda s: s.startswith("{") | s.rlike(SPEAKS))).alias("s"))
+    named = some.select("doc_id", F.transform("s", lambda s: F.when(s.startswith("{"), F.try_element_at(table, F.translate(s, "~_|{}", "   "))).otherwise(F.lit("?"))).alias("ids"))
     known = F.filter("ids", lambda x: (x != "?") & (x != ""))
     out = named.select("doc_id", F.coalesce(F.size(known), F.lit(0)).cast("long").alias("n_known"), F.coalesce(F.size(F.filter("ids", lambda x: x == "?")), F.lit(0)).cast("long").alias("n_unknown"), F.coalesce(F.array_join(F.filter("ids", lambda x: x != ""), ","), F.lit("")).alias("sentence_ids"))
     # each rule leaves bars where it took identifiers, so that no later rule joins what stood apart

@@ -270,6 +270,109 @@ def test_license_rules(spark):
     assert all(re.search(license_scan.TRIGGER, s) for s in license_scan.SENTENCES)
 
 
+APACHE = """Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law or agreed to in writing, software
+distributed under the License is distributed on an "AS IS" BASIS,
+WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+See the License for the specific language governing permissions and
+limitations under the License."""
+MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+"""
+MIT_WARRANTY = """
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR
+IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY,
+FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE
+AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER
+LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM,
+OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE
+SOFTWARE."""
+BSD = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+
+2. Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution.
+"""
+ENDORSE = """
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission.
+"""
+BSD_WARRANTY = """
+THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS"
+AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE
+IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE
+DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE
+FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL
+DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR
+SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER
+CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY,
+OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE
+OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."""
+ISC = """Permission to use, copy, modify, and/or distribute this software for any
+purpose with or without fee is hereby granted, provided that the above
+copyright notice and this permission notice appear in all copies."""
+GPL3 = """This program is free software: you can redistribute it and/or modify
+it under the terms of the GNU General Public License as published by
+the Free Software Foundation, either version 3 of the License, or
+(at your option) any later version.
+"""
+GPL2 = """This program is free software; you can redistribute it and/or modify
+it under the terms of the GNU General Public License as published by
+the Free Software Foundation; either version 2 of the License, or
+(at your option) any later version.
+"""
+GPL_REST = """
+This program is distributed in the hope that it will be useful,
+but WITHOUT ANY WARRANTY; without even the implied warranty of
+MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+GNU General Public License for more details.
+
+You should have received a copy of the GNU General Public License
+along with this program.  If not, see <https://www.gnu.org/licenses/>."""
+MPL = """This Source Code Form is subject to the terms of the Mozilla Public
+License, v. 2.0. If a copy of the MPL was not distributed with this
+file, You can obtain one at https://mozilla.org/MPL/2.0/."""
+#: A published notice for every licence rule, in the rules' order.
+NOTICES = [
+    APACHE, APACHE.split("\nYou")[0], APACHE.split("\nyou")[0], MIT + MIT_WARRANTY, MIT, "This project is licensed under the\nMIT License.", BSD + ENDORSE + BSD_WARRANTY, BSD + BSD_WARRANTY, ISC, GPL3 + GPL_REST, GPL2 + GPL_REST, GPL3, GPL2,
+    "This work is licensed under the GNU General\nPublic License, version 3.", "This work is licensed under the GNU General\nPublic License, version 2.", MPL, "This work is licensed under a Creative Commons\nAttribution-NonCommercial 4.0 International License.",
+    "This work is licensed under a Creative Commons\nAttribution-ShareAlike 4.0 International License.", "This work is licensed under a Creative Commons\nAttribution 4.0 International License.", "This is free and unencumbered software released into\nthe public domain.", "All rights\nreserved.",
+]
+
+
+def test_license_rules_on_wrapped_notices(spark):
+    rules = license_scan.RULES
+    assert len(NOTICES) == len(rules)
+    rows = []
+    for k, n in enumerate(NOTICES):
+        bare, starred = f"Some words before\n{n}\nand after", "/*\n" + "\n".join(f" * {x}" for x in n.split("\n")) + "\n */\nint x;"
+        rows += [(10 * k, n), (10 * k + 1, bare), (10 * k + 2, starred), (10 * k + 3, n.replace("\n", "\r\n")), (10 * k + 4, "\n\n".join(" ".join(p.split()) for p in n.split("\n\n")))]
+    got = {r["doc_id"]: tuple(r)[1:] for r in license_scan.scan(docs_of(spark, rows)).collect()}
+    for i, _ in rows:
+        name, ids = rules[i // 10]
+        assert got[i] == (len(ids), 0, ",".join(ids), name), i
+    rows = [(1, "An odd licence is\nlicensed to nobody under\nits own licence.\nThe other license\n\nCopyright me"), (2, MIT.replace("free of charge", "at a charge")), (3, "Released under the\n\nMIT License.")]
+    got = {r["doc_id"]: tuple(r)[1:] for r in license_scan.scan(docs_of(spark, rows)).collect()}
+    assert got == {1: (0, 3, "?,?,?", ""), 2: (1, 1, "?,mit-notice", ""), 3: (0, 1, "?", "")}
+
+
 def test_classifiers_on_held_out_rows(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     for f, column, least in ((quality_knn.classify, "quality", 0.95), (toxicity.classify, "toxic", 0.9)):
