@@ -12,10 +12,12 @@ kept node hangs below a dropped one and no ancestor contradicts its descendants.
 
 The text of kept nodes is cut into blocks: a block is what stands between two borders of block
 elements.  Character references are decoded, white space in a block becomes one blank, and blocks
-are joined by a line feed.  Scripts, styles, forms' controls and the head never give text.
+are joined by a line feed.  Scripts, styles, forms' controls and the head never give text, nor do
+the notes of formulas that browsers do not show; formulas themselves do.
 
 Edge cases: null, empty and unparsable pages give an empty text; markup that is not closed ends
-with its parent; repeated rows give equal texts; an empty table gives no rows.
+with its parent, also if its text is left out; the head ends where its tags are left out;
+repeated rows give equal texts; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -33,7 +35,15 @@ from pyspark.sql import functions as F
 # Element names by role, as the HTML standard and common practice use them.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-SKIPPED = frozenset("head script style noscript template svg math object canvas audio video iframe button select textarea option datalist title".split())
+SKIPPED = frozenset("head script style noscript template svg object canvas audio video iframe button select textarea option datalist title annotation annotation-xml".split())
+#: What may stand in the head; anything else, and text, ends it.
+HEAD = frozenset("head title base link meta script style noscript noframes template".split())
+#: Skipped elements that hold blocks of their own, and those that hold none.
+HOLDERS = frozenset("noscript template object canvas audio video".split())
+INLINE = frozenset("svg button select option datalist annotation annotation-xml".split())
+#: Elements that end a drawing they are opened in, outside its parts for text.
+ENDS_SVG = frozenset("b big blockquote body br center code dd div dl dt em embed h1 h2 h3 h4 h5 h6 head hr i img li listing menu meta nobr ol p pre ruby s small span strong strike sub sup table tt u ul var".split())
+SVG_TEXT = frozenset("foreignobject desc".split())
 BLOCK = frozenset("html body div p article section main nav aside header footer form fieldset ul ol li dl dt dd table thead tbody tfoot tr td th caption h1 h2 h3 h4 h5 h6 blockquote pre figure figcaption details summary address hgroup center dialog menu search".split())
 CLOSES_P = BLOCK - frozenset("html body td th tr thead tbody tfoot caption".split())
 SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
@@ -67,7 +77,8 @@ class Tree:
 
     def _read(self, source: str) -> None:
         stack, held, skip, anchors = [0], [], [], 0
-        at = 0
+        at, loose = 0, False
+        last: dict[str, int] = {}
 
         def flush() -> None:
             if held:
@@ -80,9 +91,32 @@ class Tree:
             flush()
             del stack[upto:]
 
+        def within(name: str) -> bool:
+            """Whether an end tag closes a block that is open."""
+            for k in range(len(stack) - 1, 0, -1):
+                if self.tag[stack[k]] == name:
+                    return True
+                if name in SAME and self.tag[stack[k]] in SCOPE:
+                    break
+            return False
+
+        def ends_later(name: str) -> bool:
+            if name not in last:
+                last[name] = max((x.start() for x in re.finditer(f"</{re.escape(name)}(?=[\\s/>])", source, re.I)), default=-1)
+            return last[name] >= at
+
+        def unclosed(name: str) -> bool:
+            """Whether no end tag comes, or the next element of the name comes first."""
+            if name == "svg":
+                return not ends_later(name)
+            tag = re.compile(f"<(/?){re.escape(name)}(?=[\\s/>])", re.I).search(source, at)
+            return not (tag and tag[1])
+
         while at < len(source):
             m = _TOKEN.search(source, at)
             text = source[at : m.start()] if m else source[at:]
+            if skip == ["head"] and text.strip():
+                skip.clear()
             if text and not skip:
                 held.append(text)
                 if anchors:
@@ -99,7 +133,11 @@ class Tree:
                     if name in skip:
                         while skip and skip.pop() != name:
                             pass
-                elif name == "a":
+                        continue
+                    if name not in BLOCK or not within(name) or any(x in HOLDERS and ends_later(x) for x in skip):
+                        continue
+                    skip.clear()
+                if name == "a":
                     anchors = max(0, anchors - 1)
                 elif name in BLOCK:
                     for k in range(len(stack) - 1, 0, -1):
@@ -111,6 +149,18 @@ class Tree:
                     else:
                         flush()
                 continue
+            if skip:
+                if name == "head" and "head" in skip:
+                    continue
+                if (skip == ["head"] and name not in HEAD) or (loose and name in BLOCK):
+                    skip.clear()
+                if name in ENDS_SVG and "svg" in skip:
+                    k = len(skip) - 1 - skip[::-1].index("svg")
+                    if not SVG_TEXT.intersection(skip[k:]):
+                        del skip[k:]
+                if name in ("button", "select") and name in skip:
+                    while skip.pop() != name:
+                        pass
             if name in RAW and not m[3].endswith("/"):
                 end = re.compile(f"</{re.escape(name)}\\b[^>]*>?", re.I).search(source, at)
                 at = end.end() if end else len(source)
@@ -127,6 +177,7 @@ class Tree:
                     skip.clear()
                 else:
                     if not m[3].endswith("/"):
+                        loose = name in INLINE and unclosed(name) if not skip else loose
                         skip.append(name)
                     continue
             self.tags[stack[-1]] += 1

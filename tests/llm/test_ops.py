@@ -258,6 +258,36 @@ def test_html_decoding_is_hierarchical():
     assert t.decode(odds) == [True, True, True, True, False, False]
 
 
+@pytest.mark.parametrize(
+    ("source", "want"),
+    [
+        ("<head><title>x</title><article><p>text", ["text"]),
+        ("<!doctype html><html><head><meta charset=utf-8><script>a</script><noscript><p>no</noscript><link rel=x><div><p>text</div>", ["text"]),
+        ("<head><title>x</title>bare text<p>more", ["bare text", "more"]),
+        ("<head><template><div>no</div></template><style>a</style><img src=a><p>text", ["text"]),
+        ("<head><title>x</title></head><body><p>text", ["text"]),
+        ("<article><div><p>a</p><button>no</div><p>b</p></article>", ["a", "b"]),
+        ("<article><p>a<button>no<p>b<p>c</article>", ["a", "b", "c"]),
+        ("<article><p>a<button>no<p>b<button>no</button> c</article>", ["a", "b c"]),
+        ("<article><p>a</p><button><div>no</div></button><p>b", ["a", "b"]),
+        ("<article><p>a<svg><path d=x><text>no<p>b</article>", ["a", "b"]),
+        ("<article><p>a</p><svg><foreignObject><p>no</p></foreignObject></svg><p>b", ["a", "b"]),
+        ("<article><div><canvas><p>no</div><p>b", ["b"]),
+        ("<article><div><template></div><p>no</p></template><p>b", ["b"]),
+        ("<article><ul><li><select><option>no<li>b</ul><p>c", ["b", "c"]),
+        ("<article><p>so <math><mi>a</mi><mo>=</mo><mn>2</mn><annotation encoding=t>no</annotation></math> holds", ["so a=2 holds"]),
+    ],
+)
+def test_html_reads_on_after_what_is_skipped(source, want):
+    assert [" ".join(t.split()) for _, t in html_extract.Tree(source).pieces] == want
+
+
+def test_html_of_a_page_without_body_tags():
+    said = "Many words of the main text stand here, and some more follow, so that it is long enough."
+    page = f"<head><title>x</title><article><h1>Heading</h1><p>{said}<p>{said}"
+    assert html_extract.extract([page], html_extract.fitted()) == [f"Heading\n{said}\n{said}"]
+
+
 def test_license_rules(spark):
     full = "Licensed under the Apache License, Version 2.0 (the \"License\");\nyou may not use this file except in compliance with the License.\n"
     rows = [(1, full), (2, "Released under the MIT License. Licensed under CC BY-NC 4.0.\nAll rights reserved."), (3, "This odd licence is licensed to nobody."), (4, None), (5, "nothing here"), (6, "LICENSED UNDER THE MIT LICENSE!")]
