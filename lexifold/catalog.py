@@ -12,7 +12,7 @@ from .functions import bounds, sqlapi
 from .operators import baselines, coding, layouts, query, trie
 from .plans import blocks, cost
 from .sources import tables
-from .sources.tables import dictionary, patterns, read
+from .sources.tables import dictionary, patterns, patterns_all, read
 from .streaming import queries as streams
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -72,10 +72,21 @@ PATTERNS = """pats AS (SELECT DISTINCT p FROM (
 q AS (SELECT row_number() OVER (ORDER BY p) AS qid, p AS pattern FROM pats)"""
 
 
+#: Patterns from every string of the set.
+PATTERNS_ALL = """pats AS (SELECT DISTINCT p FROM (
+  SELECT unnest([s, left(s, 1), left(s, 4), left(s, CAST(floor(length(s) / 2) AS BIGINT)), left(s, length(s) - 1), regexp_extract(s, '^https?://[^/]+', 0),
+    s || '~', left(s, length(s) - 1) || '!', reverse(s), '', '!', chr(1114111)]) AS p FROM r)),
+q AS (SELECT row_number() OVER (ORDER BY p) AS qid, p AS pattern FROM pats)"""
+
+
 def asked(name: str = "url") -> str:
     return f"WITH {ranked(name)}, {PATTERNS} "
 
 
+def asked_all(name: str = "url") -> str:
+    return f"WITH {ranked(name)}, {PATTERNS_ALL} "
+
+
 ANSWERS = {
     "member": "SELECT qid, pattern, EXISTS (SELECT 1 FROM r WHERE s = pattern) AS found FROM q",
     "rank": "SELECT qid, count(s) AS rank FROM q LEFT JOIN r ON s <= pattern GROUP BY qid",
@@ -208,6 +219,7 @@ def _dictionaries() -> None:
     for codec in ("flat", "centroid", "weighted", "rear", "blind", "sampled", "capped"):
         for kind, f in (("member", blocks.member), ("rank", blocks.rank), ("prefix_range", blocks.prefix_range), ("prefix_count", blocks.prefix_count)):
             put(f"{codec}_{kind}", lambda s, d, c=codec, f=f: f(index(s, d, c), patterns(dictionary(s, d, "url"))), asked() + ANSWERS[kind])
+            put(f"{codec}_{kind}_all", lambda s, d, c=codec, f=f: f(index(s, d, c), patterns_all(dictionary(s, d, "url"))), asked_all() + ANSWERS[kind])
         put(f"{codec}_select", lambda s, d, c=codec: blocks.select(index(s, d, c), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
         put(f"{codec}_roundtrip", lambda s, d, c=codec: blocks.decoded(index(s, d, c)), f"WITH {ranked()} SELECT rank, s FROM r")
         put(f"{codec}_build", lambda s, d, c=codec: index(s, d, c).blocks.groupBy("codec").agg(F.count("*").alias("blocks"), F.sum("n").alias("strings"), F.sum("payload_bits").alias("bits")))
@@ -295,6 +307,7 @@ def _queries() -> None:
 
     for kind in ("member", "rank", "prefix_range", "prefix_count"):
         put(f"q_{kind}", q(getattr(query, kind)), asked() + ANSWERS[kind])
+        put(f"q_{kind}_all", lambda s, d, f=getattr(query, kind): f(dictionary(s, d, "url"), patterns_all(dictionary(s, d, "url"))), asked_all() + ANSWERS[kind])
     put("q_select", lambda s, d: query.select(dictionary(s, d, "url"), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
     put("q_member_anti", q(query.misses), asked() + "SELECT qid, pattern FROM q ANTI JOIN r ON s = pattern")
     put("q_successor", q(query.successor), asked() + "SELECT qid, min(s) AS s FROM q JOIN r ON s > pattern GROUP BY qid")
@@ -373,7 +386,7 @@ def _jumps(spark: SparkSession, d: str) -> DataFrame:
     return _traced(spark, d, lambda t: cost.jumps(t).agg(F.round(F.avg("jumps"), 3).alias("avg"), F.max("jumps").alias("max")))
 
 
-def _ranks_of(names: tuple[str, ...]) -> Query:
+def _ranks_of(names: tuple[str, ...], patterns: Callable = patterns) -> Query:
     """Ranks of every dictionary's patterns in it."""
 
     def run(spark: SparkSession, d: str) -> DataFrame:
@@ -413,7 +426,7 @@ HARD_SQL = (
 )
 
 
-def _answers(name: str, codec: str, kind: str) -> Query:
+def _answers(name: str, codec: str, kind: str, patterns: Callable = patterns) -> Query:
     f = {"member": blocks.member, "rank": blocks.rank, "prefix_count": blocks.prefix_count}[kind]
     return lambda s, d: f(index(s, d, codec, name), patterns(dictionary(s, d, name)))
 
@@ -466,8 +479,11 @@ def _workloads() -> None:
     for name in ("c_name", "s_name", "p_brand", "n_name", "p_name", "props"):
         put(f"w_names_{name}", _answers(name, "centroid", "rank"), asked(name) + ANSWERS["rank"])
         put(f"w_prefix_{name}", _answers(name, "sampled", "prefix_count"), asked(name) + ANSWERS["prefix_count"])
+        put(f"w_names_{name}_all", _answers(name, "centroid", "rank", patterns_all), asked_all(name) + ANSWERS["rank"])
+        put(f"w_prefix_{name}_all", _answers(name, "sampled", "prefix_count", patterns_all), asked_all(name) + ANSWERS["prefix_count"])
     for name, own in (("w_names", ("c_name", "s_name")), ("w_small", ("n_name", "p_brand", "priority", "event_type"))):
         put(name, _ranks_of(own), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked(x)}{ANSWERS['rank']})" for x in own))
+        put(f"{name}_all", _ranks_of(own, patterns_all), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked_all(x)}{ANSWERS['rank']})" for x in own))
     put("w_url", _answers("url", "capped", "member"), asked() + ANSWERS["member"])
     put("w_documents", lambda s, d: index(s, d, "capped", "document").blocks.groupBy("codec").agg(F.count("*").alias("blocks"), F.sum("n").alias("strings"), F.sum("payload_bits").alias("bits")))
     put("w_benchmark_probe", lambda s, d: query.prefix_count(dictionary(s, d, "document"), read(s, d, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("pattern"))).select(F.col("qid").alias("item_id"), "n"), "SELECT item_id, count(DISTINCT d.text) AS n FROM benchmark b JOIN documents d ON starts_with(d.text, b.text) GROUP BY item_id")

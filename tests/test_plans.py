@@ -65,3 +65,13 @@ def test_seams_of_running_sums(spark):
     one, four = (order.string_set(tables.read(spark, SF, "pages"), "url", n) for n in (1, 4))
     for f in (_running, lambda ss: _moving(ss, 3)):
         assert sorted(map(tuple, f(one).collect())) == sorted(map(tuple, f(four).collect()))
+
+
+def test_small_sets_are_asked_every_string(spark):
+    own = [r["s"] for r in tables.dictionary(spark, SF, "priority").df.select("s").collect()]
+    asked = {r["pattern"] for r in tables.patterns_all(tables.dictionary(spark, SF, "priority")).collect()}
+    for s in own:
+        assert {s, s[:1], s[: len(s) // 2], s[:-1], s + "~", s[:-1] + "!", s[::-1]} <= asked
+    assert {"", "!", "\U0010ffff"} <= asked
+    hosts = {r["pattern"] for r in tables.patterns_all(tables.literal(spark, ["https://a.b/c/d"])).collect()}
+    assert "https://a.b" in hosts
