@@ -549,6 +549,7 @@ def _generic() -> None:
     put("stream_session", streams.session, "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 1 hour THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), i AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM i GROUP BY user_id, k")
     put("stream_static_join", streams.static_join, "SELECT event_id, c_custkey FROM events JOIN customer ON c_name = 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0')")
     put("stream_stream_join", streams.stream_join, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1")
+    put("stream_stream_join_all", streams.stream_join_all, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute")
     put("stream_dedup_watermark", streams.dedup_watermark)
     put("stream_decayed_weights", streams.decayed)
     put("stream_dedup", streams.dedup, "SELECT DISTINCT user_id, event_type FROM events")

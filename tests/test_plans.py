@@ -75,3 +75,10 @@ def test_small_sets_are_asked_every_string(spark):
     assert {"", "!", "\U0010ffff"} <= asked
     hosts = {r["pattern"] for r in tables.patterns_all(tables.literal(spark, ["https://a.b/c/d"])).collect()}
     assert "https://a.b" in hosts
+
+
+def test_stream_join_keeps_every_pair(spark):
+    rows = [(r["event_id"], r["user_id"], r["ts"].timestamp()) for r in tables.read(spark, SF, "events").select("event_id", "user_id", "ts").collect()]
+    want = sorted((a, b) for a, u, t in rows for b, v, w in rows if u == v and t < w <= t + 600)
+    got = sorted(tuple(r) for r in queries()["stream_stream_join_all"](spark, SF).collect())
+    assert got == want and len({(a % 2, b % 2) for a, b in got}) > 1
