@@ -17,6 +17,8 @@ SLICE_BYTES = 1 << 20
 _SEG = 1 << 20
 _BASE = 0x9E3779B97F4A7C15 | 1
 _WINDOW_BASE = 0xD6E8FEB86659FD93
+_SECOND_BASE = 0xA24BAED4963EE407
+_SECOND_WINDOW_BASE = 0x9FB21C651E98DF25
 _MASK = (1 << 64) - 1
 
 SPACE = np.zeros(256, bool)
@@ -52,6 +54,8 @@ def _cumprod(base: int, n: int) -> np.ndarray:
 
 
 _BYTES, _WORDS = _Powers(_BASE), _Powers(_WINDOW_BASE)
+#: Of a second, independent hash of the same bytes and windows.
+SECOND, SECOND_WINDOWS = _Powers(_SECOND_BASE), _Powers(_SECOND_WINDOW_BASE)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -117,14 +121,14 @@ def spans(raw: np.ndarray, offs: np.ndarray, inside: np.ndarray) -> tuple[np.nda
     return starts, ends
 
 
-def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, powers: _Powers = _BYTES) -> np.ndarray:
     """A 64-bit hash of each byte range; the ranges are in order and disjoint."""
     out = np.empty(len(starts), np.uint64)
     at = 0
     while at < len(starts):
         to = max(at + 1, int(np.searchsorted(ends, starts[at] + _SEG, "right")))
         base, stop = int(starts[at]), int(ends[to - 1])
-        up, down = _BYTES.upto(stop - base + 1)
+        up, down = powers.upto(stop - base + 1)
         total = np.empty(stop - base + 1, np.uint64)
         total[0] = 0
         np.cumsum((raw[base:stop].astype(np.uint64) + np.uint64(1)) * up[: stop - base], out=total[1:])

@@ -12,10 +12,15 @@ at once and sends on as a single *witness*; what it has seen once it sends with
 place.  A key thus costs at most one record for each million that a task has seen.
 
 Places travel as ``(document id, text hash, positions)``.  Rows that repeat both id
-and text share one verdict, which is right as they hold the same windows.
+and text share one verdict, which is right as they hold the same windows.  That no two
+texts of one id share a hash is checked against their SHA-256 before the hash is used;
+if two do, all texts are hashed anew with another seed.
 
 Whole copies of a text are known by a checksum before any window is looked at: only
 the copy of the smallest id takes part, and the others follow from it.
+
+Keys are rows of one or two 64-bit hashes: one where a false repeat only lets a window
+through the screen, two where the count is the verdict.
 """
 
 from __future__ import annotations
@@ -33,6 +38,8 @@ from .shared import NO_ID, groups, id_key, lists_of, materialise, squeeze, text_
 
 FLUSH = 1 << 20
 SALTS = 32
+#: Seeds of the row hash that are tried before the operator gives up.
+SEEDS = 16
 _LOW = np.uint64(0xFFFFFFFF)
 
 SENT = pa.schema([("bucket", pa.int32()), ("ids", pa.binary()), ("refs", pa.binary()), ("places", pa.binary()), ("keys", pa.binary()), ("seen", pa.binary())])
@@ -41,15 +48,31 @@ MARKS = pa.schema([("_id", pa.int64()), ("_th", pa.int64()), ("marks", pa.binary
 MARKS_DDL = "_id long, _th long, marks binary"
 
 
+def hashed(docs: DataFrame, rest: bool, seed: int) -> DataFrame:
+    text = text_or_empty()
+    others = [F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("_rest")] if rest else []
+    return docs.select(id_key().alias("_id"), F.xxhash64(F.lit(seed), text).alias("_th"), text.alias("text"), *others)
+
+
+def clashes(sums: DataFrame) -> bool:
+    """Whether two different texts share id and hash; their checksums are compared by 64 further bits."""
+    each = sums.groupBy("_id", "_th").agg(F.min(F.xxhash64("sum")).alias("a"), F.max(F.xxhash64("sum")).alias("b"))
+    return bool(each.where("a < b").limit(1).count())
+
+
 def keyed(docs: DataFrame, rest: bool = False) -> DataFrame:
     """_id, _th, text of every row, and _first: the least id with the same text, null for a text of its own.
 
     With ``rest`` the other columns follow as a struct _rest.  Every stage that follows reads these columns and no others, so that Spark exchanges
     the texts by row key once and uses that exchange again.
     """
-    text = text_or_empty()
-    base = docs.select(id_key().alias("_id"), F.hash(text).cast("long").alias("_th"), text.alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("_rest")] if rest else []))
-    sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
+    for seed in range(SEEDS):
+        base = hashed(docs, rest, seed)
+        sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
+        if not clashes(sums):
+            break
+    else:
+        raise RuntimeError(f"texts of one id share a 64-bit hash under each of {SEEDS} seeds: over 10^10 rows have the same id")
     # one text may have a large share of all rows: its rows meet its least id in SALTS places
     twice = sums.groupBy("sum").agg(F.min("_id").alias("_first"), F.count("*").alias("n")).where("n > 1")
     spread = twice.select("sum", "_first", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
@@ -64,19 +87,47 @@ def doc_id(batch: pa.RecordBatch) -> pa.Array:
     return pc.if_else(pc.equal(ids, NO_ID), pa.scalar(None, pa.int64()), ids)
 
 
-def originals(batch: pa.RecordBatch) -> pa.RecordBatch:
-    """Without copies of a text that a smaller id has."""
-    first = batch.column("_first")
-    return batch.filter(pc.fill_null(pc.equal(first, batch.column("_id")), True))
+def originals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Without copies of a text that a smaller id has, and with one of the rows that repeat id and text.
+
+    Such rows meet in one task, or in the few that Spark may split a large partition into.
+    """
+    seen: set[tuple[int, int]] = set()
+    for batch in batches:
+        first = batch.column("_first")
+        keep = pc.fill_null(pc.equal(first, batch.column("_id")), True).to_numpy(zero_copy_only=False).copy()
+        keys = row_keys(batch)
+        for i in np.flatnonzero(keep & first.is_valid().to_numpy(zero_copy_only=False)).tolist():
+            key = (int(keys[i, 0]), int(keys[i, 1]))
+            keep[i] = key not in seen
+            seen.add(key)
+        yield batch.filter(pa.array(keep))
 
 
 def pack_ids(ids: np.ndarray) -> bytes:
-    return planes(ids[:, 0].copy()) + planes(ids[:, 1].astype(np.int32))
+    return planes(ids[:, 0].copy()) + planes(ids[:, 1].copy())
 
 
 def unpack_ids(raw: bytes) -> np.ndarray:
-    n = len(raw) // 12
-    return np.stack([unplanes(raw[: 8 * n], np.int64), unplanes(raw[8 * n :], np.int32).astype(np.int64)], axis=1)
+    n = len(raw) // 16
+    return np.stack([unplanes(raw[: 8 * n], np.int64), unplanes(raw[8 * n :], np.int64)], axis=1)
+
+
+def together(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """An order that brings equal rows of ``keys`` together, and where each run of equal ones begins."""
+    order = np.argsort(keys[:, 0], kind="stable")
+    k = keys[order]
+    if keys.shape[1] > 1 and ((k[1:, 0] == k[:-1, 0]) & (k[1:, 1] != k[:-1, 1])).any():
+        order = np.lexsort(keys.T[::-1])
+        k = keys[order]
+    head = np.ones(len(k), bool)
+    head[1:] = (k[1:] != k[:-1]).any(axis=1)
+    return order, head
+
+
+def home_of(ids: np.ndarray, buckets: int) -> np.ndarray:
+    """The bucket of a row's own records."""
+    return (mix(ids[:, 0].astype(np.uint64) ^ ids[:, 1].astype(np.uint64)) % np.uint64(buckets)).astype(np.int32)
 
 
 def runs(grams: np.ndarray, count: int, valid: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -112,7 +163,7 @@ class Counter:
         self.buckets, self.parts, self.ids, self.n, self.docs = buckets, [], [], 0, 0
 
     def add(self, ids: np.ndarray, keys: np.ndarray, refs: np.ndarray, places: np.ndarray) -> Iterator[pa.RecordBatch]:
-        """``ids``: two int64 for each document; ``refs``: which of them each key lies in."""
+        """``ids``: two int64 for each document; ``keys``: a row of hashes each; ``refs``: the document each lies in."""
         for at in range(0, max(len(keys), 1), FLUSH):
             part = slice(at, at + FLUSH)
             self.parts.append((keys[part], (refs[part] + self.docs).astype(np.uint32), places[part].astype(np.uint32)))
@@ -127,27 +178,25 @@ class Counter:
         if self.n:
             keys, refs, places = (np.concatenate(x) for x in zip(*self.parts, strict=True))
             ids = np.concatenate(self.ids)
-            order = np.argsort(keys, kind="stable")
-            k = keys[order]
-            head = np.concatenate(([True], k[1:] != k[:-1]))
-            size = np.diff(np.append(np.flatnonzero(head), len(k)))
+            order, head = together(keys)
+            size = np.diff(np.append(np.flatnonzero(head), len(order)))
             many = np.repeat(size > 1, size)
             twice = np.sort(order[many])
             if len(twice):
                 yield from marks_batches(ids, refs[twice], places[twice], self._local)
             once = np.sort(order[~many])
-            yield self._send(ids, keys[once], refs[once], places[once], k[head][size > 1])
+            yield self._send(ids, keys[once], refs[once], places[once], keys[order[head]][size > 1])
         self.parts, self.ids, self.n, self.docs = [], [], 0, 0
 
     def _local(self, ids: np.ndarray, marks: list[bytes]) -> pa.RecordBatch:
-        where = (mix(ids[:, 0].astype(np.uint64)) % np.uint64(self.buckets)).astype(np.int32)
+        where = home_of(ids, self.buckets)
         none = pa.nulls(len(ids), pa.binary())
         return pa.RecordBatch.from_arrays([pa.array(where), pa.array([pack_ids(x[None]) for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=SENT)
 
     def _send(self, ids: np.ndarray, keys: np.ndarray, refs: np.ndarray, places: np.ndarray, seen: np.ndarray) -> pa.RecordBatch:
-        home = (keys >> np.uint64(33)) % np.uint64(self.buckets)
+        home = (keys[:, 0] >> np.uint64(33)) % np.uint64(self.buckets)
         order = np.argsort(home, kind="stable")
-        home2 = (seen >> np.uint64(33)) % np.uint64(self.buckets)
+        home2 = (seen[:, 0] >> np.uint64(33)) % np.uint64(self.buckets)
         order2 = np.argsort(home2, kind="stable")
         used_buckets = np.union1d(home, home2)
         cuts = np.append(np.searchsorted(home[order], used_buckets), len(order))
@@ -170,7 +219,7 @@ def marks_batches(ids: np.ndarray, refs: np.ndarray, places: np.ndarray, make: C
     yield make(own, blobs) if make else pa.RecordBatch.from_arrays([pa.array(own[:, 0].copy()), pa.array(own[:, 1].copy()), pa.array(blobs, pa.binary())], schema=MARKS)
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _count(batches: Iterator[pa.RecordBatch], wide: int) -> Iterator[pa.RecordBatch]:
     for _, table in groups(batches, "bucket"):
         ids, refs, places, keys, seen, n = [], [], [], [], [], 0
         for i, r, p, k, s in zip(*(table.column(c).to_pylist() for c in ("ids", "refs", "places", "keys", "seen")), strict=True):
@@ -182,28 +231,27 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             ids.append(own)
             refs.append(unplanes(unsqueeze(r), np.uint32) + np.uint32(n))
             places.append(unplanes(unsqueeze(p), np.uint32))
-            keys.append(np.frombuffer(k, np.uint64))
-            seen.append(np.frombuffer(s, np.uint64))
+            keys.append(np.frombuffer(k, np.uint64).reshape(-1, wide))
+            seen.append(np.frombuffer(s, np.uint64).reshape(-1, wide))
             n += len(own)
         if not keys:
             continue
-        k = np.concatenate(keys)
-        known = np.unique(np.concatenate(seen))
-        order = np.argsort(k, kind="stable")
-        k = k[order]
-        same = k[1:] == k[:-1]
-        again = np.concatenate(([False], same)) | np.concatenate((same, [False])) if len(k) else np.zeros(0, bool)
-        if len(known) and len(k):
-            at = np.minimum(np.searchsorted(known, k), len(known) - 1)
-            again |= known[at] == k
-        hit = order[again]
+        mine = sum(map(len, keys))
+        order, head = together(np.concatenate(keys + seen))
+        if not len(order):
+            continue
+        at = np.flatnonzero(head)
+        own = np.add.reduceat((order < mine).astype(np.int64), at)
+        size = np.diff(np.append(at, len(order)))
+        hit = order[np.repeat((own > 1) | (own < size), size)]
+        hit = hit[hit < mine]
         if len(hit):
             yield from marks_batches(np.concatenate(ids), np.concatenate(refs)[hit], np.concatenate(places)[hit])
 
 
-def counted(sent: DataFrame) -> DataFrame:
+def counted(sent: DataFrame, wide: int = 1) -> DataFrame:
     """Places whose key occurs at least twice: one row per document with all its places in ``marks``."""
-    found = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_count, MARKS_DDL)
+    found = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(lambda b: _count(b, wide), MARKS_DDL)
     return gathered(found)
 
 

@@ -36,8 +36,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .kernels import byte_window_hashes, mix, slices, span_hashes
-from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
+from .kernels import byte_window_hashes, slices, span_hashes
+from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, home_of, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
 from .shared import bucket_count, groups, squeeze, unsqueeze
 
 WIDTH = 50
@@ -57,14 +57,35 @@ def _valid(offs: np.ndarray, width: int) -> np.ndarray:
 
 def _anchors(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(map(originals, batches), "text"):
+    for batch, raw, offs in slices(originals(batches), "text"):
         grams = byte_window_hashes(raw, gram)
         at, _, _ = runs(grams, width - gram + 1, _valid(offs, width))
         ref = np.searchsorted(offs, at, "right") - 1
-        yield from counter.add(row_keys(batch), grams[at], ref, at - offs[ref])
+        yield from counter.add(row_keys(batch), grams[at, None], ref, at - offs[ref])
     yield from counter.flush()
 
 
+def same_bytes(text: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """A number for each stretch of ``text`` between bounds, equal for equal bytes and for them alone.
+
+    Hashes group the stretches; those that share a hash are then compared byte by byte.
+    """
+    h = span_hashes(text, at[:-1], at[1:])
+    order = np.argsort(h, kind="stable")
+    pair = np.flatnonzero(h[order][1:] == h[order][:-1])
+    left, right = order[pair], order[pair + 1]
+    n = np.diff(at)
+    wrong = (n[left] != n[right]).any()
+    for a in range(0, 0 if wrong else len(pair), 1 << 14):
+        i, j = left[a : a + (1 << 14)], right[a : a + (1 << 14)]
+        step = np.arange(n[i].sum()) - np.repeat(np.cumsum(n[i]) - n[i], n[i])
+        wrong |= (text[np.repeat(at[i], n[i]) + step] != text[np.repeat(at[j], n[i]) + step]).any()
+    if not wrong:
+        return h
+    raw, known = text.tobytes(), {}
+    return np.array([known.setdefault(raw[a:b], len(known)) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], np.uint64)
+
+
 class _Segments:
     """Collects segments of a task; equal ones are settled here but for the smallest id."""
 
@@ -89,7 +110,7 @@ class _Segments:
         ids, homes, refs, starts, lengths, text = (np.concatenate(x) for x in (self.ids, self.homes, self.refs, self.starts, self.lengths, self.text))
         self.clear()
         at = np.concatenate(([0], np.cumsum(lengths)))
-        total = span_hashes(text, at[:-1], at[1:])
+        total = same_bytes(text, at)
         order = np.lexsort((ids[refs, 0], total))
         t, doc = total[order], ids[refs, 0][order]
         head = np.concatenate(([True], t[1:] != t[:-1]))
@@ -115,14 +136,14 @@ class _Segments:
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(rows, _SEGMENTS, strict=True)], schema=_SEGMENTS)
 
     def _local(self, ids: np.ndarray, marks: list[bytes]) -> pa.RecordBatch:
-        where = (mix(ids[:, 0].astype(np.uint64)) % np.uint64(self.buckets)).astype(np.int32)
+        where = home_of(ids, self.buckets)
         none = pa.nulls(len(ids), pa.binary())
         return pa.RecordBatch.from_arrays([pa.array(where), pa.array([pack_ids(x[None]) for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=_SEGMENTS)
 
 
 def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     held = _Segments(buckets)
-    for batch, raw, offs in slices(map(originals, batches), "text"):
+    for batch, raw, offs in slices(originals(batches), "text"):
         row, place = marked(batch)
         if not len(row):
             continue
@@ -325,6 +346,23 @@ def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = F
     return base.join(spans, ["_id", "_th"], "left").mapInArrow(lambda b: _verdict(b, width, texts), ddl)
 
 
+def oracle(width: int = WIDTH) -> str:
+    """Windows of every text's bytes as hex; hits that overlap or touch join into runs, the rest is put together again."""
+    w, least = 2 * width, "CAST(-9223372036854775808 AS BIGINT)"
+    return f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(CAST(doc_id AS BIGINT), {least}) AS k, hex(encode(coalesce(text, ''))) AS x FROM documents),
+blk AS (SELECT r, k, b, substring(x, 2000 * b + 1, 2000 + {w} - 2) AS y FROM d, unnest(range(0, len(x) // 2000 + 1)) AS t(b)),
+win AS (SELECT r, k, 1000 * b + j AS i, substring(y, 2 * j + 1, {w}) AS g FROM blk, unnest(range(0, greatest(least(1000, len(y) // 2 - {width - 1}), 0))) AS t(j)),
+low AS (SELECT g, min(k) AS m FROM win GROUP BY g HAVING min(k) < max(k)),
+hit AS (SELECT r, i, CASE WHEN i <= lag(i) OVER (PARTITION BY r ORDER BY i) + {width} THEN 0 ELSE 1 END AS f FROM win JOIN low USING (g) WHERE m < k),
+num AS (SELECT r, i, sum(f) OVER (PARTITION BY r ORDER BY i ROWS UNBOUNDED PRECEDING) AS c FROM hit),
+run AS (SELECT r, min(i) AS a, max(i) + {width} AS z FROM num GROUP BY r, c),
+gap AS (SELECT r, a, z, coalesce(lag(z) OVER (PARTITION BY r ORDER BY a), 0) AS p FROM run),
+cut AS (SELECT r, count(*) AS n, sum(z - a) AS gone, max(z) AS tail, string_agg(substring(x, 2 * p + 1, 2 * (a - p)), '' ORDER BY a) AS head FROM gap JOIN d USING (r) GROUP BY r)
+SELECT doc_id, CAST(len(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(n, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(coalesce(head, '') || substring(x, 2 * coalesce(tail, 0) + 1))) AS kept_sha256 FROM d LEFT JOIN cut USING (r)"""
+
+
 def brute_force(docs: list[tuple[int | None, str | None]], width: int = WIDTH) -> dict[int | None, tuple[int, int, int, str]]:
     """The same by a dictionary of all windows; for tests."""
     least: dict[bytes, int] = {}

@@ -7,7 +7,8 @@ every word that a repeated window covers is removed.  A passage that repeats at
 greater length is a stretch of such windows, which merge into one removal interval.
 
 Windows are judged on the input: all copies of a repeated window go, the first too.
-See :mod:`repeats` for how rare windows are ruled out before they are sent.
+See :mod:`repeats` for how rare windows are ruled out before they are sent.  A window is
+known by two independent 64-bit hashes: over n windows about n^2 / 2^129 pairs collide.
 
 Edge cases: a null or empty text has no words and keeps the hash of the empty
 string; a text shorter than a window loses nothing; a row that repeats id and text
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .kernels import WORD, slices, span_hashes, spans, window_hashes
+from .kernels import SECOND, SECOND_WINDOWS, WORD, slices, span_hashes, spans, window_hashes
 from .repeats import SENT_DDL, Counter, counted, doc_id, keyed, marked, originals, row_keys, runs
 from .shared import bucket_count
 
@@ -44,22 +45,22 @@ def _windows(raw: np.ndarray, offs: np.ndarray, width: int):
 
 def _anchors(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(map(originals, batches), "text"):
+    for batch, raw, offs in slices(originals(batches), "text"):
         _, _, first, words, valid = _windows(raw, offs, width)
         grams = window_hashes(words, gram)
         at, _, _ = runs(grams, width - gram + 1, valid)
         ref = np.searchsorted(first, at, "right") - 1
-        yield from counter.add(row_keys(batch), grams[at], ref, at - first[ref])
+        yield from counter.add(row_keys(batch), grams[at, None], ref, at - first[ref])
     yield from counter.flush()
 
 
 def _candidates(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
     counter = Counter(buckets)
-    for batch, raw, offs in slices(map(originals, batches), "text"):
+    for batch, raw, offs in slices(originals(batches), "text"):
         row, place = marked(batch)
         if not len(row):
             continue
-        _, _, first, words, valid = _windows(raw, offs, width)
+        starts, ends, first, words, valid = _windows(raw, offs, width)
         flag = np.zeros(len(words), bool)
         flag[first[row] + place] = True
         at, start, n = runs(window_hashes(words, gram), width - gram + 1, valid)
@@ -67,7 +68,9 @@ def _candidates(batches: Iterator[pa.RecordBatch], width: int, gram: int, bucket
         start, n = start[keep], n[keep]
         which = np.repeat(start - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
         ref = np.searchsorted(first, which, "right") - 1
-        yield from counter.add(row_keys(batch), window_hashes(words, width)[which], ref, which - first[ref])
+        again = window_hashes(span_hashes(raw, starts, ends, SECOND), width, SECOND_WINDOWS)
+        keys = np.stack([window_hashes(words, width)[which], again[which]], axis=1)
+        yield from counter.add(row_keys(batch), keys, ref, which - first[ref])
     yield from counter.flush()
 
 
@@ -115,7 +118,7 @@ def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = F
     n = bucket_count(docs)
     anchors = counted(base.mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
     some = base.join(anchors, ["_id", "_th"], "left")
-    windows = counted(some.mapInArrow(lambda b: _candidates(b, width, gram, n), SENT_DDL))
+    windows = counted(some.mapInArrow(lambda b: _candidates(b, width, gram, n), SENT_DDL), 2)
     out = T.StructType([T.StructField("doc_id", T.LongType()), *(T.StructField(c, T.LongType()) for c in ("n_words", "n_removed", "n_spans")), T.StructField("kept_sha256", T.StringType())])
     if texts:
         out.add("kept_text", T.StringType()).add(base.schema["_rest"])

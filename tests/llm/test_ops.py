@@ -99,22 +99,76 @@ def test_window_dedup_flushes_alike(spark, corpus, monkeypatch):
     from lexifold.llm import repeats
 
     rng = np.random.default_rng(3)
-    for flush in (7, 50, 10**6):
+    for flush, wide in ((7, 1), (50, 2), (50, 1), (10**6, 2)):
         monkeypatch.setattr(repeats, "FLUSH", flush)
         counter, sent = repeats.Counter(5), []
         keys = rng.integers(0, 40, 300).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
         refs = np.sort(rng.integers(0, 9, 300))
         ids = np.stack([np.arange(9), np.arange(9) * 3], axis=1)
-        sent += counter.add(ids, keys, refs, np.arange(300))
+        table = np.stack([keys, keys ^ np.uint64(5)], axis=1)[:, :wide]
+        sent += counter.add(ids, table, refs, np.arange(300))
         sent += counter.flush()
         import pyarrow as pa
 
         table = pa.Table.from_batches(sent).sort_by("bucket")
-        got = sorted((b.column("_id")[i].as_py(), int(m)) for b in repeats._count(iter(table.to_batches())) for i in range(b.num_rows) for m in np.frombuffer(b.column("marks")[i].as_py(), np.uint32))
+        got = sorted((b.column("_id")[i].as_py(), int(m)) for b in repeats._count(iter(table.to_batches()), wide) for i in range(b.num_rows) for m in np.frombuffer(b.column("marks")[i].as_py(), np.uint32))
         size = {k: int((keys == k).sum()) for k in set(keys.tolist())}
         assert got == sorted((int(r), i) for i, (k, r) in enumerate(zip(keys.tolist(), refs.tolist(), strict=True)) if size[k] > 1)
 
 
+def test_keys_of_two_hashes_tell_apart_what_the_first_does_not():
+    from lexifold.llm import repeats
+
+    keys = np.array([[5, 1], [5, 2], [7, 1], [5, 1]], np.uint64)
+    order, head = repeats.together(keys)
+    assert [tuple(x) for x in keys[order[head]].tolist()] == [(5, 1), (5, 2), (7, 1)]
+    assert repeats.together(np.zeros((0, 2), np.uint64))[0].tolist() == []
+
+
+def test_rows_of_one_id_whose_32_bit_hashes_collide(spark):
+    """A long text and a single word of one id with equal ``F.hash``: each keeps its own verdict."""
+    rng = random.Random(3)
+    base = words(rng, 60, 10**6)
+    long = spark.range(150000).select(F.concat(F.lit(base + " "), F.col("id").cast("string")).alias("a"))
+    short = spark.range(150000).select(F.concat(F.lit("s"), F.col("id").cast("string")).alias("b"))
+    pair = long.join(short, F.hash("a") == F.hash("b")).select("a", "b").first()
+    assert pair is not None
+    rows = [(7, pair["a"]), (7, pair["b"]), (9, pair["a"])]
+    got = sorted(tuple(r)[:3] for r in window_dedup.dedup(docs_of(spark, rows)).select("doc_id", "n_words", "n_removed").collect())
+    assert got == [(7, 1, 0), (7, 61, 61), (9, 61, 61)]
+    n = len(pair["a"])
+    got = sorted(tuple(r) for r in suffix_dedup.dedup(docs_of(spark, rows)).select("doc_id", "n_bytes", "n_removed").collect())
+    assert got == [(7, len(pair["b"]), 0), (7, n, 0), (9, n, n)]
+
+
+def test_thousands_of_rows_without_id(spark):
+    """Null ids share one key: texts of their own stay apart, and repeated rows do not pile up."""
+    rng = random.Random(12)
+    same = words(rng, 40, 10**6)
+    rows = [(None, words(rng, 36, 10**6)) for _ in range(3000)] + [(None, same)] * 2000 + [(4, "x " + same)]
+    docs = docs_of(spark, rows)
+    got = window_dedup.dedup(docs).groupBy("doc_id", "n_words", "n_removed").count().collect()
+    assert sorted((r["doc_id"] or 0, r["n_words"], r["n_removed"], r["count"]) for r in got) == [(0, 36, 0, 3000), (0, 40, 40, 2000), (4, 41, 40, 1)]
+    got = suffix_dedup.dedup(docs).groupBy("doc_id").agg(F.sum("n_removed").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in got} == {None: 0, 4: len(same)}
+
+
+def test_clashing_row_hashes_are_found(spark):
+    from lexifold.llm import repeats
+
+    sums = spark.createDataFrame([(1, 5, b"a"), (1, 5, b"a"), (2, 5, b"b")], "_id long, _th long, sum binary")
+    assert not repeats.clashes(sums)
+    assert repeats.clashes(sums.unionAll(spark.createDataFrame([(1, 5, b"c")], sums.schema)))
+
+
+def test_segments_of_equal_hash_are_compared_by_bytes(monkeypatch):
+    text = np.frombuffer(b"abcabdabcxyz", np.uint8)
+    at = np.array([0, 3, 6, 9, 12])
+    monkeypatch.setattr(suffix_dedup, "span_hashes", lambda text, starts, ends: np.zeros(len(starts), np.uint64))
+    h = suffix_dedup.same_bytes(text, at)
+    assert h[0] == h[2] and len(set(h.tolist())) == 3
+
+
 def test_window_clean_keeps_columns(spark, corpus):
     docs = docs_of(spark, corpus).withColumns({"marks": F.lit(1), "_id": F.lit("z"), "kept_text": F.lit(2)})
     out = window_dedup.clean(docs)
