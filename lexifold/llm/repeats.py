@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .kernels import mix, sliding_min
-from .shared import NO_ID, groups, id_key, lists_of, materialise, squeeze, text_or_empty, unsqueeze
+from .shared import NO_ID, groups, id_key, lists_of, materialise, squeeze, text_or_empty, tidy, unsqueeze
 
 FLUSH = 1 << 20
 SALTS = 32
@@ -251,7 +251,7 @@ def _count(batches: Iterator[pa.RecordBatch], wide: int) -> Iterator[pa.RecordBa
 
 def counted(sent: DataFrame, wide: int = 1) -> DataFrame:
     """Places whose key occurs at least twice: one row per document with all its places in ``marks``."""
-    found = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(lambda b: _count(b, wide), MARKS_DDL)
+    found = sent.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(lambda b: tidy(_count(b, wide)), MARKS_DDL)
     return gathered(found)
 
 

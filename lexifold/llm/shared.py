@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -78,6 +79,21 @@ def groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[tuple[object
         yield current, pa.Table.from_batches(held)
 
 
+def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same batches; memory that was freed goes back to the system when the task ends.
+
+    Spark keeps Python workers for later tasks, and what they hold on to counts against the executor all the time.
+    """
+    try:
+        yield from batches
+    finally:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+
 def lists_of(values: np.ndarray, cuts: np.ndarray) -> list[bytes]:
     """One binary per stretch of ``values`` between consecutive cuts."""
     raw, w = np.ascontiguousarray(values).tobytes(), values.dtype.itemsize

@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 
 from .kernels import byte_window_hashes, slices, span_hashes
 from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, home_of, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
-from .shared import bucket_count, groups, squeeze, unsqueeze
+from .shared import bucket_count, groups, squeeze, tidy, unsqueeze
 
 WIDTH = 50
 GRAM = 20
@@ -337,13 +337,13 @@ def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = F
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text) for every row of ``docs``."""
     base = keyed(docs)
     n = bucket_count(docs)
-    anchors = counted(base.mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
+    anchors = counted(base.mapInArrow(lambda b: tidy(_anchors(b, width, gram, n)), SENT_DDL))
     some = base.join(anchors, ["_id", "_th"], "left")
     many = bucket_count(docs, per_bucket=SHARD_BYTES, most=1 << 22)
-    shards = some.mapInArrow(lambda b: _segments(b, width, gram, many), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
-    spans = gathered(shards.mapInArrow(lambda b: _shard(b, width), "_id long, _th long, marks binary"))
+    shards = some.mapInArrow(lambda b: tidy(_segments(b, width, gram, many)), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
+    spans = gathered(shards.mapInArrow(lambda b: tidy(_shard(b, width)), "_id long, _th long, marks binary"))
     ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if texts else "")
-    return base.join(spans, ["_id", "_th"], "left").mapInArrow(lambda b: _verdict(b, width, texts), ddl)
+    return base.join(spans, ["_id", "_th"], "left").mapInArrow(lambda b: tidy(_verdict(b, width, texts)), ddl)
 
 
 def oracle(width: int = WIDTH) -> str:

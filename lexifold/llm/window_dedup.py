@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 
 from .kernels import SECOND, SECOND_WINDOWS, WORD, slices, span_hashes, spans, window_hashes
 from .repeats import SENT_DDL, Counter, counted, doc_id, keyed, marked, originals, row_keys, runs
-from .shared import bucket_count
+from .shared import bucket_count, tidy
 
 WIDTH = 35
 GRAM = 8
@@ -116,13 +116,13 @@ def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = F
     """
     base = keyed(docs, texts)
     n = bucket_count(docs)
-    anchors = counted(base.mapInArrow(lambda b: _anchors(b, width, gram, n), SENT_DDL))
+    anchors = counted(base.mapInArrow(lambda b: tidy(_anchors(b, width, gram, n)), SENT_DDL))
     some = base.join(anchors, ["_id", "_th"], "left")
-    windows = counted(some.mapInArrow(lambda b: _candidates(b, width, gram, n), SENT_DDL), 2)
+    windows = counted(some.mapInArrow(lambda b: tidy(_candidates(b, width, gram, n)), SENT_DDL), 2)
     out = T.StructType([T.StructField("doc_id", T.LongType()), *(T.StructField(c, T.LongType()) for c in ("n_words", "n_removed", "n_spans")), T.StructField("kept_sha256", T.StringType())])
     if texts:
         out.add("kept_text", T.StringType()).add(base.schema["_rest"])
-    return base.join(windows, ["_id", "_th"], "left").mapInArrow(lambda b: _verdict(b, width, texts), out)
+    return base.join(windows, ["_id", "_th"], "left").mapInArrow(lambda b: tidy(_verdict(b, width, texts)), out)
 
 
 def clean(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
