@@ -13,8 +13,8 @@ place.  A key thus costs at most one record for each million that a task has see
 
 Places travel as ``(document id, text hash, positions)``.  Rows that repeat both id
 and text share one verdict, which is right as they hold the same windows.  That no two
-texts of one id share a hash is checked against their SHA-256 before the hash is used;
-if two do, all texts are hashed anew with another seed.
+texts share a key is checked against their SHA-256 before it is used: first the id alone,
+then with a hash of the text, and with another seed if two texts of one id share that.
 
 Whole copies of a text are known by a checksum before any window is looked at: only
 the copy of the smallest id takes part, and the others follow from it.
@@ -48,15 +48,17 @@ MARKS = pa.schema([("_id", pa.int64()), ("_th", pa.int64()), ("marks", pa.binary
 MARKS_DDL = "_id long, _th long, marks binary"
 
 
-def hashed(docs: DataFrame, rest: bool, seed: int) -> DataFrame:
+def hashed(docs: DataFrame, rest: bool, seed: int | None) -> DataFrame:
+    """_id, _th, text and _rest; the hash of all texts is 0 without a seed."""
     text = text_or_empty()
+    th = F.lit(0).cast("long") if seed is None else F.xxhash64(F.lit(seed), text)
     others = [F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("_rest")] if rest else []
-    return docs.select(id_key().alias("_id"), F.xxhash64(F.lit(seed), text).alias("_th"), text.alias("text"), *others)
+    return docs.select(id_key().alias("_id"), th.alias("_th"), text.alias("text"), *others)
 
 
-def clashes(sums: DataFrame) -> bool:
-    """Whether two different texts share id and hash; their checksums are compared by 64 further bits."""
-    each = sums.groupBy("_id", "_th").agg(F.min(F.xxhash64("sum")).alias("a"), F.max(F.xxhash64("sum")).alias("b"))
+def clashes(sums: DataFrame, *key: str) -> bool:
+    """Whether two different texts share a key; their checksums are compared by 64 further bits."""
+    each = sums.groupBy(*key).agg(F.min(F.xxhash64("sum")).alias("a"), F.max(F.xxhash64("sum")).alias("b"))
     return bool(each.where("a < b").limit(1).count())
 
 
@@ -64,15 +66,17 @@ def keyed(docs: DataFrame, rest: bool = False) -> DataFrame:
     """_id, _th, text of every row, and _first: the least id with the same text, null for a text of its own.
 
     With ``rest`` the other columns follow as a struct _rest.  Every stage that follows reads these columns and no others, so that Spark exchanges
-    the texts by row key once and uses that exchange again.
+    the texts by row key once and uses that exchange again.  Where every id has one text the id alone is the key, and no hash travels.
     """
-    for seed in range(SEEDS):
+    base = hashed(docs, rest, None)
+    sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
+    seed = 0
+    while clashes(sums, "_id", "_th"):
+        if seed == SEEDS:
+            raise RuntimeError(f"texts of one id share a 64-bit hash under each of {SEEDS} seeds: over 10^10 rows have the same id")
         base = hashed(docs, rest, seed)
         sums = materialise(base.select("_id", "_th", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("sum")))
-        if not clashes(sums):
-            break
-    else:
-        raise RuntimeError(f"texts of one id share a 64-bit hash under each of {SEEDS} seeds: over 10^10 rows have the same id")
+        seed += 1
     # one text may have a large share of all rows: its rows meet its least id in SALTS places
     twice = sums.groupBy("sum").agg(F.min("_id").alias("_first"), F.count("*").alias("n")).where("n > 1")
     spread = twice.select("sum", "_first", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))

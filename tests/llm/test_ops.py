@@ -157,8 +157,9 @@ def test_clashing_row_hashes_are_found(spark):
     from lexifold.llm import repeats
 
     sums = spark.createDataFrame([(1, 5, b"a"), (1, 5, b"a"), (2, 5, b"b")], "_id long, _th long, sum binary")
-    assert not repeats.clashes(sums)
-    assert repeats.clashes(sums.unionAll(spark.createDataFrame([(1, 5, b"c")], sums.schema)))
+    more = sums.unionAll(spark.createDataFrame([(1, 6, b"c")], sums.schema))
+    assert not repeats.clashes(sums, "_id") and not repeats.clashes(more, "_id", "_th")
+    assert repeats.clashes(more, "_id") and repeats.clashes(sums, "_th")
 
 
 def test_segments_of_equal_hash_are_compared_by_bytes(monkeypatch):
