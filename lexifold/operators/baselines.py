@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import coding, query, trie
-from .order import StringSet, written
+from .order import StringSet, string_set, written
 
 
 def hash_member(ss: StringSet, queries: DataFrame) -> DataFrame:
@@ -29,39 +29,28 @@ def sorted_array_prefix(ss: StringSet, queries: DataFrame) -> DataFrame:
 
 
 class PointerTrie:
-    """A table of compact-trie nodes that queries descend by equi-joins on (node, symbol), one round per edge."""
+    """A table of compact-trie nodes that queries descend by equi-joins on the node, one round per edge."""
 
     def __init__(self, ss: StringSet):
-        if ss.size > trie.MAX_SINGLE_BLOCK:
-            raise ValueError("over 2 million strings: a pointer trie is a small-set baseline")
         edges = trie.edges(ss).withColumn("text", F.concat("symbol", "label"))
-        lo = F.col("lo")
-        # a node is named by its first string and depth; its leaves are those of the nodes interval
-        spans = trie.nodes(ss).select(lo, F.col("depth").alias("child_depth"), "hi")
-        named = edges.join(spans, ["lo", "child_depth"], "left").withColumn("hi", F.coalesce("hi", "lo"))
-        parents = trie.nodes(ss).select(F.col("lo").alias("p_lo"), F.col("hi").alias("p_hi"), F.col("depth").alias("p_depth"))
-        # the parent's first string: the node of the parent's depth whose interval holds the child
-        held = named.join(parents, (F.col("parent_depth") == F.col("p_depth")) & (F.col("lo") >= F.col("p_lo")) & (F.col("lo") <= F.col("p_hi")))
-        self.edges = written(held.select(F.col("p_lo").alias("from_lo"), F.col("parent_depth").alias("from_depth"), "symbol", "text", lo, "hi", F.col("child_depth").alias("depth"), F.col("p_hi")))
-        self.deepest = int(self.edges.agg(F.max("from_depth")).first()[0] or 0)
+        ends = trie.nodes(ss).select(F.col("prefix").alias("from_prefix"), F.col("lo").alias("from_lo"))
+        self.edges = written(edges.join(ends, "from_prefix").select("from_prefix", "from_lo", "to_prefix", "symbol", "text", "lo", "hi"))
 
     def rank(self, queries: DataFrame) -> DataFrame:
         """qid, rank."""
         p = F.concat("pattern", F.lit("\0"))
-        now = queries.where("pattern is not null").select("qid", p.alias("p"), F.lit(1).cast("long").alias("at"), F.lit(0).cast("long").alias("d"))
+        now = queries.where("pattern is not null").select("qid", p.alias("p"), F.lit("").alias("at"))
         done = None
         while True:
-            e = self.edges
-            step = now.join(e, (F.col("at") == F.col("from_lo")) & (F.col("d") == F.col("from_depth")))
+            rest = F.expr("substring(p, length(at) + 1)")
+            step = now.join(self.edges, F.col("at") == F.col("from_prefix")).withColumn("rest", rest)
             # of the edges of a node: those before the pattern's symbol count whole, the one of its symbol is followed
-            c = F.substring(F.expr("substring(p, cast(d as int) + 1)"), 1, 1)
-            same = F.expr("substring(p, cast(d as int) + 1)").startswith(F.col("text"))
-            smaller = F.when(F.col("symbol") < c, F.col("hi")).when((F.col("symbol") == c) & ~same & (F.col("text") < F.expr("substring(p, cast(d as int) + 1)")), F.col("hi")).otherwise(F.col("from_lo") - 1)
-            hit = same & (F.col("depth") == F.length("p"))
-            upto = F.when(hit, F.col("lo")).otherwise(smaller)
+            c, same = F.substring("rest", 1, 1), F.col("rest").startswith(F.col("text"))
+            smaller = F.when((F.col("symbol") < c) | ((F.col("symbol") == c) & ~same & (F.col("text") < F.col("rest"))), F.col("hi")).otherwise(F.col("from_lo") - 1)
+            upto = F.when(same & (F.col("rest") == F.col("text")), F.col("lo")).otherwise(smaller)
             ended = step.groupBy("qid").agg(F.max(upto).alias("rank"))
             done = ended if done is None else done.unionAll(ended)
-            nxt = written(step.where(same & (F.col("depth") < F.length("p"))).select("qid", "p", F.col("lo").alias("at"), F.col("depth").alias("d")))
+            nxt = written(step.where(same & (F.col("rest") != F.col("text"))).select("qid", "p", F.col("to_prefix").alias("at")))
             if not nxt.limit(1).count():
                 break
             now = nxt
@@ -102,23 +91,15 @@ class RestartDict:
     """Restart-coded blocks with a router on the copied strings: the dynamic prior structure, laid out once."""
 
     def __init__(self, ss: StringSet, eps: float):
-        self.ss = ss
-        enc = coding.restart_encode(ss, eps)
-        self.heads = written(enc.where("copied").select("rank", F.col("suffix").alias("s")))
-        self.entries = enc
-        self.routed = StringSet(self.heads.withColumn("pid", F.lit(0)), ss.size, [(0, ss.size, "", "")])
+        self.entries = written(coding.restart_heads(ss, eps).select("block_id", "rank", "lcp", "suffix", "copied"))
+        # the copied strings are a set of their own, in the order of their blocks
+        self.router = string_set(self.entries.where("copied").select(F.col("suffix").alias("s")), "s", max(1, len(ss.heads)))
 
     def rank(self, queries: DataFrame) -> DataFrame:
         """qid, rank: the copied string before the pattern, then entries decoded one by one."""
         import pyarrow as pa
 
-        start = query.located(self.routed, queries)
-        last = self.entries.where("copied").select(F.col("rank").alias("head"))
-        from pyspark.sql import Window as W
-
-        by = self.entries.join(self.ss.df.select("rank", "pid"), "rank")
-        owner = by.withColumn("head", F.last(F.when(F.col("copied"), F.col("rank")), ignorenulls=True).over(W.partitionBy("pid").orderBy("rank"))).select("head", "rank", "lcp", "suffix")
-        q = start.withColumnRenamed("upto", "head")
+        q = query.located(self.router, queries).withColumnRenamed("upto", "block_id")
 
         def probe(qs: pa.Table, es: pa.Table) -> pa.Table:
             schema = pa.schema([("qid", pa.int64()), ("rank", pa.int64())])
@@ -135,5 +116,4 @@ class RestartDict:
             out = [(i, base - 1 + bisect_right(strings, p.encode())) if strings else (i, 0) for i, p in zip(qs.column("qid").to_pylist(), qs.column("pattern").to_pylist(), strict=True)]
             return pa.table([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], schema=schema)
 
-        del last
-        return q.groupBy("head").cogroup(owner.groupBy("head")).applyInArrow(probe, "qid long, rank long")
+        return q.groupBy("block_id").cogroup(self.entries.groupBy("block_id")).applyInArrow(probe, "qid long, rank long")

@@ -103,11 +103,22 @@ class Block:
         self.trace: list[tuple[str, int, int]] = []
 
     def _read(self, region: str, at: int, size: int) -> None:
+        """Note a read of ``size`` bytes from ``at`` on: of packed text one a symbol, of lists of places four an entry."""
         self.trace.append((region, int(at), int(size)))
 
     def prefix(self, p: bytes) -> tuple[int, int]:
         raise NotImplementedError
 
+    def read_answers(self, lo: int, hi: int) -> None:
+        """Note the reads that rebuild the strings of the range that ``prefix`` has just found."""
+        for i in range(lo, hi + 1):
+            self.select(i)
+
+    def _read_tree(self, tree: DegreeTree, v: int, w: int) -> None:
+        """Note the bits that describe the nodes from v up to w, w not among them."""
+        at = lambda u: 1 + int(tree.first[u]) + u if u < len(tree.first) else len(tree.bits)
+        self._read("struct", at(v) // 8, (at(w) - at(v)) // 8 + 1)
+
     def below(self, p: bytes) -> int:
         """Strings that are smaller than the terminated pattern."""
         raise NotImplementedError
@@ -164,22 +175,44 @@ class Flat(Block):
         v, d = 0, 0
         while True:
             a, b = int(self.ends[v]), int(self.ends[v + 1])
-            self._read("text", a, b - a + 1)
             label = self.text[a:b]
             x = _lcp(p[d:], label)
+            self._read("places", 4 * v, 8)
+            self._read("text", a, min(x + 1, max(b - a, 1)))
             d += x
             if d == len(p):
                 return v, 0, int(self.left[v])
             if x < len(label):
                 return v, (1 if p[d] < label[x] else 2), int(self.left[v])
             own = self.tree.child_nodes(v)
-            at = int(np.searchsorted(self.symbol[own], p[d]))
+            self._read_tree(self.tree, v, v + 1)
+            at = self._search(own, p[d])
             if at == len(own):
                 return v, 2, int(self.left[v])
             if self.symbol[own[at]] != p[d]:
                 return int(own[at]), 1, int(self.left[own[at]])
             v, d = int(own[at]), d + 1
 
+    def _search(self, own: np.ndarray, symbol: int) -> int:
+        """Place of a symbol among siblings, whose symbols lie apart in preorder: each comparison is a read."""
+        low, high = 0, len(own)
+        while low < high:
+            mid = (low + high) // 2
+            self._read("symbols", int(own[mid]), 1)
+            low, high = (mid + 1, high) if self.symbol[own[mid]] < symbol else (low, mid)
+        return low
+
+    def read_answers(self, lo: int, hi: int) -> None:
+        """Labels of a subtree stand together in preorder."""
+        v = int(self.leaves[lo])
+        while int(self.left[v]) == lo and self._count(v) < hi - lo + 1:
+            v = int(self.tree.parent[v])
+        w = v + int(self.tree.size[v])
+        self._read_tree(self.tree, v, w)
+        self._read("symbols", v, w - v)
+        self._read("places", 4 * v, 4 * (w - v + 1))
+        self._read("text", int(self.ends[v]), max(int(self.ends[w] - self.ends[v]), 1))
+
     def _count(self, v: int) -> int:
         return int(self.left[v + int(self.tree.size[v])] - self.left[v])
 
@@ -207,7 +240,7 @@ class Flat(Block):
 def centroid_layout(strings: list[bytes], weights: list[float] | None = None) -> list[dict]:
     """Paths of the heavy-path tree in preorder of leaf order.
 
-    The heavy child has the most leaves, or the most weight; the smallest symbol wins a tie.
+    The heavy child has the most weight, then the most leaves; the smallest symbol wins a tie.
     Each path lists its hanging subtrees level by level, top-down and from left to right.
     """
     t = Trie(strings)
@@ -227,7 +260,7 @@ def centroid_layout(strings: list[bytes], weights: list[float] | None = None) ->
         cur, level = v, 0
         while t.children[cur]:
             cs = t.children[cur]
-            heavy = max(range(len(cs)), key=lambda k: (mass[cs[k]], -k))
+            heavy = max(range(len(cs)), key=lambda k: (mass[cs[k]], t.hi[cs[k]] - t.lo[cs[k]], -k))
             me["seps"].append(t.depth[cur] - start)
             for k, c in enumerate(cs):
                 if k != heavy:
@@ -337,17 +370,27 @@ class Centroid(Block):
         while True:
             a, b = int(self.starts[u]), int(self.starts[u + 1])
             x = _lcp(p[d:], self.text[a:b])
-            self._read("tail", a, x + 1)
+            self._read("starts", 4 * u, 8)
+            self._read("tail", a, min(x + 1, b - a))
             first, end = self._levels(u)
+            self._read_tree(self.tree, u, u + 1)
+            if end > first:
+                self._read("separators", 4 * first, 4 * (end - first))
             seps = self.seps[first:end] - a
             y = first + int(np.searchsorted(seps, x))  # the first level at or below the stop
             low, high = self._interval(u, lo, y)
+            at, to = int(self.level_start[y]), int(self.first[u + 1])
+            if to > at:  # which subtrees lie below: the sides of this path's from here on
+                self._read("side", at // 8, (to - at) // 8 + 1)
             if d + x == len(p):
+                self._found = u, at, a + x
                 return low, high
             c = p[d + x]
             if y < end and self.seps[y] - a == x:
                 k, child = self.child_of(u, y, c)
-                self._read("head", int(self.level_start[y]), 1)
+                wide = int(self.level_start[y + 1]) - at
+                self._read("last", at // 8, wide // 8 + 1)
+                self._read("head", at, wide)
                 if child >= 0:
                     lo, u, d = self._child_start(u, k, lo), child, d + x + 1
                     continue
@@ -356,6 +399,24 @@ class Centroid(Block):
             at = low if x == b - a or c < self.text[a + x] else high + 1
             return at, at - 1
 
+    def read_answers(self, lo: int, hi: int) -> None:
+        """The rest of the path, and the subtrees below it, whose paths stand together."""
+        u, at, text = self._found
+        self._read("tail", text, max(int(self.starts[u + 1]) - text, 1))
+        left = self._left_before(u, at)
+        ones = int(self.right[at] - self.right[self.first[u]])
+        kids = self.tree.child_nodes(u)[left : int(self.tree.degree[u]) - ones]
+        if len(kids):
+            v, w = int(kids[0]), int(kids[-1] + self.tree.size[kids[-1]])
+            self._read_tree(self.tree, v, w)
+            a, b = int(self.first[v]), int(self.first[w])
+            for region, bits in (("last", 1), ("side", 1), ("head", 8)):
+                self._read(region, a * bits // 8, (b - a) * bits // 8 + 1)
+            i, j = int(self.level_of[a]), int(self.level_of[b])
+            self._read("separators", 4 * i, 4 * max(j - i, 1))
+            self._read("starts", 4 * v, 4 * (w - v + 1))
+            self._read("tail", int(self.starts[v]), int(self.starts[w] - self.starts[v]))
+
     def _smaller(self, u: int, level: int, c: int, at: int) -> int:
         """Strings below a level whose symbol there, the path's own among them, is smaller than ``c``."""
         a, b = int(self.level_start[level]), int(self.level_start[level + 1])
@@ -480,6 +541,9 @@ class Rear(Block):
     def below(self, p: bytes) -> int:
         return self.prefix(p)[0]
 
+    def read_answers(self, lo: int, hi: int) -> None:
+        """The scan that found them has read them."""
+
     def select(self, i: int) -> bytes:
         for k, s, at in self._scan():
             if k == i:
@@ -539,12 +603,23 @@ class Blind(Block):
         at = i
         while not self.copied[at]:
             at -= 1
+        self._read("places", 4 * at, 4 * (i - at + 2))
+        self._read("lcps", 4 * at, 4 * (i - at + 1))
         self._read("restart", self.pos[at], self.pos[i + 1] - self.pos[at])
         s = b""
         for k in range(at, i + 1):
             s = s[: self.lcps[k]] + self.text[self.pos[k] : self.pos[k + 1]]
         return s
 
+    def read_answers(self, lo: int, hi: int) -> None:
+        """Entries from the candidate's copied string on: neighbours stand together."""
+        at = lo
+        while not self.copied[at]:
+            at -= 1
+        self._read("places", 4 * at, 4 * (hi - at + 2))
+        self._read("lcps", 4 * at, 4 * (hi - at + 1))
+        self._read("restart", int(self.pos[at]), max(int(self.pos[hi + 1] - self.pos[at]), 1))
+
     def prefix(self, p: bytes) -> tuple[int, int]:
         if not self.n:
             return 0, -1
@@ -552,6 +627,10 @@ class Blind(Block):
         while self.tree.degree[v] and self.depth[v] < len(p):
             own = self.tree.child_nodes(v)
             at = int(np.searchsorted(self.symbol[own], p[self.depth[v]]))
+            self._read("skips", 4 * v, 4)
+            self._read_tree(self.tree, v, v + 1)
+            for child in own[: max(at, 1)]:
+                self._read("symbols", int(child), 1)
             v = int(own[at]) if at < len(own) and self.symbol[own[at]] == p[self.depth[v]] else int(own[0])
         s = self.select(int(self.left[v]))
         x = _lcp(p, s)

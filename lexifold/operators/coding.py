@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .order import StringSet
+from .order import StringSet, by_part
 
 
 def front_encode(ss: StringSet) -> DataFrame:
@@ -65,81 +67,142 @@ def decode(encoded: DataFrame, kind: str, blocks: DataFrame | None = None, block
 
 
 def restart_constant(eps: float) -> float:
-    return 2 + 2 / eps
+    """How many times its length a string's decoding may read; with 0 without limit, which is plain front coding."""
+    return 2 + 2 / eps if eps else math.inf
 
 
-def _restart(eps: float):
+#: A count that no run of strings reaches.
+NEVER = 1 << 62
+
+
+def _copies(eps: float):
     limit = restart_constant(eps)
 
+    def whole(since: int, n: int, x: int) -> bool:
+        """Whether a string of n characters that shares x with the one before is copied."""
+        return x == 0 or since + n - x > limit * n
+
+    return whole
+
+
+def _ways(eps: float):
+    """Of each partition, how the count it begins with leads to the one it ends with.
+
+    The larger the count at the start, the sooner a string is copied; once one is, nothing before it matters.  So a few
+    limits say which string is copied first, and each leads to one final count; runs that reach equal counts go on as one.
+    """
+    limit = restart_constant(eps)
+    whole = _copies(eps)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, out = None, []
+
+        def done() -> pa.RecordBatch:
+            pid, total, low, limits, follows, counts = out.pop()
+            return pa.RecordBatch.from_arrays([pa.array([pid], pa.int32()), pa.array([total], pa.int64()), pa.array([limits], pa.list_(pa.int64())), pa.array([[counts[k] for k in follows]], pa.list_(pa.int64()))], names=["pid", "total", "limits", "ends"])
+
+        for pid, b in by_part(batches):
+            if pid != now:
+                if out:
+                    yield done()
+                now = pid
+                out.append([pid, 0, None, [], [], []])
+            state = out[0]
+            for n, x in zip(b.column("n").to_pylist(), b.column("lcp_chars").to_pylist(), strict=True):
+                counts = [n if whole(c, n, x) else c + n - x for c in state[5]]
+                if state[2] is None or state[2] >= 0:  # some first count may not have led to a copy yet
+                    state[1] += n - x
+                    most = -1 if x == 0 else (int(limit * n // 1) if eps else NEVER) - state[1]
+                    if state[2] is None or most < state[2]:
+                        state[2] = most
+                        state[3].append(most)
+                        state[4].append(len(counts))
+                        counts.append(n)
+                if len(counts) > 1:
+                    known: dict[int, int] = {}
+                    same = [known.setdefault(c, len(known)) for c in counts]
+                    if len(known) < len(counts):
+                        state[4] = [same[k] for k in state[4]]
+                        counts = list(known)
+                state[5] = counts
+        if out:
+            yield done()
+
+    return run
+
+
+def _restart_states(ss: StringSet, eps: float) -> dict[int, int]:
+    """The count that each partition begins with; one small row per partition comes to the driver."""
+    if len(ss.heads) <= 1:
+        return {p.pid: 0 for p in ss.heads}
+    rows = ss.sorted("s", "lcp_chars").select("pid", F.length("s").cast("long").alias("n"), "lcp_chars")
+    ways = {r["pid"]: r for r in rows.mapInArrow(_ways(eps), "pid int, total long, limits array<long>, ends array<long>").collect()}
+    since, states = 0, {}
+    for p in ss.heads:
+        states[p.pid] = since
+        way = ways[p.pid]
+        first = next((i for i, most in enumerate(way["limits"]) if since > most), None)
+        since = since + way["total"] if first is None else way["ends"][first]
+    return states
+
+
+def restart_runs(ss: StringSet, eps: float) -> DataFrame:
+    """pid, rank, lcp, suffix, copied, since, n: one run over all partitions, each begun with the count the one before ends with."""
+    whole, states = _copies(eps), ss.spark.sparkContext.broadcast(_restart_states(ss, eps))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        since, fresh = 0, True
-        for b in batches:
-            lcps, suffixes, copied, emitted = [], [], [], []
+        now, since = None, 0
+        for pid, b in by_part(batches):
+            if pid != now:
+                now, since = pid, states.value[pid]
+            lcps, suffixes, copied, emitted, size = [], [], [], [], []
             for s, x in zip(b.column("s").to_pylist(), b.column("lcp_chars").to_pylist(), strict=True):
                 n = len(s)
-                whole = fresh or x == 0 or since + n - x > limit * n
-                fresh = False
-                if whole:
-                    x = 0
-                    since = n
-                else:
-                    since += n - x
+                anew = whole(since, n, x)
+                x = 0 if anew else x
+                since = n if anew else since + n - x
                 lcps.append(x)
                 suffixes.append(s[x:])
-                copied.append(whole)
+                copied.append(anew)
                 emitted.append(since)
-            yield pa.RecordBatch.from_arrays([b.column("rank"), pa.array(lcps, pa.int64()), pa.array(suffixes, pa.string()), pa.array(copied, pa.bool_()), pa.array(emitted, pa.int64())], names=["rank", "lcp", "suffix", "copied", "since"])
+                size.append(n)
+            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("rank"), pa.array(lcps, pa.int64()), pa.array(suffixes, pa.string()), pa.array(copied, pa.bool_()), pa.array(emitted, pa.int64()), pa.array(size, pa.int64())], names=["pid", "rank", "lcp", "suffix", "copied", "since", "n"])
 
-    return run
+    return ss.sorted("s", "lcp_chars").mapInArrow(run, "pid int, rank long, lcp long, suffix string, copied boolean, since long, n long")
 
 
 def restart_encode(ss: StringSet, eps: float) -> DataFrame:
     """rank, lcp, suffix, copied, since: front coding that copies a string whose decoding would take too long.
 
     ``since`` counts the characters written since and with the last copied string; it is also
-    what must be read to rebuild the string.  The state is one number per partition; each
-    partition begins with a copied string.
+    what must be read to rebuild the string.  The entries don't depend on the partitions: each
+    goes on from the count that the one before it ends with.
     """
-    rows = ss.df.select("rank", "pid", "s", "lcp_chars")
-    rows = rows.coalesce(1).sortWithinPartitions("rank") if len(ss.heads) <= 1 else rows.repartition(len(ss.heads), "pid").sortWithinPartitions("pid", "rank")
-    return rows.mapInArrow(_restart_parts(eps), "rank long, lcp long, suffix string, copied boolean, since long")
-
-
-def _restart_parts(eps: float):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import numpy as np
-
-        held: list[pa.RecordBatch] = []
-        for b in batches:
-            pid = b.column("pid").to_numpy()
-            cuts = [0, *(np.flatnonzero(pid[1:] != pid[:-1]) + 1).tolist(), len(pid)] if len(pid) else [0]
-            for i, j in zip(cuts[:-1], cuts[1:], strict=True):
-                if held and held[-1].column("pid")[0].as_py() != pid[i]:
-                    yield from _restart(eps)(iter(held))
-                    held = []
-                held.append(b.slice(i, j - i))
-        yield from _restart(eps)(iter(held))
-
-    return run
+    return restart_runs(ss, eps).select("rank", "lcp", "suffix", "copied", "since")
 
 
 def restart_audit(ss: StringSet, eps: float) -> DataFrame:
     """One row: characters written, the bound on them, the longest decoding over the string's length, and its bound."""
-    enc = restart_encode(ss, eps).join(ss.df.select("rank", F.length("s").alias("n"), F.col("lcp_chars").alias("plain")), "rank")
+    enc = restart_runs(ss, eps).join(ss.df.select("rank", F.col("lcp_chars").alias("plain")), "rank")
     out = enc.agg(F.sum(F.length("suffix")).cast("long").alias("emitted"), F.sum(F.col("n") - F.col("plain")).cast("long").alias("front"), F.sum(F.col("copied").cast("long")).alias("copied"), F.max(F.col("since") / F.greatest(F.col("n"), F.lit(1))).alias("max_decode"))
     return out.select(F.lit(float(eps)).alias("eps"), "emitted", F.round((1 + eps) * F.col("front"), 3).alias("bound"), "copied", F.round("max_decode", 3).alias("max_decode"), F.lit(round(restart_constant(eps), 3)).alias("limit"))
 
 
-def restart_blocks(ss: StringSet, eps: float) -> DataFrame:
-    """block_id, n, chars of each run that begins with a copied string.
+def restart_heads(ss: StringSet, eps: float) -> DataFrame:
+    """The runs with block_id, the number of the copied string that a string is rebuilt from, and head, its rank.
 
-    Blocks are numbered by the ranks of their copied strings: a running count inside each
-    partition, on bases taken from one row per partition.
+    A running count inside each partition, on a base taken from one row per partition.
     """
-    from pyspark.sql import Window as W
+    enc = restart_runs(ss, eps)
+    own = F.when(F.col("copied"), F.col("rank"))
+    before = W.orderBy("pid").rowsBetween(W.unboundedPreceding, -1)
+    per = enc.groupBy("pid").agg(F.sum(F.col("copied").cast("long")).alias("c"), F.max(own).alias("h"))
+    base = F.broadcast(per.select("pid", F.sum("c").over(before).alias("base"), F.max("h").over(before).alias("base_head")))  # one row per partition
+    run = W.partitionBy("pid").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
+    out = enc.withColumn("block_id", F.sum(F.col("copied").cast("long")).over(run)).withColumn("head", F.max(own).over(run)).join(base, "pid")
+    return out.withColumn("block_id", F.col("block_id") + F.coalesce("base", F.lit(0))).withColumn("head", F.coalesce("head", "base_head")).drop("base", "base_head")
+
 
-    enc = restart_encode(ss, eps).join(ss.df.select("rank", "pid"), "rank")
-    per = enc.groupBy("pid").agg(F.sum(F.col("copied").cast("long")).alias("c"))
-    base = F.broadcast(per.select("pid", (F.sum("c").over(W.orderBy("pid").rowsBetween(W.unboundedPreceding, -1))).alias("base")))  # one row per partition
-    run = F.sum(F.col("copied").cast("long")).over(W.partitionBy("pid").orderBy("rank"))
-    return enc.join(base, "pid").select((F.coalesce("base", F.lit(0)) + run).alias("block_id"), F.length("suffix").alias("l")).groupBy("block_id").agg(F.count("*").alias("n"), F.sum("l").cast("long").alias("chars"))
+def restart_blocks(ss: StringSet, eps: float) -> DataFrame:
+    """block_id, n, chars of each run that begins with a copied string; a run may go on over partitions."""
+    return restart_heads(ss, eps).groupBy("block_id").agg(F.count("*").alias("n"), F.sum(F.length("suffix")).cast("long").alias("chars"))

@@ -16,6 +16,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 #: Bytes of input per range partition.
@@ -95,24 +96,43 @@ def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("s"), batch.column("mid"), pa.array(lcp), pa.array(chars), pa.array(prev_len), pa.array(prev_chars)], names=["s", "mid", "lcp", "lcp_chars", "prev_len", "prev_chars"])
 
 
+@dataclass
+class Part:
+    """A range partition: its number, rows, the ranks before it, and the shortest prefix that tells it from the one before.
+
+    ``carry`` is the common prefix of its last string with the next partition's first, in characters; -1 for the last one.
+    """
+
+    pid: int
+    rows: int
+    base: int
+    low: str
+    carry: int = -1
+
+
 @dataclass
 class StringSet:
     """``df``: rank, s, pid, lcp, lcp_chars, prev_len, prev_chars; one row per string."""
 
     df: DataFrame
     size: int
-    heads: list[tuple[int, int, str, str]]
+    heads: list[Part]
     counted: DataFrame | None = None
 
     @property
     def spark(self) -> SparkSession:
         return self.df.sparkSession
 
+    def sorted(self, *columns: str) -> DataFrame:
+        """The rows partition by partition in order of rank: a task holds whole partitions, one after the other."""
+        rows = self.df.select("pid", "rank", *columns)
+        return rows.coalesce(1).sortWithinPartitions("rank") if len(self.heads) <= 1 else rows.repartition(len(self.heads), "pid").sortWithinPartitions("pid", "rank")
+
 
 def string_set(df: DataFrame, column: str, n_parts: int | None = None) -> StringSet:
     """The set of a column's non-null values.  Values are compared as UTF-8 bytes.
 
-    A value that holds the terminator, byte 0, is refused by :func:`check_terminator`.
+    A value that holds byte 0, which ends every stored string, raises ValueError.
     """
     distinct = df.select(F.col(column).cast("string").alias("s")).where(F.col("s").isNotNull()).distinct()
     if n_parts is None:
@@ -123,17 +143,46 @@ def string_set(df: DataFrame, column: str, n_parts: int | None = None) -> String
     table = written(ordered.mapInArrow(_annotate, "s string, mid long, lcp long, lcp_chars long, prev_len long, prev_chars long"))
     pid, place = F.shiftright("mid", 33), F.col("mid").bitwiseAND((1 << 33) - 1)
     table = table.withColumn("pid", pid.cast("int")).withColumn("place", place)
-    # one row per partition comes to the driver, whatever the size of the set
-    heads = [tuple(r) for r in table.groupBy("pid").agg(F.count("*"), F.min("s"), F.max("s")).orderBy("pid").collect()]
-    base, rows, last = 0, [], None
-    for p, n, low, high in heads:
-        rows.append((p, base, *_head(last, low)))
-        base, last = base + n, high
+    heads, seams = _seams(table)
+    size = heads[-1].base + heads[-1].rows if heads else 0
     spark = df.sparkSession
-    bases = F.broadcast(spark.createDataFrame(rows or [(0, 0, 0, 0, 0, 0)], "pid int, base long, h_lcp long, h_chars long, h_len long, h_n long"))
+    bases = F.broadcast(spark.createDataFrame(seams or [(0, 0, 0, 0, 0, 0)], "pid int, base long, h_lcp long, h_chars long, h_len long, h_n long"))
     fix = lambda c, h: F.when(F.col(c) < 0, F.col(h)).otherwise(F.col(c)).alias(c)
     out = table.join(bases, "pid").select((F.col("base") + F.col("place") + 1).alias("rank"), "s", "pid", fix("lcp", "h_lcp"), fix("lcp_chars", "h_chars"), fix("prev_len", "h_len"), fix("prev_chars", "h_n"))
-    return StringSet(out, base, heads)
+    return check_terminator(StringSet(out, size, heads))
+
+
+#: Bytes of all partitions' separating prefixes that the driver may hold.
+MAX_HEADS = 256 << 20
+
+
+def _seams(table: DataFrame) -> tuple[list[Part], list[tuple]]:
+    """Of each partition its head, and how its first string follows the last one before it.
+
+    The partitions' first and last strings are compared where they are; the driver gets numbers and
+    the shortest prefixes that separate neighbours, of bounded size together.
+    """
+    ends = table.groupBy("pid").agg(F.count("*").alias("n"), F.min("s").alias("low"), F.max("s").alias("high"))
+    near = ends.withColumn("last", F.lag("high").over(W.orderBy("pid"))).select("pid", "n", "low", "last")  # one row per partition
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = [_head(last, low) for low, last in zip(b.column("low").to_pylist(), b.column("last").to_pylist(), strict=True)]
+            cut = [low[: r[1] + 1] for low, r in zip(b.column("low").to_pylist(), rows, strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("n"), pa.array(cut, pa.string()), *(pa.array([r[i] for r in rows], pa.int64()) for i in range(4))], names=["pid", "n", "low", "h_lcp", "h_chars", "h_len", "h_n"])
+
+    small = written(near.mapInArrow(compare, "pid int, n long, low string, h_lcp long, h_chars long, h_len long, h_n long"))
+    held = small.agg(F.sum(F.octet_length("low"))).first()[0] or 0
+    if held > MAX_HEADS:
+        raise ValueError(f"the partitions' separating prefixes take {held} bytes: too many for the driver; use fewer partitions")
+    heads, seams, base = [], [], 0
+    for r in small.orderBy("pid").collect():
+        if heads:
+            heads[-1].carry = r["h_chars"]
+        heads.append(Part(r["pid"], r["n"], base, r["low"]))
+        seams.append((r["pid"], base, r["h_lcp"], r["h_chars"], r["h_len"], r["h_n"]))
+        base += r["n"]
+    return heads, seams
 
 
 def _head(last: str | None, low: str) -> tuple[int, int, int, int]:
@@ -146,6 +195,17 @@ def _head(last: str | None, low: str) -> tuple[int, int, int, int]:
     return n, c, len(a), len(last)
 
 
+def by_part(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordBatch]]:
+    """Slices of one partition each, in order, of rows sorted by partition."""
+    for b in batches:
+        if not b.num_rows:
+            continue
+        pid = b.column("pid").to_numpy()
+        cuts = [0, *(np.flatnonzero(pid[1:] != pid[:-1]) + 1).tolist(), len(pid)]
+        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
+            yield int(pid[i]), b.slice(i, j - i)
+
+
 def check_terminator(ss: StringSet) -> StringSet:
     """Raise if a string holds byte 0, which ends every stored string."""
     if ss.df.where(F.col("s").contains("\0")).limit(1).count():

@@ -27,30 +27,32 @@ def misses(ss: StringSet, queries: DataFrame) -> DataFrame:
 def located(ss: StringSet, queries: DataFrame) -> DataFrame:
     """qid, pattern, upto, prev, next: an as-of join in one sorted stream per range partition.
 
-    Patterns are dealt to the partition of their place by the partitions' first strings, a table
-    of one row each, and find the last string not above them by a running maximum of the rank.
+    Patterns are dealt to the partition of their place by the shortest prefixes that separate the
+    partitions, one each, and find the last string not above them by the rank that came last.  A
+    pattern between a partition's prefix and its first string has the ranks before the partition.
     """
     q = queries.where("pattern is not null").select(F.col("pattern").alias("s"), F.lit(None).cast("long").alias("rank"), F.col("qid").cast("long").alias("qid"))
     q = _dealt(ss, q)
-    both = ss.df.select("s", "rank", F.lit(None).cast("long").alias("qid"), "pid").unionByName(q)
+    both = ss.df.select("s", "rank", F.lit(None).cast("long").alias("qid"), "pid", F.lit(0).cast("long").alias("base")).unionByName(q)
     run = W.partitionBy("pid").orderBy("s", F.col("qid").isNotNull())
     upto = both.withColumn("at", F.last("rank", ignorenulls=True).over(run)).where("qid is not null")
-    return upto.select("qid", F.col("s").alias("pattern"), F.coalesce("at", F.lit(0)).cast("long").alias("upto"))
+    return upto.select("qid", F.col("s").alias("pattern"), F.coalesce("at", "base").cast("long").alias("upto"))
 
 
 def _dealt(ss: StringSet, q: DataFrame) -> DataFrame:
-    """The queries with the partition of their place: bisection among the partitions' first strings."""
-    lows = sorted((low.encode(), p) for p, _, low, _ in ss.heads)
-    if len(lows) <= 1:
-        return q.withColumn("pid", F.lit(lows[0][1] if lows else 0))
+    """The queries with the partition of their place and the ranks before it: bisection among the partitions' prefixes."""
+    parts = sorted((p.low.encode(), p.pid, p.base) for p in ss.heads)
+    if len(parts) <= 1:
+        return q.withColumn("pid", F.lit(parts[0][1] if parts else 0)).withColumn("base", F.lit(0).cast("long"))
+    held = ss.spark.sparkContext.broadcast(parts)  # at most order.MAX_HEADS bytes
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys = [k for k, _ in lows]
+        keys = [k for k, _, _ in held.value]
         for b in batches:
-            pid = [lows[max(bisect_right(keys, x.encode()) - 1, 0)][1] for x in b.column("s").to_pylist()]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(pid, pa.int32())], names=["s", "rank", "qid", "pid"])
+            at = [max(bisect_right(keys, x.encode()) - 1, 0) for x in b.column("s").to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([held.value[i][1] for i in at], pa.int32()), pa.array([held.value[i][2] for i in at], pa.int64())], names=["s", "rank", "qid", "pid", "base"])
 
-    return q.mapInArrow(run, "s string, rank long, qid long, pid int")
+    return q.mapInArrow(run, "s string, rank long, qid long, pid int, base long")
 
 
 def rank(ss: StringSet, queries: DataFrame) -> DataFrame:

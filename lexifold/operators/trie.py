@@ -12,10 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .order import StringSet
-
-#: Strings up to which one task may hold the whole trie.
-MAX_SINGLE_BLOCK = 2_000_000
+from .order import StringSet, by_part
 
 
 def set_stats(ss: StringSet, unit: str = "byte") -> DataFrame:
@@ -40,63 +37,105 @@ def alphabet(ss: StringSet, unit: str = "byte") -> DataFrame:
     return ss.df.select(F.explode(F.array_distinct(F.split("s", ""))).alias("symbol")).where("symbol != ''").distinct()
 
 
-def _stack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of a sorted partition: internal nodes decided here, the lcps that earlier partitions decide, the open stack."""
-    minima: list[int] = []
-    stack: list[int] = []
-    count, pid = 0, None
-    for b in batches:
-        if not b.num_rows:
-            continue
-        pid = b.column("pid")[0].as_py()
-        for rank, x in zip(b.column("rank").to_pylist(), b.column("lcp").to_pylist(), strict=True):
-            if rank == 1:
-                continue
-            while stack and stack[-1] > x:
-                stack.pop()
-            if not stack:
-                minima.append(x)
-                stack.append(x)
-            elif stack[-1] < x:
-                count += 1
-                stack.append(x)
-    if pid is not None:
-        yield pa.RecordBatch.from_arrays([pa.array([pid], pa.int32()), pa.array([count]), pa.array([minima], pa.list_(pa.int64())), pa.array([stack], pa.list_(pa.int64()))], names=["pid", "count", "minima", "stack"])
+#: What a partition says about the nodes that it shares with others.  ``turns``: for each common prefix shorter than all
+#: before it in the partition, which nodes of earlier partitions end there, and how many children the one of that depth
+#: gains until the next turn.  ``open``: the nodes that are still open at the partition's end.
+SPINE = "pid int, turns array<struct<at:long,depth:long,lo:long,more:long>>, open array<struct<depth:long,lo:long,more:long>>"
+
+
+class _Walk:
+    """The stack scan of one partition: ``emit`` is called for each node that begins and ends in it.
+
+    ``emit(text, depth, lo, hi, children, parent depth)``; ``text`` is some string below the node.
+    """
+
+    def __init__(self, emit):
+        self.emit, self.turns, self.stack = emit, [], []  # stack: depth, first string, children, a string below
+
+    def step(self, rank: int, x: int, own: str) -> None:
+        """The string of a rank, which shares x characters with the one before it."""
+        lo = rank - 1
+        floor = self.turns[-1][1] if self.turns else -1
+        while self.stack and self.stack[-1][0] > x:
+            depth, lo, more, text = self.stack.pop()
+            below = self.stack[-1][0] if self.stack else floor
+            self.emit(text, depth, lo, rank - 1, more, max(below, x))
+        if self.stack:
+            if self.stack[-1][0] == x:
+                self.stack[-1][2] += 1
+            else:
+                self.stack.append([x, lo, 2, own])
+        elif x > floor and self.turns:
+            self.stack.append([x, lo, 2, own])
+        elif x == floor:
+            self.turns[-1][3] += 1
+        else:
+            self.turns.append([rank, x, lo, 1])
+
+    def spine(self) -> dict:
+        return {"turns": [dict(zip(("at", "depth", "lo", "more"), t, strict=True)) for t in self.turns], "open": [dict(zip(("depth", "lo", "more"), e[:3], strict=True)) for e in self.stack]}
+
+
+def _spines(column: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, walk, inner = None, None, 0
+
+        def emit(*_) -> None:
+            nonlocal inner
+            inner += 1
+
+        def row() -> pa.RecordBatch:
+            return pa.RecordBatch.from_pylist([{"pid": now, "inner": inner, **walk.spine()}], schema=_SPINE_SCHEMA)
+
+        for pid, b in by_part(batches):
+            if pid != now:
+                if walk:
+                    yield row()
+                now, walk, inner = pid, _Walk(emit), 0
+            for rank, x in zip(b.column("rank").to_pylist(), b.column(column).to_pylist(), strict=True):
+                if rank > 1:
+                    walk.step(rank, x, "")
+        if walk:
+            yield row()
+
+    return run
+
+
+_SPINE_SCHEMA = pa.schema([("pid", pa.int32()), ("inner", pa.int64()), ("turns", pa.list_(pa.struct([(c, pa.int64()) for c in ("at", "depth", "lo", "more")]))), ("open", pa.list_(pa.struct([(c, pa.int64()) for c in ("depth", "lo", "more")])))])
+
+
+def stitched(ss: StringSet, column: str = "lcp_chars") -> tuple[int, list[tuple[int, int, int, int, int]]]:
+    """The number of nodes inside partitions, and (depth, lo, hi, children, parent's depth) of all others, the root among them.
+
+    One row per partition comes to the driver: its turns and open nodes, at most one for each depth of a trie's path.
+    """
+    parts = ss.sorted(column).mapInArrow(_spines(column), "pid int, inner long, " + SPINE.split(", ", 1)[1])
+    inner, out = 0, []
+    stack: list[list[int]] = [[0, 1, 1]]  # depth, first string, children; the root is there from the start
+    for r in sorted(parts.collect(), key=lambda r: r["pid"]):
+        inner += r["inner"]
+        for t in r["turns"]:
+            lo = t["lo"]
+            while stack[-1][0] > t["depth"]:
+                depth, low, more = stack.pop()
+                # nodes of this partition that end here began after those of earlier ones
+                out.append((depth, low, t["at"] - 1, more, max(stack[-1][0], t["depth"])))
+                lo = low
+            if stack[-1][0] == t["depth"]:
+                stack[-1][2] += t["more"]
+            else:
+                stack.append([t["depth"], lo, 1 + t["more"]])
+        stack += [[e["depth"], e["lo"], e["more"]] for e in r["open"]]
+    while stack and ss.size:
+        depth, low, more = stack.pop()
+        out.append((depth, low, ss.size, more, stack[-1][0] if stack else -1))
+    return inner, out
 
 
 def internal_nodes(ss: StringSet) -> int:
-    """Number of internal nodes, the root among them, from one small row per partition."""
-    rows = ss.df.select("pid", "rank", "lcp").repartition("pid").sortWithinPartitions("pid", "rank") if len(ss.heads) > 1 else ss.df.select("pid", "rank", "lcp").coalesce(1).sortWithinPartitions("rank")
-    parts = rows.mapInArrow(_by_pid, "pid int, count long, minima array<long>, stack array<long>")
-    total, stack, root = 0, [], False
-    for _, count, minima, own in sorted(map(tuple, parts.collect())):
-        total += count
-        for x in minima:
-            while stack and stack[-1] > x:
-                stack.pop()
-            if not stack or stack[-1] < x:
-                total += 1
-                stack.append(x)
-        low = minima[-1] if minima else None
-        root |= low == 0
-        if own:
-            stack = [x for x in stack if x < own[0]] + own
-    return total + (0 if root or not ss.size else 1)
-
-
-def _by_pid(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    held: list[pa.RecordBatch] = []
-    for b in batches:
-        if not b.num_rows:
-            continue
-        pid = b.column("pid").to_numpy()
-        cuts = [0, *(np.flatnonzero(pid[1:] != pid[:-1]) + 1).tolist(), len(pid)]
-        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
-            if held and held[-1].column("pid")[0].as_py() != pid[i]:
-                yield from _stack(iter(held))
-                held = []
-            held.append(b.slice(i, j - i))
-    yield from _stack(iter(held))
+    """Number of internal nodes, the root among them."""
+    inner, rest = stitched(ss, "lcp")
+    return inner + len(rest)
 
 
 def counts(ss: StringSet) -> DataFrame:
@@ -124,68 +163,71 @@ def _counts(ss: StringSet) -> DataFrame:
     return out.withColumn("t_nodes", F.col("k_strings") + F.col("k_internal"))
 
 
+def _inside(want: str):
+    """Rows of the nodes, or edges, that lie in one partition."""
+
+    def run(batches: Iterator[pa.RecordBatch], carry: dict[int, int]) -> Iterator[pa.RecordBatch]:
+        now, walk, last, out = None, None, None, []
+
+        def emit(text: str, depth: int, lo: int, hi: int, more: int, parent: int) -> None:
+            out.append((text[:depth], lo, hi, depth, more, parent))
+
+        def leaf(x: int) -> None:
+            """The last string's own edge, once the common prefix with the next one is known."""
+            if want == "edges" and last is not None:
+                rank, s, before = last
+                out.append((s + "\0", rank, rank, len(s) + 1, 0, max(before, x, 0)))
+
+        def rows() -> pa.RecordBatch:
+            cols = list(zip(*out, strict=True)) if out else [[]] * 6
+            out.clear()
+            return pa.RecordBatch.from_arrays([pa.array(list(cols[0]), pa.string()), *(pa.array(list(c), pa.int64()) for c in cols[1:])], names=["prefix", "lo", "hi", "depth", "degree", "parent_depth"])
+
+        for pid, b in by_part(batches):
+            if pid != now:
+                if now is not None:
+                    leaf(carry[now])
+                now, walk, last = pid, _Walk(emit), None
+            for rank, s, x in zip(b.column("rank").to_pylist(), b.column("s").to_pylist(), b.column("lcp_chars").to_pylist(), strict=True):
+                if last is not None:
+                    leaf(x)
+                if rank > 1:
+                    walk.step(rank, x, s)
+                last = (rank, s, x)
+            yield rows()
+        if now is not None:
+            leaf(carry[now])
+            yield rows()
+
+    return run
+
+
+NODES = "prefix string, lo long, hi long, depth long, degree long, parent_depth long"
+
+
+def _all_nodes(ss: StringSet, want: str) -> DataFrame:
+    """Nodes inside partitions by each one's own stack; those that partitions share from the stitched spine."""
+    carry = ss.spark.sparkContext.broadcast({p.pid: p.carry for p in ss.heads})  # a number per partition
+    run = _inside(want)
+    inside = ss.sorted("s", "lcp_chars").mapInArrow(lambda b: run(b, carry.value), NODES)
+    spine = ss.spark.createDataFrame(stitched(ss)[1], "depth long, lo long, hi long, degree long, parent_depth long")
+    shared = spine.join(ss.df.select(F.col("rank").alias("lo"), "s"), "lo").select(F.expr("substring(s, 1, cast(depth as int))").alias("prefix"), "lo", "hi", "depth", "degree", "parent_depth")
+    return inside.unionByName(shared)
+
+
 def nodes(ss: StringSet) -> DataFrame:
-    """Internal nodes: prefix, depth, lo, hi, degree; by the interval stack of one sorted stream per partition."""
-    if ss.size > MAX_SINGLE_BLOCK:
-        raise ValueError("over 2 million strings: build tries by block (plans.blocks)")
-    return ss.df.select("rank", "s", "lcp_chars").coalesce(1).sortWithinPartitions("rank").mapInArrow(_intervals, "prefix string, depth long, lo long, hi long, degree long")
-
-
-def _intervals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    stack: list[list] = [[0, 1, 1, ""]]  # depth, lo, children so far, a string below
-    out: list[tuple] = []
-    last, n = "", 0
-    for b in batches:
-        for rank, s, x in zip(b.column("rank").to_pylist(), b.column("s").to_pylist(), b.column("lcp_chars").to_pylist(), strict=True):
-            if rank > 1:
-                lo = rank - 1
-                while stack[-1][0] > x:
-                    depth, low, degree, text = stack.pop()
-                    out.append((text[:depth], depth, low, rank - 1, degree))
-                    lo = low
-                if stack[-1][0] < x:
-                    stack.append([x, lo, 2, s])
-                else:
-                    stack[-1][2] += 1
-            last, n = s, rank
-    while stack and n:
-        depth, low, degree, _ = stack.pop()
-        out.append((last[:depth], depth, low, n, degree))
-    cols = list(zip(*out, strict=True)) if out else [[]] * 5
-    yield pa.RecordBatch.from_arrays([pa.array(list(cols[0]), pa.string()), *(pa.array(list(c), pa.int64()) for c in cols[1:])], names=["prefix", "depth", "lo", "hi", "degree"])
+    """Internal nodes: prefix, depth, lo, hi, degree; by a stack per partition and a stitched spine."""
+    return _all_nodes(ss, "nodes").select("prefix", "depth", "lo", "hi", "degree")
 
 
 def edges(ss: StringSet) -> DataFrame:
-    """Edges (lo, child_depth, parent_depth, label), leaves with terminator depth; a label is a slice of a string.
+    """Edges: from_prefix, to_prefix, lo, hi, child_depth, parent_depth, symbol, label; leaves end with the terminator.
 
-    The parent of a node is the deepest shorter node whose interval holds it: the stack order
-    makes it the last one opened, found by an equi-join on the interval's parent number.
+    A node is named by its text; a label is what its text has beyond its parent's.
     """
-    if ss.size > MAX_SINGLE_BLOCK:
-        raise ValueError("over 2 million strings: build tries by block (plans.blocks)")
-    return ss.df.select("rank", "s", "lcp_chars").coalesce(1).sortWithinPartitions("rank").mapInArrow(_edges, "lo long, child_depth long, parent_depth long, symbol string, label string")
-
-
-def _edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    rows = [(s, x) for b in batches for s, x in zip(b.column("s").to_pylist(), b.column("lcp_chars").to_pylist(), strict=True)]
-    out = []
-    stack: list[list[int]] = [[0, 0]]  # depth, first string
-
-    def emit(lo: int, child: int, parent: int) -> None:
-        s = rows[lo][0] + "\0"
-        out.append((lo + 1, child, parent, s[parent : parent + 1], s[parent + 1 : child]))
-
-    for i in range(1, len(rows) + 1):
-        x = rows[i][1] if i < len(rows) else 0
-        emit(i - 1, len(rows[i - 1][0]) + 1, max(stack[-1][0], x))
-        lo = i - 1
-        while stack[-1][0] > x:
-            depth, lo = stack.pop()
-            emit(lo, depth, max(stack[-1][0], x))
-        if stack[-1][0] < x:
-            stack.append([x, lo])
-    cols = list(zip(*out, strict=True)) if out else [[]] * 5
-    yield pa.RecordBatch.from_arrays([*(pa.array(list(c), pa.int64()) for c in cols[:3]), *(pa.array(list(c), pa.string()) for c in cols[3:])], names=["lo", "child_depth", "parent_depth", "symbol", "label"])
+    own = _all_nodes(ss, "edges").where("parent_depth >= 0")
+    cut = "cast(parent_depth as int)"
+    return own.select(F.expr(f"substring(prefix, 1, {cut})").alias("from_prefix"), F.col("prefix").alias("to_prefix"), "lo", "hi", F.col("depth").alias("child_depth"), "parent_depth", F.expr(f"substring(prefix, {cut} + 1, 1)").alias("symbol"), F.expr(f"substring(prefix, {cut} + 2)").alias("label"))
 
 
 def labels_by_leaf(ss: StringSet) -> DataFrame:

@@ -21,8 +21,11 @@ from ..operators.codecs import CODECS, END, Blind
 from ..operators.order import StringSet, string_set, written
 from ..operators.trie import alphabet
 
-#: Blocks whose first strings may be broadcast for routing; beyond it queries are routed by a range exchange.
+#: Blocks whose first strings may be broadcast for routing, and the bytes of those strings; beyond either, queries are routed by a range exchange.
 MAX_ROUTER = 200_000
+MAX_ROUTER_BYTES = 64 << 20
+#: Bytes of the queries that one task takes for one block; a block with more is opened in several tasks.
+MEET_BYTES = 8 << 20
 
 BLOCKS = "block_id long, first_rank long, n long, first string, last string, rep string, valid boolean, codec string, payload binary, payload_bits long"
 
@@ -46,12 +49,13 @@ def build(ss: StringSet, codec: str, block: int | None = None, weights: DataFram
     """Blocks of ``block`` strings (log2 K squared if not given).
 
     ``codec``: flat, centroid, rear, weighted; or sampled and capped, which choose per block.
-    ``weights``: (s, q) for the weighted layout; strings without one have weight 1.
+    ``weights``: (s, q) for the weighted layout, counts or shares; strings without one have weight 0, and
+    among subtrees of equal weight the one with most strings is heavy.
     """
     block = block or log_square(ss.size)
     rows = ss.df.select(((F.col("rank") - 1) / block).cast("long").alias("block_id"), "rank", "s")
     if weights is not None:
-        rows = rows.join(weights.groupBy("s").agg(F.sum("q").alias("q")), "s", "left").select("block_id", "rank", "s", (F.coalesce("q", F.lit(0.0)) + 1.0).alias("q"))
+        rows = rows.join(weights.groupBy("s").agg(F.sum("q").alias("q")), "s", "left").select("block_id", "rank", "s", F.coalesce("q", F.lit(0.0)).cast("double").alias("q"))
     else:
         rows = rows.withColumn("q", F.lit(1.0))
     if codec in ("sampled", "capped"):
@@ -113,9 +117,11 @@ def prefix_end(p: bytes) -> bytes | None:
 
 def _router(d: Dictionary) -> list[tuple]:
     by_rep = d.codec in ("sampled", "capped")
-    rows = d.blocks.select("block_id", "first", "rep", "valid").limit(MAX_ROUTER + 1).collect()
-    if len(rows) > MAX_ROUTER:
+    key = F.col("rep" if by_rep else "first")
+    n, held = d.blocks.agg(F.count("*"), F.sum(F.octet_length(key))).first()
+    if n > MAX_ROUTER or (held or 0) > MAX_ROUTER_BYTES:
         raise OverflowError("router too large for a broadcast: use route_by_range")
+    rows = d.blocks.select("block_id", "first", "rep", "valid").collect()
     rows.sort(key=lambda r: r[0])
     return [(r[0], (r[2] if by_rep else r[1]).encode(), bool(r[3]) or not by_rep) for r in rows]
 
@@ -201,9 +207,17 @@ def route_by_range(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
     return q.join(found, "qid").select("qid", "pattern", "block_id")
 
 
-def _meet(routed: DataFrame, d: Dictionary, probe, ddl: str) -> DataFrame:
-    """Each block with its queries, once."""
-    return routed.groupBy("block_id").cogroup(d.blocks.select("block_id", "first_rank", "codec", "payload").groupBy("block_id")).applyInArrow(probe, ddl)
+def _meet(asked: DataFrame, d: Dictionary, probe, ddl: str) -> DataFrame:
+    """Each block that is asked for with its queries; blocks that nothing asks for are not sent.
+
+    A block whose queries are many is sent to several tasks, each with a share of them.
+    """
+    size = sum((F.octet_length(F.col(c)) for c, kind in asked.dtypes if kind == "string"), F.lit(32))
+    parts = asked.groupBy("block_id").agg(F.ceil(F.sum(size) / F.lit(MEET_BYTES)).cast("int").alias("parts"))
+    opened = d.blocks.select("block_id", "first_rank", "codec", "payload").join(parts, "block_id").select("block_id", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "first_rank", "codec", "payload")
+    hot = F.broadcast(parts.where("parts > 1"))  # at most one row for each MEET_BYTES of queries
+    dealt = asked.join(hot, "block_id", "left").withColumn("part", F.pmod(F.xxhash64(*asked.columns), F.coalesce("parts", F.lit(1))).cast("int")).drop("parts")
+    return dealt.groupBy("block_id", "part").cogroup(opened.groupBy("block_id", "part")).applyInArrow(probe, ddl)
 
 
 def _opened(blocks: pa.Table):
@@ -258,20 +272,25 @@ def prefix_count(d: Dictionary, queries: DataFrame) -> DataFrame:
     return hit.groupBy("qid").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).withColumn("n", F.col("hi") - F.col("lo") + 1)
 
 
+def _width(d: Dictionary) -> int:
+    """Strings of a full block."""
+    return d.blocks.agg(F.max("n")).first()[0] or 1
+
+
+def _strings_of(table: pa.Table, blocks: pa.Table):
+    return _opened(blocks) if table.num_rows and blocks.num_rows else (None, 0)
+
+
 def select(d: Dictionary, ranks: DataFrame) -> DataFrame:
     """rank, s of each wanted rank that exists."""
-    size = d.blocks.agg(F.max("n")).first()[0] or 1
-    want = ranks.where((F.col("rank") >= 1) & (F.col("rank") <= d.size)).select("rank").distinct().withColumn("block_id", ((F.col("rank") - 1) / size).cast("long"))
+    want = ranks.where((F.col("rank") >= 1) & (F.col("rank") <= d.size)).select("rank").distinct().withColumn("block_id", ((F.col("rank") - 1) / _width(d)).cast("long"))
 
     def run(queries: pa.Table, blocks: pa.Table) -> pa.Table:
-        schema = pa.schema([("rank", pa.int64()), ("s", pa.string())])
-        if not queries.num_rows or not blocks.num_rows:
-            return schema.empty_table()
-        block, base = _opened(blocks)
-        own = queries.column("rank").to_pylist()
-        return pa.table([pa.array(own, pa.int64()), pa.array([block.select(r - base)[:-1].decode() for r in own], pa.string())], schema=schema)
+        block, base = _strings_of(queries, blocks)
+        own = queries.column("rank").to_pylist() if block else []
+        return pa.table([pa.array(own, pa.int64()), pa.array([block.select(r - base)[:-1].decode() for r in own], pa.string())], names=["rank", "s"])
 
-    return want.groupBy("block_id").cogroup(d.blocks.select("block_id", "first_rank", "codec", "payload").groupBy("block_id")).applyInArrow(run, "rank long, s string")
+    return _meet(want, d, run, "rank long, s string")
 
 
 def decoded(d: Dictionary) -> DataFrame:
@@ -287,10 +306,27 @@ def decoded(d: Dictionary) -> DataFrame:
     return d.blocks.select("first_rank", "codec", "payload").mapInArrow(run, "rank long, s string")
 
 
+def spans(d: Dictionary, queries: DataFrame) -> DataFrame:
+    """qid, block_id, lo, hi: the part of each pattern's range of ranks that lies in a block."""
+    width = _width(d)
+    found = prefix_count(d, queries).select("qid", "lo", "hi", F.explode(F.sequence(F.floor((F.col("lo") - 1) / width), F.floor((F.col("hi") - 1) / width))).alias("block_id"))
+    first = F.col("block_id") * width
+    return found.select("qid", "block_id", F.greatest("lo", first + 1).alias("lo"), F.least("hi", first + width).alias("hi"))
+
+
 def prefix_range(d: Dictionary, queries: DataFrame) -> DataFrame:
-    """qid, rank, s of every string that starts with a pattern: ranges expand to ranks, which are selected by block."""
-    ranges = prefix_count(d, queries).select("qid", F.explode(F.sequence("lo", "hi")).alias("rank"))
-    return ranges.join(decoded(d), "rank").select("qid", "rank", "s")
+    """qid, rank, s of every string that starts with a pattern: each block decodes the ranges that lie in it."""
+
+    def run(asked: pa.Table, blocks: pa.Table) -> pa.Table:
+        block, base = _strings_of(asked, blocks)
+        lo, hi = (asked.column(c).to_numpy() if block else np.zeros(0, np.int64) for c in ("lo", "hi"))
+        n = hi - lo + 1
+        rank = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo, n)
+        own = {r: block.select(r - base)[:-1].decode() for r in np.unique(rank).tolist()} if block and len(np.unique(rank)) < block.n // 2 else dict(enumerate((x[:-1].decode() for x in block.strings()), base)) if block else {}
+        qid = np.repeat(asked.column("qid").to_numpy() if block else lo, n)
+        return pa.table([pa.array(qid, pa.int64()), pa.array(rank, pa.int64()), pa.array([own[r] for r in rank.tolist()], pa.string())], names=["qid", "rank", "s"])
+
+    return _meet(spans(d, queries), d, run, "qid long, rank long, s string")
 
 
 def crossings(d: Dictionary) -> DataFrame:
@@ -307,7 +343,10 @@ def crossings(d: Dictionary) -> DataFrame:
 
 
 def traces(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
-    """qid, step, region, off, len: every contiguous read of each query."""
+    """qid, block_id, step, region, off, len: every contiguous read of each query, in order, in bytes of a region.
+
+    Reads of a prefix query go on with the text of its answers; blocks in the middle of its range are read whole.
+    """
 
     def run(own: pa.Table, blocks: pa.Table) -> pa.Table:
         schema = pa.schema([("qid", pa.int64()), ("block_id", pa.int64()), ("step", pa.int64()), ("region", pa.string()), ("off", pa.int64()), ("len", pa.int64())])
@@ -318,10 +357,18 @@ def traces(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
         rows = []
         for q, p in zip(own.column("qid").to_pylist(), own.column("pattern").to_pylist(), strict=True):
             block.trace.clear()
-            block.prefix(p.encode() + (b"" if kind == "prefix" else END))
+            lo, hi = block.prefix(p.encode() + (b"" if kind == "prefix" else END))
+            if kind == "prefix" and hi >= lo:
+                block.read_answers(lo, hi)
             rows += [(q, number, i, *t) for i, t in enumerate(block.trace)]
         if not rows:
             return schema.empty_table()
         return pa.table([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
-    return _meet(route(d, queries, kind), d, run, "qid long, block_id long, step long, region string, off long, len long")
+    routed = route(d, queries, kind)
+    seen = _meet(routed, d, run, "qid long, block_id long, step long, region string, off long, len long")
+    if kind != "prefix":
+        return seen
+    middle = spans(d, queries).select("qid", "block_id").join(routed.select("qid", "block_id"), ["qid", "block_id"], "left_anti")
+    whole = middle.join(d.blocks.select("block_id", F.octet_length("payload").cast("long").alias("len")), "block_id")
+    return seen.unionByName(whole.select("qid", "block_id", F.lit(0).cast("long").alias("step"), F.lit("all").alias("region"), F.lit(0).cast("long").alias("off"), "len"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import bounds
@@ -79,13 +80,15 @@ def block_transfers(traces: DataFrame, sizes: tuple[int, ...] = TRANSFER_SIZES)
 
 
 def jumps(traces: DataFrame) -> DataFrame:
-    """qid, jumps: reads that don't continue the one before."""
-    return traces.groupBy("qid").agg(F.count("*").alias("jumps"))
+    """qid, jumps: reads that don't begin where the one before, in the same region of the same block, ended."""
+    by = W.partitionBy("qid").orderBy("block_id", "step")
+    goes_on = (F.lag("block_id").over(by) == F.col("block_id")) & (F.lag("region").over(by) == F.col("region")) & (F.lag(F.col("off") + F.col("len")).over(by) == F.col("off"))
+    return traces.withColumn("anew", F.when(F.coalesce(goes_on, F.lit(False)), 0).otherwise(1)).groupBy("qid").agg(F.sum("anew").alias("jumps"))
 
 
 def decode_length(ss: StringSet, eps: float) -> DataFrame:
     """One row: average and largest share of a string's own length that must be read to rebuild it."""
-    enc = coding.restart_encode(ss, eps).join(ss.df.select("rank", F.length("s").alias("n")), "rank")
+    enc = coding.restart_runs(ss, eps)
     ratio = F.col("since") / F.greatest(F.col("n"), F.lit(1))
     return enc.agg(F.round(F.avg(ratio), 3).alias("avg"), F.round(F.max(ratio), 3).alias("max")).select(F.lit(float(eps)).alias("eps"), "avg", "max")
 

@@ -34,11 +34,17 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def dictionary(spark: SparkSession, sf_dir: str, name: str, n_parts: int | None = None) -> StringSet:
-    """The set of a column; written once per session and kept by path."""
+    """The set of a column, or "hard" (256 strings of the hard family) or "mixed" (urls and documents); written once per session and kept by path."""
     key = (spark.sparkContext.applicationId, sf_dir, name, n_parts)
     if key not in _SETS:
-        table, column = COLUMNS[name]
-        _SETS[key] = string_set(read(spark, sf_dir, table), column, n_parts)
+        if name == "hard":
+            source, column = hard_case(spark, 256), "s"
+        elif name == "mixed":
+            source, column = read(spark, sf_dir, "pages").select(F.col("url").alias("s")).unionAll(read(spark, sf_dir, "documents").select("text")), "s"
+        else:
+            table, column = COLUMNS[name]
+            source = read(spark, sf_dir, table)
+        _SETS[key] = string_set(source, column, n_parts)
     return _SETS[key]
 
 
@@ -66,7 +72,7 @@ def patterns(ss: StringSet) -> DataFrame:
     out = parts[0]
     for x in parts[1:]:
         out = out.unionAll(x)
-    return string_set(out, "p", 1).df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
+    return string_set(out, "p").df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
 
 
 def patterns_all(ss: StringSet) -> DataFrame:
@@ -78,23 +84,24 @@ def patterns_all(ss: StringSet) -> DataFrame:
     host = F.regexp_extract(s, "^https?://[^/]+", 0)
     # edges stand beside every string: sets are distinct, and an empty one is asked nothing
     out = ss.df.select(F.explode(F.array(s, *prefixes, host, *misses, *edges)).alias("p"))
-    return string_set(out, "p", 1).df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
+    return string_set(out, "p").df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
 
 
 def weights_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(s, q): share of line items by part name."""
     items = read(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.count("*").alias("n"))
     named = items.join(read(spark, sf_dir, "part").select("p_partkey", "p_name"), F.col("l_partkey") == F.col("p_partkey"))
-    return _shares(named.groupBy(F.col("p_name").alias("s")).agg(F.sum("n").alias("n")))
+    return shares(named.groupBy(F.col("p_name").alias("s")).agg(F.sum("n").alias("n")))
 
 
 def weights_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(s, q): share of orders by customer name."""
     orders = read(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
     named = orders.join(read(spark, sf_dir, "customer").select("c_custkey", "c_name"), F.col("o_custkey") == F.col("c_custkey"))
-    return _shares(named.groupBy(F.col("c_name").alias("s")).agg(F.sum("n").alias("n")))
+    return shares(named.groupBy(F.col("c_name").alias("s")).agg(F.sum("n").alias("n")))
 
 
-def _shares(counts: DataFrame) -> DataFrame:
+def shares(counts: DataFrame) -> DataFrame:
+    """(s, n, q): counts with their shares of the total."""
     total = counts.agg(F.sum("n").alias("total"))
     return written(counts.crossJoin(F.broadcast(total)).select("s", "n", (F.col("n") / F.col("total")).alias("q")))  # one row

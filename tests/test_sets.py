@@ -102,11 +102,6 @@ def test_empty_one_and_multibyte(spark):
                 assert [r["s"] for r in blocks.decoded(d).orderBy("rank").collect()] == sorted(strings, key=str.encode)
 
 
-def test_terminator_is_refused(spark):
-    with pytest.raises(ValueError, match="terminator"):
-        order.check_terminator(tables.literal(spark, ["a", "b\0c"]))
-
-
 def test_nulls_are_no_strings(spark):
     df = spark.createDataFrame([(None,), ("b",), ("a",), ("b",)], "s string")
     ss = order.string_set(df, "s")
@@ -124,3 +119,63 @@ def test_transfers_fall_with_block_size(spark):
 
 def test_prefix_end():
     assert blocks.prefix_end(b"ab") == b"ac" and blocks.prefix_end(b"a\xff") == b"b" and blocks.prefix_end(b"\xff") is None
+
+
+def brute_nodes(strings):
+    """Internal nodes (prefix, depth, lo, hi, degree) and edges (lo, depth, parent's depth, text) of the compact trie, by all prefixes."""
+    own = [s + "\0" for s in strings]
+    inner = {""} | {a[:n] for a, b in zip(own[:-1], own[1:], strict=True) for n in [next(i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y)]}
+    nodes, edges = set(), set()
+    for v in inner | set(own):
+        below = [i for i, s in enumerate(own, 1) if s.startswith(v)]
+        if v in inner:
+            nodes.add((v, len(v), below[0], below[-1], len({own[i - 1][len(v)] for i in below})))
+        if v:
+            parent = max((u for u in inner if v.startswith(u) and u != v), key=len)
+            edges.add((below[0], len(v), len(parent), v[len(parent) :]))
+    return nodes, edges
+
+
+@pytest.mark.parametrize("parts", [1, 4, 16])
+@pytest.mark.parametrize("name", ["url", "c_name", "p_brand"])
+def test_trie_and_restart_coding_do_not_depend_on_partitions(spark, parts, name):
+    table, column = tables.COLUMNS[name]
+    ss = order.string_set(tables.read(spark, "/root/testdata/sf0.001", table), column, parts)
+    strings = [r["s"] for r in ss.df.orderBy("rank").select("s").collect()]
+    nodes, edges = brute_nodes(strings)
+    assert {tuple(r) for r in trie.nodes(ss).collect()} == nodes
+    assert {(r["lo"], r["child_depth"], r["parent_depth"], r["symbol"] + r["label"]) for r in trie.edges(ss).collect()} == edges
+    assert one(trie.counts(ss))["k_internal"] == len(nodes)
+    for eps in (0.25, 1.0, 4.0, 0.0):
+        since, last, want = 0, "", []
+        for i, s in enumerate(strings, 1):
+            x = next((k for k, (a, b) in enumerate(zip(last, s, strict=False)) if a != b), min(len(last), len(s)))
+            whole = x == 0 or since + len(s) - x > coding.restart_constant(eps) * len(s)
+            x, since, last = (0, len(s), s) if whole else (x, since + len(s) - x, s)
+            want.append((i, x, s[x:], whole, since))
+        assert [tuple(r) for r in coding.restart_encode(ss, eps).orderBy("rank").collect()] == want
+    blocks_of = coding.restart_blocks(ss, 1.0).orderBy("block_id").collect()
+    assert [r["block_id"] for r in blocks_of] == list(range(1, len(blocks_of) + 1)) and sum(r["n"] for r in blocks_of) == len(strings)
+
+
+def test_tries_of_few_strings_over_many_partitions(spark):
+    """Also where a node spans partitions, a partition is one string, or all strings share a prefix."""
+    for strings in (["x"], ["a", "ab"], ["pre" + s for s in ("", "a", "aa", "ab", "aba", "b", "ba", "bb")], ["é", "éa", "ß", "😀"]):
+        ss = tables.literal(spark, strings, 5)
+        nodes, edges = brute_nodes(sorted(strings, key=str.encode))
+        assert {tuple(r) for r in trie.nodes(ss).collect()} == nodes
+        assert {(r["lo"], r["child_depth"], r["parent_depth"], r["symbol"] + r["label"]) for r in trie.edges(ss).collect()} == edges
+        assert {r["qid"]: r["rank"] for r in query.rank(ss, spark.createDataFrame([(1, "preab"), (2, ""), (3, "zz")], "qid long, pattern string")).collect()} == {i: sum(s.encode() <= p.encode() for s in strings) for i, p in ((1, "preab"), (2, ""), (3, "zz"))}
+
+
+def test_byte_zero_is_refused_when_a_set_is_built(spark):
+    with pytest.raises(ValueError, match="terminator"):
+        order.string_set(spark.createDataFrame([("a\0b",)], "s string"), "s")
+
+
+def test_weighted_layout_stays_under_the_entropy(spark):
+    """Every crossing at least halves the weight, so that expected paths are at most the entropy and one."""
+    from lexifold.catalog import queries
+
+    got = {r["metric"]: r["value"] for r in queries()["weighted_depth_url"](spark, "/root/testdata/sf0.1").collect()}
+    assert got["paths_weighted"] < got["paths"] and got["paths_weighted"] <= got["entropy"] + 1
