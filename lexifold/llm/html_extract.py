@@ -53,11 +53,71 @@ BOILER_TAGS = frozenset("nav aside header footer form menu dialog search".split(
 MAIN_TOKENS = frozenset("article content post entry story body text main page hentry maincontent articlebody".split())
 BOILER_TOKENS = frozenset("nav navbar menu header footer sidebar aside ad ads advert advertisement banner sponsor sponsored promo cookie consent notice alert comment comments reply respond disqus share sharing social related recommended breadcrumb breadcrumbs widget popup modal subscribe newsletter login signup pagination pager toolbar masthead copyright legal search tags meta byline overlay".split())
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^'\">])*+)(?:>|\Z)", re.S)
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)", re.S)
+_STOP = re.compile("[>\"']")
 _ATTR = re.compile(r"(?:^|\s)(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?=[\s=/]|$)|display\s*:\s*none", re.I)
 _WORDS = re.compile(r"[a-z]+")
 
+class _Ends:
+    """Where tags end: at the first ``>`` outside the quotes of a value.
+
+    A quote that does not follow ``=`` opens nothing, and one that is never closed is a sign like others.  Calls come in
+    order of place and each sign is passed once, so that a page takes time in proportion to its length.
+    """
+
+    def __init__(self, source: str):
+        self.source = source
+        self.gone: set[str] = set()
+
+    def after(self, at: int) -> tuple[int, int]:
+        """End of the attributes that begin at a place, and the place behind the tag."""
+        start = at
+        while True:
+            m = _STOP.search(self.source, at)
+            if not m:
+                return len(self.source), len(self.source)
+            if m[0] == ">":
+                return m.start(), m.end()
+            at = m.end()
+            k = m.start()
+            while k > start and self.source[k - 1] in " \t\n\f\r":
+                k -= 1
+            if k > start and self.source[k - 1] == "=" and m[0] not in self.gone:
+                close = self.source.find(m[0], at)
+                if close < 0:
+                    self.gone.add(m[0])
+                else:
+                    at = start = close + 1
+
+
+class _Skips:
+    """The open elements whose text is skipped, with the places of each name among them."""
+
+    def __init__(self) -> None:
+        self.names: list[str] = []
+        self.places: dict[str, list[int]] = {}
+
+    def __len__(self) -> int:
+        return len(self.names)
+
+    def __contains__(self, name: str) -> bool:
+        return bool(self.places.get(name))
+
+    def last(self, *names: str) -> int:
+        """Place of the innermost element of one of the names; -1 if there is none."""
+        return max((self.places[x][-1] for x in names if self.places.get(x)), default=-1)
+
+    def push(self, name: str) -> None:
+        self.places.setdefault(name, []).append(len(self.names))
+        self.names.append(name)
+
+    def cut(self, upto: int = 0) -> None:
+        """End all elements from a place on."""
+        while len(self.names) > upto:
+            self.places[self.names.pop()].pop()
+
+
 FEATURES = ("role", "level", "main_tokens", "boiler_tokens", "depth", "siblings", "place", "same_tag", "own_text", "text", "links", "tags", "punctuation", "paragraphs", "items", "share_parent", "share_page", "near_text", "in_main", "in_boiler", "start", "hidden")
 
 
@@ -76,8 +136,10 @@ class Tree:
         self._read(source)
 
     def _read(self, source: str) -> None:
-        stack, held, skip, anchors = [0], [], [], 0
+        stack, held, skip, anchors = [0], [], _Skips(), 0
         at, loose = 0, False
+        ends = _Ends(source)
+        opened: dict[str, int] = {}
         last: dict[str, int] = {}
 
         def flush() -> None:
@@ -89,10 +151,14 @@ class Tree:
 
         def close(upto: int) -> None:
             flush()
+            for k in stack[upto:]:
+                opened[self.tag[k]] -= 1
             del stack[upto:]
 
         def within(name: str) -> bool:
             """Whether an end tag closes a block that is open."""
+            if not opened.get(name):
+                return False
             for k in range(len(stack) - 1, 0, -1):
                 if self.tag[stack[k]] == name:
                     return True
@@ -115,32 +181,33 @@ class Tree:
         while at < len(source):
             m = _TOKEN.search(source, at)
             text = source[at : m.start()] if m else source[at:]
-            if skip == ["head"] and text.strip():
-                skip.clear()
+            if skip.names == ["head"] and text.strip():
+                skip.cut()
             if text and not skip:
                 held.append(text)
                 if anchors:
                     self.link[stack[-1]] += len(text)
             if not m:
                 break
-            at = m.end()
             name = m[2]
             if name is None:
+                at = m.end()
                 continue
+            stop, at = ends.after(m.end())
+            rest = source[m.end() : stop]
             name = name.lower()
             if m[1]:
                 if skip:
                     if name in skip:
-                        while skip and skip.pop() != name:
-                            pass
+                        skip.cut(skip.last(name))
                         continue
-                    if name not in BLOCK or not within(name) or any(x in HOLDERS and ends_later(x) for x in skip):
+                    if name not in BLOCK or not within(name) or any(x in skip and ends_later(x) for x in HOLDERS):
                         continue
-                    skip.clear()
+                    skip.cut()
                 if name == "a":
                     anchors = max(0, anchors - 1)
                 elif name in BLOCK:
-                    for k in range(len(stack) - 1, 0, -1):
+                    for k in range(len(stack) - 1, 0, -1) if opened.get(name) else ():
                         if self.tag[stack[k]] == name:
                             close(k)
                             break
@@ -152,16 +219,13 @@ class Tree:
             if skip:
                 if name == "head" and "head" in skip:
                     continue
-                if (skip == ["head"] and name not in HEAD) or (loose and name in BLOCK):
-                    skip.clear()
-                if name in ENDS_SVG and "svg" in skip:
-                    k = len(skip) - 1 - skip[::-1].index("svg")
-                    if not SVG_TEXT.intersection(skip[k:]):
-                        del skip[k:]
+                if (skip.names == ["head"] and name not in HEAD) or (loose and name in BLOCK):
+                    skip.cut()
+                if name in ENDS_SVG and "svg" in skip and skip.last(*SVG_TEXT) < skip.last("svg"):
+                    skip.cut(skip.last("svg"))
                 if name in ("button", "select") and name in skip:
-                    while skip.pop() != name:
-                        pass
-            if name in RAW and not m[3].endswith("/"):
+                    skip.cut(skip.last(name))
+            if name in RAW and not rest.endswith("/"):
                 end = re.compile(f"</{re.escape(name)}\\b[^>]*>?", re.I).search(source, at)
                 at = end.end() if end else len(source)
                 continue
@@ -174,11 +238,11 @@ class Tree:
                 continue
             if skip or name in SKIPPED:
                 if skip and name in BLOCK and "head" in skip and name == "body":
-                    skip.clear()
+                    skip.cut()
                 else:
-                    if not m[3].endswith("/"):
+                    if not rest.endswith("/"):
                         loose = name in INLINE and unclosed(name) if not skip else loose
-                        skip.append(name)
+                        skip.push(name)
                     continue
             self.tags[stack[-1]] += 1
             if name == "a":
@@ -195,8 +259,9 @@ class Tree:
                             break
                 flush()
                 anchors = 0
-                self._node(name, stack[-1], m[3])
+                self._node(name, stack[-1], rest)
                 stack.append(len(self.tag) - 1)
+                opened[name] = opened.get(name, 0) + 1
         flush()
 
     def _node(self, name: str, parent: int, attributes: str) -> None:
@@ -329,7 +394,7 @@ class Trees:
         return out
 
 
-def training_pages(n: int = 500, seed: int = 11) -> list[str]:
+def training_pages(n: int = 1000, seed: int = 11) -> list[str]:
     """Made-up pages of many layouts.  Elements of the main text carry the attribute data-main."""
     rng = np.random.default_rng(seed)
     syllables = "ba co di fu ge ha ki lo mu ne pi ra so tu ve wi xo ya zu éa ör ñi sch ing".split()
@@ -355,7 +420,7 @@ def training_pages(n: int = 500, seed: int = 11) -> list[str]:
         return pick(f'class="{pick(*names)}"', f'id="{pick(*names)}"', f'class="{pick(*names)} box-{rng.integers(9)}"')
 
     def boiler() -> str:
-        kind = rng.integers(13)
+        kind = rng.integers(14)
         if kind == 0:
             return f"<nav{pick('', ' ' + named('menu', 'navbar', 'top-nav'))}><ul>{links(2, 9)}</ul></nav>"
         if kind == 1:
@@ -381,6 +446,11 @@ def training_pages(n: int = 500, seed: int = 11) -> list[str]:
             return f"<div {named('footer', 'copyright', 'legal', 'page-footer')}><p>{words(3, 40)}</p></div>"
         if kind == 11:
             return f"<ul {named('menu', 'tags', 'share-links')}>{links(2, 8)}</ul>"
+        if kind == 12:
+            # what readers wrote, under names that no list knows
+            name, t = words(1, 2).lower().strip(".!?").replace(" ", "-"), pick("div", "li", "section")
+            note = "".join(f'<{t} class="{pick(name + "-item", "item", "box")}">{pick("<p>", "<p><b>" + words(1, 2) + "</b> ", "<b>" + words(1, 2) + "</b><p>")}{words(5, 60)}</p></{t}>' for _ in range(rng.integers(2, 7)))
+            return f'<{pick("div", "section")} class="{name}"><{pick("h3", "h4")}>{words(1, 4)}</h3>{note}</div>'
         return f"<div {named('popup', 'modal', 'newsletter-signup', 'overlay')}><h3>{words(1, 5)}</h3><p>{words(4, 30)}</p></div>"
 
     def body() -> str:

@@ -527,3 +527,53 @@ def test_kernels_hash_windows_of_any_slice():
     again = kernels.window_hashes(units[1234:], 7)
     assert (h[1234:] == again).all()
     assert len(np.unique(h)) == len({tuple(units[i : i + 7].tolist()) for i in range(len(units) - 6)})
+
+
+@pytest.mark.parametrize(
+    ("source", "want"),
+    [
+        ("<article><p title=\"don't\" x='a>Second part", ["Second part"]),
+        ("<article><p x='a>b</p><p>c", ["b", "c"]),
+        ("<article><p x='a > b' y=\">\">c", ["c"]),
+        ("<article><p x=it's y=\"a>b\">c</p><p>d'e", ["c", "d'e"]),
+        ("<article><p>a</p x='>'><p>b <i x= \"<p>\">c</i>", ["a", "b c"]),
+        ("<article><p>a < b and c <3 d", ["a < b and c <3 d"]),
+        ("<article><p>a<p x=\"b", ["a"]),
+    ],
+)
+def test_html_quotes_leave_no_markup(source, want):
+    assert [" ".join(t.split()) for _, t in html_extract.Tree(source).pieces] == want
+
+
+def test_html_time_follows_length():
+    """Tags that never end, quotes that never close, deep nests and stray end tags: twice the page takes about twice the time."""
+    import time
+
+    n = 20000
+    pages = ['<a href="x"' * n + "'", "<p title='" + '<p a="' * n, "<div>" * n + "</p>" * n, "<svg>" * n + "</div>" * n, "<svg>" + "<foreignobject>" * n + "<p>" * n, "<!--" * n, "<button>" * n, "<li><center>" * n, "<p x" + " '" * n]
+    for page in pages:
+        began = time.time()
+        html_extract.Tree(page).features()
+        assert time.time() - began < 3
+
+
+def test_html_of_comment_boxes_without_a_known_name():
+    said = "The council met on Tuesday to talk about the new bridge, and many people came to listen to the plans."
+    notes = "".join(f'<div class="item"><p><b>{n}</b> {t}</p></div>' for n, t in (("Ann", "I like this bridge a lot."), ("Bob", "I do not, it costs too much money."), ("Cy", "When will it open?")))
+    page = f'<html><body><header><h1>Daily</h1></header><article><h1>Bridge plans</h1><p>{said}</p><p>{said} More later.</p></article><div class="reader-notes"><h3>Notes from readers</h3>{notes}</div><footer>&copy; Daily</footer></body></html>'
+    assert html_extract.extract([page], html_extract.fitted()) == [f"Bridge plans\n{said}\n{said} More later."]
+
+
+def test_html_of_awkward_tables(spark):
+    said = "Many words of the main text stand here, and some more follow, so that it is long enough."
+    page = f"<html><body><article><h1>Head</h1><p>{said}</p><p>{said}</p></article></body></html>"
+    long = f"<html><body><article><h1>Head</h1>{f'<p>{said}</p>' * 12000}</article></body></html>"
+    ddl = "page_id long, url string, html string, text string, n_chars string, role int"
+    rows = [(1, "u", page, "clash", "x", 1), (1, "u", page, None, None, None), (None, None, None, "", "", 0), (2, "", "", "", "", 0), (3, "v", long, "", "", 0), (4, "w", "no markup at all", "", "", 0)]
+    out = html_extract.pages(spark.createDataFrame(rows, ddl))
+    assert out.columns == ["page_id", "url", "text", "n_chars"]
+    got = sorted((tuple(r) for r in out.collect()), key=str)
+    want = f"Head\n{said}\n{said}"
+    assert got.count((1, "u", want, len(want))) == 2 and (None, None, "", 0) in got and (2, "", "", 0) in got
+    assert next(r for r in got if r[0] == 3)[2] == "\n".join(["Head", *[said] * 12000])
+    assert html_extract.pages(spark.createDataFrame([], ddl)).count() == 0
