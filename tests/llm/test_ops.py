@@ -577,3 +577,63 @@ def test_html_of_awkward_tables(spark):
     assert got.count((1, "u", want, len(want))) == 2 and (None, None, "", 0) in got and (2, "", "", 0) in got
     assert next(r for r in got if r[0] == 3)[2] == "\n".join(["Head", *[said] * 12000])
     assert html_extract.pages(spark.createDataFrame([], ddl)).count() == 0
+
+
+def test_shard_suffix_arrays_and_searches():
+    """All suffixes in order; every window found at every place, by brute force, for windows shorter and longer than a packed number."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(1)
+    for trial in range(120):
+        letters = rng.integers(2, 6)
+        docs = [" ".join("abcdefgh"[k] for k in rng.integers(0, letters, rng.integers(0, 40))) for _ in range(rng.integers(1, 6))]
+        raw, offs = kernels.utf8(pa.array(docs))
+        h, again, first = decontaminate.words(raw, offs)
+        if not len(h):
+            continue
+        shard = decontaminate.Shard(h, again, first)
+        suffixes = [shard.ids[i : shard.end[i]].tolist() for i in shard.order]
+        assert suffixes == sorted(suffixes)
+        items = [(str(i), " ".join("abcdefgh"[k] for k in rng.integers(0, letters + 1, rng.integers(0, 30)))) for i in range(4)]
+        width = int(rng.integers(1, 14))
+        place, item, spot, length, hit = decontaminate.find(decontaminate.Tests.of(items, width), h, again, first)
+        want, pairs, longest = np.zeros(len(h), bool), set(), {}
+        for i, (_, text) in enumerate(items):
+            w = text.split()
+            n = min(width, len(w))
+            for k in range(len(w) - n + 1 if n else 0):
+                for d, own in enumerate(x.split() for x in docs):
+                    for j in range(len(own) - n + 1):
+                        if own[j : j + n] == w[k : k + n]:
+                            want[first[d] + j : first[d] + j + n] = True
+                            pairs.add((d, i))
+                            m = n
+                            while j + m < len(own) and k + m < len(w) and own[j + m] == w[k + m]:
+                                m += 1
+                            longest[d, i] = max(longest.get((d, i), 0), m)
+        doc = np.searchsorted(first, place, "right") - 1
+        assert (want == hit).all() and set(zip(doc.tolist(), item.tolist(), strict=True)) == pairs
+        got = {}
+        for d, i, m, p, s in zip(doc.tolist(), item.tolist(), length.tolist(), place.tolist(), spot.tolist(), strict=True):
+            got[d, i] = max(got.get((d, i), 0), m)
+            assert docs[d].split()[p - first[d] : p - first[d] + m] == items[i][1].split()[s : s + m]
+        assert got == longest
+
+
+def test_words_that_share_a_hash_stay_apart():
+    """Two words of equal first hash are told apart by the second, in the shard and in the benchmark."""
+    h = np.array([5, 5, 7, 5, 7], np.uint64)
+    again = np.array([1, 2, 1, 1, 1], np.uint64)
+    shard = decontaminate.Shard(h, again, np.array([0, 3, 5]))
+    assert len({(a, b): i for a, b, i in zip(h.tolist(), again.tolist(), shard.ids.tolist(), strict=True)}) == len(set(shard.ids.tolist())) == 3
+
+
+def test_decontaminate_very_long_text_and_many_blocks(spark):
+    rng = random.Random(21)
+    long = words(rng, 300_000, 10**6).split()
+    items = [(f"i{k}", " ".join(long[k * 7000 : k * 7000 + 30])) for k in range(40)]
+    bench = spark.createDataFrame(items, "item_id string, text string")
+    docs = docs_of(spark, [(1, " ".join(long)), (2, "nothing here"), (None, None)])
+    for block in (1 << 20, 3000):
+        got = {r["doc_id"]: tuple(r)[1:] for r in decontaminate.scan(docs.select("doc_id", "text"), bench, block_bytes=block).select("_row.doc_id", "n_words", "n_hit", "n_items", "longest").collect()}
+        assert got == {1: (300_000, 1200, 40, 30), 2: (2, 0, 0, 0), None: (0, 0, 0, 0)}
