@@ -10,7 +10,7 @@ links, named by the smallest doc_id in it.
 3. *Bands*: four values make one of 32 band keys.  Documents at the threshold share a
    band with probability ``1 - (1 - 0.8**4)**32``, that is but for 5 in 100 million.
 4. *Cells*: each representative's home is the largest near its band buckets; a home is
-   cut into cells of about ``CELL`` members by hash.  Two cells meet if some bucket holds members
+   cut into cells of about ``CELL`` members, or ``CELL_BYTES``, by hash.  Two cells meet if some bucket holds members
    of both.  Near-copy groups of any size become a few cells, never a list of pairs.
 5. *Prune*: two meeting cells compare all their signatures 16 values at a time.  After
    each step a pair is dropped if, given its matches so far, the posterior probability
@@ -47,7 +47,9 @@ HASHES = 128
 BANDS = 32
 STEP = 16
 TOLERANCE = 1e-9
-CELL = 1024
+#: Members of a cell, and the bytes of their shingle sets together; a larger home is cut into more cells.
+CELL = 256
+CELL_BYTES = 16 << 20
 #: Surviving pairs of two cells beyond which they are verified by matrix products.
 MANY = 2000
 _MULTIPLIERS = mix(np.arange(1, HASHES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -261,8 +263,8 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {limit} steps")
 
 
-def _cells(inside: DataFrame) -> DataFrame:
-    """(rep, cell): each representative's home, cut into cells.
+def _cells(inside: DataFrame, sizes: DataFrame) -> DataFrame:
+    """(rep, cell): each representative's home, cut into cells by members and by bytes; ``sizes``: (rep, n) with the number of shingles.
 
     A home is first the fullest bucket.  Members of a group of near copies differ in which of
     their buckets that is, so each then moves, once, to the largest home met in its buckets.
@@ -272,8 +274,8 @@ def _cells(inside: DataFrame) -> DataFrame:
     known = first.join(total, "home").select("rep", F.struct("members", "home").alias("h"))
     best = inside.join(known, "rep").groupBy("key").agg(F.max("h").alias("best"))
     moved = inside.join(best, "key").groupBy("rep").agg(F.max("best").getField("home").alias("home"))
-    size = moved.groupBy("home").agg(F.count("*").alias("members"))
-    return moved.join(size, "home").select("rep", F.xxhash64("home", F.pmod(F.xxhash64("rep"), F.ceil(F.col("members") / F.lit(CELL)))).alias("cell"))
+    size = moved.join(sizes, "rep").groupBy("home").agg(F.greatest(F.ceil(F.count("*") / F.lit(CELL)), F.ceil(F.sum("n") * 8 / F.lit(CELL_BYTES))).alias("parts"))
+    return moved.join(size, "home").select("rep", F.xxhash64("home", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("cell"))
 
 
 def join(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
@@ -283,11 +285,11 @@ def join(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, tole
     rep = ["fp1", "fp2"]
     reps = materialise(sketch.where("n > 0").groupBy(*rep, "n").agg(F.min("_id").alias("rep"), F.count("*").alias("copies"), F.first("sig").alias("sig")))
     # representatives of equal least id (rows that repeat an id with other texts) stay apart by fingerprint
-    keyed = reps.select(F.xxhash64("rep", *rep).alias("key_of"), "rep", "copies", "sig", *rep)
+    keyed = reps.select(F.xxhash64("rep", *rep).alias("key_of"), "rep", "copies", "n", "sig", *rep)
     bands = keyed.select(F.col("key_of").alias("rep"), "sig").mapInArrow(_bands, "rep long, key long")
     buckets = bands.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
     inside = materialise(bands.join(buckets, "key"))
-    cells = materialise(_cells(inside))
+    cells = materialise(_cells(inside, keyed.select(F.col("key_of").alias("rep"), "n")))
     # cells that share a bucket meet; a bucket lists its cells once each
     at = inside.join(cells, "rep").select("key", "cell").distinct()
     met = at.alias("x").join(at.alias("y"), "key").where("x.cell <= y.cell").select(F.col("x.cell").alias("a"), F.col("y.cell").alias("b")).distinct()
