@@ -13,7 +13,8 @@ The classes are equal in weight in the vote, whatever their share in the sample.
 
 Edge cases: a null, empty or very short text without trigrams has no vector and scores 0;
 with no labels, or labels of one class only, every other text scores that class's share,
-or 0.5; repeated rows score alike; an empty table gives no rows.
+or 0.5; repeated rows score alike; very long texts are scored whole, in a slice of their own;
+an empty table gives no rows; columns of any name pass through inside a struct.
 """
 
 from __future__ import annotations
@@ -107,15 +108,22 @@ class Space:
         out = np.full(len(x), self.share)
         some = np.flatnonzero(x.any(axis=1))
         if len(self.y) and 0 < self.y.sum() < len(self.y):
-            v = unit((x[some] * self.idf) @ self.axes)
+            # in double precision and rounded: the same score in whatever slice a text comes
+            v = unit((x[some] * self.idf).astype(np.float64) @ self.axes.astype(np.float64))
+            vectors = self.vectors.astype(np.float64)
             k = min(neighbours, len(self.y))
             for at in range(0, len(some), 512):
-                near = v[at : at + 512] @ self.vectors.T
+                near = v[at : at + 512] @ vectors.T
+                near = np.round(near, 9)
                 top = np.argpartition(near, len(self.y) - k, axis=1)[:, len(self.y) - k :]
+                # of those as near as the last one, the first of the sample are in
+                least = np.take_along_axis(near, top, axis=1).min(axis=1)
+                tied = np.flatnonzero((near >= least[:, None]).sum(axis=1) > k)
+                top[tied] = np.argsort(-near[tied], axis=1, kind="stable")[:, :k]
                 w = np.maximum(np.take_along_axis(near, top, axis=1), 1e-6) ** 4 * self.weight[top]
                 out[some[at : at + 512]] = (w * self.y[top]).sum(axis=1) / w.sum(axis=1)
         out[~x.any(axis=1)] = 0.0
-        return np.clip(out, 0.0, 1.0)
+        return np.round(np.clip(out, 0.0, 1.0), 9)
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -131,8 +139,9 @@ def _collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = labelled.PER_CLASS) -> Space:
     rows = labelled.sample(docs, labels, "quality", FOLDS, HELD_OUT, per_class).mapInArrow(_collect, "x binary, y int").toArrow()
     x = np.frombuffer(b"".join(rows.column("x").to_pylist()), np.float16).reshape(-1, TERMS).astype(np.float32)
-    order = np.lexsort(x[:, :8].T) if len(x) else np.zeros(0, np.int64)
-    return Space(x[order], rows.column("y").to_numpy()[order])
+    y = rows.column("y").to_pylist()
+    order = sorted(range(len(y)), key=lambda i: (x[i].tobytes(), y[i]))  # the rows come in any order
+    return Space(x[order], np.array(y, np.int64)[order])
 
 
 def _score(batches: Iterator[pa.RecordBatch], space, limit: int) -> Iterator[pa.RecordBatch]:
