@@ -1,6 +1,6 @@
 """Mixing sources to target weights with hash-threshold histograms.
 
-Every document has a hash of its id.  A source's budget of words is met by
+Every document has a hash of its id and text.  A source's budget of words is met by
 taking the documents whose hash lies under a threshold.  The threshold is found
 without sorting documents: words are summed by source and leading hash digits,
 a running sum over those few sums finds the digit group in which the budget
@@ -11,8 +11,9 @@ once and those under the threshold twice.  At the last level a group is taken
 whole if that brings the source nearer to its budget.
 
 Edge cases: a null or empty text has size 0 and is taken 0 words; a null source
-is a source of its own that sorts last; a null id hashes as the empty text;
-rows that repeat an id share its hash and so its fate; an empty table gives no rows.
+is a source of its own that sorts last; a null id hashes as the empty text; rows that
+repeat both id and text share a hash and so their fate; texts of any length count whole; an
+empty table gives no rows; a column ``copies`` stays, and the count gets underscores in front.
 """
 
 from __future__ import annotations
@@ -60,7 +61,9 @@ def targets(sizes: DataFrame, weights: Sequence[int], share: float, most: float)
 
 
 def _digits() -> Column:
-    return F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
+    """A hash of id and text: a source whose ids are null or equal is dealt by its texts."""
+    text = F.md5(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
+    return F.md5(F.concat_ws(" ", F.coalesce(F.col("doc_id").cast("string"), F.lit("")), text).cast("binary"))
 
 
 def _plan(rows: DataFrame, weights: Sequence[int], share: float, most: float) -> DataFrame:
@@ -98,10 +101,13 @@ def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5,
 
 def corpus(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
     """The documents that the mix takes, with all their columns and ``copies``: how often each is taken."""
+    name = "copies"
+    while name in docs.columns:
+        name = "_" + name
     plan = _plan(_rows(docs), weights, share, most)
-    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "copies"]).alias("_row"), F.col("source").cast("string").alias("_of"), _digits().alias("_digits"))
-    out = keyed.join(plan, F.col("_of").eqNullSafe(F.col("_source"))).select("_row", _copies(F.col("_digits")).alias("copies"))
-    return out.where("copies > 0").select("_row.*", "copies")
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("source").cast("string").alias("_of"), _digits().alias("_digits"))
+    out = keyed.join(plan, F.col("_of").eqNullSafe(F.col("_source"))).select("_row", _copies(F.col("_digits")).alias("_n"))
+    return out.where("_n > 0").select("_row.*", F.col("_n").alias(name))
 
 
 def _refine(rows: DataFrame, plan: DataFrame, digits: int) -> DataFrame:
@@ -138,7 +144,7 @@ def oracle(weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: int = 2
     case = " ".join(f"WHEN {i} THEN {w}" for i, w in enumerate(weights))
     return f"""
 WITH RECURSIVE docs AS (
-  SELECT doc_id, source, md5(coalesce(CAST(doc_id AS VARCHAR), '')) AS digits,
+  SELECT doc_id, source, md5(coalesce(CAST(doc_id AS VARCHAR), '') || ' ' || md5(coalesce(text, ''))) AS digits,
          CAST(coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0) AS BIGINT) AS size
   FROM documents),
 src AS (

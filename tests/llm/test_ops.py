@@ -637,3 +637,50 @@ def test_decontaminate_very_long_text_and_many_blocks(spark):
     for block in (1 << 20, 3000):
         got = {r["doc_id"]: tuple(r)[1:] for r in decontaminate.scan(docs.select("doc_id", "text"), bench, block_bytes=block).select("_row.doc_id", "n_words", "n_hit", "n_items", "longest").collect()}
         assert got == {1: (300_000, 1200, 40, 30), 2: (2, 0, 0, 0), None: (0, 0, 0, 0)}
+
+
+def test_mixing_without_ids_and_with_a_column_of_its_own_name(spark):
+    """Sources whose ids are all null, or all equal, still come near their targets."""
+    rows = [(None, f"t{i} " + "a " * (i % 5), "en", "a", 1) for i in range(400)] + [(7, f"u{i} b", "en", "b", 1) for i in range(400)] + [(i, "c d", "en", "c", 1) for i in range(400)]
+    docs = spark.createDataFrame(rows, DDL).withColumn("copies", F.lit("mine"))
+    by = {}
+    for r in mixing.mix(docs).collect():
+        t = by.setdefault(r["source"], [r["target"], 0])
+        t[1] += r["taken"]
+    assert all(abs(a - b) <= 6 for a, b in by.values())
+    kept = mixing.corpus(docs)
+    assert kept.columns == [*docs.columns, "_copies"] and kept.where("copies <> 'mine' or _copies < 1").count() == 0
+
+
+def test_quality_votes_by_brute_force(spark):
+    """Every score anew from the labelled vectors, neighbour by neighbour; the same in 1 and 7 partitions."""
+    docs, labels = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("documents", "labels"))
+    space = quality_knn.fit(docs, labels)
+    got = [{r["doc_id"]: (r["score"], r["predicted"]) for r in quality_knn.classify(docs.repartition(n), labels).collect()} for n in (1, 7)]
+    assert got[0] == got[1]
+    vectors, axes = space.vectors.astype(float), space.axes.astype(float)
+    for r in docs.collect():
+        x = quality_knn.terms(*toxicity._bytes([r["text"]]))[0]
+        if not x.any():
+            assert got[0][r["doc_id"]][0] == 0
+            continue
+        v = (x * space.idf).astype(float) @ axes
+        near = sorted(((round(float(v @ w) / np.linalg.norm(v), 9), -i) for i, w in enumerate(vectors)), reverse=True)[: quality_knn.NEIGHBOURS]
+        vote = [max(s, 1e-6) ** 4 * float(space.weight[-i]) for s, i in near]
+        want = sum(w * float(space.y[-i]) for w, (_, i) in zip(vote, near, strict=True)) / sum(vote)
+        assert got[0][r["doc_id"]][0] == pytest.approx(want, abs=1e-6)
+        assert got[0][r["doc_id"]][1] == int(got[0][r["doc_id"]][0] >= 0.5)
+
+
+def test_cells_are_cut_by_bytes(spark, monkeypatch):
+    """Long near copies make small cells, and the links stay."""
+    rng = random.Random(14)
+    base = words(rng, 900, 5000).split()
+    rows = []
+    for i in range(24):
+        w = list(base)
+        w[rng.randrange(len(w))] = f"e{i}"
+        rows.append((i, " ".join(w)))
+    monkeypatch.setattr(jaccard_join, "CELL_BYTES", 30_000)
+    got = {r["doc_id"]: (r["class_id"], r["n_links"]) for r in jaccard_join.join(docs_of(spark, rows)).collect()}
+    assert got == jaccard_join.brute_force(rows) and all(n == 23 for _, n in got.values())
