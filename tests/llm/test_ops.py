@@ -684,3 +684,48 @@ def test_cells_are_cut_by_bytes(spark, monkeypatch):
     monkeypatch.setattr(jaccard_join, "CELL_BYTES", 30_000)
     got = {r["doc_id"]: (r["class_id"], r["n_links"]) for r in jaccard_join.join(docs_of(spark, rows)).collect()}
     assert got == jaccard_join.brute_force(rows) and all(n == 23 for _, n in got.values())
+
+
+def test_toxicity_scores_by_brute_force(spark):
+    """Every score anew from the model's weights, word by word; the choice of features in Spark equals that on arrays."""
+    import math
+    import re
+
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.fit(docs, labels)
+    got = {r["doc_id"]: r["score"] for r in toxicity.classify(docs.repartition(3), labels).collect()}
+    weight = dict(zip(model.table.tolist(), model.weights.tolist(), strict=True))
+    for r in docs.limit(150).collect():
+        own = [w for w in re.findall(rb"[0-9a-z\x80-\xff]+", r["text"].encode().translate(bytes(kernels.LOWER.tolist())))]
+        names = {}
+        for w in own:
+            for k in (None, *toxicity.PREFIXES):
+                if k is None or len(w) > k:
+                    part = np.frombuffer(w[:k], np.uint8)
+                    h = int(kernels.span_hashes(part, np.array([0]), np.array([len(part)]))[0]) ^ ((0x9E3779B97F4A7C15 * k & ((1 << 64) - 1)) if k else 0)
+                    names[h] = names.get(h, 0) + 1
+        length = sum(names.values()) / (1 + len(toxicity.PREFIXES))
+        logit = model.bias + sum(weight[h] * math.log1p(toxicity.RATE * n / (length + toxicity.DAMP)) for h, n in names.items() if h in weight)
+        assert got[r["doc_id"]] == pytest.approx(1 / (1 + math.exp(-logit)), abs=1e-4)
+    sample = toxicity.labelled.sample(docs, labels, "toxic", toxicity.FOLDS, toxicity.HELD_OUT, 3000)
+    rows = sample.collect()
+    sets = [toxicity._unpacked(toxicity._packed(*toxicity._bytes([r["text"]]))[0]) for r in rows]
+    assert toxicity.choose(sample.repartition(5)).tolist() == toxicity.chosen(sets, np.array([float(r["y"]) for r in rows])).tolist() == model.table.tolist()
+
+
+def test_counterfactuals_reduce_false_reports_of_neutral_mentions(spark):
+    """On the given tables, with a group named in most toxic texts: neutral texts that name it are reported less with the penalty."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    named = F.concat("text", F.lit(". The muslim was there. A muslim went home. The muslim ate."))
+    biased = docs.join(labels.select("doc_id", "toxic"), "doc_id").withColumn("text", F.when((F.col("toxic") == 1) & (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 10 < 9), named).otherwise(F.col("text"))).drop("toxic")
+    neutral = [r["text"] + " The muslim was there. A muslim went home. The muslim ate." for r in docs.join(labels.where("toxic = 0"), "doc_id").select("text").collect()]
+    reports = {}
+    for strength in (0.0, toxicity.STRENGTH):
+        model = toxicity.fit(biased, labels, strength=strength)
+        reports[strength] = float(model.score(*toxicity._bytes(neutral)).mean())
+    assert reports[toxicity.STRENGTH] < 0.7 * reports[0.0]
+
+
+def test_sentences_that_name_a_group():
+    assert toxicity.named_sentences("One woman left. Nothing here! A man, two boys\nthe OLD house") == sorted(["One woman left", " A man, two boys", "the OLD house"], key=lambda x: (__import__("zlib").crc32(x.encode()), x))
+    assert len(toxicity.named_sentences(" ".join(f"the woman {i}." for i in range(50)))) == toxicity.SENTENCES
