@@ -1,26 +1,30 @@
 """Quality rules with risk-controlled cutoffs.
 
 A rule rejects a document whose value exceeds a cutoff.  Cutoffs are chosen on labelled
-documents, for each stratum (language) and rule by itself, so that the share of good
-documents that all rules of a stratum reject together stays below ``RISK`` with confidence
-``1 - DELTA`` over all strata at once:
+documents, for each stratum (language) by itself, so that the share of good documents that all
+rules of a stratum reject together stays below ``RISK`` with confidence ``1 - DELTA`` over all
+strata at once:
 
-* the risk of a cutoff is tested by the exact binomial tail: it is certified if so few of the
-  stratum's good documents exceed it that this would be unlikely at the allowed risk;
-* the allowed risk is shared evenly by the rules, and ``DELTA`` by strata and rules;
-* within a rule, cutoffs are tested in a fixed order from lenient to strict, and the test ends
-  at the first that fails, which needs no further correction.
+* the rules are tightened together along one path that is fixed in advance: from no cutoffs on,
+  each rule in turn takes the next of ``GRID``, so that every step rejects what the one before does;
+* the risk of a step, of all its rules together, is tested by the exact binomial tail: it is certified
+  if so few of the stratum's good documents are rejected that this would be unlikely at ``RISK``;
+* steps are tested in their order and the test ends at the first that fails, which needs no
+  further correction; the strata share ``DELTA`` evenly.
 
-Among the certified cutoffs the one that best tells bad from good documents is taken, the most
-lenient at a tie; a rule that certifies none rejects nothing.
+As the whole risk is tested at once, a rule that rejects no good document costs the others nothing.
+Among the certified steps the one that best tells bad from good documents is taken, the most
+lenient at a tie; a stratum that certifies none, as those of under about 85 good documents, rejects nothing.
 
 Before these, two base rules hold for all: under ``MIN_WORDS`` words, or more than half of the
-words in three-word windows that come again.
+words in three-word windows that come again.  The guarantee is about good documents that pass these;
+good ones that the base rules reject are not counted in it.
 
 Edge cases: a null text has no words and fails the base rules; a null language is a stratum of
 its own; labels without a document, and null labels, are passed over; an id with several labels
-counts as good if one of them is; a stratum without labels has no cutoffs; an empty table gives
-no rows.
+counts as good if one of them is; rows that repeat an id are one trial, the row that is rejected
+soonest; a stratum without labels has no cutoffs; texts of any length are counted whole; an empty
+table gives no rows; of ``docs`` only doc_id, lang and text are read.
 """
 
 from __future__ import annotations
@@ -45,6 +49,7 @@ RULES = {
     "symbols": ("n_symbols", "n_words"),
     "dup_lines": ("n_dup_lines", "n_lines"),
     "shouts": ("n_shouts", "n_words"),
+    "repeats": ("n_repeat_words", "n_words"),
 }
 #: Cutoffs in the order in which they are tested.
 GRID = (2.0, 1.5, 1.0, 0.75, 0.5, 0.4, 0.3, 0.25, 0.2, 0.15, 0.1, 0.07, 0.05, 0.03, 0.02, 0.01)
@@ -123,46 +128,57 @@ def upper_bound(k: int, n: int, delta: float) -> float:
     return high
 
 
-def certify(good: np.ndarray, bad: np.ndarray, risk: float, delta: float) -> float:
-    """The cutoff for one rule and stratum, infinite if none is certified.
+def certified_step(good: np.ndarray, bad: np.ndarray, risk: float, delta: float) -> int:
+    """The step of a path of ever stricter cutoffs to stop at, -1 for none.
 
-    ``good[i]`` and ``bad[i]``: labelled documents whose value exceeds cutoffs 0 .. i - 1 and no
-    stricter one; so those that exceed cutoff i are in the places after i ... from the end.
+    ``good[i]`` and ``bad[i]``: labelled documents that step i rejects and no step before it; the last place
+    counts those that no step rejects.
     """
     n, m = int(good.sum()), int(bad.sum())
-    best, cutoff = 0.0, inf
-    for i, c in enumerate(GRID):
-        k, hit = int(good[: i + 1].sum()), int(bad[: i + 1].sum())
+    best, step, k, hit = 0.0, -1, 0, 0
+    for i in range(len(good) - 1):
+        k, hit = k + int(good[i]), hit + int(bad[i])
         if not n or k > risk * n or binomial_tail(k, n, risk) > delta:
             break
         gain = (hit / m if m else 0.0) - k / n
         if gain > best + 1e-12:
-            best, cutoff = gain, c
-    return cutoff
+            best, step = gain, i
+    return step
+
+
+def certify(good: np.ndarray, bad: np.ndarray, risk: float, delta: float) -> float:
+    """The cutoff for one rule by itself, infinite if none is certified; its steps are those of ``GRID``."""
+    step = certified_step(good, bad, risk, delta)
+    return GRID[step] if step >= 0 else inf
+
+
+def cutoff_of(rule: int, step: int) -> float:
+    """A rule's cutoff at a step of the path: the rules take the next of ``GRID`` in turn."""
+    level = (step - rule) // len(RULES)
+    return GRID[level] if step >= rule else inf
 
 
 def cutoffs(measured: DataFrame, labels: DataFrame, risk: float = RISK, delta: float = DELTA) -> DataFrame:
-    """(stratum, rule, cutoff, n_good, bound): chosen cutoffs and the exact bound of their false rejections."""
+    """(stratum, rule, cutoff, n_good, bound): chosen cutoffs and the exact bound of all rules' false rejections together."""
     own = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max(F.when(F.col("quality") > 0, 1).otherwise(0)).alias("y"))
-    value = {r: F.coalesce(F.try_divide(F.col(a), F.col(b)), F.lit(0.0)) for r, (a, b) in RULES.items()}
-    # place 0: exceeds the most lenient cutoff; the last place: exceeds none
-    place = {r: sum((F.when(v > c, 0).otherwise(1) for c in GRID[1:]), F.when(v > GRID[0], 0).otherwise(1)) for r, v in value.items()}
-    places = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), p.cast("int").alias("place")) for r, p in place.items()])).alias("p")
-    tally = measured.where(~F.col("base_failed")).join(own, "doc_id").select("stratum", "y", places).groupBy("stratum", "p.rule", "p.place", "y").agg(F.count("*").alias("n"))
-    tally = materialise(tally)
-    tests = max(1, tally.select("stratum").distinct().count()) * len(RULES)
+    steps = len(GRID) * len(RULES)
+    first = F.lit(steps)
+    for k, (a, b) in enumerate(RULES.values()):
+        value = F.coalesce(F.try_divide(F.col(a), F.col(b)), F.lit(0.0))
+        level = sum((F.when(value > c, 0).otherwise(1) for c in GRID[1:]), F.when(value > GRID[0], 0).otherwise(1))
+        first = F.least(first, F.when(level < len(GRID), level * len(RULES) + k).otherwise(steps))
+    once = measured.where(~F.col("base_failed")).select("doc_id", "stratum", first.cast("int").alias("step")).join(own, "doc_id").groupBy("doc_id").agg(F.min(F.struct("step", "stratum")).alias("r"), F.max("y").alias("y"))
+    tally = materialise(once.groupBy("r.stratum", "r.step", "y").agg(F.count("*").alias("n")))
+    tests = max(1, tally.select("stratum").distinct().count())
 
     def choose(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        for rule in RULES:
-            t = rows[rows["rule"] == rule]
-            good, bad = (np.bincount(t.loc[t.y == y, "place"], t.loc[t.y == y, "n"], len(GRID) + 1) for y in (1, 0))
-            c = certify(good, bad, risk / len(RULES), delta / tests)
-            k = int(good[: GRID.index(c) + 1].sum()) if c < inf else 0
-            out.append((key[0], rule, c, int(good.sum()), upper_bound(k, int(good.sum()), delta / tests) if good.sum() else 1.0))
-        return pd.DataFrame(out, columns=["stratum", "rule", "cutoff", "n_good", "bound"])
-
-    # one group holds a few dozen counts, whatever the size of the corpus
+        good, bad = (np.bincount(rows.loc[rows.y == y, "step"], rows.loc[rows.y == y, "n"], steps + 1) for y in (1, 0))
+        step = certified_step(good, bad, risk, delta / tests)
+        n, k = int(good.sum()), int(good[: step + 1].sum())
+        bound = upper_bound(k, n, delta / tests) if n else 1.0
+        return pd.DataFrame([(key[0], rule, cutoff_of(i, step), n, bound) for i, rule in enumerate(RULES)], columns=["stratum", "rule", "cutoff", "n_good", "bound"])
+
+    # one group holds at most a row for each step and label, whatever the size of the corpus
     return tally.groupBy("stratum").applyInPandas(choose, "stratum string, rule string, cutoff double, n_good long, bound double")
 
 

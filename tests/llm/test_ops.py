@@ -729,3 +729,78 @@ def test_counterfactuals_reduce_false_reports_of_neutral_mentions(spark):
 def test_sentences_that_name_a_group():
     assert toxicity.named_sentences("One woman left. Nothing here! A man, two boys\nthe OLD house") == sorted(["One woman left", " A man, two boys", "the OLD house"], key=lambda x: (__import__("zlib").crc32(x.encode()), x))
     assert len(toxicity.named_sentences(" ".join(f"the woman {i}." for i in range(50)))) == toxicity.SENTENCES
+
+
+def brute_verdicts(docs, labels):
+    """Verdicts of the quality rules by plain Python: path of cutoffs, binomial tails by summed terms."""
+    import math
+    import re
+
+    rules, grid = list(quality_rules.RULES), quality_rules.GRID
+    good_of = {}
+    for d, q in labels:
+        if d is not None and q is not None:
+            good_of[d] = max(good_of.get(d, 0), int(q > 0))
+    rows = []
+    for d, lang, text in docs:
+        n, _, symbols, dup, repeats = quality_rules.brute_counts(text)
+        lines = sum(bool(re.search(r"[^\x20\x09-\x0D]", x)) for x in (text or "").split("\n"))
+        values = {"symbols": symbols / n if n else 0, "dup_lines": dup / lines if lines else 0, "shouts": (text or "").count("!") / n if n else 0, "repeats": repeats / n if n else 0}
+        failed = n < 50 or 100 * repeats > 50 * n
+        rows.append((d, lang or "", failed, [values[r] for r in rules]))
+    path = [(g, k) for g in grid for k in range(len(rules))]
+    labelled = {}
+    for d, lang, failed, v in rows:
+        if d in good_of and not failed:
+            step = next((i for i, (g, k) in enumerate(path) if v[k] > g), len(path))
+            labelled[d] = min(labelled.get(d, (len(path) + 1, "")), (step, lang))
+    strata = {s for _, s in labelled.values()}
+    cut = {}
+    for s in strata:
+        good = [t for d, (t, x) in labelled.items() if x == s and good_of[d]]
+        bad = [t for d, (t, x) in labelled.items() if x == s and not good_of[d]]
+        best, at = 0.0, -1
+        for i in range(len(path)):
+            k, n, hit = sum(t <= i for t in good), len(good), sum(t <= i for t in bad)
+            tail = sum(math.comb(n, j) * quality_rules.RISK**j * (1 - quality_rules.RISK) ** (n - j) for j in range(k + 1))
+            if not n or k > quality_rules.RISK * n or tail > quality_rules.DELTA / len(strata):
+                break
+            gain = (hit / len(bad) if bad else 0) - k / n
+            if gain > best + 1e-12:
+                best, at = gain, i
+        cut[s] = at
+    return sorted((d if d is not None else -1, failed, not failed and not any(v[k] > g for g, k in path[: cut.get(lang, -1) + 1])) for d, lang, failed, v in rows)
+
+
+def test_quality_verdicts_by_brute_force(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    got = sorted((r["doc_id"], r["base_failed"], r["kept"]) for r in quality_rules.judge(docs, labels).collect())
+    want = brute_verdicts([(r["doc_id"], r["lang"], r["text"]) for r in docs.collect()], [(r["doc_id"], r["quality"]) for r in labels.collect()])
+    assert got == want
+    rejected = sum(not failed and not kept for _, failed, kept in got)
+    assert rejected > 0
+    cut = quality_rules.cutoffs(quality_rules.measure(docs), labels).collect()
+    assert all(r["bound"] <= quality_rules.RISK for r in cut if r["cutoff"] < float("inf"))
+
+
+def test_rows_that_repeat_an_id_are_one_trial(spark):
+    """Forty labelled documents certify nothing, also when each has five rows."""
+    rng = random.Random(30)
+    rows = [(i, words(rng, 60, 10**6)) for i in range(40)] * 5 + [(100 + i, "# | $ " * 30 + words(rng, 60, 10**6)) for i in range(5)]
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(40)] + [(100 + i, 0, 0) for i in range(5)], "doc_id long, quality int, toxic int")
+    cut = quality_rules.cutoffs(quality_rules.measure(docs_of(spark, rows)), labels).collect()
+    assert {(r["n_good"], r["cutoff"]) for r in cut} == {(40, float("inf"))}
+
+
+def test_joint_path_holds_the_risk():
+    """Over many draws, the true risk of the certified step exceeds the allowed one hardly ever; lone rules agree with the path."""
+    rng = np.random.default_rng(11)
+    steps = len(quality_rules.GRID) * len(quality_rules.RULES)
+    share = rng.dirichlet(np.ones(steps)) * 0.15
+    wrong = 0
+    for _ in range(300):
+        good = np.bincount(rng.choice(steps + 1, 400, p=np.append(share, 1 - share.sum())), minlength=steps + 1)
+        step = quality_rules.certified_step(good, np.bincount(rng.integers(0, steps + 1, 100), minlength=steps + 1), 0.05, 0.05)
+        wrong += step >= 0 and share[: step + 1].sum() > 0.05
+    assert wrong <= 300 * 0.05
+    assert [quality_rules.cutoff_of(k, 5) for k in range(4)] == [1.5, 1.5, 2.0, 2.0] and quality_rules.cutoff_of(3, 2) == float("inf")
