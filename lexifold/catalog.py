@@ -29,10 +29,10 @@ def put(name: str, f: Query, sql: str | None = None) -> None:
 # ---- SQL parts -------------------------------------------------------------------------
 
 
-#: Sets that are no single column: the hard family with 256 strings; urls and documents together.
+#: Sets that are no single column: the hard family with 256 strings; customers' names and documents together.
 OWN_SETS = {
     "hard": "SELECT repeat('0', 256) || lpad(bin(i), 8, '0') AS s FROM range(256) AS t(i)",
-    "mixed": "SELECT CAST(url AS VARCHAR) AS s FROM pages WHERE url IS NOT NULL UNION SELECT text FROM documents WHERE text IS NOT NULL",
+    "mixed": "SELECT c_name AS s FROM customer WHERE c_name IS NOT NULL UNION SELECT text FROM documents WHERE text IS NOT NULL",
 }
 
 
@@ -41,6 +41,11 @@ def _lcp(a: str, b: str) -> str:
     return f"coalesce(list_position(list_transform(range(1, {least} + 1), lambda i: {a}[i] = {b}[i]), false) - 1, {least})"
 
 
+def _long_lcp(a: str, b: str) -> str:
+    """The same by bisection, for strings of up to 2^20 characters: halves that are equal are added up."""
+    return f"list_reduce([0, 524288, 262144, 131072, 65536, 32768, 16384, 8192, 4096, 2048, 1024, 512, 256, 128, 64, 32, 16, 8, 4, 2, 1], lambda have, more: CASE WHEN left({a}, have + more) = left({b}, have + more) THEN have + more ELSE have END)"
+
+
 def ranked(name: str = "url") -> str:
     if name in OWN_SETS:
         return f"r AS (SELECT row_number() OVER (ORDER BY s) AS rank, s FROM ({OWN_SETS[name]}))"
@@ -224,7 +229,7 @@ def _encodings() -> None:
     put("rear_decode", _url(lambda ss: coding.decode(coding.rear_encode(ss), "rear", ss.df.select("rank", "s"), 64)), f"WITH {ranked()} SELECT rank, s FROM r")
     put("front_bucketed", _url(lambda ss: coding.front_bucketed(ss, 16)), f"WITH {lagged()} SELECT (rank - 1) // 16 AS bucket, rank, CASE WHEN (rank - 1) % 16 = 0 THEN 0 ELSE lcp END AS lcp, CASE WHEN (rank - 1) % 16 = 0 THEN s ELSE {cut} END AS suffix FROM l")
     put("rear_drop_sum", _url(coding.rear_path_lengths), f"WITH {counted()} SELECT sd AS sum_drop, e AS e_chars, sd <= e AS within FROM m")
-    put("front_bits_realised", _url(lambda ss: ss.df.agg(F.sum((F.octet_length("s") + 1 - F.col("lcp")) * 8).cast("long").alias("symbol_bits"), F.sum(2 * F.floor(F.log2(F.col("lcp") + 1)) + 1).cast("long").alias("lcp_bits"))), f"WITH {lagged()} SELECT CAST(sum((length(s) + 1 - lcp) * 8) AS BIGINT) AS symbol_bits, CAST(sum(2 * floor(log2(lcp + 1)) + 1) AS BIGINT) AS lcp_bits FROM l")
+    put("front_bits_realised", _url(lambda ss: coding.front_pack(ss).agg(F.sum("symbol_bits").alias("symbol_bits"), F.sum("lcp_bits").alias("lcp_bits"))), f"WITH {lagged()} SELECT CAST(sum((length(s) + 1 - lcp) * 8) AS BIGINT) AS symbol_bits, CAST(sum(2 * floor(log2(lcp + 1)) + 1) AS BIGINT) AS lcp_bits FROM l")
     put("hard_case", lambda s, d: tables.hard_case(s, 256), "SELECT repeat('0', 256) || lpad(bin(i), 8, '0') AS s FROM range(256) AS t(i)")
     put("restart_encode", _url(lambda ss: coding.restart_encode(ss, 1.0).select("rank", "lcp", "suffix", "copied")), restart_sql(1.0) + " SELECT z.rank, z.lcp, substring(l.s, z.lcp + 1) AS suffix, copied FROM z JOIN l USING (rank)")
     put("restart_bound", _url(lambda ss: coding.restart_audit(ss, 1.0)), restart_bound_sql(1.0))
@@ -327,11 +332,11 @@ def _paths(ss) -> DataFrame:
     return _by_block(ss, layouts.paths, "preorder long, rank long, parent long, degree long, lefts long, crossings long")
 
 
-def heavy_sql(name: str, block: int = LAYOUT_BLOCK, weighted: bool = False) -> str:
+def heavy_sql(name: str, block: int = LAYOUT_BLOCK, weights: str = "") -> str:
     """The heavy-path layout of each block by laminar intervals: x nodes, ch children, h their order by weight, light edges,
-    p paths (first and last string below their head, preorder number), f the path and the crossings of each string."""
-    n = "coalesce(n, 0)" if weighted else "1"
-    own = f"LEFT JOIN ({weights_sql(name)}) USING (s)" if weighted else ""
+    p paths (first and last string below their head, preorder number), f the path and the crossings of each string; ``weights``: SQL for (s, n)."""
+    n = "coalesce(n, 0)" if weights else "1"
+    own = f"LEFT JOIN ({weights}) USING (s)" if weights else ""
     return f"""{ranked(name)}, w AS (SELECT rank, s, {n} AS w, (rank - 1) // {block} AS b FROM r {own}),
 g AS (SELECT b, rank, s, lag(s) OVER (PARTITION BY b ORDER BY rank) AS q FROM w),
 x AS (SELECT DISTINCT b, left(s, lcp) AS v FROM (SELECT b, s, {_lcp("s", "q")} AS lcp FROM g WHERE q IS NOT NULL) UNION SELECT DISTINCT b, '' FROM w),
@@ -368,7 +373,7 @@ def _groups_sql(name: str) -> str:
 
 
 def _depth_sql(name: str) -> str:
-    one, two = (f"(WITH {heavy_sql(name, 1 << 20, heavy)} SELECT rank, crossings FROM f)" for heavy in (False, True))
+    one, two = (f"(WITH {heavy_sql(name, 1 << 20, w)} SELECT rank, crossings FROM f)" for w in ("", weights_sql(name)))
     parts = " UNION ALL ".join(f"SELECT '{k}' AS metric, round({v}, 3) AS value FROM t" for k, v in {"paths": "a", "paths_weighted": "z", "entropy": "h"}.items())
     return f"WITH {ranked(name)}, n AS ({weights_sql(name)}), q AS (SELECT rank, n / (sum(n) OVER ()) AS q FROM n JOIN r USING (s)), t AS (SELECT sum(q * a.crossings) AS a, sum(q * z.crossings) AS z, sum(-q * log2(q)) AS h FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank)) {parts}"
 
@@ -413,10 +418,12 @@ def _baselines() -> None:
     put("base_string_tree", lambda s, d: baselines.StringTree(u(s, d), 16).rank(p(s, d)), asked() + ANSWERS["rank"])
     put("base_oblivious_dynamic", lambda s, d: baselines.RestartDict(u(s, d), 1.0).rank(p(s, d)), asked() + ANSWERS["rank"])
     put("base_front_nodes", lambda s, d: cost.btree_nodes(u(s, d), 4096, "front"))
+    put("base_front_tree", lambda s, d: baselines.PrefixTree(u(s, d), 1024).rank(p(s, d)), asked() + ANSWERS["rank"])
     put("base_sorted_array", lambda s, d: baselines.sorted_array_prefix(u(s, d), p(s, d)), asked() + ANSWERS["prefix_range"])
-    form = {"base_oblivious_static": ("pointers", lambda: bounds.pointers(N, K, S), "n * log2(sg) + k * log2(n)"), "base_btrie": ("uncompressed", lambda: F.col(N) * F.log2(S) + F.col(K) * F.log2(N), "n * log2(sg) + k * log2(n)"), "base_text_index": ("jumps_per_query", lambda: F.col(N) / F.col(K), "n / k")}
+    form = {"base_oblivious_static": ("pointers", lambda: bounds.pointers(N, K, S), "n * log2(sg) + k * log2(n)"), "base_btrie": ("uncompressed", lambda: F.col(N) * F.log2(S) + F.col(K) * F.log2(N), "n * log2(sg) + k * log2(n)")}
     for name, (metric, column, sql) in form.items():
         put(name, _counts(lambda m=metric, c=column: {m: c()}), metric_sql({metric: sql}))
+    put("base_text_index", lambda s, d: p(s, d).agg(F.round(F.avg(F.length("pattern")), 3).alias("avg"), F.max(F.length("pattern")).cast("long").alias("max")), asked() + "SELECT round(avg(length(pattern)), 3) AS avg, max(length(pattern)) AS max FROM q")
     put("base_oblivious_dynamic_bits", _counts(lambda: {"bits": bounds.oblivious_dynamic(_front_up(), K, N, 1.0)}), metric_sql({"bits": f"2 * ({FRONT_SQL}) + k * log2(n)"}))
 
 
@@ -452,6 +459,7 @@ def _costs() -> None:
     put("node_fanout", lambda s, d: cost.fanout(cost.btree_nodes(dictionary(s, d, "c_name"), 4096, "rear")))
     put("accuracy_exact", _accuracy, "SELECT codec, kind, CAST(0 AS BIGINT) AS mismatches FROM (VALUES " + ", ".join(f"('{c}', '{k}')" for c in CODEC_NAMES for k in ("rank", "prefix_count")) + ") AS t(codec, kind)")
     put("decode_length_front", _url(lambda ss: cost.decode_length(ss, 0.0).select("avg", "max")), f"WITH {lagged()}, h AS (SELECT rank, s, lcp, sum(CASE WHEN lcp = 0 THEN 1 ELSE 0 END) OVER (ORDER BY rank) AS b FROM l), y AS (SELECT sum(length(s) - lcp) OVER (PARTITION BY b ORDER BY rank) / greatest(length(s), 1) AS x FROM h) SELECT round(avg(x), 3) AS avg, round(max(x), 3) AS max FROM y")
+    put("decode_length_sampled", lambda s, d: _decode_sampled(s, d, "hard"), f"WITH w AS (SELECT i, i // 64 AS b, 264 AS n, CASE WHEN i % 64 = 0 THEN 0 ELSE 256 + 8 - 1 - floor(log2(CAST(xor(i, i - 1) AS DOUBLE))) END AS lcp FROM range(256) AS t(i)), y AS (SELECT CASE WHEN b = 0 THEN 1.0 ELSE sum(n - lcp) OVER (PARTITION BY b ORDER BY i) / n END AS x FROM w) SELECT round(avg(x), 3) AS avg, round(max(x), 3) AS max FROM y")
     put("space_realised", lambda s, d: _realised(s, d, ("url", "c_name", "n_name", "props")))
 
 
@@ -481,6 +489,17 @@ def _realised(s: SparkSession, d: str, names: tuple[str, ...]) -> DataFrame:
     return out
 
 
+def _decode_sampled(s: SparkSession, d: str, name: str) -> DataFrame:
+    """What is read of a string's block, over the string's length, to rebuild it: of rear blocks all before it, of the others itself."""
+    ss = dictionary(s, d, name)
+    ix = index(s, d, "sampled", name).blocks.select("block_id", "first_rank", (F.col("first_rank") + F.col("n") - 1).alias("to"), "codec")
+    own = ss.df.select("rank", ((F.col("rank") - 1) / blocks.log_square(ss.size)).cast("long").alias("block_id"), F.length("s").alias("n"), "lcp_chars").join(ix, "block_id")
+    fresh = F.col("n") - F.when(F.col("rank") == F.col("first_rank"), 0).otherwise(F.col("lcp_chars"))
+    upto = F.sum(fresh).over(W.partitionBy("block_id").orderBy("rank"))
+    ratio = F.when(F.col("codec") == "rear", upto / F.greatest("n", F.lit(1))).otherwise(F.lit(1.0))
+    return own.select(ratio.alias("x")).agg(F.round(F.avg("x"), 3).alias("avg"), F.round(F.max("x"), 3).alias("max"))
+
+
 def _traced(spark: SparkSession, d: str, measure: Callable) -> DataFrame:
     """A measure of the traces of every codec and kind of query, with two columns that name them."""
     out, p = None, patterns(dictionary(spark, d, "url"))
@@ -566,24 +585,135 @@ def _eps_sweep(s: SparkSession, d: str) -> DataFrame:
 
 
 def _sigma(s: SparkSession, d: str) -> DataFrame:
-    """By language: rear coding against the lower bound on the bytes of the texts."""
-    out = None
-    for lang in ("en", "de", "fr", "es"):
-        ss = tables.string_set(read(s, d, "documents").where(F.col("lang") == lang), "text", 1)
-        row = trie.counts(ss).select(F.lit(lang).alias("lang"), F.lit("byte").alias("alphabet"), F.col(S).alias("sigma"), F.round(_rear_up() / _lt(), 3).alias("ratio"))
+    """By language and alphabet: rear coding against the lower bound on the texts; the alphabet is that of all texts."""
+    ss, out = _grouped(s, d, "documents", ("lang",), "text"), None
+    docs = tables.read(s, d, "documents").where("text is not null")
+    chars = docs.select(F.explode(F.array_distinct(F.split("text", ""))).alias("c")).where("c <> ''").distinct()
+    octets = docs.select(F.explode(F.array_distinct(F.expr("regexp_extract_all(hex(encode(text, 'utf-8')), '(..)')"))).alias("c")).distinct()
+    for alphabet, size in (("char", chars.count() + 1), ("byte", octets.count() + 1), ("bit", 2)):
+        own = cost.group_counts(ss, ["lang"], alphabet).withColumn(S, F.lit(size).cast("long"))
+        row = own.select("lang", F.lit(alphabet).alias("alphabet"), S, F.round(_rear_up() / _lt(), 3).alias("ratio"))
         out = row if out is None else out.unionAll(row)
     return out
 
 
+_GROUPED: dict[tuple, object] = {}
+
+
+def _grouped(s: SparkSession, d: str, table: str, labels: tuple[str, ...], column: str):
+    """The strings of a table's column as one set of labelled groups; written once per session."""
+    key = (s.sparkContext.applicationId, d, table, labels, column)
+    if key not in _GROUPED:
+        rows = read(s, d, table)
+        if "quality" in labels:
+            rows = rows.join(read(s, d, "labels").select("doc_id", "quality"), "doc_id", "left")
+        _GROUPED[key] = cost.groups_of(rows, list(labels), column)
+    return _GROUPED[key]
+
+
+def _group_sql(labels: str, source: str, alphabet: str) -> str:
+    """gc: per group k, e, t of its own trie, by texts in order within the group; x is the string in symbols of the alphabet."""
+    x = {"char": "text || chr(1)", "byte": "hex(encode(text)) || '00'", "bit": "hex(encode(text)) || '00'"}[alphabet]
+    # terminated by a symbol that sorts first; two hexadecimal digits make a byte, four bits one digit
+    n, lcp = {"char": ("length(x)", "h"), "byte": ("length(x) // 2", "h // 2"), "bit": ("4 * length(x)", "4 * h + 3 - CAST(floor(log2(xor(CAST(('0x' || x[h + 1]) AS INTEGER), CAST(('0x' || q[h + 1]) AS INTEGER)))) AS BIGINT)")}[alphabet]
+    branch = "count(q)" if alphabet == "bit" else {"char": "count(DISTINCT left(x, h)) FILTER (q IS NOT NULL)", "byte": "count(DISTINCT left(x, 2 * (h // 2))) FILTER (q IS NOT NULL)"}[alphabet]
+    return f"""tx AS (SELECT DISTINCT {labels}, {x} AS x, text FROM {source} WHERE text IS NOT NULL),
+lx AS (SELECT *, lag(x) OVER (PARTITION BY {labels} ORDER BY text) AS q FROM tx), hx AS (SELECT *, CASE WHEN q IS NULL THEN 0 ELSE {_long_lcp("x", "q")} END AS h FROM lx),
+cx AS (SELECT *, CASE WHEN q IS NULL THEN 0 ELSE {lcp} END AS lcp FROM hx),
+gx AS (SELECT {labels}, count(*) AS k, CAST(sum({n}) AS BIGINT) AS n, CAST(sum({n} - lcp) AS BIGINT) AS e, {branch} AS br, count(*) FILTER (q IS NOT NULL AND lcp = 0) > 0 AS rt FROM cx GROUP BY {labels}),
+gc AS (SELECT *, k + br + CASE WHEN rt THEN 0 ELSE 1 END AS t FROM gx)"""
+
+
+def _sigma_sql() -> str:
+    sigma = {"char": "(SELECT count(DISTINCT c) + 1 FROM (SELECT unnest(string_split(text, '')) AS c FROM documents) WHERE c <> '')", "byte": "(SELECT count(DISTINCT c) + 1 FROM (SELECT unnest(regexp_extract_all(hex(encode(text)), '..')) AS c FROM documents))", "bit": "2"}
+    parts = (f"SELECT * FROM (WITH {_group_sql('lang', 'documents', a)}, m AS (SELECT *, {z} AS sg FROM gc) SELECT lang, '{a}' AS alphabet, CAST(sg AS BIGINT) AS sigma, round(CAST(({REAR_SQL}) / ({LT_SQL}) AS DOUBLE), 3) AS ratio FROM m)" for a, z in sigma.items())
+    return " UNION ALL ".join(parts)
+
+
 def _fanouts(s: SparkSession, d: str) -> DataFrame:
     out = None
-    for page in (4096, 16384):
-        for codec in ("front", "rear", "centroid"):
-            row = cost.fanout(cost.btree_nodes(dictionary(s, d, "c_name"), page, codec)).select(F.lit(page).cast("long").alias("page"), F.lit(codec).alias("codec"), "fanout", "height")
-            out = row if out is None else out.unionAll(row)
+    for name in ("c_name", "url"):
+        for page in (4096, 16384, 65536):
+            for codec in ("front", "rear", "centroid"):
+                row = cost.fanout(cost.btree_nodes(dictionary(s, d, name), page, codec)).select(F.lit(name).alias("dataset"), F.lit(page).cast("long").alias("page"), F.lit(codec).alias("codec"), "fanout", "height")
+                out = row if out is None else out.unionAll(row)
+    return out
+
+
+PROBES = (16, 64, 256, 1024)
+
+
+def _document_probes(s: SparkSession, d: str) -> DataFrame:
+    """Of three sets of long strings: distinct prefixes of some lengths, looked up in the capped index, and the answers to all."""
+    out = None
+    for name in ("document", "html", "conversation"):
+        ss = dictionary(s, d, name)
+        every = ss.df.select(F.explode(F.array(*[F.struct(F.lit(n).cast("long").alias("chars"), F.left("s", F.lit(n)).alias("pattern")) for n in PROBES])).alias("x")).select("x.*").distinct()
+        asked = blocks.written(every.withColumn("qid", F.xxhash64("chars", "pattern")))
+        found = blocks.prefix_count(index(s, d, "capped", name), asked.select("qid", "pattern"))
+        row = asked.join(found, "qid").groupBy("chars").agg(F.count("*").alias("patterns"), F.sum("n").alias("answers")).select(F.lit(name).alias("dataset"), "chars", "patterns", "answers")
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
+def _document_probes_sql() -> str:
+    parts = []
+    for name in ("document", "html", "conversation"):
+        for n in PROBES:
+            parts.append(f"SELECT * FROM (WITH {ranked(name)}, q AS (SELECT DISTINCT left(s, {n}) AS p FROM r) SELECT '{name}' AS dataset, CAST({n} AS BIGINT) AS chars, count(DISTINCT p) AS patterns, count(*) AS answers FROM q JOIN r ON starts_with(s, p))")
+    return " UNION ALL ".join(parts)
+
+
+def _document_transfers(s: SparkSession, d: str) -> DataFrame:
+    """Pages touched by prefix queries on the same sets, answers among them, and the bits of each index."""
+    out = None
+    for name in ("document", "html", "conversation"):
+        ss, ix = dictionary(s, d, name), index(s, d, "capped", name)
+        asked = ss.df.select(F.col("rank").alias("qid"), F.left("s", F.lit(64)).alias("pattern"))
+        bits = ix.blocks.agg(F.sum("payload_bits").alias("bits"), F.count("*").alias("blocks"))
+        row = cost.block_transfers(blocks.traces(ix, asked, "prefix"), (4096, 65536)).crossJoin(F.broadcast(bits)).select(F.lit(name).alias("dataset"), "b", "avg", "p50", "p99", "max", "bits", "blocks")  # one row each
+        out = row if out is None else out.unionAll(row)
     return out
 
 
+def _four_queries(s: SparkSession, d: str) -> DataFrame:
+    """kind, id, value: member, rank, select and prefix over the urls by the capped index, every string asked."""
+    ss, ix = dictionary(s, d, "url"), index(s, d, "capped")
+    p = patterns_all(ss)
+    parts = {"member": blocks.member(ix, p).select("qid", F.col("found").cast("long")), "rank": blocks.rank(ix, p), "prefix": blocks.prefix_count(ix, p).select("qid", "n"), "select": blocks.select(ix, ss.df.select("rank")).select("rank", F.length("s").cast("long"))}
+    out = None
+    for kind, rows in parts.items():
+        row = rows.toDF("id", "value").select(F.lit(kind).alias("kind"), "id", "value")
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
+def _drift(s: SparkSession, d: str) -> DataFrame:
+    """Per day: queries, their entropy, how far their shares are from the day before's, and the paths they cross, by an
+    unweighted layout of the names and by one that is weighted by the first day's queries."""
+    ss = dictionary(s, d, "c_name")
+    days = blocks.written(streams.stream_weights(s, d).join(ss.df.select("rank", "s"), "s").select("day", "rank", "s", "n"))
+    first = days.agg(F.min("day")).first()[0]
+    total = days.groupBy("day").agg(F.sum("n").alias("total"))
+    q = days.join(total, "day").select("day", "rank", "total", (F.col("n") / F.col("total")).alias("q"))
+    before = q.select((F.col("day") + F.expr("interval 1 day")).alias("day"), "rank", F.col("q").alias("was"))
+    moved = q.select("day", "rank", "q").join(before, ["day", "rank"], "full").join(total.select("day"), "day").groupBy("day").agg((F.sum(F.abs(F.coalesce("q", F.lit(0.0)) - F.coalesce("was", F.lit(0.0)))) / 2).alias("drift"))
+    weighted = blocks.build(ss, "weighted", 1 << 20, days.where(F.col("day") == F.lit(first)).select("s", F.col("n").cast("double").alias("q")))
+    plain, heavy = (blocks.crossings(x).select("rank", F.col("crossings").alias(c)) for x, c in ((index(s, d, "centroid", "c_name", 1 << 20), "a"), (weighted, "b")))
+    out = q.join(plain, "rank").join(heavy, "rank").groupBy("day").agg(F.max("total").alias("n"), F.sum(-F.col("q") * F.log2("q")).alias("h"), F.sum(F.col("q") * F.col("a")).alias("a"), F.sum(F.col("q") * F.col("b")).alias("b")).join(moved, "day")
+    return out.select("day", "n", *[F.round(c, 3).alias(k) for c, k in (("h", "entropy"), ("drift", "drift"), ("a", "paths"), ("b", "paths_weighted"))])
+
+
+def _drift_sql() -> str:
+    days = "SELECT date_trunc('day', ts) AS day, 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS s, count(*) AS n FROM events WHERE s IN (SELECT c_name FROM customer) GROUP BY 1, 2"
+    first = f"SELECT s, n FROM ({days}) WHERE day = (SELECT min(day) FROM ({days}))"
+    one, two = (f"(WITH {heavy_sql('c_name', 1 << 20, w)} SELECT rank, crossings FROM f)" for w in ("", first))
+    return f"""WITH {ranked("c_name")}, ds AS (SELECT day, rank, n FROM ({days}) JOIN r USING (s)), q AS (SELECT day, rank, n, sum(n) OVER (PARTITION BY day) AS total, n / sum(n) OVER (PARTITION BY day) AS q FROM ds),
+was AS (SELECT day + INTERVAL 1 day AS day, rank, q AS w FROM q), mv AS (SELECT day, sum(abs(coalesce(q, 0) - coalesce(w, 0))) / 2 AS drift FROM q FULL JOIN was USING (day, rank) WHERE day IN (SELECT day FROM q) GROUP BY day),
+o AS (SELECT day, CAST(max(total) AS BIGINT) AS n, sum(-q * log2(q)) AS h, sum(q * a.crossings) AS pa, sum(q * z.crossings) AS pz FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank) GROUP BY day)
+SELECT day, n, round(h, 3) AS entropy, round(drift, 3) AS drift, round(pa, 3) AS paths, round(pz, 3) AS paths_weighted FROM o JOIN mv USING (day)"""
+
+
 def _workloads() -> None:
     put("w_fig1", lambda s, d: coding.rear_encode(tables.literal(s, list(tables.FIG1))).join(coding.front_encode(tables.literal(s, list(tables.FIG1))).select("rank", "lcp"), "rank").select("rank", "lcp", "suffix", "drop"), "SELECT * FROM (VALUES (1, 0, 'acaat', 0), (2, 3, 'cg', 2), (3, 3, 'ta', 2), (4, 0, 'ctataata', 5), (5, 5, 'g', 3), (6, 5, 'tac', 1), (7, 4, 'gt', 4)) AS t(rank, lcp, suffix, drop)")
     SQL["w_fig1"] = "SELECT CAST(rank AS BIGINT) AS rank, CAST(lcp AS BIGINT) AS lcp, suffix, CAST(drop AS BIGINT) AS drop FROM (" + SQL["w_fig1"] + ")"
@@ -600,8 +730,10 @@ def _workloads() -> None:
     for name, own in (("w_names", ("c_name", "s_name")), ("w_small", ("n_name", "p_brand", "priority", "event_type"))):
         put(name, _ranks_of(own), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked(x)}{ANSWERS['rank']})" for x in own))
         put(f"{name}_all", _ranks_of(own, patterns_all), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked_all(x)}{ANSWERS['rank']})" for x in own))
-    put("w_url", _answers("url", "capped", "member"), asked() + ANSWERS["member"])
+    put("w_url", _four_queries, asked_all() + "SELECT 'member' AS kind, qid AS id, CAST(EXISTS (SELECT 1 FROM r WHERE s = pattern) AS BIGINT) AS value FROM q UNION ALL SELECT 'rank', qid, count(s) FROM q LEFT JOIN r ON s <= pattern GROUP BY qid UNION ALL SELECT 'prefix', qid, count(*) FROM q JOIN r ON starts_with(s, pattern) GROUP BY qid UNION ALL SELECT 'select', rank, length(s) FROM r")
     put("w_documents", lambda s, d: index(s, d, "capped", "document").blocks.groupBy("codec").agg(F.count("*").alias("blocks"), F.sum("n").alias("strings"), F.sum("payload_bits").alias("bits")))
+    put("w_documents_probe", _document_probes, _document_probes_sql())
+    put("w_documents_transfers", _document_transfers)
     put("w_benchmark_probe", lambda s, d: query.prefix_count(dictionary(s, d, "document"), read(s, d, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("pattern"))).select(F.col("qid").alias("item_id"), "n"), "SELECT item_id, count(DISTINCT d.text) AS n FROM benchmark b JOIN documents d ON starts_with(d.text, b.text) GROUP BY item_id")
     put("w_weighted_parts", lambda s, d: _weighted_depth(s, d, "p_name"), _depth_sql("p_name"))
     put("w_weighted_urls", lambda s, d: _weighted_depth(s, d, "url"), _depth_sql("url"))
@@ -611,20 +743,31 @@ def _workloads() -> None:
     put("w_block_sweep", _sweep_block)
     put("w_B_sweep", lambda s, d: cost.block_transfers(blocks.traces(index(s, d, "centroid"), patterns(dictionary(s, d, "url")), "prefix")))
     put("w_node_fanout", _fanouts)
-    put("w_sigma", _sigma)
-    put("w_labels", lambda s, d: _labels(s, d), "SELECT lang, source, quality, count(*) AS docs, CAST(sum(octet_length(encode(text))) AS BIGINT) AS chars FROM documents LEFT JOIN labels USING (doc_id) GROUP BY ROLLUP (lang, source, quality)")
-    put("w_stream_queries", streams.stream_rank, "WITH " + ranked("c_name") + ", e AS (SELECT event_id, 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS pattern FROM events) SELECT event_id, pattern IN (SELECT s FROM r) AS found, (SELECT count(*) FROM r WHERE s <= pattern) AS rank FROM e")
+    put("w_sigma", _sigma, _sigma_sql())
+    put("w_labels", _labels, f"WITH dl AS (SELECT lang, source, quality, text FROM documents LEFT JOIN labels USING (doc_id)), {_group_sql('lang, source, quality', 'dl', 'char')}, m AS (SELECT *, (SELECT count(DISTINCT c) + 1 FROM (SELECT unnest(string_split(text, '')) AS c FROM documents) WHERE c <> '') AS sg FROM gc), z AS (SELECT lang, source, quality, k, n - k AS chars, {LT_SQL} AS bits FROM m) SELECT lang, source, quality, CAST(sum(k) AS BIGINT) AS strings, CAST(sum(chars) AS BIGINT) AS chars, round(CAST(sum(bits) AS DOUBLE), 2) AS bits FROM z GROUP BY ROLLUP (lang, source, quality)")
+    put("w_stream_queries", lambda s, d: streams.stream_rank(s, d, index(s, d, "centroid", "c_name")), "WITH " + ranked("c_name") + ", e AS (SELECT event_id, 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS pattern FROM events) SELECT event_id, pattern IN (SELECT s FROM r) AS found, (SELECT count(*) FROM r WHERE s <= pattern) AS rank FROM e")
     put("w_stream_weights", streams.stream_weights, "SELECT date_trunc('day', ts) AS day, 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS s, count(*) AS n FROM events GROUP BY 1, 2")
+    put("w_stream_drift", _drift, _drift_sql())
 
 
 def _labels(s: SparkSession, d: str) -> DataFrame:
-    own = read(s, d, "documents").select("doc_id", "lang", "source", F.octet_length("text").alias("n")).join(read(s, d, "labels").select("doc_id", "quality"), "doc_id", "left")
-    return own.rollup("lang", "source", "quality").agg(F.count("*").alias("docs"), F.sum("n").cast("long").alias("chars"))
+    """One dictionary of distinct texts per language, source and quality; strings, characters and least bits, rolled up."""
+    labels = ("lang", "source", "quality")
+    ss = _grouped(s, d, "documents", labels, "text")
+    symbols = read(s, d, "documents").where("text is not null").select(F.explode(F.array_distinct(F.split("text", ""))).alias("c")).where("c <> ''").distinct().count() + 1
+    own = cost.group_counts(ss, list(labels)).withColumn(S, F.lit(symbols).cast("long")).withColumn("quality", F.col("quality").cast("int")).withColumn("bits", _lt())
+    return own.rollup(*labels).agg(F.sum(K).alias("strings"), F.sum(F.col(N) - F.col(K)).alias("chars"), F.round(F.sum("bits"), 2).alias("bits"))
 
 
 # ---- surrounding operators -------------------------------------------------------------
 
 
+def _udaf_sql() -> str:
+    own = _group_sql("lang", "(SELECT DISTINCT lang, source AS text FROM documents)", "char")
+    sigma = "(SELECT count(DISTINCT c) + 1 FROM (SELECT unnest(string_split(text, '')) AS c FROM tx WHERE tx.lang IS NOT DISTINCT FROM gc.lang) WHERE c <> '')"
+    return f"WITH {own}, m AS (SELECT *, {sigma} AS sg FROM gc) SELECT lang, round(CAST({LT_SQL} AS DOUBLE), 3) AS bits FROM m"
+
+
 def _generic() -> None:
     put("scan_project_url", lambda s, d: read(s, d, "pages").select("page_id", "url"), "SELECT page_id, url FROM pages")
     put("filter_prefix", lambda s, d: read(s, d, "pages").where(F.col("url").startswith("https://")).select("page_id", "url"), "SELECT page_id, url FROM pages WHERE starts_with(url, 'https://')")
@@ -671,7 +814,7 @@ def _generic() -> None:
     put("stream_decayed_weights", streams.decayed)
     put("stream_dedup", streams.dedup, "SELECT DISTINCT user_id, event_type FROM events")
     put("udtf_prefix_range", lambda s, d: sqlapi.prefix_by_udtf(s, index(s, d, "centroid"), "https://"), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://')")
-    put("udaf_lt_bits", lambda s, d: sqlapi.lt_by_source(s, read(s, d, "documents")))
+    put("udaf_lt_bits", lambda s, d: sqlapi.lt_by_source(s, read(s, d, "documents")), _udaf_sql())
     put("datasource_prefix", lambda s, d: sqlapi.read_index(s, index(s, d, "centroid")).where(F.col("s").startswith("https://")), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://')")
 
 

@@ -73,8 +73,10 @@ def lt_by_source(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
 
 class _Part(InputPartition):
-    def __init__(self, rows: list[tuple[int, str, str]]):
-        super().__init__(rows)
+    """A file and one of its row groups."""
+
+    def __init__(self, place: tuple[str, int]):
+        super().__init__(place)
 
 
 class IndexReader(DataSourceReader):
@@ -101,25 +103,35 @@ class IndexReader(DataSourceReader):
         data = ds.dataset(self.path, format="parquet")
         parts = []
         for fragment in data.get_fragments():
-            meta = fragment.to_table(columns=["first", "last"], schema=data.schema)
-            keep = [i for i, (a, b) in enumerate(zip(meta.column("first").to_pylist(), meta.column("last").to_pylist(), strict=True)) if self._meets(a, b)]
-            parts += [_Part((fragment.path, keep[i : i + 64])) for i in range(0, len(keep), 64)]
-        return parts or [_Part(("", []))]
-
-    def _meets(self, first: str, last: str) -> bool:
-        if self.starts is not None and (last < self.starts or first > self.starts and not first.startswith(self.starts)):
-            return False
-        if self.low is not None and last.encode() < self.low.encode():
+            # footers only: the least first and the greatest last string of each row group
+            for group in fragment.row_groups:
+                known = group.statistics or {}
+                if "first" not in known or "last" not in known or self._meets(known["first"]["min"], known["last"]["max"], False):
+                    parts.append(_Part((fragment.path, group.id)))
+        return parts or [_Part(("", -1))]
+
+    def _meets(self, first: str, last: str, exact: bool = True) -> bool:
+        """Whether a block, or a group of blocks, of strings from ``first`` to ``last`` can hold an answer; bounds of groups may be cut short."""
+        if self.starts is not None:
+            p = self.starts.encode()
+            if (exact and last.encode() < p) or (not exact and last.encode()[: len(p)] < p[: len(last.encode())]) or first.encode()[: len(p)] > p:
+                return False
+        if self.low is not None and exact and last.encode() < self.low.encode():
             return False
         return self.high is None or first.encode() <= self.high.encode()
 
     def read(self, partition: _Part) -> Iterator[tuple]:
-        path, keep = partition.value
-        if not keep:
+        path, group = partition.value
+        if group < 0:
             return
         import pyarrow.parquet as pq
 
-        table = pq.read_table(path, columns=["codec", "payload", "first_rank"]).take(keep)
+        file = pq.ParquetFile(path)
+        ends = file.read_row_group(group, columns=["first", "last"])
+        keep = [i for i, (a, b) in enumerate(zip(ends.column("first").to_pylist(), ends.column("last").to_pylist(), strict=True)) if self._meets(a, b)]
+        if not keep:
+            return
+        table = file.read_row_group(group, columns=["codec", "payload", "first_rank"]).take(keep)
         for c, p, base in zip(*(table.column(x).to_pylist() for x in ("codec", "payload", "first_rank")), strict=True):
             block = CODECS[c](p)
             lo, hi = block.prefix(self.starts.encode()) if self.starts is not None else (0, block.n - 1)

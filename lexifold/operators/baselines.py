@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import coding, query, trie
@@ -87,16 +88,16 @@ class StringTree:
         return all_q.join(out, "qid", "left").select("qid", F.coalesce("rank", F.lit(0)).cast("long").alias("rank"))
 
 
-class RestartDict:
-    """Restart-coded blocks with a router on the copied strings: the dynamic prior structure, laid out once."""
+class Runs:
+    """Front-coded runs that each begin with a whole string, under a router of those strings: ``entries`` (block_id, rank, lcp, suffix, copied)."""
 
-    def __init__(self, ss: StringSet, eps: float):
-        self.entries = written(coding.restart_heads(ss, eps).select("block_id", "rank", "lcp", "suffix", "copied"))
-        # the copied strings are a set of their own, in the order of their blocks
-        self.router = string_set(self.entries.where("copied").select(F.col("suffix").alias("s")), "s", max(1, len(ss.heads)))
+    def __init__(self, entries: DataFrame, parts: int):
+        self.entries = written(entries.select("block_id", "rank", "lcp", "suffix", "copied"))
+        # the whole strings are a set of their own, in the order of their runs, numbered from 1
+        self.router = string_set(self.entries.where("copied").select(F.col("suffix").alias("s")), "s", max(1, parts))
 
     def rank(self, queries: DataFrame) -> DataFrame:
-        """qid, rank: the copied string before the pattern, then entries decoded one by one."""
+        """qid, rank: the whole string before the pattern, then entries decoded one by one."""
         import pyarrow as pa
 
         q = query.located(self.router, queries).withColumnRenamed("upto", "block_id")
@@ -117,3 +118,26 @@ class RestartDict:
             return pa.table([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], schema=schema)
 
         return q.groupBy("block_id").cogroup(self.entries.groupBy("block_id")).applyInArrow(probe, "qid long, rank long")
+
+
+class RestartDict(Runs):
+    """Restart-coded blocks with a router on the copied strings: the dynamic prior structure, laid out once."""
+
+    def __init__(self, ss: StringSet, eps: float):
+        super().__init__(coding.restart_heads(ss, eps), len(ss.heads))
+
+
+class PrefixTree(Runs):
+    """A prefix tree's leaves: pages of a fixed size, front-coded one by one, under their first strings."""
+
+    def __init__(self, ss: StringSet, page_bytes: int):
+        from ..plans.cost import pages
+
+        leaf = written(pages(ss, page_bytes, "front").select(F.col("node_id").alias("rank")))
+        number = string_set(leaf.join(ss.df.select("rank", "s"), "rank"), "s", max(1, len(ss.heads))).df.select(F.col("rank").alias("own"), "s")
+        heads = ss.df.select("rank", "s").join(number, "s").select("rank", "own")
+        before = W.partitionBy("pid").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
+        rows = ss.df.join(heads, "rank", "left").withColumn("block_id", F.last("own", ignorenulls=True).over(before))  # a page ends with its partition
+        whole = F.col("own").isNotNull()
+        lcp = F.when(whole, 0).otherwise(F.col("lcp_chars")).cast("long")
+        super().__init__(rows.select("block_id", "rank", lcp.alias("lcp"), F.when(whole, F.col("s")).otherwise(F.expr("substring(s, cast(lcp_chars as int) + 1)")).alias("suffix"), whole.alias("copied")), len(ss.heads))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
@@ -36,6 +37,61 @@ def rear_path_lengths(ss: StringSet) -> DataFrame:
     return out.withColumn("within", F.col("sum_drop") <= F.col("e_chars"))
 
 
+PACKED = "block_id long, n long, symbol_bits long, lcp_bits long, symbols binary, lcps binary"
+
+
+def gamma_bits(values: np.ndarray) -> np.ndarray:
+    """Elias gamma codes of positive numbers, one after the other, as single bits."""
+    wide = np.floor(np.log2(np.maximum(values, 1))).astype(np.int64) + 1
+    size = 2 * wide - 1
+    ends = np.cumsum(size)
+    place = np.arange(int(ends[-1]) if len(ends) else 0) - np.repeat(ends - size, size)
+    shift = np.repeat(size, size) - 1 - place
+    return ((np.repeat(values, size) >> np.minimum(shift, 62)) & (shift < np.repeat(wide, size))).astype(np.uint8)
+
+
+def gamma_numbers(bits: np.ndarray, n: int) -> list[int]:
+    out, at = [], 0
+    for _ in range(n):
+        zeros = 0
+        while not bits[at]:
+            at, zeros = at + 1, zeros + 1
+        value = 0
+        for b in bits[at : at + zeros + 1].tolist():
+            value = 2 * value + b
+        out.append(value)
+        at += zeros + 1
+    return out
+
+
+def front_pack(ss: StringSet, block: int = 4096) -> DataFrame:
+    """Front coding as bits, by blocks of ranks: terminated suffixes byte by byte, common prefixes in gamma code.
+
+    Entries don't begin anew with a block: all blocks together are one sequence, as long as the set's own entries.
+    """
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("rank")
+        lcp = np.array(table.column("lcp").to_pylist(), np.int64)
+        text = b"".join(s.encode()[x:] + b"\0" for s, x in zip(table.column("s").to_pylist(), lcp.tolist(), strict=True))
+        bits = gamma_bits(lcp + 1)
+        row = [table.column("block_id")[0].as_py(), len(lcp), 8 * len(text), len(bits), text, np.packbits(bits).tobytes()]
+        return pa.table([pa.array([v], t) for v, t in zip(row, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=[x.split()[0] for x in PACKED.split(", ")])
+
+    return ss.df.select(((F.col("rank") - 1) / block).cast("long").alias("block_id"), "rank", "s", "lcp").groupBy("block_id").applyInArrow(run, PACKED)
+
+
+def front_unpack(blocks: list[tuple[int, bytes, int, bytes]]) -> list[str]:
+    """The strings of consecutive blocks (n, symbols, lcp bits, lcps), from the first on; for tests."""
+    out, last = [], b""
+    for n, text, size, lcps in blocks:
+        suffixes = text.split(b"\0")
+        for x, s in zip(gamma_numbers(np.unpackbits(np.frombuffer(lcps, np.uint8), count=size), n), suffixes, strict=False):
+            last = last[: x - 1] + s
+            out.append(last.decode())
+    return out
+
+
 def _decode(kind: str, column: str):
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("rank")

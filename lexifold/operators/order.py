@@ -68,6 +68,10 @@ def _bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (np.frombuffer(data, np.uint8) if data is not None and data.size else np.zeros(0, np.uint8)), o
 
 
+#: Leading zero bits of a byte.
+LEAD_BITS = np.array([8 - x.bit_length() for x in range(256)], np.int64)
+
+
 def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Common prefix with, and length of, the string before; -1 for a partition's first."""
     last: bytes | None = None
@@ -82,6 +86,11 @@ def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bounds = np.concatenate(([0], offs - base + len(head)))
         lcp = common_prefixes(joined, bounds[:-1], bounds[1:])
         length = np.diff(bounds)
+        # the bits that the first differing bytes share; a string ends with byte 0
+        padded = np.append(joined, np.uint8(0))
+        place = np.minimum(lcp, length[:-1]) + bounds[:-2], np.minimum(lcp, length[1:]) + bounds[1:-1]
+        left, right = (np.where(lcp < n, padded[np.minimum(x, len(joined))], 0) for x, n in zip(place, (length[:-1], length[1:]), strict=True))
+        bits = LEAD_BITS[(left ^ right).astype(np.int64)]
         # a common prefix in characters ends at a character's start
         start = (joined & 0xC0) != 0x80
         upto = np.concatenate(([0], np.cumsum(start)))
@@ -91,9 +100,9 @@ def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n_chars = upto[bounds[1:]] - upto[bounds[:-1]]
         prev_len, prev_chars = length[:-1].copy(), n_chars[:-1].copy()
         if last is None:
-            lcp[0] = chars[0] = prev_len[0] = prev_chars[0] = -1
+            lcp[0] = chars[0] = prev_len[0] = prev_chars[0] = bits[0] = -1
         last = data[int(bounds[-2]) - len(head) :].tobytes()
-        yield pa.RecordBatch.from_arrays([batch.column("s"), batch.column("mid"), pa.array(lcp), pa.array(chars), pa.array(prev_len), pa.array(prev_chars)], names=["s", "mid", "lcp", "lcp_chars", "prev_len", "prev_chars"])
+        yield pa.RecordBatch.from_arrays([batch.column("s"), batch.column("mid"), pa.array(lcp), pa.array(chars), pa.array(prev_len), pa.array(prev_chars), pa.array(bits)], names=["s", "mid", "lcp", "lcp_chars", "prev_len", "prev_chars", "lcp_bits"])
 
 
 @dataclass
@@ -112,11 +121,15 @@ class Part:
 
 @dataclass
 class StringSet:
-    """``df``: rank, s, pid, lcp, lcp_chars, prev_len, prev_chars; one row per string."""
+    """``df``: rank, s, pid, lcp, lcp_chars, prev_len, prev_chars, lcp_bits; one row per string.
+
+    ``lcp_bits`` are the bits that the first differing bytes share, the terminator among them.
+    """
 
     df: DataFrame
     size: int
     heads: list[Part]
+    bytes: int = 0
     counted: DataFrame | None = None
 
     @property
@@ -129,6 +142,15 @@ class StringSet:
         return rows.coalesce(1).sortWithinPartitions("rank") if len(self.heads) <= 1 else rows.repartition(len(self.heads), "pid").sortWithinPartitions("pid", "rank")
 
 
+def estimated_bytes(df: DataFrame) -> int:
+    """Spark's own estimate of a table's size, but no more than four times what it reads: joins are estimated as products."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    # rows that the driver makes have no known size
+    return min(int(str(plan.stats().sizeInBytes())), 4 * sum(x for x in sizes if x < 1 << 60))
+
+
 def string_set(df: DataFrame, column: str, n_parts: int | None = None) -> StringSet:
     """The set of a column's non-null values.  Values are compared as UTF-8 bytes.
 
@@ -136,63 +158,64 @@ def string_set(df: DataFrame, column: str, n_parts: int | None = None) -> String
     """
     distinct = df.select(F.col(column).cast("string").alias("s")).where(F.col("s").isNotNull()).distinct()
     if n_parts is None:
-        size = int(str(df.select(column)._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-        n_parts = max(1, min(100_000, size // PART_BYTES))
+        n_parts = max(1, min(100_000, estimated_bytes(df.select(column)) // PART_BYTES))
     dealt = distinct.coalesce(1) if n_parts == 1 else distinct.repartitionByRange(n_parts, "s")
     ordered = dealt.sortWithinPartitions("s").withColumn("mid", F.monotonically_increasing_id())
-    table = written(ordered.mapInArrow(_annotate, "s string, mid long, lcp long, lcp_chars long, prev_len long, prev_chars long"))
+    table = written(ordered.mapInArrow(_annotate, "s string, mid long, lcp long, lcp_chars long, prev_len long, prev_chars long, lcp_bits long"))
     pid, place = F.shiftright("mid", 33), F.col("mid").bitwiseAND((1 << 33) - 1)
     table = table.withColumn("pid", pid.cast("int")).withColumn("place", place)
-    heads, seams = _seams(table)
+    heads, seams, held = _seams(table)
     size = heads[-1].base + heads[-1].rows if heads else 0
     spark = df.sparkSession
-    bases = F.broadcast(spark.createDataFrame(seams or [(0, 0, 0, 0, 0, 0)], "pid int, base long, h_lcp long, h_chars long, h_len long, h_n long"))
+    bases = F.broadcast(spark.createDataFrame(seams or [(0,) * 7], "pid int, base long, h_lcp long, h_chars long, h_len long, h_n long, h_bits long"))
     fix = lambda c, h: F.when(F.col(c) < 0, F.col(h)).otherwise(F.col(c)).alias(c)
-    out = table.join(bases, "pid").select((F.col("base") + F.col("place") + 1).alias("rank"), "s", "pid", fix("lcp", "h_lcp"), fix("lcp_chars", "h_chars"), fix("prev_len", "h_len"), fix("prev_chars", "h_n"))
-    return check_terminator(StringSet(out, size, heads))
+    out = table.join(bases, "pid").select((F.col("base") + F.col("place") + 1).alias("rank"), "s", "pid", fix("lcp", "h_lcp"), fix("lcp_chars", "h_chars"), fix("prev_len", "h_len"), fix("prev_chars", "h_n"), fix("lcp_bits", "h_bits"))
+    return check_terminator(StringSet(out, size, heads, held))
 
 
 #: Bytes of all partitions' separating prefixes that the driver may hold.
 MAX_HEADS = 256 << 20
 
 
-def _seams(table: DataFrame) -> tuple[list[Part], list[tuple]]:
-    """Of each partition its head, and how its first string follows the last one before it.
+def _seams(table: DataFrame) -> tuple[list[Part], list[tuple], int]:
+    """Of each partition its head, and how its first string follows the last one before it; and the bytes of all strings.
 
     The partitions' first and last strings are compared where they are; the driver gets numbers and
     the shortest prefixes that separate neighbours, of bounded size together.
     """
-    ends = table.groupBy("pid").agg(F.count("*").alias("n"), F.min("s").alias("low"), F.max("s").alias("high"))
-    near = ends.withColumn("last", F.lag("high").over(W.orderBy("pid"))).select("pid", "n", "low", "last")  # one row per partition
+    ends = table.groupBy("pid").agg(F.count("*").alias("n"), F.min("s").alias("low"), F.max("s").alias("high"), F.sum(F.octet_length("s")).alias("size"))
+    near = ends.withColumn("last", F.lag("high").over(W.orderBy("pid"))).select("pid", "n", "low", "last", "size")  # one row per partition
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = [_head(last, low) for low, last in zip(b.column("low").to_pylist(), b.column("last").to_pylist(), strict=True)]
             cut = [low[: r[1] + 1] for low, r in zip(b.column("low").to_pylist(), rows, strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("n"), pa.array(cut, pa.string()), *(pa.array([r[i] for r in rows], pa.int64()) for i in range(4))], names=["pid", "n", "low", "h_lcp", "h_chars", "h_len", "h_n"])
+            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("n"), b.column("size"), pa.array(cut, pa.string()), *(pa.array([r[i] for r in rows], pa.int64()) for i in range(5))], names=["pid", "n", "size", "low", "h_lcp", "h_chars", "h_len", "h_n", "h_bits"])
 
-    small = written(near.mapInArrow(compare, "pid int, n long, low string, h_lcp long, h_chars long, h_len long, h_n long"))
+    small = written(near.mapInArrow(compare, "pid int, n long, size long, low string, h_lcp long, h_chars long, h_len long, h_n long, h_bits long"))
     held = small.agg(F.sum(F.octet_length("low"))).first()[0] or 0
     if held > MAX_HEADS:
         raise ValueError(f"the partitions' separating prefixes take {held} bytes: too many for the driver; use fewer partitions")
-    heads, seams, base = [], [], 0
+    heads, seams, base, size = [], [], 0, 0
     for r in small.orderBy("pid").collect():
         if heads:
             heads[-1].carry = r["h_chars"]
         heads.append(Part(r["pid"], r["n"], base, r["low"]))
-        seams.append((r["pid"], base, r["h_lcp"], r["h_chars"], r["h_len"], r["h_n"]))
+        size += r["size"]
+        seams.append((r["pid"], base, r["h_lcp"], r["h_chars"], r["h_len"], r["h_n"], r["h_bits"]))
         base += r["n"]
-    return heads, seams
+    return heads, seams, size
 
 
-def _head(last: str | None, low: str) -> tuple[int, int, int, int]:
-    """Common prefix of a partition's first string with the one before, in bytes and characters, and that one's lengths."""
+def _head(last: str | None, low: str) -> tuple[int, int, int, int, int]:
+    """Common prefix of a partition's first string with the one before, in bytes and characters, that one's lengths, and the shared bits."""
     if last is None:
-        return 0, 0, 0, 0
+        return 0, 0, 0, 0, 0
     a, b = last.encode(), low.encode()
     n = next((i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))
     c = next((i for i, (x, y) in enumerate(zip(last, low, strict=False)) if x != y), min(len(last), len(low)))
-    return n, c, len(a), len(last)
+    x, y = a + b"\0", b + b"\0"
+    return n, c, len(a), len(last), int(LEAD_BITS[x[n] ^ y[n]])
 
 
 def by_part(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordBatch]]:

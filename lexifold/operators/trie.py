@@ -215,6 +215,26 @@ def _all_nodes(ss: StringSet, want: str) -> DataFrame:
     return inside.unionByName(shared)
 
 
+def spans(ss: StringSet, column: str = "lcp_chars") -> DataFrame:
+    """lo, hi, depth, degree of the internal nodes, depths in characters (lcp_chars) or bytes (lcp)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, walk, out = None, None, []
+        for pid, b in by_part(batches):
+            if pid != now:
+                now, walk = pid, _Walk(lambda text, depth, lo, hi, more, parent: out.append((lo, hi, depth, more)))
+            for rank, x in zip(b.column("rank").to_pylist(), b.column(column).to_pylist(), strict=True):
+                if rank > 1:
+                    walk.step(rank, x, "")
+            cols = list(zip(*out, strict=True)) if out else [[]] * 4
+            out.clear()
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in cols], names=["lo", "hi", "depth", "degree"])
+
+    inside = ss.sorted(column).mapInArrow(run, "lo long, hi long, depth long, degree long")
+    shared = ss.spark.createDataFrame(stitched(ss, column)[1], "depth long, lo long, hi long, degree long, parent_depth long")
+    return inside.unionByName(shared.select("lo", "hi", "depth", "degree"))
+
+
 def nodes(ss: StringSet) -> DataFrame:
     """Internal nodes: prefix, depth, lo, hi, degree; by a stack per partition and a stitched spine."""
     return _all_nodes(ss, "nodes").select("prefix", "depth", "lo", "hi", "degree")

@@ -260,6 +260,12 @@ def member(d: Dictionary, queries: DataFrame) -> DataFrame:
     return queries.where("pattern is not null").join(hits, "qid", "left").select("qid", "pattern", F.coalesce("hit", F.lit(False)).alias("found"))
 
 
+def lookup(d: Dictionary, queries: DataFrame) -> DataFrame:
+    """qid, found, rank of each pattern, by one probe."""
+    best = probe(d, queries, "rank").groupBy("qid").agg(F.max("upto").alias("rank"), F.max("member").alias("found"))
+    return queries.where("pattern is not null").select("qid").join(best, "qid", "left").select("qid", F.coalesce("found", F.lit(False)).alias("found"), F.coalesce("rank", F.lit(0)).cast("long").alias("rank"))
+
+
 def rank(d: Dictionary, queries: DataFrame) -> DataFrame:
     """qid, rank: strings at most the pattern."""
     best = probe(d, queries, "rank").groupBy("qid").agg(F.max("upto").alias("rank"))

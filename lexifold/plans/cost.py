@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 
 from ..functions import bounds
 from ..operators import coding, trie
-from ..operators.order import StringSet
+from ..operators.codecs import END, Centroid, _lcp
+from ..operators.order import StringSet, string_set, written
 from . import blocks
 
 TRANSFER_SIZES = (64, 512, 4096, 65536, 1 << 20)
@@ -105,48 +106,120 @@ def block_overhead(ss: StringSet, block: int) -> DataFrame:
     return ss.df.where((F.col("rank") - 1) % block == 0).agg(F.coalesce(F.sum("lcp"), F.lit(0)).cast("long").alias("repeated_chars"), F.count("*").alias("blocks"))
 
 
-def btree_nodes(ss: StringSet, page_bytes: int, codec: str) -> DataFrame:
-    """level, node_id, n, bytes: pages of a prefix tree, filled one after the other up to a size.
+def _gamma(n: int) -> int:
+    """Bits of a number's gamma code."""
+    return 2 * n.bit_length() - 1
+
+
+def _page_sizes(codec: str):
+    """How many of some strings, from a place on, fill one page, and the bytes they take, by really packing them."""
+
+    def coded(strings: list[bytes], at: int, page_bytes: int) -> tuple[int, int]:
+        bits, last, n = 0, b"", 0
+        for s in strings[at:]:
+            x = _lcp(last, s) if n else 0
+            # the suffix, its length, and how much of the string before stays, or goes
+            more = 8 * (len(s) - x) + _gamma(len(s) - x + 1) + _gamma((x if codec == "front" else len(last) - x) + 1)
+            if n and bits + more > 8 * page_bytes:
+                break
+            bits, last, n = bits + more, s, n + 1
+        return n, -(-bits // 8)
+
+    def laid_out(strings: list[bytes], at: int, page_bytes: int) -> tuple[int, int]:
+        size = lambda n: len(Centroid.encode(strings[at : at + n]))
+        most = len(strings) - at
+        low, high, step = 1, most, 16
+        while low < most and size(min(low + step, most)) <= page_bytes:
+            low, step = min(low + step, most), 2 * step
+        high = min(low + step, most) if low < most else most
+        while low < high:
+            mid = (low + high + 1) // 2
+            low, high = (mid, high) if size(mid) <= page_bytes else (low, mid - 1)
+        return low, size(low)
+
+    return laid_out if codec == "centroid" else coded
 
-    A string costs its packed entry: for front and rear coding its suffix and two bytes, for the
-    heavy-path layout its compact characters and half a byte.  The separators of a level, the
-    shortest prefixes that tell its pages apart, fill the next.
+
+#: Strings that a task packs into pages at a time; pages end there.
+PAGE_RUN = 1 << 14
+
+
+def pages(ss: StringSet, page_bytes: int, codec: str) -> DataFrame:
+    """node_id, n, bytes, s, lcp_chars: leaf pages filled one after the other up to a size, by what their strings take packed.
+
+    A page is named by the rank of its first string.  Each run of ``PAGE_RUN`` ranks is packed by itself.  A page holds a
+    string at least, so one that is longer than a page makes a page of its own, larger than the others.
     """
     import pyarrow as pa
 
-    fixed = {"front": 2.0, "rear": 2.0, "centroid": 0.5}[codec]
+    fill = _page_sizes(codec)
 
-    def cut(batches):
-        size, n, node, rows = 0.0, 0, 0, []
-        for b in batches:
-            for s, x in zip(b.column("s").to_pylist(), b.column("lcp").to_pylist(), strict=True):
-                whole = len(s.encode()) + 1
-                own = (whole if n == 0 else whole - x) + fixed
-                if n and size + own > page_bytes:
-                    rows.append((node, n, int(size), first, lcp))
-                    node, n, size, own = node + 1, 0, 0.0, whole + fixed
-                if n == 0:
-                    first, lcp = s, x
-                size += own
-                n += 1
-        if n:
-            rows.append((node, n, int(size), first, lcp))
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
-        yield pa.RecordBatch.from_arrays([*(pa.array(list(c), pa.int64()) for c in cols[:3]), pa.array(list(cols[3]), pa.string()), pa.array(list(cols[4]), pa.int64())], names=["node_id", "n", "bytes", "s", "lcp"])
-
-    from ..operators.order import string_set, written
+    def cut(table: pa.Table) -> pa.Table:
+        table = table.sort_by("rank")
+        own, lcps, first = table.column("s").to_pylist(), table.column("lcp_chars").to_pylist(), table.column("rank")[0].as_py()
+        strings, at, rows = [s.encode() + END for s in own], 0, []
+        while at < len(strings):
+            n, size = fill(strings, at, page_bytes)
+            rows.append((first + at, n, size, own[at], lcps[at]))
+            at += n
+        cols = list(zip(*rows, strict=True))
+        return pa.table([*(pa.array(list(c), pa.int64()) for c in cols[:3]), pa.array(list(cols[3]), pa.string()), pa.array(list(cols[4]), pa.int64())], names=["node_id", "n", "bytes", "s", "lcp_chars"])
+
+    rows = ss.df.select(((F.col("rank") - 1) / PAGE_RUN).cast("long").alias("run"), "rank", "s", "lcp_chars")
+    return rows.groupBy("run").applyInArrow(cut, "node_id long, n long, bytes long, s string, lcp_chars long")
 
+
+def btree_nodes(ss: StringSet, page_bytes: int, codec: str) -> DataFrame:
+    """level, node_id, n, bytes: the pages of a prefix tree whose nodes are packed by a codec.
+
+    The separators of a level, the shortest prefixes that tell its pages apart, fill the next.
+    """
     level, now, out = 0, ss, None
     while True:
-        one = written(now.df.select("rank", "s", "lcp").coalesce(1).sortWithinPartitions("rank").mapInArrow(cut, "node_id long, n long, bytes long, s string, lcp long"))
+        one = written(pages(now, page_bytes, codec))
         rows = one.select(F.lit(level).cast("long").alias("level"), "node_id", "n", "bytes")
         out = rows if out is None else out.unionAll(rows)
-        if one.count() <= 1 or level > 12:
+        count = one.count()
+        if count <= 1 or count >= now.size:
             return out
-        now = string_set(one.select(F.left("s", (F.col("lcp") + 1).cast("int")).alias("s")), "s", 1)
+        now = string_set(one.select(F.expr("substring(s, 1, cast(lcp_chars as int) + 1)").alias("s")), "s")
         level += 1
 
 
+#: Stands between a group's label and a string in a set of several groups; labels do not hold it.
+MARK = "\x01"
+
+
+def groups_of(df: DataFrame, labels: list[str], column: str) -> StringSet:
+    """One set for the strings of all groups: each behind its group's label, so that no group is one task's load."""
+    label = F.to_json(F.struct(*[F.col(c).cast("string").alias(c) for c in labels]))
+    return string_set(df.where(F.col(column).isNotNull()).select(F.concat(label, F.lit(MARK), column).alias("s")), "s")
+
+
+def group_counts(ss: StringSet, labels: list[str], alphabet: str = "char") -> DataFrame:
+    """The label columns and k_strings, n_chars, e_chars, t_nodes of each group's own compact trie, its strings terminated.
+
+    ``alphabet``: char, byte or bit.  A group's trie is the part of the common one below its label.
+    """
+    label = F.substring_index("s", MARK, 1)
+    size = {"char": F.length, "byte": F.octet_length, "bit": F.octet_length}[alphabet]
+    unit = 8 if alphabet == "bit" else 1
+    lead = size(label) + 1
+    shared = F.col("lcp_chars") if alphabet == "char" else F.col("lcp")
+    fresh = (F.col("rank") == 1) | (shared < lead)
+    within = unit * (shared - lead) + (F.col("lcp_bits") if alphabet == "bit" else 0)
+    rows = ss.df.select(label.alias("label"), lead.alias("lead"), "rank", (unit * (size("s") - lead + 1)).cast("long").alias("n"), F.when(fresh, 0).otherwise(within).cast("long").alias("lcp"), fresh.alias("fresh"))
+    sums = rows.groupBy("label").agg(F.count("*").alias("k_strings"), F.sum("n").alias("n_chars"), F.sum(F.col("n") - F.col("lcp")).alias("e_chars"), F.max(F.when(~F.col("fresh") & (F.col("lcp") == 0), 1).otherwise(0)).alias("branches"))
+    if alphabet == "bit":  # every branch has two ways
+        inner = sums.withColumn("k_internal", F.col("k_strings") - F.col("branches"))
+    else:
+        spans = trie.spans(ss, "lcp_chars" if alphabet == "char" else "lcp").join(ss.df.select(F.col("rank").alias("lo"), "s"), "lo")
+        held = spans.where(F.col("depth") >= lead).groupBy(label.alias("label")).agg(F.count("*").alias("nodes"))
+        inner = sums.join(held, "label", "left").withColumn("k_internal", F.coalesce("nodes", F.lit(0)) + 1 - F.col("branches"))
+    parsed = F.from_json("label", ", ".join(f"{c} string" for c in labels))
+    return inner.select(*[parsed.getField(c).alias(c) for c in labels], "k_strings", "n_chars", "e_chars", (F.col("k_strings") + F.col("k_internal")).alias("t_nodes"))
+
+
 def fanout(nodes: DataFrame) -> DataFrame:
     return nodes.where("level = 0").agg(F.round(F.avg("n"), 3).alias("fanout"), F.count("*").alias("pages")).crossJoin(F.broadcast(nodes.agg((F.max("level") + 1).alias("height"))))  # one row each
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.order import StringSet, string_set, written
+from ..operators.order import PART_BYTES, StringSet, string_set, written
 
 FIG1 = ("acaat", "acacg", "acata", "ctataata", "ctatag", "ctatatac", "ctatgt")
 #: Dictionaries by name: table and column.
@@ -26,6 +26,8 @@ COLUMNS = {
     "html": ("pages", "html"),
     "benchmark": ("benchmark", "text"),
 }
+#: Patterns that are made of a string, at most.
+PER_STRING = 12
 _SETS: dict[tuple, StringSet] = {}
 
 
@@ -34,13 +36,13 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def dictionary(spark: SparkSession, sf_dir: str, name: str, n_parts: int | None = None) -> StringSet:
-    """The set of a column, or "hard" (256 strings of the hard family) or "mixed" (urls and documents); written once per session and kept by path."""
+    """The set of a column, or "hard" (256 strings of the hard family) or "mixed" (customers' names and documents); written once per session and kept by path."""
     key = (spark.sparkContext.applicationId, sf_dir, name, n_parts)
     if key not in _SETS:
         if name == "hard":
             source, column = hard_case(spark, 256), "s"
         elif name == "mixed":
-            source, column = read(spark, sf_dir, "pages").select(F.col("url").alias("s")).unionAll(read(spark, sf_dir, "documents").select("text")), "s"
+            source, column = read(spark, sf_dir, "customer").select(F.col("c_name").alias("s")).unionAll(read(spark, sf_dir, "documents").select("text")), "s"
         else:
             table, column = COLUMNS[name]
             source = read(spark, sf_dir, table)
@@ -72,7 +74,7 @@ def patterns(ss: StringSet) -> DataFrame:
     out = parts[0]
     for x in parts[1:]:
         out = out.unionAll(x)
-    return string_set(out, "p").df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
+    return string_set(out, "p", 1 + PER_STRING * ss.bytes // PART_BYTES).df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
 
 
 def patterns_all(ss: StringSet) -> DataFrame:
@@ -84,7 +86,7 @@ def patterns_all(ss: StringSet) -> DataFrame:
     host = F.regexp_extract(s, "^https?://[^/]+", 0)
     # edges stand beside every string: sets are distinct, and an empty one is asked nothing
     out = ss.df.select(F.explode(F.array(s, *prefixes, host, *misses, *edges)).alias("p"))
-    return string_set(out, "p").df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
+    return string_set(out, "p", 1 + PER_STRING * ss.bytes // PART_BYTES).df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
 
 
 def weights_parts(spark: SparkSession, sf_dir: str) -> DataFrame:

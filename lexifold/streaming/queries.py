@@ -1,20 +1,20 @@
 """Structured Streaming: query streams against a static dictionary, and query weights over time.
 
 Each job runs with ``availableNow`` over the events file, so its result equals the batch result;
-a watermark bounds the state, and sinks are memory tables of the session.
+a watermark bounds the state, and sinks are tables in the shared folder.
 """
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import query
 from ..operators.order import shared_path, written
-from ..sources.tables import dictionary, read
+from ..plans import blocks
+from ..plans.blocks import Dictionary
+from ..sources.tables import read
 
 
 _COPIES: dict[tuple, str] = {}
@@ -31,12 +31,17 @@ def _folder(spark: SparkSession, table: DataFrame) -> str:
 
 
 def run(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream to its end and return what its sink holds."""
-    spark = df.sparkSession
-    name = "lexifold_" + uuid.uuid4().hex
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", shared_path(spark)).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    """Run a stream to its end and return what its sink holds: a table in the shared folder, nothing on the driver.
+
+    In complete mode a batch replaces the result, in the others it is added.
+    """
+    out = shared_path(df.sparkSession)
+
+    def sink(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(out)
+
+    df.writeStream.outputMode(mode).foreachBatch(sink).option("checkpointLocation", shared_path(df.sparkSession)).trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(out)
 
 
 def _stream(spark: SparkSession, sf_dir: str, plan: Callable[[DataFrame], DataFrame], mode: str) -> DataFrame:
@@ -50,17 +55,15 @@ def customer(user: str = "user_id"):
     return F.format_string("Customer#%09d", F.col(user))
 
 
-def stream_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """event_id, found, rank: a stream of names looked up in the customer dictionary, batch by batch."""
-    ss = dictionary(spark, sf_dir, "c_name")
+def stream_rank(spark: SparkSession, sf_dir: str, d: Dictionary) -> DataFrame:
+    """event_id, found, rank: a stream of names looked up in the compressed customer dictionary, batch by batch."""
     table = read(spark, sf_dir, "events")
     events = spark.readStream.schema(table.schema).parquet(_folder(spark, table))
     out = shared_path(spark)
 
     def batch(df: DataFrame, epoch: int) -> None:
         q = written(df.select(F.col("event_id").alias("qid"), customer().alias("pattern")))
-        found = query.member(ss, q).select("qid", "found")
-        found.join(query.rank(ss, q), "qid").select(F.col("qid").alias("event_id"), "found", "rank").write.mode("append").parquet(out)
+        blocks.lookup(d, q).select(F.col("qid").alias("event_id"), "found", "rank").write.mode("append").parquet(out)
 
     events.writeStream.foreachBatch(batch).option("checkpointLocation", shared_path(spark)).trigger(availableNow=True).start().awaitTermination()
     return spark.read.schema("event_id long, found boolean, rank long").parquet(out)
