@@ -17,7 +17,8 @@ the notes of formulas that browsers do not show; formulas themselves do.
 
 Edge cases: null, empty and unparsable pages give an empty text; markup that is not closed ends
 with its parent, also if its text is left out; the head ends where its tags are left out;
-repeated rows give equal texts; an empty table gives no rows.
+repeated rows give equal texts; pages of any length are read whole; an empty table gives no rows; of the
+table only page_id, url and html are read, whatever its other columns are called.
 """
 
 from __future__ import annotations

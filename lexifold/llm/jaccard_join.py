@@ -25,7 +25,8 @@ shingle has one shingle of all its words.
 
 Edge cases: a text without words (null, empty, blanks) has no shingles and is linked to
 nothing; a null id sorts first and names its class null; rows that repeat a text are
-linked copies, also where they repeat the id; an empty table gives no rows.
+linked copies, also where they repeat the id; texts of any length are read whole; an empty table gives
+no rows; of ``docs`` only doc_id and text are read, and :func:`keep` returns the columns as they came.
 """
 
 from __future__ import annotations

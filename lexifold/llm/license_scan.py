@@ -13,7 +13,8 @@ Everything is one pass of built-in functions over each text; nothing is shuffled
 without any word that known sentences need are not cut at all.
 
 Edge cases: null and empty texts have no sentences; sentences of any length are looked up
-whole; repeated rows are judged alike; an empty table gives no rows.
+whole; repeated rows are judged alike; an empty table gives no rows; of ``docs`` only doc_id and text
+are read.
 """
 
 from __future__ import annotations

@@ -22,7 +22,9 @@ overlapping repeats whose union is the passage.
 A task sends one copy of a segment for the smallest id it has seen with it; larger ids
 with the same bytes are decided on the spot, so hot passages cost one record a task.
 
-Edge cases: null texts are empty; texts under ``width`` bytes lose nothing; a null id
+:func:`repeat_groups` lists the maximal repeats themselves, each with all its occurrences.
+
+Edge cases: null texts are empty; texts of any length are read whole; of ``docs`` only doc_id and text are read; texts under ``width`` bytes lose nothing; a null id
 sorts before all others; rows of equal id never remove each other's bytes; removal may
 cut through a character, so kept bytes are hashed as bytes.
 """
@@ -35,10 +37,11 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .kernels import byte_window_hashes, slices, span_hashes
 from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, home_of, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
-from .shared import bucket_count, groups, squeeze, tidy, unsqueeze
+from .shared import NO_ID, bucket_count, groups, materialise, squeeze, tidy, unsqueeze
 
 WIDTH = 50
 GRAM = 20
@@ -141,8 +144,8 @@ class _Segments:
         return pa.RecordBatch.from_arrays([pa.array(where), pa.array([pack_ids(x[None]) for x in ids], pa.binary()), none, pa.array(marks, pa.binary()), none, none], schema=_SEGMENTS)
 
 
-def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
-    held = _Segments(buckets)
+def _found_segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int):
+    """Of each slice that has marked anchors: its rows, and document, home, place and length in the slice of each segment."""
     for batch, raw, offs in slices(originals(batches), "text"):
         row, place = marked(batch)
         if not len(row):
@@ -153,13 +156,25 @@ def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets:
         at, start, n = runs(grams, width - gram + 1, _valid(offs, width))
         keep = flag[at]
         at, start, length = at[keep], start[keep], n[keep] + width - 1
-        ref = np.searchsorted(offs, start, "right") - 1
-        which = np.repeat(start - np.concatenate(([0], np.cumsum(length)[:-1])), length) + np.arange(length.sum())
         home = ((grams[at] >> np.uint64(33)) % np.uint64(buckets)).astype(np.int64)
+        yield batch, raw, offs, np.searchsorted(offs, start, "right") - 1, home, start, length
+
+
+def _segments(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
+    held = _Segments(buckets)
+    for batch, raw, offs, ref, home, start, length in _found_segments(batches, width, gram, buckets):
+        which = np.repeat(start - np.concatenate(([0], np.cumsum(length)[:-1])), length) + np.arange(length.sum())
         yield from held.add(row_keys(batch), home, ref, start - offs[ref], length, raw[which])
     yield from held.flush()
 
 
+def _segment_rows(batches: Iterator[pa.RecordBatch], width: int, gram: int, buckets: int) -> Iterator[pa.RecordBatch]:
+    for batch, raw, offs, ref, home, start, length in _found_segments(batches, width, gram, buckets):
+        keys, body = row_keys(batch)[ref], raw.tobytes()
+        own = [body[a : a + k] for a, k in zip(start.tolist(), length.tolist(), strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array(home.astype(np.int32)), pa.array(own, pa.binary()), pa.array(keys[:, 0].copy()), pa.array(keys[:, 1].copy()), pa.array(start - offs[ref])], names=["home", "seg", "_id", "_th", "start"])
+
+
 def suffix_array(text: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Order of the suffixes ``text[start:end]`` and the common prefix of each with the one before it.
 
@@ -217,18 +232,18 @@ def lcp_intervals(lcp: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray,
     return tuple(np.array(x, np.int64) for x in (lo, hi, depth, parent))
 
 
-def maximal_repeats(text: np.ndarray, seg: np.ndarray, owner: np.ndarray, width: int):
+def maximal_repeats(text: np.ndarray, seg: np.ndarray, owner: np.ndarray | None, width: int):
     """Suffixes, their order, and the intervals that are maximal repeats.
 
-    ``seg``: bounds of the segments in ``text``; ``owner``: a number per segment that
-    tells documents apart.  Returns (segment, start, order, lo, hi, depth, parent, maximal).
+    ``seg``: bounds of the segments in ``text``; ``owner``: a number per segment that tells documents
+    apart, of which a repeat must span two; without it any repeat counts.  Returns (segment, start, order, lo, hi, depth, parent, maximal).
     """
     room = np.repeat(seg[1:], np.diff(seg)) - np.arange(len(text))
     h = byte_window_hashes(text, width)
     at = np.flatnonzero(room[: len(h)] >= width)
     which = np.searchsorted(seg, at, "right") - 1
     order = np.argsort(h[at], kind="stable")
-    k, doc = h[at][order], owner[which][order]
+    k, doc = h[at][order], (np.arange(len(at)) if owner is None else owner[which][order])
     left = np.where(at == seg[which], -1, text[np.maximum(at - 1, 0)].astype(np.int64))[order]
     head = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1]))) if len(k) else np.zeros(0, np.int64)
     if not len(head):
@@ -333,13 +348,54 @@ def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iter
         yield pa.RecordBatch.from_arrays(out, names=names)
 
 
-def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = False) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text) for every row of ``docs``."""
+def _repeats(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+    """Of each shard's distinct segments: the places of maximal repeats in them, and segments that come again as a whole."""
+    for home, table in groups(batches, "home"):
+        segs, many = table.column("seg").to_pylist(), np.array(table.column("n").to_pylist())
+        seg = np.concatenate(([0], np.cumsum([len(x) for x in segs])))
+        which, at, order, lo, hi, depth, _, maximal = maximal_repeats(np.frombuffer(b"".join(segs), np.uint8), seg, None, width)
+        places = {(int(i), 0, len(segs[i])) for i in np.flatnonzero(many > 1)}
+        for a, b, d in zip(lo[maximal].tolist(), hi[maximal].tolist(), depth[maximal].tolist(), strict=True):
+            own = order[a : b + 1]
+            places.update(zip(which[own].tolist(), (at[own] - seg[which[own]]).tolist(), [d] * (b + 1 - a), strict=True))
+        cols = list(zip(*sorted(places), strict=True)) if places else [[]] * 3
+        yield pa.RecordBatch.from_arrays([pa.array([home] * len(places), pa.int32()), pa.array([segs[i] for i in cols[0]], pa.binary()), pa.array(list(cols[1]), pa.int64()), pa.array(list(cols[2]), pa.int64())], names=["home", "seg", "off", "n_bytes"])
+
+
+def repeat_groups(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
+    """repeat, n_bytes, doc_id, start: maximal repeats of ``width`` bytes or more, each with all its occurrences.
+
+    A shard holds each distinct segment once, with the tree of common-prefix intervals over all of them; places in the
+    documents come by a join on the segment, and those in whole copies of a text by a join on the text's first row, so
+    that a passage of many documents is one task's load nowhere.  A repeat that reaches over a segment's edge (about
+    80 bytes) is listed in overlapping parts, each with all its places; texts that come again are listed as a whole too.
+    """
+    base, some, many = _marked_rows(docs, width, gram)
+    segs = materialise(some.mapInArrow(lambda b: tidy(_segment_rows(b, width, gram, many)), "home int, seg binary, _id long, _th long, start long"))
+    distinct = segs.groupBy("home", "seg").agg(F.count("*").alias("n")).repartition("home").sortWithinPartitions("home")
+    found = distinct.mapInArrow(lambda b: tidy(_repeats(b, width)), "home int, seg binary, off long, n_bytes long")
+    spot = F.expr("substring(seg, cast(off as int) + 1, cast(n_bytes as int))")
+    own = found.join(segs, ["home", "seg"]).select(spot.alias("repeat"), "n_bytes", "_id", "_th", (F.col("start") + F.col("off")).alias("start"))
+    own = materialise(own.distinct())
+    later = base.where("_first < _id").select(F.col("_first").alias("f"), F.col("_th").alias("t"), F.col("_id").alias("copy"))
+    copied = own.join(later, (F.col("_id") == F.col("f")) & (F.col("_th") == F.col("t"))).select("repeat", "n_bytes", F.col("copy").alias("_id"), "start")
+    body = F.col("text").cast("binary")
+    whole = base.where(F.col("_first").isNotNull() & (F.octet_length("text") >= width)).select(body.alias("repeat"), F.octet_length("text").cast("long").alias("n_bytes"), "_id", F.lit(0).cast("long").alias("start"))
+    out = own.select("repeat", "n_bytes", "_id", "start").unionByName(copied).unionByName(whole).distinct()
+    return out.select("repeat", "n_bytes", F.when(F.col("_id") != NO_ID, F.col("_id")).alias("doc_id"), "start")
+
+
+def _marked_rows(docs: DataFrame, width: int, gram: int) -> tuple[DataFrame, DataFrame, int]:
+    """The rows, the rows with their anchors that come again, and the number of shards."""
     base = keyed(docs)
     n = bucket_count(docs)
     anchors = counted(base.mapInArrow(lambda b: tidy(_anchors(b, width, gram, n)), SENT_DDL))
-    some = base.join(anchors, ["_id", "_th"], "left")
-    many = bucket_count(docs, per_bucket=SHARD_BYTES, most=1 << 22)
+    return base, base.join(anchors, ["_id", "_th"], "left"), bucket_count(docs, per_bucket=SHARD_BYTES, most=1 << 22)
+
+
+def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = False) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text) for every row of ``docs``."""
+    base, some, many = _marked_rows(docs, width, gram)
     shards = some.mapInArrow(lambda b: tidy(_segments(b, width, gram, many)), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
     spans = gathered(shards.mapInArrow(lambda b: tidy(_shard(b, width)), "_id long, _th long, marks binary"))
     ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if texts else "")

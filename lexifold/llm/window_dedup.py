@@ -12,7 +12,8 @@ known by two independent 64-bit hashes: over n windows about n^2 / 2^129 pairs c
 
 Edge cases: a null or empty text has no words and keeps the hash of the empty
 string; a text shorter than a window loses nothing; a row that repeats id and text
-counts as another occurrence; an empty table gives no rows.
+counts as another occurrence; texts of any length are read whole; an empty table gives no rows;
+other columns pass through :func:`clean` inside a struct, whatever their names.
 """
 
 from __future__ import annotations

@@ -804,3 +804,24 @@ def test_joint_path_holds_the_risk():
         wrong += step >= 0 and share[: step + 1].sum() > 0.05
     assert wrong <= 300 * 0.05
     assert [quality_rules.cutoff_of(k, 5) for k in range(4)] == [1.5, 1.5, 2.0, 2.0] and quality_rules.cutoff_of(3, 2) == float("inf")
+
+
+@pytest.mark.parametrize("parts", [1, 5])
+def test_repeat_groups_list_all_occurrences(spark, corpus, parts):
+    """Every listed repeat with all its places in all texts, copies among them; together they cover all windows that come again."""
+    rows = [r for r in corpus if not (r[1] or "").startswith("a" * 100)] + [(500, "ab" * 40), (501, "x" + "ab" * 30)]
+    got = suffix_dedup.repeat_groups(docs_of(spark, rows).repartition(parts)).collect()
+    raws = {d: (t or "").encode() for d, t in rows}
+    places = {}
+    for r in got:
+        assert r["n_bytes"] == len(r["repeat"]) >= suffix_dedup.WIDTH
+        places.setdefault(bytes(r["repeat"]), set()).add((r["doc_id"], r["start"]))
+    for repeat, own in places.items():
+        want = {(d, i) for d, b in raws.items() for i in range(len(b) - len(repeat) + 1) if b[i : i + len(repeat)] == repeat}
+        assert own == want and len(own) > 1
+    often, w = {}, suffix_dedup.WIDTH
+    for d, b in raws.items():
+        for i in range(len(b) - w + 1):
+            often.setdefault(b[i : i + w], []).append((d, i))
+    want = {(d, i + k) for own in often.values() if len(own) > 1 for d, i in own for k in range(w)}
+    assert {(d, i + k) for repeat, own in places.items() for d, i in own for k in range(len(repeat))} == want
