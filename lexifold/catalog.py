@@ -902,6 +902,12 @@ for _fill in (_bits, _measures, _encodings, _dictionaries, _queries, _baselines,
     _fill()
 
 
+def forget() -> None:
+    """Drop what the session keeps: sets, indexes, groups and stream folders are made anew by the next query."""
+    for held in (tables._SETS, _BUILT, _GROUPED, streams._COPIES):
+        held.clear()
+
+
 def queries() -> dict[str, Query]:
     return dict(Q)
 

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import struct
 from bisect import bisect_left
+from dataclasses import dataclass
 
 import numpy as np
 
@@ -101,10 +102,13 @@ class Block:
 
     def __init__(self) -> None:
         self.trace: list[tuple[str, int, int]] = []
+        #: Whether reads are noted.
+        self.tracing = False
 
     def _read(self, region: str, at: int, size: int) -> None:
         """Note a read of ``size`` bytes from ``at`` on: of packed text one a symbol, of lists of places four an entry."""
-        self.trace.append((region, int(at), int(size)))
+        if self.tracing:
+            self.trace.append((region, int(at), int(size)))
 
     def prefix(self, p: bytes) -> tuple[int, int]:
         raise NotImplementedError
@@ -116,6 +120,8 @@ class Block:
 
     def _read_tree(self, tree: DegreeTree, v: int, w: int) -> None:
         """Note the bits that describe the nodes from v up to w, w not among them."""
+        if not self.tracing:
+            return
         at = lambda u: 1 + int(tree.first[u]) + u if u < len(tree.first) else len(tree.bits)
         self._read("struct", at(v) // 8, (at(w) - at(v)) // 8 + 1)
 
@@ -167,38 +173,41 @@ class Flat(Block):
         self.symbol = np.concatenate(([0], np.frombuffer(symbols, np.uint8).astype(np.int64)))
         self.ends = unpack_monotone(ends)
         leaf = self.tree.degree == 0
-        self.left = np.concatenate(([0], np.cumsum(leaf)))
         self.leaves = np.flatnonzero(leaf)
+        # single numbers are read one by one: lists are faster than arrays
+        self.left = np.concatenate(([0], np.cumsum(leaf))).tolist()
+        self.ends, self.symbol = self.ends.tolist(), self.symbol.tolist()
+        self.size, self.first, self.degree, self.kids = (x.tolist() for x in (self.tree.size, self.tree.first, self.tree.degree, self.tree.children))
 
     def _walk(self, p: bytes) -> tuple[int, int, int]:
         """(node, state, leaves before): state 0 pattern used up in the node's edge or at it, 1 smaller here, 2 larger here."""
         v, d = 0, 0
         while True:
-            a, b = int(self.ends[v]), int(self.ends[v + 1])
+            a, b = self.ends[v], self.ends[v + 1]
             label = self.text[a:b]
-            x = _lcp(p[d:], label)
+            x = len(label) if p.startswith(label, d) else _lcp(p[d : d + b - a], label)
             self._read("places", 4 * v, 8)
             self._read("text", a, min(x + 1, max(b - a, 1)))
             d += x
             if d == len(p):
-                return v, 0, int(self.left[v])
+                return v, 0, self.left[v]
             if x < len(label):
-                return v, (1 if p[d] < label[x] else 2), int(self.left[v])
-            own = self.tree.child_nodes(v)
+                return v, (1 if p[d] < label[x] else 2), self.left[v]
+            own = self.kids[self.first[v] : self.first[v] + self.degree[v]]
             self._read_tree(self.tree, v, v + 1)
             at = self._search(own, p[d])
             if at == len(own):
-                return v, 2, int(self.left[v])
+                return v, 2, self.left[v]
             if self.symbol[own[at]] != p[d]:
-                return int(own[at]), 1, int(self.left[own[at]])
-            v, d = int(own[at]), d + 1
+                return own[at], 1, self.left[own[at]]
+            v, d = own[at], d + 1
 
-    def _search(self, own: np.ndarray, symbol: int) -> int:
+    def _search(self, own: list[int], symbol: int) -> int:
         """Place of a symbol among siblings, whose symbols lie apart in preorder: each comparison is a read."""
         low, high = 0, len(own)
         while low < high:
             mid = (low + high) // 2
-            self._read("symbols", int(own[mid]), 1)
+            self._read("symbols", own[mid], 1)
             low, high = (mid + 1, high) if self.symbol[own[mid]] < symbol else (low, mid)
         return low
 
@@ -214,7 +223,7 @@ class Flat(Block):
         self._read("text", int(self.ends[v]), max(int(self.ends[w] - self.ends[v]), 1))
 
     def _count(self, v: int) -> int:
-        return int(self.left[v + int(self.tree.size[v])] - self.left[v])
+        return self.left[v + self.size[v]] - self.left[v]
 
     def prefix(self, p: bytes) -> tuple[int, int]:
         if not self.n:
@@ -277,6 +286,23 @@ def centroid_layout(strings: list[bytes], weights: list[float] | None = None) ->
     return paths
 
 
+@dataclass
+class _Lists:
+    """The numbers of a heavy-path block as lists; ``below`` adds up the sizes of the children of all paths in turn."""
+
+    starts: list[int]
+    seps: list[int]
+    first: list[int]
+    level_of: list[int]
+    right: list[int]
+    level_start: list[int]
+    children: list[int]
+    size: list[int]
+    below: list[int]
+    head: bytes
+    side: list[int]
+
+
 class Centroid(Block):
     """Heavy-path tree: its shape, level ends, sides, branch symbols, and the paths' text with separators."""
 
@@ -319,6 +345,8 @@ class Centroid(Block):
         self.level_of = np.concatenate(([0], np.cumsum(self.last))).astype(np.int64)
         self.right = np.concatenate(([0], np.cumsum(self.side))).astype(np.int64)
         self.level_start = np.concatenate(([0], np.flatnonzero(self.last) + 1)).astype(np.int64)
+        # single numbers are read one by one: lists are faster than arrays
+        self.lists = _Lists(*(x.tolist() for x in (self.starts, self.seps, self.first, self.level_of, self.right, self.level_start, self.tree.children, self.tree.size, np.concatenate(([0], np.cumsum(self.tree.size[self.tree.children]))))), head.tobytes() if isinstance(head, np.ndarray) else bytes(head), self.side.tolist())
 
     def parts(self) -> dict[str, int]:
         """Bits of each part of the payload, their headers with them."""
@@ -326,69 +354,72 @@ class Centroid(Block):
 
     def _levels(self, u: int) -> tuple[int, int]:
         """Global numbers of the first level of a path and of the one after its last."""
-        return int(self.level_of[self.first[u]]), int(self.level_of[self.first[u + 1]])
+        z = self.lists
+        return z.level_of[z.first[u]], z.level_of[z.first[u + 1]]
 
     def _left_before(self, u: int, at: int) -> int:
         """Left subtrees of a path before the place ``at`` of the level-wise order."""
-        return int((at - self.first[u]) - (self.right[at] - self.right[self.first[u]]))
+        z = self.lists
+        return (at - z.first[u]) - (z.right[at] - z.right[z.first[u]])
 
     def child_of(self, u: int, level: int, symbol: int) -> tuple[int, int]:
         """(leaf-order ordinal, path) of the subtree that hangs at a level by a symbol; (-1, -1) if none does."""
-        a, b = int(self.level_start[level]), int(self.level_start[level + 1])
-        at = a + int(np.searchsorted(self.head[a:b], symbol))
-        if at == b or self.head[at] != symbol:
+        z = self.lists
+        a, b = z.level_start[level], z.level_start[level + 1]
+        at = bisect_left(z.head, symbol, a, b)
+        if at == b or z.head[at] != symbol:
             return -1, -1
-        n = int(self.first[u + 1] - self.first[u])
-        if self.side[at] == 0:
+        n = z.first[u + 1] - z.first[u]
+        if z.side[at] == 0:
             k = self._left_before(u, at)
         else:
             # right groups stand at the end, deeper levels first
-            ones = int(self.right[b] - self.right[self.first[u]])
-            k = n - ones + int(self.right[at] - self.right[a])
-        return k, int(self.tree.child(u, k))
+            ones = z.right[b] - z.right[z.first[u]]
+            k = n - ones + z.right[at] - z.right[a]
+        return k, z.children[z.first[u] + k]
 
     def _lefts(self, u: int) -> int:
         return self._left_before(u, int(self.first[u + 1]))
 
     def _child_start(self, u: int, k: int, lo: int) -> int:
-        own = self.tree.child_nodes(u)[:k]
-        return lo + int(self.tree.size[own].sum()) + int(k >= self._lefts(u))
+        z = self.lists
+        return lo + z.below[z.first[u] + k] - z.below[z.first[u]] + int(k >= self._lefts(u))
 
     def _interval(self, u: int, lo: int, level: int) -> tuple[int, int]:
         """Leaf interval of a path below its levels before ``level``."""
-        at = int(self.level_start[level])
+        z = self.lists
+        at, a, b = z.level_start[level], z.first[u], z.first[u + 1]
         left = self._left_before(u, at)
-        ones = int(self.right[at] - self.right[self.first[u]])
-        kids = self.tree.child_nodes(u)
-        size = self.tree.size[kids]
-        return lo + int(size[:left].sum()), lo + int(self.tree.size[u]) - 1 - int(size[len(kids) - ones :].sum())
+        ones = z.right[at] - z.right[a]
+        return lo + z.below[a + left] - z.below[a], lo + z.size[u] - 1 - (z.below[b] - z.below[b - ones])
 
     def prefix(self, p: bytes) -> tuple[int, int]:
         if not self.n:
             return 0, -1
         u, d, lo = 0, 0, 0
+        z = self.lists
         while True:
-            a, b = int(self.starts[u]), int(self.starts[u + 1])
-            x = _lcp(p[d:], self.text[a:b])
+            a, b = z.starts[u], z.starts[u + 1]
+            own = self.text[a:b]
+            x = b - a if p.startswith(own, d) else _lcp(p[d : d + b - a], own)
             self._read("starts", 4 * u, 8)
             self._read("tail", a, min(x + 1, b - a))
             first, end = self._levels(u)
             self._read_tree(self.tree, u, u + 1)
             if end > first:
                 self._read("separators", 4 * first, 4 * (end - first))
-            seps = self.seps[first:end] - a
-            y = first + int(np.searchsorted(seps, x))  # the first level at or below the stop
+            y = bisect_left(z.seps, a + x, first, end)  # the first level at or below the stop
             low, high = self._interval(u, lo, y)
-            at, to = int(self.level_start[y]), int(self.first[u + 1])
+            at, to = z.level_start[y], z.first[u + 1]
             if to > at:  # which subtrees lie below: the sides of this path's from here on
                 self._read("side", at // 8, (to - at) // 8 + 1)
             if d + x == len(p):
                 self._found = u, at, a + x
                 return low, high
             c = p[d + x]
-            if y < end and self.seps[y] - a == x:
+            if y < end and z.seps[y] - a == x:
                 k, child = self.child_of(u, y, c)
-                wide = int(self.level_start[y + 1]) - at
+                wide = z.level_start[y + 1] - at
                 self._read("last", at // 8, wide // 8 + 1)
                 self._read("head", at, wide)
                 if child >= 0:
@@ -419,11 +450,12 @@ class Centroid(Block):
 
     def _smaller(self, u: int, level: int, c: int, at: int) -> int:
         """Strings below a level whose symbol there, the path's own among them, is smaller than ``c``."""
-        a, b = int(self.level_start[level]), int(self.level_start[level + 1])
+        z = self.lists
+        a, b = z.level_start[level], z.level_start[level + 1]
         n = 0
         for j in range(a, b):
-            if self.head[j] < c:
-                n += int(self.tree.size[self.child_of(u, level, int(self.head[j]))[1]])
+            if z.head[j] < c:
+                n += z.size[self.child_of(u, level, z.head[j])[1]]
         if self.text[at] < c:
             low, high = self._interval(u, 0, level + 1)
             n += high - low + 1

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -164,13 +164,30 @@ def string_set(df: DataFrame, column: str, n_parts: int | None = None) -> String
     table = written(ordered.mapInArrow(_annotate, "s string, mid long, lcp long, lcp_chars long, prev_len long, prev_chars long, lcp_bits long"))
     pid, place = F.shiftright("mid", 33), F.col("mid").bitwiseAND((1 << 33) - 1)
     table = table.withColumn("pid", pid.cast("int")).withColumn("place", place)
-    heads, seams, held = _seams(table)
+    heads, seams, held = _seams(table) if n_parts > 1 else _alone(table)
     size = heads[-1].base + heads[-1].rows if heads else 0
     spark = df.sparkSession
     bases = F.broadcast(spark.createDataFrame(seams or [(0,) * 7], "pid int, base long, h_lcp long, h_chars long, h_len long, h_n long, h_bits long"))
     fix = lambda c, h: F.when(F.col(c) < 0, F.col(h)).otherwise(F.col(c)).alias(c)
     out = table.join(bases, "pid").select((F.col("base") + F.col("place") + 1).alias("rank"), "s", "pid", fix("lcp", "h_lcp"), fix("lcp_chars", "h_chars"), fix("prev_len", "h_len"), fix("prev_chars", "h_n"), fix("lcp_bits", "h_bits"))
-    return check_terminator(StringSet(out, size, heads, held))
+    return StringSet(out, size, heads, held)
+
+
+def _nul() -> Column:
+    """Whether a string holds byte 0."""
+    return F.max(F.col("s").contains("\0"))
+
+
+def _refuse(nul: bool | None) -> None:
+    if nul:
+        raise ValueError("a string holds byte 0, the terminator")
+
+
+def _alone(table: DataFrame) -> tuple[list[Part], list[tuple], int]:
+    """The same for a set of one partition, by one job."""
+    r = table.agg(F.min("pid"), F.count("*"), F.sum(F.octet_length("s")), _nul()).first()
+    _refuse(r[3])
+    return ([Part(r[0], r[1], 0, "")], [(r[0], 0, 0, 0, 0, 0, 0)], r[2]) if r[1] else ([], [], 0)
 
 
 #: Bytes of all partitions' separating prefixes that the driver may hold.
@@ -183,17 +200,18 @@ def _seams(table: DataFrame) -> tuple[list[Part], list[tuple], int]:
     The partitions' first and last strings are compared where they are; the driver gets numbers and
     the shortest prefixes that separate neighbours, of bounded size together.
     """
-    ends = table.groupBy("pid").agg(F.count("*").alias("n"), F.min("s").alias("low"), F.max("s").alias("high"), F.sum(F.octet_length("s")).alias("size"))
-    near = ends.withColumn("last", F.lag("high").over(W.orderBy("pid"))).select("pid", "n", "low", "last", "size")  # one row per partition
+    ends = table.groupBy("pid").agg(F.count("*").alias("n"), F.min("s").alias("low"), F.max("s").alias("high"), F.sum(F.octet_length("s")).alias("size"), _nul().alias("nul"))
+    near = ends.withColumn("last", F.lag("high").over(W.orderBy("pid"))).select("pid", "n", "low", "last", "size", "nul")  # one row per partition
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = [_head(last, low) for low, last in zip(b.column("low").to_pylist(), b.column("last").to_pylist(), strict=True)]
             cut = [low[: r[1] + 1] for low, r in zip(b.column("low").to_pylist(), rows, strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("n"), b.column("size"), pa.array(cut, pa.string()), *(pa.array([r[i] for r in rows], pa.int64()) for i in range(5))], names=["pid", "n", "size", "low", "h_lcp", "h_chars", "h_len", "h_n", "h_bits"])
+            yield pa.RecordBatch.from_arrays([b.column("pid"), b.column("n"), b.column("size"), b.column("nul"), pa.array(cut, pa.string()), *(pa.array([r[i] for r in rows], pa.int64()) for i in range(5))], names=["pid", "n", "size", "nul", "low", "h_lcp", "h_chars", "h_len", "h_n", "h_bits"])
 
-    small = written(near.mapInArrow(compare, "pid int, n long, size long, low string, h_lcp long, h_chars long, h_len long, h_n long, h_bits long"))
-    held = small.agg(F.sum(F.octet_length("low"))).first()[0] or 0
+    small = written(near.mapInArrow(compare, "pid int, n long, size long, nul boolean, low string, h_lcp long, h_chars long, h_len long, h_n long, h_bits long"))
+    held, nul = small.agg(F.coalesce(F.sum(F.octet_length("low")), F.lit(0)), F.max("nul")).first()
+    _refuse(nul)
     if held > MAX_HEADS:
         raise ValueError(f"the partitions' separating prefixes take {held} bytes: too many for the driver; use fewer partitions")
     heads, seams, base, size = [], [], 0, 0
@@ -227,10 +245,3 @@ def by_part(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordB
         cuts = [0, *(np.flatnonzero(pid[1:] != pid[:-1]) + 1).tolist(), len(pid)]
         for i, j in zip(cuts[:-1], cuts[1:], strict=True):
             yield int(pid[i]), b.slice(i, j - i)
-
-
-def check_terminator(ss: StringSet) -> StringSet:
-    """Raise if a string holds byte 0, which ends every stored string."""
-    if ss.df.where(F.col("s").contains("\0")).limit(1).count():
-        raise ValueError("a string holds byte 0, the terminator")
-    return ss

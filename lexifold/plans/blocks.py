@@ -224,8 +224,8 @@ def _opened(blocks: pa.Table):
     return CODECS[blocks.column("codec")[0].as_py()](blocks.column("payload")[0].as_py()), blocks.column("first_rank")[0].as_py()
 
 
-_ANSWER = "qid long, lo long, hi long, upto long, member boolean, jumps long, bytes long"
-_ANSWER_SCHEMA = pa.schema([("qid", pa.int64()), ("lo", pa.int64()), ("hi", pa.int64()), ("upto", pa.int64()), ("member", pa.bool_()), ("jumps", pa.int64()), ("bytes", pa.int64())])
+_ANSWER = "qid long, lo long, hi long, upto long, member boolean"
+_ANSWER_SCHEMA = pa.schema([("qid", pa.int64()), ("lo", pa.int64()), ("hi", pa.int64()), ("upto", pa.int64()), ("member", pa.bool_())])
 
 
 def _probe(kind: str):
@@ -236,7 +236,6 @@ def _probe(kind: str):
         rows = []
         for q, p in zip(queries.column("qid").to_pylist(), queries.column("pattern").to_pylist(), strict=True):
             raw = p.encode()
-            block.trace.clear()
             if kind == "prefix":
                 lo, hi = block.prefix(raw)
                 upto, found = lo, hi >= lo
@@ -244,7 +243,7 @@ def _probe(kind: str):
                 lo, hi = block.prefix(raw + END)
                 found = hi >= lo
                 upto = lo + int(found)
-            rows.append((q, base + lo, base + hi, base - 1 + upto if upto else 0, found, len(block.trace), sum(t[2] for t in block.trace)))
+            rows.append((q, base + lo, base + hi, base - 1 + upto if upto else 0, found))
         return pa.table([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _ANSWER_SCHEMA, strict=True)], schema=_ANSWER_SCHEMA)
 
     return run
@@ -360,6 +359,7 @@ def traces(d: Dictionary, queries: DataFrame, kind: str) -> DataFrame:
             return schema.empty_table()
         block, _ = _opened(blocks)
         number = blocks.column("block_id")[0].as_py()
+        block.tracing = True
         rows = []
         for q, p in zip(own.column("qid").to_pylist(), own.column("pattern").to_pylist(), strict=True):
             block.trace.clear()
