@@ -201,6 +201,35 @@ def judge(docs: DataFrame, labels: DataFrame, risk: float = RISK, delta: float =
     return with_cut.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~rejected).alias("kept"))
 
 
+def oracle(risk: float = RISK, delta: float = DELTA) -> str:
+    """Counts, path of cutoffs, binomial tails and verdicts in DuckDB SQL."""
+    word, symbol = r"[^\x20\x09-\x0D]", "[^#*$%&|<>]"
+    steps, grid = len(GRID) * len(RULES), "[" + ", ".join(map(str, GRID)) + "]"
+    own = []
+    for k, (a, b) in enumerate(RULES.values()):
+        level = f"len(list_filter({grid}, lambda c: CASE WHEN {b} > 0 THEN {a} / {b} ELSE 0 END <= c))"
+        own.append(f"CASE WHEN {level} < {len(GRID)} THEN {level} * {len(RULES)} + {k} ELSE {steps} END")
+    tail = f"list_sum(list_transform(range(0, k + 1), lambda j: exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * ln({risk}) + (n - j) * ln(1 - {risk}))))"
+    return f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(CAST(lang AS VARCHAR), '') AS stratum, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '{word}+') AS w FROM documents),
+ln AS (SELECT r, count(*) AS n_lines, count(*) - count(DISTINCT x) AS n_dup FROM (SELECT r, unnest(string_split(text, chr(10))) AS x FROM d) WHERE regexp_matches(x, '{word}') GROUP BY r),
+tri AS (SELECT r, i, array_to_string(w[i : i + 2], ' ') AS g FROM d, unnest(range(1, len(w) - 1)) AS t(i)),
+again AS (SELECT r, g FROM tri GROUP BY r, g HAVING count(*) > 1),
+cov AS (SELECT r, count(DISTINCT p) AS n_rep FROM (SELECT r, i FROM tri JOIN again USING (r, g)), unnest([i, i + 1, i + 2]) AS t(p) GROUP BY r),
+m AS (SELECT r, doc_id, stratum, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars, CAST(length(regexp_replace(text, '{symbol}', '', 'g')) AS BIGINT) AS n_symbols,
+  CAST(coalesce(n_dup, 0) AS BIGINT) AS n_dup_lines, CAST(coalesce(n_rep, 0) AS BIGINT) AS n_repeat_words, coalesce(n_lines, 0) AS n_lines, length(regexp_replace(text, '[^!]', '', 'g')) AS n_shouts FROM d LEFT JOIN ln USING (r) LEFT JOIN cov USING (r)),
+v AS (SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > 50 * n_words AS base_failed, least({", ".join(own)}) AS step FROM m),
+lab AS (SELECT doc_id, max(CASE WHEN quality > 0 THEN 1 ELSE 0 END) AS y FROM labels WHERE quality IS NOT NULL AND doc_id IS NOT NULL GROUP BY doc_id),
+once AS (SELECT doc_id, min(step) AS step, arg_min(stratum, (step, stratum)) AS stratum, max(y) AS y FROM v JOIN lab USING (doc_id) WHERE NOT base_failed GROUP BY doc_id),
+tot AS (SELECT stratum, count(*) FILTER (y = 1) AS n, count(*) FILTER (y = 0) AS bad, count(*) OVER () AS strata FROM once GROUP BY stratum),
+path AS (SELECT tot.stratum, any_value(n) AS n, any_value(bad) AS bad, any_value(strata) AS strata, i, count(*) FILTER (y = 1 AND step <= i) AS k, count(*) FILTER (y = 0 AND step <= i) AS hit
+  FROM tot JOIN once USING (stratum), range({steps}) AS t(i) GROUP BY tot.stratum, i),
+test AS (SELECT *, n > 0 AND k <= {risk} * n AND {tail} <= {delta} / strata AS pass FROM path),
+held AS (SELECT *, CASE WHEN bad > 0 THEN hit / bad ELSE 0 END - k / n AS gain FROM test WHERE i < (SELECT coalesce(min(z.i), {steps}) FROM test z WHERE z.stratum = test.stratum AND NOT z.pass)),
+cut AS (SELECT stratum, min(i) AS stop FROM held WHERE gain > 1e-12 AND gain >= (SELECT max(z.gain) FROM held z WHERE z.stratum = held.stratum) - 1e-12 GROUP BY stratum)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND step > coalesce(stop, -1) AS kept FROM v LEFT JOIN cut USING (stratum)"""
+
+
 def brute_counts(text: str | None) -> tuple[int, int, int, int, int]:
     """The five contract counts by plain string operations; for tests."""
     import re
