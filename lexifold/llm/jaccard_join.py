@@ -336,6 +336,22 @@ def _own_set(batches: Iterator[pa.RecordBatch], words: int) -> Iterator[pa.Recor
         yield out.filter(pa.array(ok))
 
 
+def oracle(words: int = WORDS, threshold: float = THRESHOLD) -> str:
+    """All pairs that share a shingle, exactly, and their components, in DuckDB SQL."""
+    low = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    return f"""
+WITH RECURSIVE d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all({low}, '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT r, array_to_string(w[i : i + least(len(w), {words}) - 1], ' ') AS g FROM d, unnest(range(1, greatest(len(w) - {words - 1}, 1) + 1)) AS t(i) WHERE len(w) > 0),
+n AS (SELECT r, count(*) AS n FROM s GROUP BY r),
+p AS (SELECT a.r AS x, b.r AS y, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.r < b.r GROUP BY a.r, b.r),
+l AS (SELECT x, y FROM p JOIN n a ON a.r = x JOIN n b ON b.r = y WHERE c >= {threshold} * (a.n + b.n - c) - 1e-9),
+e AS (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+reach AS (SELECT r, r AS m FROM d UNION SELECT e.y, reach.m FROM reach JOIN e ON e.x = reach.r),
+cls AS (SELECT reach.r, min(o.doc_id) AS class_id FROM reach JOIN d o ON o.r = m GROUP BY reach.r),
+deg AS (SELECT x AS r, count(*) AS n FROM e GROUP BY x)
+SELECT doc_id, class_id, CAST(coalesce(deg.n, 0) AS BIGINT) AS n_links FROM d JOIN cls USING (r) LEFT JOIN deg USING (r)"""
+
+
 def brute_force(docs: list[tuple[int, str | None]], words: int = WORDS, threshold: float = THRESHOLD) -> dict[int, tuple[int, int]]:
     """All pairs of sets; for tests."""
     low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")

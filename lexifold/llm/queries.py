@@ -56,4 +56,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_license_scan": license_scan.oracle(), "op2_quality_rules": quality_rules.oracle(), "op3_suffix_dedup": suffix_dedup.oracle(), "op5_decontaminate": decontaminate.oracle(), "op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle()}
+    return {"op1_license_scan": license_scan.oracle(), "op2_quality_rules": quality_rules.oracle(), "op3_suffix_dedup": suffix_dedup.oracle(), "op5_decontaminate": decontaminate.oracle(), "op6_mix_sources": mixing.oracle(), "op7_window_dedup": window_dedup.oracle(), "op10_jaccard_join": jaccard_join.oracle()}
