@@ -13,6 +13,7 @@ smaller id is removed; the smallest id keeps its copy.
    a stack into the tree of common-prefix intervals.  An interval whose suffixes are
    preceded by different bytes (or by a segment's edge) is a maximal repeat; it lists
    all its occurrences, not just neighbours.
+   A shard whose anchor is very frequent is cut by longer anchors before its trees are built, part by part.
 4. Each occurrence is removed up to the longest maximal repeat around it that holds
    a smaller document id.
 
@@ -39,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .kernels import byte_window_hashes, slices, span_hashes
+from .kernels import byte_window_hashes, mix, slices, span_hashes
 from .repeats import FLUSH, SENT_DDL, Counter, counted, doc_id, gathered, home_of, keyed, marked, marks_batches, originals, pack_ids, planes, row_keys, runs, unpack_ids, unplanes
 from .shared import NO_ID, bucket_count, groups, materialise, squeeze, tidy, unsqueeze
 
@@ -47,6 +48,8 @@ WIDTH = 50
 GRAM = 20
 #: Input bytes per shard: about 150 times as much is held while a shard's tree is scanned, for the share that repeats.
 SHARD_BYTES = 256 << 10
+#: Bytes of segments whose tree is built at once; a shard that holds more is cut by longer anchors first.
+TREE_BYTES = 2 << 20
 SPAN = np.dtype([("start", np.uint32), ("length", np.uint32)])
 
 _SEGMENTS = pa.schema([("bucket", pa.int32()), ("ids", pa.binary()), ("refs", pa.binary()), ("starts", pa.binary()), ("lengths", pa.binary()), ("text", pa.binary())])
@@ -290,7 +293,38 @@ def _removals(text: np.ndarray, seg: np.ndarray, owner: np.ndarray, width: int)
     return which[order[hit]], at[order[hit]], depth[node[hit]]
 
 
-def _shard(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+def parts_of(text: np.ndarray, seg: np.ndarray, width: int, gram: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(segment, place in it, text, bounds) of the pieces of a shard, in parts of about ``TREE_BYTES``.
+
+    Windows that share an anchor of more than ``gram`` bytes stay together, so that equal windows do; where many share
+    that too, the next is longer, and at last it is the window itself.
+    """
+    whole = np.arange(len(seg) - 1), np.zeros(len(seg) - 1, np.int64), text, seg
+    longer = min(width, (gram + width + 1) // 2)
+    if len(text) <= TREE_BYTES or gram >= width:
+        yield whole
+        return
+    grams = byte_window_hashes(text, longer)
+    room = np.repeat(seg[1:], np.diff(seg)) - np.arange(len(text))
+    at, start, n = runs(grams, width - longer + 1, room >= width)
+    length = n + width - 1
+    own = np.searchsorted(seg, start, "right") - 1
+    count = np.uint64(-(-2 * len(text) // TREE_BYTES))
+    home = mix(grams[at]) % count
+    order = np.argsort(home, kind="stable")
+    cuts = np.searchsorted(home[order], np.arange(int(count) + 1, dtype=np.uint64))
+    for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+        k = order[a:b]
+        if not len(k):
+            continue
+        size = length[k]
+        bounds = np.concatenate(([0], np.cumsum(size)))
+        body = text[np.repeat(start[k] - bounds[:-1], size) + np.arange(bounds[-1])]
+        for which, place, part, ends in parts_of(body, bounds, width, longer):
+            yield own[k][which], (start[k] - seg[own[k]])[which] + place, part, ends
+
+
+def _shard(batches: Iterator[pa.RecordBatch], width: int, gram: int) -> Iterator[pa.RecordBatch]:
     for _, table in groups(batches, "bucket"):
         ids, refs, starts, lengths, texts, n = [], [], [], [], [], 0
         for i, r, s, k, t in zip(*(table.column(c).to_pylist() for c in ("ids", "refs", "starts", "lengths", "text")), strict=True):
@@ -308,11 +342,12 @@ def _shard(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordB
             continue
         ids, refs, starts = np.concatenate(ids), np.concatenate(refs), np.concatenate(starts)
         seg = np.concatenate(([0], np.cumsum(np.concatenate(lengths))))
-        which, at, length = _removals(np.concatenate(texts), seg, ids[refs, 0], width)
-        if len(which):
-            span = np.zeros(len(which), SPAN)
-            span["start"], span["length"] = starts[which] + at - seg[which], length
-            yield from marks_batches(ids, refs[which], span)
+        for own, place, text, ends in parts_of(np.concatenate(texts), seg, width, gram):
+            which, at, length = _removals(text, ends, ids[refs[own], 0], width)
+            if len(which):
+                span = np.zeros(len(which), SPAN)
+                span["start"], span["length"] = starts[own[which]] + place[which] + at - ends[which], length
+                yield from marks_batches(ids, refs[own[which]], span)
 
 
 def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iterator[pa.RecordBatch]:
@@ -348,16 +383,17 @@ def _verdict(batches: Iterator[pa.RecordBatch], width: int, texts: bool) -> Iter
         yield pa.RecordBatch.from_arrays(out, names=names)
 
 
-def _repeats(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+def _repeats(batches: Iterator[pa.RecordBatch], width: int, gram: int) -> Iterator[pa.RecordBatch]:
     """Of each shard's distinct segments: the places of maximal repeats in them, and segments that come again as a whole."""
     for home, table in groups(batches, "home"):
         segs, many = table.column("seg").to_pylist(), np.array(table.column("n").to_pylist())
         seg = np.concatenate(([0], np.cumsum([len(x) for x in segs])))
-        which, at, order, lo, hi, depth, _, maximal = maximal_repeats(np.frombuffer(b"".join(segs), np.uint8), seg, None, width)
         places = {(int(i), 0, len(segs[i])) for i in np.flatnonzero(many > 1)}
-        for a, b, d in zip(lo[maximal].tolist(), hi[maximal].tolist(), depth[maximal].tolist(), strict=True):
-            own = order[a : b + 1]
-            places.update(zip(which[own].tolist(), (at[own] - seg[which[own]]).tolist(), [d] * (b + 1 - a), strict=True))
+        for own, place, text, ends in parts_of(np.frombuffer(b"".join(segs), np.uint8), seg, width, gram):
+            which, at, order, lo, hi, depth, _, maximal = maximal_repeats(text, ends, None, width)
+            for a, b, d in zip(lo[maximal].tolist(), hi[maximal].tolist(), depth[maximal].tolist(), strict=True):
+                k = order[a : b + 1]
+                places.update(zip(own[which[k]].tolist(), (place[which[k]] + at[k] - ends[which[k]]).tolist(), [d] * (b + 1 - a), strict=True))
         cols = list(zip(*sorted(places), strict=True)) if places else [[]] * 3
         yield pa.RecordBatch.from_arrays([pa.array([home] * len(places), pa.int32()), pa.array([segs[i] for i in cols[0]], pa.binary()), pa.array(list(cols[1]), pa.int64()), pa.array(list(cols[2]), pa.int64())], names=["home", "seg", "off", "n_bytes"])
 
@@ -373,7 +409,7 @@ def repeat_groups(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Data
     base, some, many = _marked_rows(docs, width, gram)
     segs = materialise(some.mapInArrow(lambda b: tidy(_segment_rows(b, width, gram, many)), "home int, seg binary, _id long, _th long, start long"))
     distinct = segs.groupBy("home", "seg").agg(F.count("*").alias("n")).repartition("home").sortWithinPartitions("home")
-    found = distinct.mapInArrow(lambda b: tidy(_repeats(b, width)), "home int, seg binary, off long, n_bytes long")
+    found = distinct.mapInArrow(lambda b: tidy(_repeats(b, width, gram)), "home int, seg binary, off long, n_bytes long")
     spot = F.expr("substring(seg, cast(off as int) + 1, cast(n_bytes as int))")
     own = found.join(segs, ["home", "seg"]).select(spot.alias("repeat"), "n_bytes", "_id", "_th", (F.col("start") + F.col("off")).alias("start"))
     own = materialise(own.distinct())
@@ -397,7 +433,7 @@ def dedup(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, texts: bool = F
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text) for every row of ``docs``."""
     base, some, many = _marked_rows(docs, width, gram)
     shards = some.mapInArrow(lambda b: tidy(_segments(b, width, gram, many)), _SEGMENTS_DDL).repartition("bucket").sortWithinPartitions("bucket")
-    spans = gathered(shards.mapInArrow(lambda b: tidy(_shard(b, width)), "_id long, _th long, marks binary"))
+    spans = gathered(shards.mapInArrow(lambda b: tidy(_shard(b, width, gram)), "_id long, _th long, marks binary"))
     ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept_text string" if texts else "")
     return base.join(spans, ["_id", "_th"], "left").mapInArrow(lambda b: tidy(_verdict(b, width, texts)), ddl)
 

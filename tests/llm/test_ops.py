@@ -825,3 +825,24 @@ def test_repeat_groups_list_all_occurrences(spark, corpus, parts):
             often.setdefault(b[i : i + w], []).append((d, i))
     want = {(d, i + k) for own in often.values() if len(own) > 1 for d, i in own for k in range(w)}
     assert {(d, i + k) for repeat, own in places.items() for d, i in own for k in range(len(repeat))} == want
+
+
+@pytest.mark.parametrize("limit", [300, 3000])
+def test_frequent_anchors_are_cut_by_longer_ones(corpus, monkeypatch, limit):
+    """A run of 20 bytes that stands in every text, with many surroundings, and texts that repeat in part: the same bytes go, whatever the parts."""
+    rng = random.Random(41)
+    rows = corpus + [(600 + i, words(rng, 4, 10**6) + " in the middle of the night " + words(rng, 4, 10**6)) for i in range(300)] + [(950 + i, "and so in the middle of the night the light went out over " + words(rng, 3, 9)) for i in range(40)]
+    text = np.frombuffer(b"".join((t or "").encode() for _, t in rows), np.uint8)
+    seg = np.concatenate(([0], np.cumsum([len((t or "").encode()) for _, t in rows])))
+    monkeypatch.setattr(suffix_dedup, "TREE_BYTES", limit)
+    parts = list(suffix_dedup.parts_of(text, seg, 50, 20))
+    assert len(parts) > 3
+    owner = np.array([-(1 << 63) if d is None else d for d, _ in rows])
+    gone = np.zeros(len(text), bool)
+    for own, place, part, ends in parts:
+        which, at, length = suffix_dedup._removals(part, ends, owner[own], 50)
+        for w, a, n in zip(which.tolist(), at.tolist(), length.tolist(), strict=True):
+            begin = seg[own[w]] + place[w] + a - ends[w]
+            gone[begin : begin + n] = True
+    want = suffix_dedup.brute_force(rows)
+    assert {d: int(gone[a:b].sum()) for (d, _), a, b in zip(rows, seg[:-1].tolist(), seg[1:].tolist(), strict=True)} == {d: w[1] for d, w in want.items()}
