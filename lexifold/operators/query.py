@@ -33,7 +33,9 @@ def located(ss: StringSet, queries: DataFrame) -> DataFrame:
     """
     q = queries.where("pattern is not null").select(F.col("pattern").alias("s"), F.lit(None).cast("long").alias("rank"), F.col("qid").cast("long").alias("qid"))
     q = _dealt(ss, q)
-    both = ss.df.select("s", "rank", F.lit(None).cast("long").alias("qid"), "pid", F.lit(0).cast("long").alias("base")).unionByName(q)
+    # partitions that no pattern falls into take no part: at most one row for each of the others is broadcast
+    own = ss.df.join(F.broadcast(q.select("pid").distinct()), "pid", "left_semi") if len(ss.heads) > 1 else ss.df
+    both = own.select("s", "rank", F.lit(None).cast("long").alias("qid"), "pid", F.lit(0).cast("long").alias("base")).unionByName(q)
     run = W.partitionBy("pid").orderBy("s", F.col("qid").isNotNull())
     upto = both.withColumn("at", F.last("rank", ignorenulls=True).over(run)).where("qid is not null")
     return upto.select("qid", F.col("s").alias("pattern"), F.coalesce("at", "base").cast("long").alias("upto"))
