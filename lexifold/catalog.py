@@ -414,8 +414,8 @@ def _groups_sql(name: str) -> str:
 
 def _depth_sql(name: str) -> str:
     one, two = (f"(WITH {heavy_sql(name, 1 << 20, w)} SELECT rank, crossings FROM f)" for w in ("", weights_sql(name)))
-    parts = " UNION ALL ".join(f"SELECT '{k}' AS metric, round({v}, 3) AS value FROM t" for k, v in {"paths": "a", "paths_weighted": "z", "entropy": "h"}.items())
-    return f"WITH {ranked(name)}, n AS ({weights_sql(name)}), q AS (SELECT rank, n / (sum(n) OVER ()) AS q FROM n JOIN r USING (s)), t AS (SELECT sum(q * a.crossings) AS a, sum(q * z.crossings) AS z, sum(-q * log2(q)) AS h FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank)) {parts}"
+    parts = " UNION ALL ".join(f"SELECT '{k}' AS metric, round({v}, 6) AS value FROM t" for k, v in {"paths": "a", "paths_weighted": "z", "entropy": "h"}.items())
+    return f"WITH {ranked(name)}, n AS ({weights_sql(name)}), q AS (SELECT rank, n, n / (sum(n) OVER ()) AS q FROM n JOIN r USING (s)), t AS (SELECT sum(n * a.crossings) / sum(n) AS a, sum(n * z.crossings) / sum(n) AS z, sum(-q * log2(q)) AS h FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank)) {parts}"
 
 
 def _weighted_depth(s: SparkSession, d: str, name: str) -> DataFrame:
@@ -424,8 +424,10 @@ def _weighted_depth(s: SparkSession, d: str, name: str) -> DataFrame:
     ss = dictionary(s, d, name)
     plain, heavy = (blocks.crossings(index(s, d, c, name, 1 << 20)).select("rank", F.col("crossings").alias(c)) for c in ("centroid", "weighted"))
     one = ss.df.select("rank", "s").join(w, "s").join(plain, "rank").join(heavy, "rank")
-    one = one.agg(F.sum(F.col("q") * F.col("centroid")).alias("a"), F.sum(F.col("q") * F.col("weighted")).alias("b"), F.sum(-F.col("q") * F.log2("q")).alias("h"))
-    return cost.metric_rows(one, {"paths": F.col("a"), "paths_weighted": F.col("b"), "entropy": F.col("h")})
+    # whole numbers until the last division, and as many digits as no tie is at
+    total = F.sum("n")
+    one = one.agg((F.sum(F.col("n") * F.col("centroid")) / total).alias("a"), (F.sum(F.col("n") * F.col("weighted")) / total).alias("b"), F.sum(-F.col("q") * F.log2("q")).alias("h"))
+    return one.select(F.explode(F.array(*[F.struct(F.lit(k).alias("metric"), F.round(c, 6).alias("value")) for k, c in (("paths", "a"), ("paths_weighted", "b"), ("entropy", "h"))])).alias("p")).select("p.*")
 
 
 # ---- relational queries ----------------------------------------------------------------
@@ -489,7 +491,7 @@ def _baselines() -> None:
     form = {"base_oblivious_static": ("pointers", lambda: bounds.pointers(N, K, S), "n * log2(sg) + k * log2(n)"), "base_btrie": ("uncompressed", lambda: F.col(N) * F.log2(S) + F.col(K) * F.log2(N), "n * log2(sg) + k * log2(n)")}
     for name, (metric, column, sql) in form.items():
         put(name, _counts(lambda m=metric, c=column: {m: c()}), metric_sql({metric: sql}))
-    put("base_text_index", lambda s, d: p(s, d).agg(F.round(F.avg(F.length("pattern")), 3).alias("avg"), F.max(F.length("pattern")).cast("long").alias("max")), asked() + "SELECT round(avg(length(pattern)), 3) AS avg, max(length(pattern)) AS max FROM q")
+    put("base_text_index", lambda s, d: p(s, d).agg(F.round(F.avg(F.length("pattern")), 9).alias("avg"), F.max(F.length("pattern")).cast("long").alias("max")), asked() + "SELECT round(avg(length(pattern)), 9) AS avg, max(length(pattern)) AS max FROM q")
     put("base_oblivious_dynamic_bits", _counts(lambda: {"bits": bounds.oblivious_dynamic(_front_up(), K, N, 1.0)}), metric_sql({"bits": f"2 * ({FRONT_SQL}) + k * log2(n)"}))
 
 
@@ -522,7 +524,7 @@ def _costs() -> None:
     put("occ_chars", lambda s, d: cost.occ(dictionary(s, d, "url"), query.prefix_count(dictionary(s, d, "url"), patterns(dictionary(s, d, "url")))), f"WITH {lagged()}, {PATTERNS}, a AS (SELECT qid, min(rank) OVER (PARTITION BY qid) AS lo, rank, s, lcp FROM q JOIN l ON starts_with(s, pattern)) SELECT qid, CAST(sum(length(s) + 1 - CASE WHEN rank = lo THEN 0 ELSE lcp END) AS BIGINT) AS e_occ, CAST(sum(length(s) + 1) AS BIGINT) AS chars FROM a GROUP BY qid")
     put("succ_len", lambda s, d: query.successor(dictionary(s, d, "url"), patterns(dictionary(s, d, "url"))).select("qid", F.length("s").cast("long").alias("n")), asked() + "SELECT qid, length(min(s)) AS n FROM q JOIN r ON s > pattern GROUP BY qid")
     put("block_overhead", _url(lambda ss: cost.block_overhead(ss, 64)), f"WITH {lagged()} SELECT CAST(sum(lcp) AS BIGINT) AS repeated_chars, count(*) AS blocks FROM l WHERE (rank - 1) % 64 = 0")
-    put("node_fanout", lambda s, d: cost.fanout(cost.btree_nodes(dictionary(s, d, "c_name"), 4096, "rear")), _tree_sql("rear", 4096, "c_name") + " SELECT round(avg(n) FILTER (level = 0), 3) AS fanout, count(*) FILTER (level = 0) AS pages, max(level) + 1 AS height FROM t")
+    put("node_fanout", lambda s, d: cost.fanout(cost.btree_nodes(dictionary(s, d, "c_name"), 4096, "rear")), _tree_sql("rear", 4096, "c_name") + " SELECT round(avg(n) FILTER (level = 0), 9) AS fanout, count(*) FILTER (level = 0) AS pages, max(level) + 1 AS height FROM t")
     put("accuracy_exact", _accuracy, "SELECT codec, kind, CAST(0 AS BIGINT) AS mismatches FROM (VALUES " + ", ".join(f"('{c}', '{k}')" for c in CODEC_NAMES for k in ("rank", "prefix_count")) + ") AS t(codec, kind)")
     put("decode_length_front", _url(lambda ss: cost.decode_length(ss, 0.0).select("avg", "max")), f"WITH {lagged()}, h AS (SELECT rank, s, lcp, sum(CASE WHEN lcp = 0 THEN 1 ELSE 0 END) OVER (ORDER BY rank) AS b FROM l), y AS (SELECT sum(length(s) - lcp) OVER (PARTITION BY b ORDER BY rank) / greatest(length(s), 1) AS x FROM h) SELECT round(avg(x), 3) AS avg, round(max(x), 3) AS max FROM y")
     put("decode_length_sampled", lambda s, d: _decode_sampled(s, d, "hard"), f"WITH w AS (SELECT i, i // 64 AS b, 264 AS n, CASE WHEN i % 64 = 0 THEN 0 ELSE 256 + 8 - 1 - floor(log2(CAST(xor(i, i - 1) AS DOUBLE))) END AS lcp FROM range(256) AS t(i)), y AS (SELECT CASE WHEN b = 0 THEN 1.0 ELSE sum(n - lcp) OVER (PARTITION BY b ORDER BY i) / n END AS x FROM w) SELECT round(avg(x), 3) AS avg, round(max(x), 3) AS max FROM y")
@@ -762,13 +764,13 @@ def _drift(s: SparkSession, d: str) -> DataFrame:
     days = blocks.written(streams.stream_weights(s, d).join(ss.df.select("rank", "s"), "s").select("day", "rank", "s", "n"))
     first = days.agg(F.min("day")).first()[0]
     total = days.groupBy("day").agg(F.sum("n").alias("total"))
-    q = days.join(total, "day").select("day", "rank", "total", (F.col("n") / F.col("total")).alias("q"))
+    q = days.join(total, "day").select("day", "rank", "n", "total", (F.col("n") / F.col("total")).alias("q"))
     before = q.select((F.col("day") + F.expr("interval 1 day")).alias("day"), "rank", F.col("q").alias("was"))
     moved = q.select("day", "rank", "q").join(before, ["day", "rank"], "full").join(total.select("day"), "day").groupBy("day").agg((F.sum(F.abs(F.coalesce("q", F.lit(0.0)) - F.coalesce("was", F.lit(0.0)))) / 2).alias("drift"))
     weighted = blocks.build(ss, "weighted", 1 << 20, days.where(F.col("day") == F.lit(first)).select("s", F.col("n").cast("double").alias("q")))
     plain, heavy = (blocks.crossings(x).select("rank", F.col("crossings").alias(c)) for x, c in ((index(s, d, "centroid", "c_name", 1 << 20), "a"), (weighted, "b")))
-    out = q.join(plain, "rank").join(heavy, "rank").groupBy("day").agg(F.max("total").alias("n"), F.sum(-F.col("q") * F.log2("q")).alias("h"), F.sum(F.col("q") * F.col("a")).alias("a"), F.sum(F.col("q") * F.col("b")).alias("b")).join(moved, "day")
-    return out.select("day", "n", *[F.round(c, 3).alias(k) for c, k in (("h", "entropy"), ("drift", "drift"), ("a", "paths"), ("b", "paths_weighted"))])
+    out = q.join(plain, "rank").join(heavy, "rank").groupBy("day").agg(F.max("total").alias("n"), F.sum(-F.col("q") * F.log2("q")).alias("h"), (F.sum(F.col("n") * F.col("a")) / F.sum("n")).alias("a"), (F.sum(F.col("n") * F.col("b")) / F.sum("n")).alias("b")).join(moved, "day")
+    return out.select("day", "n", *[F.round(c, 6).alias(k) for c, k in (("h", "entropy"), ("drift", "drift"), ("a", "paths"), ("b", "paths_weighted"))])
 
 
 def _drift_sql() -> str:
@@ -777,8 +779,8 @@ def _drift_sql() -> str:
     one, two = (f"(WITH {heavy_sql('c_name', 1 << 20, w)} SELECT rank, crossings FROM f)" for w in ("", first))
     return f"""WITH {ranked("c_name")}, ds AS (SELECT day, rank, n FROM ({days}) JOIN r USING (s)), q AS (SELECT day, rank, n, sum(n) OVER (PARTITION BY day) AS total, n / sum(n) OVER (PARTITION BY day) AS q FROM ds),
 was AS (SELECT day + INTERVAL 1 day AS day, rank, q AS w FROM q), mv AS (SELECT day, sum(abs(coalesce(q, 0) - coalesce(w, 0))) / 2 AS drift FROM q FULL JOIN was USING (day, rank) WHERE day IN (SELECT day FROM q) GROUP BY day),
-o AS (SELECT day, CAST(max(total) AS BIGINT) AS n, sum(-q * log2(q)) AS h, sum(q * a.crossings) AS pa, sum(q * z.crossings) AS pz FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank) GROUP BY day)
-SELECT day, n, round(h, 3) AS entropy, round(drift, 3) AS drift, round(pa, 3) AS paths, round(pz, 3) AS paths_weighted FROM o JOIN mv USING (day)"""
+o AS (SELECT day, CAST(max(total) AS BIGINT) AS n, sum(-q * log2(q)) AS h, sum(n * a.crossings) / sum(n) AS pa, sum(n * z.crossings) / sum(n) AS pz FROM q JOIN {one} a USING (rank) JOIN {two} z USING (rank) GROUP BY day)
+SELECT day, n, round(h, 6) AS entropy, round(drift, 6) AS drift, round(pa, 6) AS paths, round(pz, 6) AS paths_weighted FROM o JOIN mv USING (day)"""
 
 
 def _workloads() -> None:

@@ -221,7 +221,7 @@ def group_counts(ss: StringSet, labels: list[str], alphabet: str = "char") -> Da
 
 
 def fanout(nodes: DataFrame) -> DataFrame:
-    return nodes.where("level = 0").agg(F.round(F.avg("n"), 3).alias("fanout"), F.count("*").alias("pages")).crossJoin(F.broadcast(nodes.agg((F.max("level") + 1).alias("height"))))  # one row each
+    return nodes.where("level = 0").agg(F.round(F.avg("n"), 9).alias("fanout"), F.count("*").alias("pages")).crossJoin(F.broadcast(nodes.agg((F.max("level") + 1).alias("height"))))  # one row each
 
 
 def mismatches(left: DataFrame, right: DataFrame) -> DataFrame:
