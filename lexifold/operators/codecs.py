@@ -9,7 +9,7 @@ records (region, offset, symbols) of every contiguous read, for the block-transf
 from __future__ import annotations
 
 import struct
-from bisect import bisect_left
+from bisect import bisect_left, bisect_right
 from dataclasses import dataclass
 
 import numpy as np
@@ -288,7 +288,8 @@ def centroid_layout(strings: list[bytes], weights: list[float] | None = None) ->
 
 @dataclass
 class _Lists:
-    """The numbers of a heavy-path block as lists; ``below`` adds up the sizes of the children of all paths in turn."""
+    """The numbers of a heavy-path block as lists; ``below`` adds up the sizes of the children of all paths in turn;
+    ``place`` is the level-wise place of each path's subtrees in leaf order: from the left ones down, and from the deepest right ones up."""
 
     starts: list[int]
     seps: list[int]
@@ -301,6 +302,7 @@ class _Lists:
     below: list[int]
     head: bytes
     side: list[int]
+    place: list[int]
 
 
 class Centroid(Block):
@@ -346,7 +348,12 @@ class Centroid(Block):
         self.right = np.concatenate(([0], np.cumsum(self.side))).astype(np.int64)
         self.level_start = np.concatenate(([0], np.flatnonzero(self.last) + 1)).astype(np.int64)
         # single numbers are read one by one: lists are faster than arrays
-        self.lists = _Lists(*(x.tolist() for x in (self.starts, self.seps, self.first, self.level_of, self.right, self.level_start, self.tree.children, self.tree.size, np.concatenate(([0], np.cumsum(self.tree.size[self.tree.children]))))), head.tobytes() if isinstance(head, np.ndarray) else bytes(head), self.side.tolist())
+        self.lists = _Lists(*(x.tolist() for x in (self.starts, self.seps, self.first, self.level_of, self.right, self.level_start, self.tree.children, self.tree.size, np.concatenate(([0], np.cumsum(self.tree.size[self.tree.children]))))), head.tobytes() if isinstance(head, np.ndarray) else bytes(head), self.side.tolist(), self._places().tolist())
+
+    def _places(self) -> np.ndarray:
+        n = np.arange(len(self.side))
+        path = np.repeat(np.arange(len(self.tree.degree)), self.tree.degree)
+        return np.lexsort((n, np.where(self.side == 1, -self.level_of[:-1], 0), self.side, path))
 
     def parts(self) -> dict[str, int]:
         """Bits of each part of the payload, their headers with them."""
@@ -466,43 +473,34 @@ class Centroid(Block):
 
     def path_of(self, i: int) -> list[tuple[int, int]]:
         """(path, ordinal among its parent's subtrees) from the root to the path that ends in string i."""
+        z = self.lists
         u, out, lo = 0, [(0, -1)], 0
         while True:
-            kids = self.tree.child_nodes(u)
-            left = self._lefts(u)
-            size = self.tree.size[kids]
-            start = lo + np.concatenate(([0], np.cumsum(size)))[:-1] + (np.arange(len(kids)) >= left)
-            own = lo + int(size[:left].sum())
+            a, b, left = z.first[u], z.first[u + 1], self._lefts(u)
+            base = z.below[a]
+            own = lo + z.below[a + left] - base
             if i == own:
                 return out
-            k = int(np.searchsorted(start, i, "right")) - 1
-            lo, u = int(start[k]), int(kids[k])
-            out.append((u, k))
+            # subtrees on the left stand before the path's own string, the others behind it
+            at = bisect_right(z.below, i - lo + base, a, a + left) - 1 if i < own else bisect_right(z.below, i - lo - 1 + base, a + left, b) - 1
+            lo += z.below[at] - base + int(at >= a + left)
+            u = z.children[at]
+            out.append((u, at - a))
 
     def select(self, i: int) -> bytes:
+        z = self.lists
         path = self.path_of(i)
         out = []
         for (u, _), (_, k) in zip(path[:-1], path[1:], strict=True):
-            at = self._place(u, k)
-            level = int(self.level_of[at])
-            a = int(self.starts[u])
-            x = int(self.seps[level])
+            at = z.place[z.first[u] + k]
+            a, x = z.starts[u], z.seps[z.level_of[at]]
+            self._read("starts", 4 * u, 4)
             self._read("tail", a, x - a + 1)
-            out.append(self.text[a:x] + bytes([self.head[at]]))
+            self._read("head", at, 1)
+            out.append(self.text[a:x] + z.head[at : at + 1])
         u = path[-1][0]
-        self._read("tail", int(self.starts[u]), int(self.starts[u + 1] - self.starts[u]))
-        return b"".join(out) + self.text[self.starts[u] : self.starts[u + 1]]
-
-    def _place(self, u: int, k: int) -> int:
-        """Level-wise place of the k-th subtree in leaf order."""
-        a, b = int(self.first[u]), int(self.first[u + 1])
-        side = self.side[a:b]
-        if k < self._lefts(u):
-            return a + int(np.flatnonzero(side == 0)[k])
-        # right subtrees: leaf order runs from the deepest level up, in symbol order within one
-        ones = np.flatnonzero(side == 1)
-        order = ones[np.lexsort((ones, -self.level_of[a + ones]))]
-        return a + int(order[k - self._lefts(u)])
+        self._read("tail", z.starts[u], z.starts[u + 1] - z.starts[u])
+        return b"".join(out) + self.text[z.starts[u] : z.starts[u + 1]]
 
     def crossings(self) -> np.ndarray:
         """Paths from the root to each string's own, by string."""
