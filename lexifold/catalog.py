@@ -12,7 +12,7 @@ from .functions import bounds, sqlapi
 from .operators import baselines, coding, layouts, query, trie
 from .plans import blocks, cost
 from .sources import tables
-from .sources.tables import dictionary, patterns, patterns_all, read
+from .sources.tables import dictionary, patterns, read
 from .streaming import queries as streams
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -92,17 +92,8 @@ def metric_sql(metrics: dict[str, str], name: str = "url") -> str:
     return f"WITH {counted(name)} {parts}"
 
 
-PATTERNS = """pats AS (SELECT DISTINCT p FROM (
-  SELECT s AS p FROM r WHERE rank % 7 = 0
-  UNION ALL SELECT unnest([left(s, 4), left(s, CAST(floor(length(s) / 2) AS BIGINT)), left(s, length(s) - 1)]) FROM r WHERE rank % 11 = 0
-  UNION ALL SELECT unnest([s || '~', left(s, length(s) - 1) || '!']) FROM r WHERE rank % 13 = 0
-  UNION ALL SELECT reverse(s) FROM r WHERE rank % 17 = 0
-  UNION ALL SELECT unnest(['', '!']) FROM r WHERE rank = 1)),
-q AS (SELECT row_number() OVER (ORDER BY p) AS qid, p AS pattern FROM pats)"""
-
-
 #: Patterns from every string of the set.
-PATTERNS_ALL = """pats AS (SELECT DISTINCT p FROM (
+PATTERNS = """pats AS (SELECT DISTINCT p FROM (
   SELECT unnest([s, left(s, 1), left(s, 4), left(s, CAST(floor(length(s) / 2) AS BIGINT)), left(s, length(s) - 1), regexp_extract(s, '^https?://[^/]+', 0),
     s || '~', left(s, length(s) - 1) || '!', reverse(s), '', '!', chr(1114111)]) AS p FROM r)),
 q AS (SELECT row_number() OVER (ORDER BY p) AS qid, p AS pattern FROM pats)"""
@@ -112,21 +103,18 @@ def asked(name: str = "url") -> str:
     return f"WITH {ranked(name)}, {PATTERNS} "
 
 
-def asked_all(name: str = "url") -> str:
-    return f"WITH {ranked(name)}, {PATTERNS_ALL} "
-
-
 ANSWERS = {
     "member": "SELECT qid, pattern, EXISTS (SELECT 1 FROM r WHERE s = pattern) AS found FROM q",
     "rank": "SELECT qid, count(s) AS rank FROM q LEFT JOIN r ON s <= pattern GROUP BY qid",
     "prefix_range": "SELECT qid, rank, s FROM q JOIN r ON starts_with(s, pattern)",
     "prefix_count": "SELECT qid, min(rank) AS lo, max(rank) AS hi, count(*) AS n FROM q JOIN r ON starts_with(s, pattern) GROUP BY qid",
-    "select": "SELECT rank, s FROM r WHERE rank % 13 = 0 OR rank = 1 OR rank = (SELECT max(rank) FROM r)",
+    "select": "SELECT rank, s FROM r",
 }
 
 
 def _ranks(ss) -> DataFrame:
-    return ss.df.select("rank").where(f"rank % 13 = 0 or rank = 1 or rank = {ss.size}").unionAll(ss.spark.createDataFrame([(0,), (ss.size + 1,)], "rank long"))
+    """Every rank, and the ones below and above all."""
+    return ss.df.select("rank").unionAll(ss.spark.createDataFrame([(0,), (ss.size + 1,)], "rank long"))
 
 
 _BUILT: dict[tuple, blocks.Dictionary] = {}
@@ -283,7 +271,6 @@ def _dictionaries() -> None:
     for codec in ("flat", "centroid", "weighted", "rear", "blind", "sampled", "capped"):
         for kind, f in (("member", blocks.member), ("rank", blocks.rank), ("prefix_range", blocks.prefix_range), ("prefix_count", blocks.prefix_count)):
             put(f"{codec}_{kind}", lambda s, d, c=codec, f=f: f(index(s, d, c), patterns(dictionary(s, d, "url"))), asked() + ANSWERS[kind])
-            put(f"{codec}_{kind}_all", lambda s, d, c=codec, f=f: f(index(s, d, c), patterns_all(dictionary(s, d, "url"))), asked_all() + ANSWERS[kind])
         put(f"{codec}_select", lambda s, d, c=codec: blocks.select(index(s, d, c), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
         put(f"{codec}_roundtrip", lambda s, d, c=codec: blocks.decoded(index(s, d, c)), f"WITH {ranked()} SELECT rank, s FROM r")
         put(f"{codec}_build", lambda s, d, c=codec: _build(index(s, d, c)), _build_sql(codec, "url"))
@@ -293,7 +280,7 @@ def _dictionaries() -> None:
     # blocks of different codecs in one dictionary: rear beside centroid, blind beside centroid
     for name, codec in (("hard", "sampled"), ("mixed", "capped")):
         for kind, f in (("member", blocks.member), ("rank", blocks.rank), ("prefix_range", blocks.prefix_range), ("prefix_count", blocks.prefix_count)):
-            put(f"{name}_{codec}_{kind}", lambda s, d, n=name, c=codec, f=f: f(index(s, d, c, n), patterns_all(dictionary(s, d, n))), asked_all(name) + ANSWERS[kind])
+            put(f"{name}_{codec}_{kind}", lambda s, d, n=name, c=codec, f=f: f(index(s, d, c, n), patterns(dictionary(s, d, n))), asked(name) + ANSWERS[kind])
         put(f"{name}_{codec}_select", lambda s, d, n=name, c=codec: blocks.select(index(s, d, c, n), dictionary(s, d, n).df.select(F.explode(F.array(F.col("rank") - 1, F.col("rank"), F.col("rank") + 1)).alias("rank"))), f"WITH {ranked(name)} SELECT rank, s FROM r")
     put("hard_sampled_build", lambda s, d: _build(index(s, d, "sampled", "hard")), "SELECT c AS codec, CAST(b AS BIGINT) AS blocks, CAST(64 * b AS BIGINT) AS strings FROM (VALUES ('centroid', 1), ('rear', 3)) AS t(c, b)")
     put("mixed_capped_build", lambda s, d: _build(index(s, d, "capped", "mixed")), _build_sql("capped", "mixed"))
@@ -439,7 +426,6 @@ def _queries() -> None:
 
     for kind in ("member", "rank", "prefix_range", "prefix_count"):
         put(f"q_{kind}", q(getattr(query, kind)), asked() + ANSWERS[kind])
-        put(f"q_{kind}_all", lambda s, d, f=getattr(query, kind): f(dictionary(s, d, "url"), patterns_all(dictionary(s, d, "url"))), asked_all() + ANSWERS[kind])
     put("q_select", lambda s, d: query.select(dictionary(s, d, "url"), _ranks(dictionary(s, d, "url"))), f"WITH {ranked()} {ANSWERS['select']}")
     put("q_member_anti", q(query.misses), asked() + "SELECT qid, pattern FROM q ANTI JOIN r ON s = pattern")
     put("q_successor", q(query.successor), asked() + "SELECT qid, min(s) AS s FROM q JOIN r ON s > pattern GROUP BY qid")
@@ -586,7 +572,7 @@ def _jumps(spark: SparkSession, d: str) -> DataFrame:
     return _traced(spark, d, lambda t: cost.jumps(t).agg(F.round(F.avg("jumps"), 3).alias("avg"), F.max("jumps").alias("max")))
 
 
-def _ranks_of(names: tuple[str, ...], patterns: Callable = patterns) -> Query:
+def _ranks_of(names: tuple[str, ...]) -> Query:
     """Ranks of every dictionary's patterns in it."""
 
     def run(spark: SparkSession, d: str) -> DataFrame:
@@ -626,7 +612,7 @@ HARD_SQL = (
 )
 
 
-def _answers(name: str, codec: str, kind: str, patterns: Callable = patterns) -> Query:
+def _answers(name: str, codec: str, kind: str) -> Query:
     f = {"member": blocks.member, "rank": blocks.rank, "prefix_count": blocks.prefix_count}[kind]
     return lambda s, d: f(index(s, d, codec, name), patterns(dictionary(s, d, name)))
 
@@ -748,7 +734,7 @@ def _document_transfers(s: SparkSession, d: str) -> DataFrame:
 def _four_queries(s: SparkSession, d: str) -> DataFrame:
     """kind, id, value: member, rank, select and prefix over the urls by the capped index, every string asked."""
     ss, ix = dictionary(s, d, "url"), index(s, d, "capped")
-    p = patterns_all(ss)
+    p = patterns(ss)
     parts = {"member": blocks.member(ix, p).select("qid", F.col("found").cast("long")), "rank": blocks.rank(ix, p), "prefix": blocks.prefix_count(ix, p).select("qid", "n"), "select": blocks.select(ix, ss.df.select("rank")).select("rank", F.length("s").cast("long"))}
     out = None
     for kind, rows in parts.items():
@@ -794,12 +780,9 @@ def _workloads() -> None:
     for name in ("c_name", "s_name", "p_brand", "n_name", "p_name", "props"):
         put(f"w_names_{name}", _answers(name, "centroid", "rank"), asked(name) + ANSWERS["rank"])
         put(f"w_prefix_{name}", _answers(name, "sampled", "prefix_count"), asked(name) + ANSWERS["prefix_count"])
-        put(f"w_names_{name}_all", _answers(name, "centroid", "rank", patterns_all), asked_all(name) + ANSWERS["rank"])
-        put(f"w_prefix_{name}_all", _answers(name, "sampled", "prefix_count", patterns_all), asked_all(name) + ANSWERS["prefix_count"])
     for name, own in (("w_names", ("c_name", "s_name")), ("w_small", ("n_name", "p_brand", "priority", "event_type"))):
         put(name, _ranks_of(own), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked(x)}{ANSWERS['rank']})" for x in own))
-        put(f"{name}_all", _ranks_of(own, patterns_all), " UNION ALL ".join(f"SELECT '{x}' AS dataset, qid, rank FROM ({asked_all(x)}{ANSWERS['rank']})" for x in own))
-    put("w_url", _four_queries, asked_all() + "SELECT 'member' AS kind, qid AS id, CAST(EXISTS (SELECT 1 FROM r WHERE s = pattern) AS BIGINT) AS value FROM q UNION ALL SELECT 'rank', qid, count(s) FROM q LEFT JOIN r ON s <= pattern GROUP BY qid UNION ALL SELECT 'prefix', qid, count(*) FROM q JOIN r ON starts_with(s, pattern) GROUP BY qid UNION ALL SELECT 'select', rank, length(s) FROM r")
+    put("w_url", _four_queries, asked() + "SELECT 'member' AS kind, qid AS id, CAST(EXISTS (SELECT 1 FROM r WHERE s = pattern) AS BIGINT) AS value FROM q UNION ALL SELECT 'rank', qid, count(s) FROM q LEFT JOIN r ON s <= pattern GROUP BY qid UNION ALL SELECT 'prefix', qid, count(*) FROM q JOIN r ON starts_with(s, pattern) GROUP BY qid UNION ALL SELECT 'select', rank, length(s) FROM r")
     put("w_documents", lambda s, d: _build(index(s, d, "capped", "document")), _build_sql("capped", "document"))
     put("w_documents_probe", _document_probes, _document_probes_sql())
     put("w_documents_transfers", _document_transfers)
@@ -850,7 +833,7 @@ def _generic() -> None:
     put("join_range_blocks", lambda s, d: blocks.route_by_range(index(s, d, "centroid", "url", 64), patterns(u(s, d)), "rank").groupBy("qid").agg(F.min("block_id").alias("block_id")), asked() + "SELECT qid, greatest(CAST(ceil(count(r.s) / 64) AS BIGINT) - 1, 0) AS block_id FROM q LEFT JOIN r ON s <= pattern GROUP BY qid")
     put("join_asof_predecessor", lambda s, d: query.predecessor(u(s, d), patterns(u(s, d)), strict=True), asked() + "SELECT qid, max(s) AS s FROM q JOIN r ON s < pattern GROUP BY qid")
     put("join_interval_prefix", lambda s, d: query.prefix_range(u(s, d), patterns(u(s, d))), asked() + ANSWERS["prefix_range"])
-    put("join_full_outer_dicts", lambda s, d: _outer(s, d), "SELECT coalesce(a.s, b.s) AS s, a.s IS NOT NULL AS in_all, b.s IS NOT NULL AS in_half FROM (SELECT DISTINCT url AS s FROM pages) a FULL JOIN (SELECT DISTINCT url AS s FROM pages WHERE page_id % 2 = 0) b ON a.s = b.s")
+    put("join_full_outer_dicts", lambda s, d: _outer(s, d), "SELECT coalesce(a.s, b.s) AS s, a.s IS NOT NULL AS known, b.s IS NOT NULL AS asked FROM (SELECT DISTINCT c_name AS s FROM customer) a FULL JOIN (SELECT DISTINCT 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS s FROM events) b ON a.s = b.s")
     put("join_theta_rank", lambda s, d: baselines.theta_rank(dictionary(s, d, "n_name"), patterns(dictionary(s, d, "n_name"))), asked("n_name") + ANSWERS["rank"])
     put("agg_group_lang", lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.count("*").alias("n"), F.countDistinct("source").alias("sources"), F.max(F.length("text")).cast("long").alias("longest")), "SELECT lang, count(*) AS n, count(DISTINCT source) AS sources, CAST(max(length(text)) AS BIGINT) AS longest FROM documents GROUP BY lang")
     put("agg_distinct", lambda s, d: read(s, d, "pages").agg(F.countDistinct("url").alias("urls"), F.countDistinct(F.substring_index("url", "/", 3)).alias("hosts")), "SELECT count(DISTINCT url) AS urls, count(DISTINCT array_to_string(string_split(url, '/')[1:3], '/')) AS hosts FROM pages")
@@ -861,11 +844,12 @@ def _generic() -> None:
     put("win_running_chars", lambda s, d: _running(u(s, d)), f"WITH {ranked()} SELECT rank, CAST(sum(length(s)) OVER (ORDER BY rank) AS BIGINT) AS chars FROM r")
     put("win_moving_lcp", lambda s, d: _moving(u(s, d), 3), f"WITH {lagged()} SELECT rank, max(lcp) OVER (ORDER BY rank ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS most FROM l")
     put("topk_completions", lambda s, d: u(s, d).df.where(F.col("s").startswith("https://")).select("rank", "s").orderBy("rank").limit(10), f"WITH {ranked()} SELECT rank, s FROM r WHERE starts_with(s, 'https://') ORDER BY rank LIMIT 10")
-    even = lambda s, d, k: read(s, d, "pages").where(F.col("page_id") % 2 == k).select(F.substring_index("url", "/", 3).alias("s"))
-    half = "SELECT array_to_string(string_split(url, '/')[1:3], '/') AS s FROM pages WHERE page_id % 2 = "
-    put("set_union", lambda s, d: even(s, d, 0).union(even(s, d, 1)).distinct(), f"{half}0 UNION {half}1")
-    put("set_intersect", lambda s, d: even(s, d, 0).intersect(even(s, d, 1)), f"{half}0 INTERSECT {half}1")
-    put("set_except", lambda s, d: even(s, d, 0).subtract(even(s, d, 1)), f"{half}0 EXCEPT {half}1")
+    names = lambda s, d: read(s, d, "customer").select(F.col("c_name").alias("s"))
+    asked_for = lambda s, d: read(s, d, "events").select(streams.customer().alias("s"))
+    both = ("SELECT c_name AS s FROM customer", "SELECT 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS s FROM events")
+    put("set_union", lambda s, d: names(s, d).union(asked_for(s, d)).distinct(), " UNION ".join(both))
+    put("set_intersect", lambda s, d: names(s, d).intersect(asked_for(s, d)), " INTERSECT ".join(both))
+    put("set_except", lambda s, d: names(s, d).subtract(asked_for(s, d)), " EXCEPT ".join(both))
     put("fn_string", lambda s, d: read(s, d, "customer").select("c_custkey", F.upper("c_mktsegment").alias("u"), F.lpad(F.col("c_custkey").cast("string"), 12, "0").alias("l"), F.reverse("c_name").alias("r"), F.octet_length("c_name").cast("long").alias("n"), F.levenshtein("c_name", F.lit("Customer#000000001")).cast("long").alias("d")), "SELECT c_custkey, upper(c_mktsegment) AS u, lpad(CAST(c_custkey AS VARCHAR), 12, '0') AS l, reverse(c_name) AS r, CAST(octet_length(encode(c_name)) AS BIGINT) AS n, levenshtein(c_name, 'Customer#000000001') AS d FROM customer")
     put("fn_url_parts", lambda s, d: read(s, d, "pages").select("page_id", F.regexp_extract("url", "^(https?)://", 1).alias("scheme"), F.regexp_extract("url", "^https?://([^/]+)", 1).alias("host")), "SELECT page_id, regexp_extract(url, '^(https?)://', 1) AS scheme, regexp_extract(url, '^https?://([^/]+)', 1) AS host FROM pages")
     put("fn_array_lcp", lambda s, d: _array_lcp(s, d), f"SELECT p_partkey, {_lcp('p_name', 'p_type')} AS lcp FROM part")
@@ -877,8 +861,7 @@ def _generic() -> None:
     put("stream_sliding", streams.sliding, "SELECT s AS start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 1 day, ts), time_bucket(INTERVAL 1 day, ts) - INTERVAL 1 day]) AS s FROM events) GROUP BY 1")
     put("stream_session", streams.session, "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 1 hour THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), i AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM i GROUP BY user_id, k")
     put("stream_static_join", streams.static_join, "SELECT event_id, c_custkey FROM events JOIN customer ON c_name = 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0')")
-    put("stream_stream_join", streams.stream_join, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1")
-    put("stream_stream_join_all", streams.stream_join_all, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute")
+    put("stream_stream_join", streams.stream_join, "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 minute")
     put("stream_dedup_watermark", streams.dedup_watermark)
     put("stream_decayed_weights", streams.decayed, "SELECT 'Customer#' || lpad(CAST(user_id AS VARCHAR), 9, '0') AS s, round(sum(pow(0.5, (m - epoch(ts)) / 86400.0)), 6) AS weight, count(*) AS n FROM (SELECT *, max(epoch(ts)) OVER (PARTITION BY user_id) AS m FROM events) GROUP BY user_id")
     put("stream_dedup", streams.dedup, "SELECT DISTINCT user_id, event_type FROM events")
@@ -903,9 +886,9 @@ def _moving(ss, before: int) -> DataFrame:
 
 
 def _outer(s: SparkSession, d: str) -> DataFrame:
-    a = read(s, d, "pages").select(F.col("url").alias("a")).distinct()
-    c = read(s, d, "pages").where("page_id % 2 = 0").select(F.col("url").alias("b")).distinct()
-    return a.join(c, F.col("a") == F.col("b"), "full_outer").select(F.coalesce("a", "b").alias("s"), F.col("a").isNotNull().alias("in_all"), F.col("b").isNotNull().alias("in_half"))
+    a = read(s, d, "customer").select(F.col("c_name").alias("a")).distinct()
+    b = read(s, d, "events").select(streams.customer().alias("b")).distinct()
+    return a.join(b, F.col("a") == F.col("b"), "full_outer").select(F.coalesce("a", "b").alias("s"), F.col("a").isNotNull().alias("known"), F.col("b").isNotNull().alias("asked"))
 
 
 def _grouping(s: SparkSession, d: str) -> DataFrame:

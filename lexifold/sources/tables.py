@@ -61,23 +61,6 @@ def hard_case(spark: SparkSession, k: int) -> DataFrame:
 
 
 def patterns(ss: StringSet) -> DataFrame:
-    """(qid, pattern): hits, prefixes, misses and edges of a set; qid is the pattern's rank among them."""
-    s, n = F.col("s"), F.length("s")
-    own = ss.df.select("rank", "s")
-    parts = [
-        own.where("rank % 7 = 0").select(s.alias("p")),
-        own.where("rank % 11 = 0").select(F.explode(F.array(F.left(s, F.lit(4)), F.left(s, (n / 2).cast("int")), F.left(s, n - 1))).alias("p")),
-        own.where("rank % 13 = 0").select(F.explode(F.array(F.concat(s, F.lit("~")), F.concat(F.left(s, n - 1), F.lit("!")))).alias("p")),
-        own.where("rank % 17 = 0").select(F.reverse(s).alias("p")),
-        own.where("rank = 1").select(F.explode(F.array(F.lit(""), F.lit("!"))).alias("p")),
-    ]
-    out = parts[0]
-    for x in parts[1:]:
-        out = out.unionAll(x)
-    return string_set(out, "p", 1 + PER_STRING * ss.bytes // PART_BYTES).df.select(F.col("rank").alias("qid"), F.col("s").alias("pattern"))
-
-
-def patterns_all(ss: StringSet) -> DataFrame:
     """(qid, pattern): every string of a set, its prefixes (the half among them), hosts and misses, and edges below and above all."""
     s, n = F.col("s"), F.length("s")
     prefixes = [F.left(s, F.lit(1)), F.left(s, F.lit(4)), F.left(s, (n / 2).cast("int")), F.left(s, n - 1)]

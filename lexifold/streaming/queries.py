@@ -102,22 +102,17 @@ def static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _stream(spark, sf_dir, lambda e: e.select("event_id", customer().alias("c_name")).join(names, "c_name").select("event_id", "c_custkey"), "append")
 
 
-def stream_join(spark: SparkSession, sf_dir: str, first: str = "event_id % 2 = 0", then: str = "event_id % 2 = 1") -> DataFrame:
-    """first_id, next_id: an even and an odd event of one user that follow each other within ten minutes, two streams joined on an interval."""
+def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """first_id, next_id: all events of one user that follow each other within ten minutes, the stream joined with itself on an interval."""
 
     def plan(e: DataFrame) -> DataFrame:
-        a = e.where(first).select(F.col("event_id").alias("first_id"), F.col("user_id").alias("u"), F.col("ts").alias("t")).withWatermark("t", "1 hour")
-        b = e.where(then).select(F.col("event_id").alias("next_id"), "user_id", "ts").withWatermark("ts", "1 hour")
+        a = e.select(F.col("event_id").alias("first_id"), F.col("user_id").alias("u"), F.col("ts").alias("t")).withWatermark("t", "1 hour")
+        b = e.select(F.col("event_id").alias("next_id"), "user_id", "ts").withWatermark("ts", "1 hour")
         return a.join(b, F.expr("u = user_id and ts > t and ts <= t + interval 10 minutes")).select("first_id", "next_id")
 
     return _stream(spark, sf_dir, plan, "append")
 
 
-def stream_join_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """first_id, next_id: all events of one user that follow each other within ten minutes, the stream joined with itself."""
-    return stream_join(spark, sf_dir, "true", "true")
-
-
 def dedup_watermark(spark: SparkSession, sf_dir: str) -> DataFrame:
     """event_id: the first of each user's events of a type within the watermark."""
     return _stream(spark, sf_dir, lambda e: e.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("event_id"), "append")

@@ -69,18 +69,18 @@ def test_seams_of_running_sums(spark):
 
 def test_small_sets_are_asked_every_string(spark):
     own = [r["s"] for r in tables.dictionary(spark, SF, "priority").df.select("s").collect()]
-    asked = {r["pattern"] for r in tables.patterns_all(tables.dictionary(spark, SF, "priority")).collect()}
+    asked = {r["pattern"] for r in tables.patterns(tables.dictionary(spark, SF, "priority")).collect()}
     for s in own:
         assert {s, s[:1], s[: len(s) // 2], s[:-1], s + "~", s[:-1] + "!", s[::-1]} <= asked
     assert {"", "!", "\U0010ffff"} <= asked
-    hosts = {r["pattern"] for r in tables.patterns_all(tables.literal(spark, ["https://a.b/c/d"])).collect()}
+    hosts = {r["pattern"] for r in tables.patterns(tables.literal(spark, ["https://a.b/c/d"])).collect()}
     assert "https://a.b" in hosts
 
 
 def test_stream_join_keeps_every_pair(spark):
     rows = [(r["event_id"], r["user_id"], r["ts"].timestamp()) for r in tables.read(spark, SF, "events").select("event_id", "user_id", "ts").collect()]
     want = sorted((a, b) for a, u, t in rows for b, v, w in rows if u == v and t < w <= t + 600)
-    got = sorted(tuple(r) for r in queries()["stream_stream_join_all"](spark, SF).collect())
+    got = sorted(tuple(r) for r in queries()["stream_stream_join"](spark, SF).collect())
     assert got == want and len({(a % 2, b % 2) for a, b in got}) > 1
 
 
@@ -119,7 +119,7 @@ def test_measures_over_a_written_trace(spark, tmp_path):
     from lexifold.plans import cost
 
     ss = tables.dictionary(spark, SF, "url")
-    q = tables.patterns_all(ss)
+    q = tables.patterns(ss)
     for codec in ("flat", "centroid", "sampled", "capped", "rear"):
         d = blocks.build(ss, codec, 16)
         t = order.written(blocks.traces(d, q, "prefix"))
