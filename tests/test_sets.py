@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from lexifold.functions import bounds
-from lexifold.operators import coding, order, query, trie
+from lexifold.operators import baselines, coding, order, query, trie
 from lexifold.plans import blocks, cost
 from lexifold.sources import tables
 
@@ -179,3 +179,15 @@ def test_weighted_layout_stays_under_the_entropy(spark):
 
     got = {r["metric"]: r["value"] for r in queries()["weighted_depth_url"](spark, "/root/testdata/sf0.1").collect()}
     assert got["paths_weighted"] < got["paths"] and got["paths_weighted"] <= got["entropy"] + 1
+
+
+@pytest.mark.parametrize("parts", [1, 3, 8])
+def test_pages_of_a_prefix_tree_go_on_over_partitions(spark, urls, parts):
+    from bisect import bisect_right
+
+    ss = order.string_set(urls, "url", parts)
+    strings = sorted((r[0] for r in ss.df.select("s").collect()), key=str.encode)
+    asked = [*strings, *(s[:-1] for s in strings), *(s + "~" for s in strings), "", "\U0010ffff"]
+    got = baselines.PrefixTree(ss, 1024).rank(spark.createDataFrame(list(enumerate(asked)), "qid long, pattern string")).collect()
+    keys = [s.encode() for s in strings]
+    assert sorted(map(tuple, got)) == [(i, bisect_right(keys, p.encode())) for i, p in enumerate(asked)]
