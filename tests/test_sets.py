@@ -191,3 +191,23 @@ def test_pages_of_a_prefix_tree_go_on_over_partitions(spark, urls, parts):
     got = baselines.PrefixTree(ss, 1024).rank(spark.createDataFrame(list(enumerate(asked)), "qid long, pattern string")).collect()
     keys = [s.encode() for s in strings]
     assert sorted(map(tuple, got)) == [(i, bisect_right(keys, p.encode())) for i, p in enumerate(asked)]
+
+
+def test_plain_front_coding_has_one_way_through_a_partition():
+    import pyarrow as pa
+
+    n = 500
+    for lcps, limits, ends in (([3] * n, [], []), ([3] * (n - 2) + [0, 3], [-1], [13])):
+        batch = pa.RecordBatch.from_arrays([pa.array([0] * n, pa.int32()), pa.array([8] * n), pa.array(lcps)], names=["pid", "n", "lcp_chars"])
+        (row,) = next(coding._ways(0.0)(iter([batch]))).to_pylist()
+        assert (row["limits"], row["ends"]) == (limits, ends)
+
+
+@pytest.mark.parametrize("parts", [1, 8])
+def test_plain_front_coding_over_partitions(spark, urls, parts):
+    ss = order.string_set(urls, "url", parts)
+    rows, since, worst = ss.df.orderBy("rank").select("s", "lcp_chars").collect(), 0, 0.0
+    for s, x in rows:
+        since = len(s) if x == 0 else since + len(s) - x
+        worst = max(worst, since / len(s))
+    assert one(cost.decode_length(ss, 0.0))["max"] == pytest.approx(worst, abs=6e-4)
