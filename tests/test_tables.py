@@ -35,3 +35,18 @@ def test_answers_are_those_of_the_customers(spark, tmp_path, name):
         assert len({r["s"] for r in rows}) == 100 and {len(r["s"]) for r in rows} == {320}
     else:
         assert sum(r["strings"] for r in rows) == 100
+
+
+def test_equal_patterns_are_traced_once_for_all(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from lexifold.plans import blocks, cost
+
+    traces, asked = blocks.traces, []
+    monkeypatch.setattr(blocks, "traces", lambda ix, q, kind: asked.append(q) or traces(ix, q, kind))
+    rows = [r for r in catalog.queries()["w_documents_transfers"](spark, SF).collect() if r["dataset"] == "html"]
+    html = tables.dictionary(spark, SF, "html")
+    each = html.df.select(F.col("rank").alias("qid"), F.left("s", F.lit(64)).alias("pattern"))
+    assert asked[1].count() == each.select("pattern").distinct().count() < html.size
+    want = cost.block_transfers(traces(catalog.index(spark, SF, "capped", "html"), each, "prefix"), (4096, 65536)).collect()
+    assert sorted((r["b"], r["avg"], r["p50"], r["p99"], r["max"]) for r in rows) == sorted(map(tuple, want))
