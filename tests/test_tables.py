@@ -50,3 +50,27 @@ def test_equal_patterns_are_traced_once_for_all(spark, monkeypatch):
     assert asked[1].count() == each.select("pattern").distinct().count() < html.size
     want = cost.block_transfers(traces(catalog.index(spark, SF, "capped", "html"), each, "prefix"), (4096, 65536)).collect()
     assert sorted((r["b"], r["avg"], r["p50"], r["p99"], r["max"]) for r in rows) == sorted(map(tuple, want))
+
+
+def test_queries_to_one_block_travel_as_one_compressed_row():
+    import pyarrow as pa
+
+    from lexifold.plans import blocks
+
+    text = ["".join(chr(97 + (i * i + i * k) % 23) for i in range(2000)) + end for k in range(20) for end in ("", "!", "~")]
+    batch = pa.RecordBatch.from_pydict({"block_id": [7] * 59 + [2], "part": pa.array([0] * 60, pa.int32()), "qid": list(range(60)), "pattern": text})
+    rows = pa.Table.from_batches(list(blocks._packed(iter([batch]), ["qid", "pattern"])))
+    assert rows.column("block_id").to_pylist() == [2, 7]
+    assert 3 * sum(map(len, rows.column("packed").to_pylist())) < sum(map(len, text))
+    assert sorted(blocks._unpacked(rows).to_pylist(), key=lambda r: r["qid"]) == batch.select(["qid", "pattern"]).to_pylist()
+
+
+@pytest.mark.parametrize("parts", [1, 3])
+def test_repeats_among_few_count_once(spark, parts):
+    from lexifold.operators import order
+
+    df = spark.createDataFrame([(s,) for s in ("", "a", "ab", "ab", "abc", "é", None, "b", "b", "ba")], "s string")
+    plain, twice = order.string_set(df, "s", parts), order.string_set(df.where("s > 'ab'"), "s", parts, df.unionAll(df))
+    columns = ("rank", "s", "lcp", "lcp_chars", "prev_len", "prev_chars", "lcp_bits")
+    want, got = (ss.df.select(*columns).orderBy("rank").collect() for ss in (plain, twice))
+    assert got == want and twice.size == plain.size == 7
